@@ -5,7 +5,7 @@ vectors. A forward and a backward gated recurrent layer read windows of `WINDOW`
 words that overlap by half and cover the whole text; attention pools a window's
 states, and a text's score is that of its worst window.
 
-The fit takes at most `MOST_FIT` labelled texts of each class, the first by the hash of
+The fit takes at most `MOST_FIT` labelled toxic texts and twice as many others, the first by the hash of
 their ids, none longer than `LONGEST_FIT` characters; that bound is a parameter of
 the fit alone. It needs no labels of windows: a toxic text is first represented by the window
 with the highest log odds of its words, later by the one the network rates
@@ -27,19 +27,23 @@ from pyspark.sql import functions as F
 from langseg.llm.common import crc_mod, map_texts
 
 WINDOW, STRIDE = 32, 16
-MOST_FIT = 1500
+MOST_FIT = 700
 LONGEST_FIT = 200_000
-D_WORD, D_CHAR, HIDDEN, D_ATT = 10, 10, 8, 8
-N_TRIGRAMS = 8192
-LEAST_TEXTS = 2
-EPOCHS, WARM, BATCH, RATE = 14, 6, 128, 0.02
-MOST_CACHED = 120_000
-MARKS = b".,;:!?\"'()[]{}<>*-_"
+D_WORD, D_CHAR, HIDDEN, D_ATT = 8, 8, 8, 8
+N_TRIGRAMS = 4096
+#: Words get a vector of their own if the classes differ in it by this likelihood ratio (G squared, p about 0.001); others enter by their characters.
+TELLING = 10.8
+EPOCHS, WARM, BATCH, RATE, DECAY = 10, 4, 128, 0.02, 2e-3
+SHARES = (0.8, 0.2)
+MOST_CACHED = 150_000
+MOST_TOGETHER = 40_000
+#: Marks that end a word, beside white space.
+_MARKS = bytes.maketrans(b".,;:!?\"'()[]{}<>*-_", b" " * 19)
 
 
 def words_of(text: str) -> list[bytes]:
-    """Words, lower case, without marks around them."""
-    return [w.strip(MARKS) for w in text.lower().encode("utf-8", "replace").split()]
+    """Words in lower case; marks count as white space."""
+    return text.lower().encode("utf-8", "replace").translate(_MARKS).split()
 
 
 def trigram_vectors(words: list[bytes], table: np.ndarray) -> np.ndarray:
@@ -159,10 +163,57 @@ def windows_of(n: int) -> list[int]:
     return list(range(0, max(1, n - WINDOW + STRIDE), STRIDE)) or [0]
 
 
-def gates(p: dict, vocab: dict[bytes, int], words: list[bytes]) -> np.ndarray:
-    """The input's share of both directions' gates for each word."""
+def gates(p: dict, vocab: dict[bytes, int], words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """The input's share of each direction's gates for each word; update and reset gates halved, as infer() takes them."""
     x = np.concatenate([p["word"][np.fromiter((vocab.get(w, 0) for w in words), np.int64, len(words))], trigram_vectors(words, p["char"])], axis=1)
-    return np.concatenate([x @ p["Wf"] + p["cf"], x @ p["Wb"] + p["cb"]], axis=1).astype(np.float32)
+    return tuple(((x @ p[f"W{k}"] + p[f"c{k}"]) * _HALVED).astype(np.float32) for k in "fb")
+
+
+#: sigmoid(x) is (1 + tanh(x / 2)) / 2.
+_HALVED = np.concatenate([np.full(2 * HIDDEN, 0.5, np.float32), np.ones(HIDDEN, np.float32)])
+
+
+def infer(p: dict, tables: tuple[np.ndarray, np.ndarray], idx: np.ndarray, mask: np.ndarray) -> np.ndarray:
+    """forward() without memory, over rows of the words' gate tables."""
+    steps, n = idx.shape
+    H, states = HIDDEN, np.empty((steps, n, 2 * HIDDEN), np.float32)
+    for k, table, order, side in (("f", tables[0], range(steps), slice(0, H)), ("b", tables[1], range(steps - 1, -1, -1), slice(H, 2 * H))):
+        U = p[f"U{k}"]
+        U_gates, U_new, h = U[:, : 2 * H] * np.float32(0.5), np.ascontiguousarray(U[:, 2 * H :]), np.zeros((n, H), np.float32)
+        for t in order:
+            gx = table.take(idx[t], axis=0)
+            zr = h @ U_gates
+            zr += gx[:, : 2 * H]
+            np.tanh(zr, out=zr)
+            zr *= np.float32(0.5)
+            zr += np.float32(0.5)
+            c = (zr[:, H:] * h) @ U_new
+            c += gx[:, 2 * H :]
+            np.tanh(c, out=c)
+            c -= h
+            c *= zr[:, :H]
+            h = h + c
+            states[t, :, side] = h
+    u = states.reshape(-1, 2 * H) @ p["A"]
+    u += p["a"]
+    np.tanh(u, out=u)
+    e = np.where(mask, (u @ p["v"]).reshape(steps, n), np.float32(-30))
+    w = np.exp(e - e.max(axis=0))
+    w /= w.sum(axis=0)
+    # pooled @ o, with o taken inside
+    return (w * (states.reshape(-1, 2 * H) @ p["o"]).reshape(steps, n)).sum(axis=0) + p["bias"][0]
+
+
+class _Known(dict):
+    """Words numbered from 1 as they are first asked for."""
+
+    def __init__(self) -> None:
+        self.new: list[bytes] = []
+
+    def __missing__(self, word: bytes) -> int:
+        self.new.append(word)
+        self[word] = n = len(self) + 1
+        return n
 
 
 class Scorer:
@@ -173,24 +224,24 @@ class Scorer:
         self.clear()
 
     def clear(self) -> None:
-        self.known: dict[bytes, int] = {}
-        self.table = np.zeros((1024, 6 * HIDDEN), np.float32)
-        self.table[0, : 3 * HIDDEN], self.table[0, 3 * HIDDEN :] = self.p["cf"], self.p["cb"]  # row 0: no word
+        self.known = _Known()
+        self.tables = [np.zeros((1024, 3 * HIDDEN), np.float32) for _ in "fb"]
+        for k, t in zip("fb", self.tables):
+            t[0] = self.p[f"c{k}"] * _HALVED  # row 0: no word
 
     def rows(self, words: list[bytes]) -> np.ndarray:
-        new = [w for w in dict.fromkeys(words) if w not in self.known]
-        if new:
-            if len(self.known) + len(new) > MOST_CACHED and self.known:
-                self.clear()
-                return self.rows(words)
-            base = len(self.known) + 1
-            if base + len(new) > len(self.table):
-                grown = np.zeros((max(2 * len(self.table), base + len(new)), self.table.shape[1]), np.float32)
-                grown[: len(self.table)] = self.table
-                self.table = grown
-            self.table[base : base + len(new)] = gates(self.p, self.vocab, new)
-            self.known.update(zip(new, range(base, base + len(new))))
-        return np.fromiter(map(self.known.__getitem__, words), np.int32, len(words))
+        """Rows of the gate tables; the cache holds at most MOST_CACHED words and those of one call."""
+        if len(self.known) > MOST_CACHED:
+            self.clear()
+        base = len(self.known) + 1
+        found = np.fromiter(map(self.known.__getitem__, words), np.int32, len(words))
+        if new := self.known.new:
+            if base + len(new) > len(self.tables[0]):
+                self.tables = [np.concatenate([t, np.zeros((max(len(t), len(new)), 3 * HIDDEN), np.float32)]) for t in self.tables]
+            for t, g in zip(self.tables, gates(self.p, self.vocab, new)):
+                t[base : base + len(new)] = g
+            self.known.new = []
+        return found
 
     def windows(self, words: list[bytes]) -> np.ndarray:
         """Logits of the windows of one text's words, in order; long texts by blocks of windows."""
@@ -211,50 +262,44 @@ class Scorer:
         place = at[None, :] + np.arange(WINDOW)[:, None]
         mask = place < end
         idx = np.where(mask, flat[np.minimum(place, len(flat) - 1)], 0)
-        g = self.table[idx]
-        return forward(self.p, g[:, :, : 3 * HIDDEN], g[:, :, 3 * HIDDEN :], mask)[0]
+        return infer(self.p, self.tables, idx, mask)
 
     def worst(self, texts: list[str]) -> list[float]:
-        """The highest window logit of each text."""
-        out: list[float] = [0.0] * len(texts)
-        held: list[int] = []
-        rows: list[np.ndarray] = []
-        starts: list[list[int]] = []
-        n = 0
+        """The highest window logit of each text; short texts share a pass through the network."""
+        out: list[float] = []
+        held: list[list[bytes]] = []
 
         def flush() -> None:
-            nonlocal n
-            if held:
-                logits = self.batch(rows, starts)
-                cuts = np.cumsum([0, *map(len, starts)])[:-1]
-                for i, m in zip(held, np.maximum.reduceat(logits, cuts)):
-                    out[i] = float(m)
-            held.clear(), rows.clear(), starts.clear()
-            n = 0
-
-        for i, text in enumerate(texts):
+            flat = self.rows([w for words in held for w in words])
+            rows = np.split(flat, np.cumsum([len(w) for w in held])[:-1])
+            starts = [windows_of(len(w)) for w in held]
+            out.extend(np.maximum.reduceat(self.batch(rows, starts), np.cumsum([0, *map(len, starts)])[:-1]).tolist())
+            held.clear()
+
+        n = 0
+        for text in texts:
             words = words_of(text)
-            if len(words) > 40_000:
-                out[i] = float(self.windows(words).max())
-                continue
-            before = len(self.known)
-            r = self.rows(words) if words else np.zeros(0, np.int32)
-            if len(self.known) < before and held:  # the cache was cleared: rows held so far are void
-                again, keep = list(held), i
-                held.clear(), rows.clear(), starts.clear()
-                n = 0
-                for j in again:
-                    out[j] = float(self.windows(words_of(texts[j])).max())
-                words = words_of(texts[keep])
-                r = self.rows(words) if words else np.zeros(0, np.int32)
-            held.append(i), rows.append(r), starts.append(windows_of(len(words)))
-            n += len(starts[-1])
-            if n >= 2048:
+            if n + len(words) > MOST_TOGETHER and held:
                 flush()
-        flush()
+                n = 0
+            if len(words) > MOST_TOGETHER:  # what was held is flushed: results keep their order
+                out.append(float(self.windows(words).max()))
+            else:
+                held.append(words)
+                n += len(words)
+        if held:
+            flush()
         return out
 
 
+def _g_squared(a: int, b: int, n0: float, n1: float) -> float:
+    """Likelihood ratio of a word that a of n0 and b of n1 texts have."""
+    x = np.array([a, n0 - a, b, n1 - b], np.float64)
+    share = (a + b) / (n0 + n1)
+    e = np.array([n0 * share, n0 * (1 - share), n1 * share, n1 * (1 - share)])
+    return 2 * float((x * np.log(np.maximum(x, 1e-12) / np.maximum(e, 1e-12))).sum())
+
+
 def fit(texts: list[str], labels: list[int], seed: int = 42) -> dict | None:
     """The model, or None without both classes."""
     y = np.array(labels, np.float32)
@@ -268,7 +313,7 @@ def fit(texts: list[str], labels: list[int], seed: int = 42) -> dict | None:
             df.setdefault(w, [0, 0])[k] += 1
     n1 = float(y.sum())
     n0 = len(y) - n1
-    odds = {w: np.log((b + 0.5) / (n1 + 1)) - np.log((a + 0.5) / (n0 + 1)) for w, (a, b) in df.items() if a + b >= LEAST_TEXTS}
+    odds = {w: np.log((b + 0.5) / (n1 + 1)) - np.log((a + 0.5) / (n0 + 1)) for w, (a, b) in df.items() if a + b > 1 and _g_squared(a, b, n0, n1) >= TELLING}
     vocab = {w: i + 1 for i, w in enumerate(sorted(odds))}
     p = start(rng, len(vocab))
     names = sorted(df)
@@ -319,6 +364,8 @@ def fit(texts: list[str], labels: list[int], seed: int = 42) -> dict | None:
                 m, v = momentum[k]
                 m += 0.1 * (g[k] - m)
                 v += 0.001 * (g[k] * g[k] - v)
+                if k in ("word", "char"):
+                    p[k] *= 1 - DECAY
                 p[k] -= (RATE * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.999**step)) + 1e-8)).astype(np.float32)
     model = {"p": p, "vocab": vocab}
     logits = np.array(Scorer(model).worst(texts))
@@ -327,10 +374,10 @@ def fit(texts: list[str], labels: list[int], seed: int = 42) -> dict | None:
 
 
 def platt(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2) -> tuple[float, float]:
-    """Slope and offset of a logistic fit with smoothed targets, both classes of equal weight."""
+    """Slope and offset of a logistic fit with smoothed targets; the classes weigh `SHARES`."""
     n1, n0 = float(y.sum()), float((1 - y).sum())
     t = np.where(y == 1, (n1 + 1) / (n1 + 2), 1 / (n0 + 2))
-    w = np.where(y == 1, 0.5 / n1, 0.5 / n0)
+    w = np.where(y == 1, SHARES[1] / n1, SHARES[0] / n0)
     mid, span = float(np.median(x)), float(x.std()) or 1.0
     z = np.stack([(x - mid) / span, np.ones_like(x)], axis=1)
     b = np.zeros(2)
@@ -342,14 +389,14 @@ def platt(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2) -> tuple[float, flo
     return float(b[0] / span), float(b[1] - b[0] * mid / span)
 
 
-def sample(docs: DataFrame, labels: DataFrame, label: str, usable, most: int = MOST_FIT) -> tuple[list[str], list[int]]:
-    """At most `most` labelled texts of each class, the first by the hash of their ids."""
+def sample(docs: DataFrame, labels: DataFrame, label: str, usable, most: int = MOST_FIT, zeros: int = 2) -> tuple[list[str], list[int]]:
+    """At most `most` texts labelled 1 and `zeros` times as many labelled 0, the first by the hash of their ids."""
     known = labels.select(F.col("doc_id").alias("l_id"), F.col(label).cast("int").alias("y")).filter(F.col("l_id").isNotNull() & F.col("y").isin(0, 1) & usable("l_id"))
     picked = None
     for k in (0, 1):
-        one = known.filter(F.col("y") == k).orderBy(F.xxhash64("l_id"), "l_id").limit(most)
+        one = known.filter(F.col("y") == k).orderBy(F.xxhash64("l_id"), "l_id").limit(most * (1 if k else zeros))
         picked = one if picked is None else picked.unionByName(one)
-    chosen = {r["l_id"]: r["y"] for r in picked.collect()}  # 2 * most rows
+    chosen = {r["l_id"]: r["y"] for r in picked.collect()}  # (1 + zeros) * most rows
     wanted = docs.sparkSession.createDataFrame(list(chosen.items()) or [(0, 0)], "w_id long, y int")
     rows = docs.join(F.broadcast(wanted), F.col("doc_id") == F.col("w_id")).filter(F.length("text") <= LONGEST_FIT).select("doc_id", "text").dropDuplicates(["doc_id"]).orderBy("doc_id").collect()
     rows = [r for r in rows if r["doc_id"] in chosen]

@@ -84,6 +84,17 @@ matching("probe", "probes")
 matching("cv", "cv_probes", "cv_")
 
 
+def long_counts(text: str) -> str:
+    """count_if(...) as a count with a filter: of type BIGINT, as in Spark."""
+    while (at := text.find("count_if(")) >= 0:
+        depth, end = 1, at + 9
+        while depth:
+            depth += {"(": 1, ")": -1}.get(text[end], 0)
+            end += 1
+        text = text[:at] + "count(*) FILTER (WHERE " + text[at + 9 : end - 1] + ")" + text[end:]
+    return text
+
+
 def sql(body: str) -> str:
     """body with the expressions it needs, and only those, before it."""
     need: list[str] = []
@@ -97,3 +108,88 @@ def sql(body: str) -> str:
 
     walk(body)
     return ("WITH RECURSIVE " + ",\n".join(f"{n} AS ({CTE[n]})" for n in need) + "\n" if need else "") + body
+
+
+# ---- two-part cases, every ordered pair of languages and pair of folds
+def _at(side: str) -> str:
+    return f"CAST({draw("'42'", f"'{side}'", 'a.lang', 'b.lang', 'a.fold', 'b.fold', "'0'")} % (length({side}.text) - 99) AS INTEGER) + 1"
+
+
+CTE["lparts"] = "SELECT p.*, lx FROM parts p JOIN langs USING (lang)"
+CTE["two"] = f"SELECT CAST(((a.lx * 100 + b.lx) * 5 + a.fold) * 5 + b.fold AS BIGINT) AS doc_id, a.lang AS lang_a, b.lang AS lang_b, a.fold AS fold_a, b.fold AS fold_b, substr(a.text, {_at('a')}, 100) || substr(b.text, {_at('b')}, 100) AS text, 100 AS border FROM lparts a, lparts b WHERE a.lang <> b.lang"
+# each language's model leaves out the fold that its own part comes from, all others the first part's
+CTE["two_texts"] = "SELECT doc_id, lang_b, fold_b, fold_a AS fold, text FROM two"
+scoring("two", "two_texts", "cv_")
+CTE["two_found"] = CTE["two_found"].replace("FROM two_ctx x CROSS JOIN langs l", "FROM (SELECT c.doc_id, c.pos, c.ch, c.k, c.ctx, l.lang, CASE WHEN l.lang = t.lang_b THEN t.fold_b ELSE t.fold END AS fold FROM two_ctx c JOIN two_texts t ON t.doc_id = c.doc_id CROSS JOIN langs l) x JOIN langs l ON l.lang = x.lang")
+matching("two", "two_texts", "cv_")
+CTE["two_occ"] = "SELECT c.doc_id, c.pos, c.lang, c.fold, coalesce(max(x.k) FILTER (m.g IS NOT NULL), 0) AS occ FROM (SELECT t.doc_id, CAST(p - 1 AS INTEGER) AS pos, l.lang, CASE WHEN l.lang = t.lang_b THEN t.fold_b ELSE t.fold END AS fold FROM two_texts t, unnest(range(1, length(text) + 1)) AS u(p), langs l) c JOIN two_mgrams x ON x.doc_id = c.doc_id AND x.pos = c.pos LEFT JOIN cv_match_grams m ON m.lang = c.lang AND m.fold = c.fold AND m.g = x.g GROUP BY ALL"
+_W = "(PARTITION BY doc_id, lang ORDER BY pos {})"
+CTE["two_sides"] = f"SELECT doc_id, pos AS b, lang, sum(c5) OVER {_W.format('ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING')} AS pre, coalesce(sum(c5) OVER {_W.format('ROWS BETWEEN 5 FOLLOWING AND UNBOUNDED FOLLOWING')}, 0) + c0 + " + " + ".join(f"coalesce(lead(c{a}, {a}) OVER {_W.format('')}, 0)" for a in range(1, 5)) + " AS suf FROM two_costs"
+CTE["two_mms_sides"] = f"SELECT doc_id, pos AS b, lang, coalesce(sum(mb) OVER {_W.format('ROWS BETWEEN UNBOUNDED PRECEDING AND 17 PRECEDING')}, 0) + " + " + ".join(f"coalesce(CASE WHEN lag(occ, {d}) OVER {_W.format('')} IS NULL THEN 0 ELSE CAST(round(1e6 * log2(y) / (least(lag(occ, {d}) OVER {_W.format('')}, {d}) + 1)) AS BIGINT) END, 0)" for d in range(1, 17)) + f" AS pre, sum(mb) OVER {_W.format('ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING')} AS suf FROM two_mms"
+
+
+def best_border(sides: str) -> str:
+    return f"SELECT doc_id, b, lang_a, lang_b, mb FROM (SELECT l.doc_id, CAST(l.b AS INTEGER) AS b, l.lang AS lang_a, r.lang AS lang_b, CAST(l.pre + r.suf AS BIGINT) AS mb, row_number() OVER (PARTITION BY l.doc_id ORDER BY l.pre + r.suf, l.b, l.lang, r.lang) AS r FROM {sides} l JOIN {sides} r ON l.doc_id = r.doc_id AND l.b = r.b AND l.lang <> r.lang WHERE l.b >= 1) WHERE r = 1"
+
+
+CTE["two_best"] = best_border("two_sides")
+CTE["two_best_mms"] = best_border("two_mms_sides")
+
+
+# ---- k-part cases
+def k_cases(name: str, n: int, space: bool) -> None:
+    d = lambda what, *more: draw("'42'", f"'{what}'", *more)
+    CTE[f"{name}_slots"] = f"SELECT c.doc_id, c.fold, CAST(j AS INTEGER) AS j, CAST({d('lang', 'doc_id', 'j')} % {L} AS INTEGER) AS lx, [40, 80, 120, 160][CAST({d('length', 'doc_id', 'j')} % 4 AS INTEGER) + 1] AS n, {d('place', 'doc_id', 'j')} AS place, {d('order', 'doc_id', 'j')} AS ord FROM (SELECT i AS doc_id, CAST({d('fold', 'i')} % 5 AS INTEGER) AS fold, {d('k', 'i')} % 5 + 1 AS k0 FROM unnest(range(0, {n})) AS u(i)) c, unnest(range(0, k0)) AS v(j)"
+    raw = "substr(text, CAST(place % (length(text) - n + 1) AS INTEGER) + 1, n)"
+    CTE[f"{name}_raw"] = f"SELECT doc_id, s.fold, j, ord, s.lx, p.lang, {raw} AS raw FROM {name}_slots s JOIN lparts p ON p.lx = s.lx AND p.fold = s.fold"
+    if space:
+        CTE[f"{name}_raw"] = f"SELECT * REPLACE (CASE WHEN contains(raw, ' ') THEN substr(raw, 1, CAST(length(raw) - instr(reverse(raw), ' ') + 1 AS INTEGER)) ELSE raw END AS raw) FROM ({CTE[f'{name}_raw']})"
+    CTE[f"{name}_ends"] = f"SELECT *, sum(length(raw)) OVER (PARTITION BY doc_id ORDER BY ord, j) AS e, coalesce(CAST(lag(lang) OVER (PARTITION BY doc_id ORDER BY ord, j) <> lang AS INTEGER), 1) AS new FROM {name}_raw"
+    CTE[f"{name}_segs"] = f"SELECT doc_id, fold, seg, CAST(min(e - length(raw)) AS INTEGER) AS s, CAST(max(e) AS INTEGER) AS e, min(lang) AS lang FROM (SELECT *, sum(new) OVER (PARTITION BY doc_id ORDER BY ord, j) AS seg FROM {name}_ends) GROUP BY doc_id, fold, seg"
+    CTE[name] = f"SELECT r.doc_id, r.fold, (SELECT count(*) FROM {name}_segs g WHERE g.doc_id = r.doc_id) AS k, r.text FROM (SELECT doc_id, fold, string_agg(raw, '' ORDER BY ord, j) AS text FROM {name}_raw GROUP BY doc_id, fold) r"
+
+
+N_CASES = 40
+k_cases("kp", N_CASES, False)
+k_cases("ks", N_CASES, True)
+for _n in ("kp", "ks"):
+    scoring(_n, _n, "cv_")
+    matching(_n, _n, "cv_")
+    CTE[f"{_n}_cl"] = f"SELECT t.doc_id, length(t.text) AS n, t.text, list(x.c ORDER BY pos, lx, age) AS cl FROM {_n} t JOIN (SELECT doc_id, pos, lx, unnest([c0, c1, c2, c3, c4, c5]) AS c, unnest([0, 1, 2, 3, 4, 5]) AS age FROM {_n}_costs JOIN langs USING (lang)) x ON x.doc_id = t.doc_id GROUP BY ALL"
+    CTE[f"{_n}_mcl"] = f"SELECT t.doc_id, length(t.text) AS n, reverse(t.text) AS text, list(x.c ORDER BY pos DESC, lx, age) AS cl FROM {_n} t JOIN (SELECT doc_id, pos, lx, CAST(round(1e6 * log2(y) / (least(occ, a + 1) + 1)) AS BIGINT) AS c, a AS age FROM {_n}_mms JOIN langs USING (lang), unnest(range(0, 16)) AS u(a)) x ON x.doc_id = t.doc_id GROUP BY ALL"
+    CTE[f"{_n}_ocl"] = f"SELECT t.doc_id, length(t.text) AS n, t.text, list(x.c5 ORDER BY pos, lx) AS cl FROM {_n} t JOIN (SELECT doc_id, pos, lx, c5 FROM {_n}_costs JOIN langs USING (lang)) x ON x.doc_id = t.doc_id GROUP BY ALL"
+
+
+def program(cl: str, ages: int, gamma: float = 16, border: str = "true", same: bool = False, langs: str = "true", mirrored: bool = False) -> str:
+    """The dynamic program, one step per character: (doc_id, start, end, lang) of the best segments.
+
+    border: a condition on the text and t, the offset where a segment may begin; langs: one on lx.
+    """
+    ov = f"CAST(round(1e6 * (log2(c.n) + log2({L}) + {gamma})) AS BIGINT)"
+    at = f"c.cl[({{t}}) * {L} * {ages} + {{lx}} * {ages} + {{age}} + 1]"
+    first = at.format(t="0", lx="l.lx", age="0")
+    stay = at.format(t="d.t + 1", lx="d.lx", age=f"least(d.age + 1, {ages - 1})")
+    new = at.format(t="o.t + 1", lx="l.lx", age="0")
+    apart = "true" if same else "d.lx <> l.lx"
+    dp = f"""dp(doc_id, t, lx, age, cost, s, path) AS (
+  SELECT c.doc_id, 0, l.lx, 0, {first} + {ov}, 0, '0:' || l.lang FROM {cl} c, langs l WHERE {langs}
+  UNION ALL
+  SELECT doc_id, t, lx, age, cost, s, path FROM (SELECT *, row_number() OVER (PARTITION BY doc_id, lx, age ORDER BY cost, s) AS r FROM (
+    SELECT d.doc_id, d.t + 1 AS t, d.lx, least(d.age + 1, {ages - 1}) AS age, d.cost + {stay} AS cost, d.s, d.path FROM dp d JOIN {cl} c ON c.doc_id = d.doc_id WHERE d.t + 1 < c.n
+    UNION ALL
+    SELECT o.doc_id, o.t + 1, l.lx, 0, o.cost + {ov} + {new}, o.t + 1, o.path || '|' || (o.t + 1) || ':' || l.lang
+    FROM (SELECT d.*, l.lx AS target, row_number() OVER (PARTITION BY d.doc_id, l.lx ORDER BY d.cost, d.lx, d.s) AS r FROM dp d, langs l WHERE {apart} AND {langs}) o JOIN langs l ON l.lx = o.target JOIN {cl} c ON c.doc_id = o.doc_id
+    WHERE o.r = 1 AND o.t + 1 < c.n AND ({border.replace('{t}', '(o.t + 1)')})
+  )) WHERE r = 1
+)"""
+    ends = f"best AS (SELECT doc_id, n, string_split(path, '|') AS p FROM (SELECT d.doc_id, c.n, d.path, row_number() OVER (PARTITION BY d.doc_id ORDER BY d.cost, d.lx, d.s) AS r FROM dp d JOIN {cl} c ON c.doc_id = d.doc_id WHERE d.t = c.n - 1) WHERE r = 1), pieces AS (SELECT doc_id, n, CAST(split_part(x, ':', 1) AS INTEGER) AS s, split_part(x, ':', 2) AS lang FROM (SELECT doc_id, n, unnest(p) AS x FROM best)), segs AS (SELECT doc_id, n, s, coalesce(lead(s) OVER (PARTITION BY doc_id ORDER BY s), n) AS e, lang FROM pieces)"
+    out = "CAST(n - e AS INTEGER) AS \"start\", CAST(n - s AS INTEGER) AS \"end\"" if mirrored else "CAST(s AS INTEGER) AS \"start\", CAST(e AS INTEGER) AS \"end\""
+    body = f"SELECT doc_id, {out}, lang FROM segs"
+    if same:
+        body = f"SELECT doc_id, min(\"start\") AS \"start\", max(\"end\") AS \"end\", lang FROM (SELECT *, sum(new) OVER (PARTITION BY doc_id ORDER BY \"start\") AS g FROM (SELECT *, coalesce(CAST(lag(lang) OVER (PARTITION BY doc_id ORDER BY \"start\") <> lang AS INTEGER), 1) AS new FROM ({body}))) GROUP BY doc_id, g, lang"
+    head = sql(f"SELECT 1 FROM {cl}, langs").rsplit("\nSELECT 1", 1)[0]
+    return f"{head},\n{dp},\n{ends}\n{body}"
+
+
+SPACE = "substr(c.text, CAST({t} AS INTEGER), 1) = ' '"
+SPACE_MIRRORED = "substr(c.text, CAST({t} + 1 AS INTEGER), 1) = ' '"

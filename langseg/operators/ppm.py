@@ -92,14 +92,14 @@ def interpolated_bits(texts: DataFrame, counts: DataFrame, alphabet: DataFrame,
 
 def excluding_bits(texts: DataFrame, counts: DataFrame, alphabet: DataFrame, langs: DataFrame, max_context: int = MAX_CONTEXT) -> DataFrame:
     """(doc_id, lang, mb) where symbols that a longer context has ruled out are left out of the shorter ones' counts."""
-    succ = counts.groupBy("lang", "fold", "k", "ctx").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("ch", "n")))).alias("m"))
+    succ = counts.groupBy("lang", "fold", "k", "ctx").agg(F.array_sort(F.collect_list(F.struct("ch", "n"))).alias("m"))
     x = contexts(texts, "doc_id", "fold", max_context=max_context).crossJoin(F.broadcast(langs.select("lang")))
     found = x.join(succ, ["lang", "fold", "k", "ctx"], "left").groupBy("doc_id", "pos", "lang", "ch").agg(F.reverse(F.array_sort(F.collect_list(F.struct("k", "m")))).alias("o")).crossJoin(F.broadcast(alphabet))
     # from the longest context down: bits so far, symbols ruled out, and whether the character has been met
     start = F.struct(F.lit(0.0).alias("bits"), F.array().cast("array<string>").alias("out"), F.lit(False).alias("done"))
 
     def step(s: Column, o: Column) -> Column:
-        left = F.map_filter(o["m"], lambda c, _: ~F.array_contains(s["out"], c))
+        left = F.map_filter(F.map_from_entries(o["m"]), lambda c, _: ~F.array_contains(s["out"], c))
         total = F.aggregate(F.map_values(left), F.lit(0).cast("long"), lambda a, v: a + v)
         types = F.size(left)
         hit = F.element_at(left, F.col("ch"))

@@ -114,7 +114,7 @@ class Setup:
 
     @cached_property
     def probe_mms(self) -> DataFrame:
-        return once(matchstat.char_costs(matchstat.lengths(self.probes, self.grams, self.langs), self.train))
+        return once(matchstat.char_costs(matchstat.lengths(self.probes, matchstat.gram_table(self.train0), self.langs), self.train))
 
     @cached_property
     def two(self) -> DataFrame:
@@ -345,6 +345,9 @@ def ppm_context_sweep(s: Setup) -> DataFrame:
 
 
 # ---- matching statistics
+O.CTE["own_grams"] = "SELECT doc_id, CAST(p - 1 AS INTEGER) AS pos, CAST(k AS INTEGER) AS k, substr(text, CAST(p AS INTEGER), CAST(k AS INTEGER)) AS g FROM probes, unnest(range(1, length(text) + 1)) AS u(p), unnest(range(1, 17)) AS o(k) WHERE p + k - 1 <= length(text)"
+
+
 @query("SELECT doc_id, pos, lang, occ FROM probe_occ")
 def mms_lengths(s: Setup) -> DataFrame:
     return s.probe_mms.select("doc_id", "pos", "lang", "occ")
@@ -369,7 +372,7 @@ def mms_form_gap(s: Setup) -> DataFrame:
     return s.probe_mms.groupBy("lang").agg(F.round(F.log2(F.first("y")) / F.avg(F.col("occ") + 1), 6).alias("ratio_bits"), F.round(F.sum("mb") / 1e6 / F.count("*"), 6).alias("additive_bits"), F.round(F.avg(F.col("occ") + 1), 6).alias("mean_length"))
 
 
-@query("SELECT doc_id, round(log2(max(pos)) / avg(coalesce(occ, 0) + 1), 6) AS bits FROM (SELECT p.doc_id, p.pos, max(g.k) AS occ FROM (SELECT doc_id, CAST(i AS INTEGER) AS pos FROM probes, unnest(range(1, length(text))) AS u(i)) p LEFT JOIN (SELECT *, min(pos + k) OVER (PARTITION BY doc_id, g) AS first FROM probe_mgrams) g ON g.doc_id = p.doc_id AND g.pos = p.pos AND g.first <= g.pos GROUP BY p.doc_id, p.pos) GROUP BY doc_id")
+@query("SELECT doc_id, round(log2(max(pos)) / avg(coalesce(occ, 0) + 1), 6) AS bits FROM (SELECT p.doc_id, p.pos, max(g.k) AS occ FROM (SELECT doc_id, CAST(i AS INTEGER) AS pos FROM probes, unnest(range(1, length(text))) AS u(i)) p LEFT JOIN (SELECT *, min(pos + k) OVER (PARTITION BY doc_id, g) AS first FROM own_grams) g ON g.doc_id = p.doc_id AND g.pos = p.pos AND g.first <= g.pos GROUP BY p.doc_id, p.pos) GROUP BY doc_id")
 def mms_self_entropy(s: Setup) -> DataFrame:
     return matchstat.self_entropy(s.probes)
 

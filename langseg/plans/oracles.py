@@ -34,13 +34,14 @@ CTE["alphabet"] = "SELECT count(DISTINCT ch) + 1 AS a FROM (SELECT unnest(string
 
 def model(prefix: str, where: str) -> None:
     """Gram counts and cost tables of the folds that are asked for."""
-    CTE[f"{prefix}grams"] = f"SELECT lang, fold, CAST(k AS INTEGER) AS k, substr(text, CAST(i AS INTEGER), CAST(k AS INTEGER)) AS ctx, substr(text, CAST(i + k AS INTEGER), 1) AS ch, count(*) AS n FROM train, unnest(range(0, 6)) AS o(k), unnest(range(1, length(text) - k + 1)) AS p(i) WHERE {where} GROUP BY ALL"
+    CTE[f"{prefix}grams"] = f"SELECT lang, fold, CAST(k AS INTEGER) AS k, substr(blk, CAST(j AS INTEGER), CAST(k AS INTEGER)) AS ctx, substr(blk, CAST(j + k AS INTEGER), 1) AS ch, count(*) AS n FROM train_blocks, unnest(range(0, 6)) AS o(k), unnest(range(1, 101)) AS p(j) WHERE i * 100 + j + k <= n AND {where} GROUP BY ALL"
     CTE[f"{prefix}ctxs"] = f"SELECT lang, fold, k, ctx, CAST(sum(n) AS BIGINT) AS total, count(*) AS types FROM {prefix}grams GROUP BY ALL"
     CTE[f"{prefix}hits"] = f"SELECT lang, fold, k, ctx, ch, CAST(round(1e6 * log2((total + types) / n)) AS BIGINT) AS mb FROM {prefix}grams JOIN {prefix}ctxs USING (lang, fold, k, ctx)"
     CTE[f"{prefix}escapes"] = f"SELECT lang, fold, k, ctx, CAST(round(1e6 * log2((total + types) / types)) AS BIGINT) AS mb FROM {prefix}ctxs"
-    CTE[f"{prefix}match_grams"] = f"SELECT DISTINCT lang, fold, substr(text, CAST(i AS INTEGER), CAST(k AS INTEGER)) AS g FROM train, unnest(range(1, 17)) AS o(k), unnest(range(1, length(text) - k + 2)) AS p(i) WHERE {where}"
 
 
+# places in long texts are slow to reach: grams are read from pieces of 100 characters and what follows them
+CTE["train_blocks"] = "SELECT lang, fold, i, substr(text, CAST(i * 100 + 1 AS INTEGER), 117) AS blk, length(text) AS n FROM train, unnest(range(0, (length(text) - 1) // 100 + 1)) AS u(i)"
 model("", "fold = 0")
 model("cv_", "true")
 CTE["base"] = "SELECT CAST(round(1e6 * log2(a)) AS BIGINT) AS mb FROM alphabet"
@@ -74,14 +75,20 @@ CTE["probe_ranked"] = "SELECT doc_id, lang, mb, row_number() OVER (PARTITION BY
 CTE["sizes"] = "SELECT lang, fold, length(text) AS y FROM train"
 
 
-def matching(name: str, texts: str, prefix: str = "") -> None:
-    CTE[f"{name}_mgrams"] = f"SELECT doc_id, fold, CAST(p - 1 AS INTEGER) AS pos, CAST(k AS INTEGER) AS k, substr(text, CAST(p AS INTEGER), CAST(k AS INTEGER)) AS g FROM {texts}, unnest(range(1, length(text) + 1)) AS u(p), unnest(range(1, 17)) AS o(k) WHERE p + k - 1 <= length(text)"
-    CTE[f"{name}_occ"] = f"SELECT c.doc_id, c.pos, c.fold, l.lang, coalesce(m.occ, 0) AS occ FROM (SELECT doc_id, fold, CAST(p - 1 AS INTEGER) AS pos FROM {texts}, unnest(range(1, length(text) + 1)) AS u(p)) c CROSS JOIN langs l LEFT JOIN (SELECT x.doc_id, x.pos, m.lang, max(x.k) AS occ FROM {name}_mgrams x JOIN {prefix}match_grams m ON m.fold = x.fold AND m.g = x.g GROUP BY ALL) m ON m.doc_id = c.doc_id AND m.pos = c.pos AND m.lang = l.lang"
+def matching(name: str, texts: str, pair: str = "{t}.fold = {x}.fold") -> None:
+    # what occurs at k characters occurs at fewer: halving steps find the most
+    CTE[f"{name}_m0"] = f"SELECT x.doc_id, t.fold, t.lang, CAST(p - 1 AS INTEGER) AS pos, substr(x.text, CAST(p AS INTEGER), 16) AS rest, t.text AS y, 0 AS occ FROM {texts} x JOIN train t ON {pair.format(x='x', t='t')}, unnest(range(1, length(x.text) + 1)) AS u(p)"
+    before = f"{name}_m0"
+    for step in (8, 4, 2, 1, 1):
+        now = f"{name}_m{step}" if f"{name}_m{step}" not in CTE else f"{name}_mm"
+        CTE[now] = f"SELECT * REPLACE (CASE WHEN length(rest) >= occ + {step} AND contains(y, substr(rest, 1, occ + {step})) THEN occ + {step} ELSE occ END AS occ) FROM {before}"
+        before = now
+    CTE[f"{name}_occ"] = f"SELECT doc_id, pos, lang, fold, occ FROM {before}"
     CTE[f"{name}_mms"] = f"SELECT o.doc_id, o.pos, o.lang, o.occ, s.y, CAST(round(1e6 * log2(s.y) / (o.occ + 1)) AS BIGINT) AS mb FROM {name}_occ o JOIN sizes s ON s.lang = o.lang AND s.fold = o.fold"
 
 
 matching("probe", "probes")
-matching("cv", "cv_probes", "cv_")
+matching("cv", "cv_probes")
 
 
 def long_counts(text: str) -> str:
@@ -121,8 +128,7 @@ CTE["two"] = f"SELECT CAST(((a.lx * 100 + b.lx) * 5 + a.fold) * 5 + b.fold AS BI
 CTE["two_texts"] = "SELECT doc_id, lang_b, fold_b, fold_a AS fold, text FROM two"
 scoring("two", "two_texts", "cv_")
 CTE["two_found"] = CTE["two_found"].replace("FROM two_ctx x CROSS JOIN langs l", "FROM (SELECT c.doc_id, c.pos, c.ch, c.k, c.ctx, l.lang, CASE WHEN l.lang = t.lang_b THEN t.fold_b ELSE t.fold END AS fold FROM two_ctx c JOIN two_texts t ON t.doc_id = c.doc_id CROSS JOIN langs l) x JOIN langs l ON l.lang = x.lang")
-matching("two", "two_texts", "cv_")
-CTE["two_occ"] = "SELECT c.doc_id, c.pos, c.lang, c.fold, coalesce(max(x.k) FILTER (m.g IS NOT NULL), 0) AS occ FROM (SELECT t.doc_id, CAST(p - 1 AS INTEGER) AS pos, l.lang, CASE WHEN l.lang = t.lang_b THEN t.fold_b ELSE t.fold END AS fold FROM two_texts t, unnest(range(1, length(text) + 1)) AS u(p), langs l) c JOIN two_mgrams x ON x.doc_id = c.doc_id AND x.pos = c.pos LEFT JOIN cv_match_grams m ON m.lang = c.lang AND m.fold = c.fold AND m.g = x.g GROUP BY ALL"
+matching("two", "two_texts", "{t}.fold = CASE WHEN {t}.lang = {x}.lang_b THEN {x}.fold_b ELSE {x}.fold END")
 _W = "(PARTITION BY doc_id, lang ORDER BY pos {})"
 CTE["two_sides"] = f"SELECT doc_id, pos AS b, lang, sum(c5) OVER {_W.format('ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING')} AS pre, coalesce(sum(c5) OVER {_W.format('ROWS BETWEEN 5 FOLLOWING AND UNBOUNDED FOLLOWING')}, 0) + c0 + " + " + ".join(f"coalesce(lead(c{a}, {a}) OVER {_W.format('')}, 0)" for a in range(1, 5)) + " AS suf FROM two_costs"
 CTE["two_mms_sides"] = f"SELECT doc_id, pos AS b, lang, coalesce(sum(mb) OVER {_W.format('ROWS BETWEEN UNBOUNDED PRECEDING AND 17 PRECEDING')}, 0) + " + " + ".join(f"coalesce(CASE WHEN lag(occ, {d}) OVER {_W.format('')} IS NULL THEN 0 ELSE CAST(round(1e6 * log2(y) / (least(lag(occ, {d}) OVER {_W.format('')}, {d}) + 1)) AS BIGINT) END, 0)" for d in range(1, 17)) + f" AS pre, sum(mb) OVER {_W.format('ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING')} AS suf FROM two_mms"
@@ -154,7 +160,7 @@ k_cases("kp", N_CASES, False)
 k_cases("ks", N_CASES, True)
 for _n in ("kp", "ks"):
     scoring(_n, _n, "cv_")
-    matching(_n, _n, "cv_")
+    matching(_n, _n)
     CTE[f"{_n}_cl"] = f"SELECT t.doc_id, length(t.text) AS n, t.text, list(x.c ORDER BY pos, lx, age) AS cl FROM {_n} t JOIN (SELECT doc_id, pos, lx, unnest([c0, c1, c2, c3, c4, c5]) AS c, unnest([0, 1, 2, 3, 4, 5]) AS age FROM {_n}_costs JOIN langs USING (lang)) x ON x.doc_id = t.doc_id GROUP BY ALL"
     CTE[f"{_n}_mcl"] = f"SELECT t.doc_id, length(t.text) AS n, reverse(t.text) AS text, list(x.c ORDER BY pos DESC, lx, age) AS cl FROM {_n} t JOIN (SELECT doc_id, pos, lx, CAST(round(1e6 * log2(y) / (least(occ, a + 1) + 1)) AS BIGINT) AS c, a AS age FROM {_n}_mms JOIN langs USING (lang), unnest(range(0, 16)) AS u(a)) x ON x.doc_id = t.doc_id GROUP BY ALL"
     CTE[f"{_n}_ocl"] = f"SELECT t.doc_id, length(t.text) AS n, t.text, list(x.c5 ORDER BY pos, lx) AS cl FROM {_n} t JOIN (SELECT doc_id, pos, lx, c5 FROM {_n}_costs JOIN langs USING (lang)) x ON x.doc_id = t.doc_id GROUP BY ALL"

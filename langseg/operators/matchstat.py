@@ -28,8 +28,25 @@ def gram_table(train: DataFrame, longest: int = MAX_MATCH) -> DataFrame:
     return grams(train, "lang", "fold", longest=longest).select("lang", "fold", "g").distinct()
 
 
-def lengths(texts: DataFrame, table: DataFrame, langs: DataFrame, longest: int = MAX_MATCH) -> DataFrame:
-    """(doc_id, fold, pos, lang, occ): the longest occurring prefix from each place, 0 for none."""
+def lengths(texts: DataFrame, train: DataFrame, longest: int = MAX_MATCH) -> DataFrame:
+    """(doc_id, fold, pos, lang, occ): the longest prefix from each place that occurs in a sample, 0 for none.
+
+    texts: doc_id, fold, text, and lang where a text is to be matched with one
+    language only. Samples are kilobytes: they are broadcast, and halving steps
+    ask them for prefixes, so no n-grams are exploded.
+    """
+    keys = ["fold", "lang"] if "lang" in texts.columns else ["fold"]
+    y = train.select("lang", "fold", F.col("text").alias("y"))
+    p = texts.filter(F.length("text") >= 1).select("doc_id", *keys, "text", F.explode(F.sequence(F.lit(1), F.length("text"))).alias("p"))
+    p = p.select("doc_id", *keys, (F.col("p") - 1).alias("pos"), F.substring(F.col("text"), F.col("p"), F.lit(longest)).alias("rest"))
+    steps = [1 << i for i in reversed(range((longest - 1).bit_length()))] + [1]
+    n = F.length("rest")
+    occ = F.aggregate(F.array(*map(F.lit, steps)), F.lit(0), lambda a, s: F.when((n >= a + s) & F.contains(F.col("y"), F.substring(F.col("rest"), F.lit(1), a + s)), a + s).otherwise(a))
+    return p.join(F.broadcast(y), keys).select("doc_id", "fold", "pos", "lang", occ.alias("occ"))
+
+
+def lengths_by_join(texts: DataFrame, table: DataFrame, langs: DataFrame, longest: int = MAX_MATCH) -> DataFrame:
+    """The same from gram_table(), by joins alone: for samples that are too large to broadcast."""
     asked = grams(texts, "doc_id", "fold", longest=longest)
     occ = asked.join(table, ["fold", "g"]).groupBy("doc_id", "pos", "lang").agg(F.max("k").alias("occ"))
     places = texts.filter(F.length("text") >= 1).select("doc_id", "fold", F.explode(F.sequence(F.lit(0), F.length("text") - 1)).alias("pos")).crossJoin(F.broadcast(langs.select("lang")))

@@ -85,10 +85,6 @@ class Setup:
     def cv_tables(self) -> tuple[DataFrame, DataFrame]:
         return tuple(map(once, ppm.cost_tables(ppm.count_ngrams(self.train))))
 
-    @cached_property
-    def grams(self) -> DataFrame:
-        return once(matchstat.gram_table(self.train))
-
     @cached_property
     def ppm_models(self) -> dict:
         return models.pack_folds(self.train, "ppm", self.alphabet.first()[0])
@@ -114,7 +110,7 @@ class Setup:
 
     @cached_property
     def probe_mms(self) -> DataFrame:
-        return once(matchstat.char_costs(matchstat.lengths(self.probes, matchstat.gram_table(self.train0), self.langs), self.train))
+        return once(matchstat.char_costs(matchstat.lengths(self.probes.drop("lang"), self.train), self.train))
 
     @cached_property
     def two(self) -> DataFrame:
@@ -139,12 +135,7 @@ class Setup:
 
     @cached_property
     def two_mms(self) -> DataFrame:
-        out = None
-        for r in self.langs.select("lang").collect():
-            own = self.two_case_langs.filter(F.col("lang") == r[0]).select("doc_id", "fold", "text")
-            c = matchstat.char_costs(matchstat.lengths(own, self.grams.filter(F.col("lang") == r[0]), self.langs.filter(F.col("lang") == r[0])), self.train)
-            out = c if out is None else out.unionByName(c)
-        return once(out)
+        return once(matchstat.char_costs(matchstat.lengths(self.two_case_langs, self.train), self.train))
 
     def cases(self, n: int, align: str = "any") -> DataFrame:
         key = f"_cases_{n}_{align}"
@@ -390,7 +381,7 @@ def _curve(s: Setup) -> DataFrame:
     if "_curve" not in s.__dict__:
         costs = ppm.char_costs(s.cv_probes, *s.cv_tables, s.alphabet, s.langs)
         a = identify.prefix_bits(costs, "c5", LENGTHS)
-        occ = matchstat.char_costs(matchstat.lengths(s.cv_probes, s.grams, s.langs), s.train)
+        occ = matchstat.char_costs(matchstat.lengths(s.cv_probes.drop("lang"), s.train), s.train)
         cut = occ.withColumn("n", F.explode(F.array(*map(F.lit, LENGTHS)))).filter("pos < n")
         b = cut.groupBy("doc_id", "n", "lang").agg(F.sum(F.round(F.lit(1e6) * F.log2("y") / (F.least(F.col("occ"), F.col("n") - F.col("pos")) + 1)).cast("long")).alias("mb"))
         bits = a.withColumn("coder", F.lit("ppm")).unionByName(b.withColumn("coder", F.lit("mms")))
@@ -406,7 +397,7 @@ def id_accuracy_curve(s: Setup) -> DataFrame:
 
 @query("SELECT coder, p.lang AS true_lang, count_if(c.lang = 'de') AS de, count_if(c.lang = 'en') AS en, count_if(c.lang = 'es') AS es, count_if(c.lang = 'fr') AS fr FROM curve_pred c JOIN cv_probes p USING (doc_id) WHERE n = 20 GROUP BY coder, p.lang")
 def id_confusion(s: Setup) -> DataFrame:
-    return _curve(s).filter("n = 20").groupBy("coder", "true_lang").pivot("lang", s.names).agg(F.count("*")).na.fill(0)
+    return _curve(s).filter("n = 20").groupBy("coder", "true_lang").pivot("lang", s.names).agg(F.count("doc_id")).na.fill(0)
 
 
 def _train_size_sql() -> str:
@@ -487,7 +478,7 @@ def segment_any_ppm(s: Setup) -> DataFrame:
     return _segments(s)
 
 
-@query(O.program("ks_cl", 6, border=O.SPACE), raw=True)
+@query(O.program("ks_cl", 6, border="c.sp"), raw=True)
 def segment_space_ppm(s: Setup) -> DataFrame:
     return _segments(s, align="space")
 
@@ -497,7 +488,7 @@ def segment_any_mms(s: Setup) -> DataFrame:
     return _segments(s, "mms")
 
 
-@query(O.program("ks_mcl", 16, border=O.SPACE_MIRRORED, mirrored=True), raw=True)
+@query(O.program("ks_mcl", 16, border="c.sp", mirrored=True), raw=True)
 def segment_space_mms(s: Setup) -> DataFrame:
     return _segments(s, "mms", "space")
 

@@ -58,7 +58,7 @@ probes("cv_probes", "true", 6)
 
 def scoring(name: str, texts: str, prefix: str = "") -> None:
     """name_costs: c0..c5 of every character of texts (doc_id, fold, text) in every language."""
-    CTE[f"{name}_ctx"] = f"SELECT doc_id, fold, CAST(p - 1 AS INTEGER) AS pos, substr(text, CAST(p AS INTEGER), 1) AS ch, CAST(k AS INTEGER) AS k, substr(text, CAST(p - k AS INTEGER), CAST(k AS INTEGER)) AS ctx FROM {texts}, unnest(range(1, length(text) + 1)) AS u(p), unnest(range(0, 6)) AS o(k) WHERE k < p"
+    CTE[f"{name}_ctx"] = f"SELECT doc_id, fold, CAST(p - 1 AS INTEGER) AS pos, substr(text, CAST(p AS INTEGER), 1) AS ch, CAST(k AS INTEGER) AS k, substr(text, CAST(p - k AS INTEGER), CAST(k AS INTEGER)) AS ctx FROM (SELECT doc_id, fold, text FROM {texts}), unnest(range(1, length(text) + 1)) AS u(p), unnest(range(0, 6)) AS o(k) WHERE k < p"
     CTE[f"{name}_found"] = f"SELECT x.doc_id, x.pos, x.k, l.lang, h.mb AS hit, coalesce(e.mb, 0) AS esc FROM {name}_ctx x CROSS JOIN langs l LEFT JOIN {prefix}hits h ON h.lang = l.lang AND h.fold = x.fold AND h.k = x.k AND h.ctx = x.ctx AND h.ch = x.ch LEFT JOIN {prefix}escapes e ON e.lang = l.lang AND e.fold = x.fold AND e.k = x.k AND e.ctx = x.ctx"
     top = ", ".join(f"max(k) FILTER (k <= {a} AND hit IS NOT NULL) AS b{a}" for a in range(6))
     CTE[f"{name}_top"] = f"SELECT doc_id, pos, lang, {top} FROM {name}_found GROUP BY doc_id, pos, lang"
@@ -161,41 +161,37 @@ k_cases("ks", N_CASES, True)
 for _n in ("kp", "ks"):
     scoring(_n, _n, "cv_")
     matching(_n, _n)
-    CTE[f"{_n}_cl"] = f"SELECT t.doc_id, length(t.text) AS n, t.text, list(x.c ORDER BY pos, lx, age) AS cl FROM {_n} t JOIN (SELECT doc_id, pos, lx, unnest([c0, c1, c2, c3, c4, c5]) AS c, unnest([0, 1, 2, 3, 4, 5]) AS age FROM {_n}_costs JOIN langs USING (lang)) x ON x.doc_id = t.doc_id GROUP BY ALL"
-    CTE[f"{_n}_mcl"] = f"SELECT t.doc_id, length(t.text) AS n, reverse(t.text) AS text, list(x.c ORDER BY pos DESC, lx, age) AS cl FROM {_n} t JOIN (SELECT doc_id, pos, lx, CAST(round(1e6 * log2(y) / (least(occ, a + 1) + 1)) AS BIGINT) AS c, a AS age FROM {_n}_mms JOIN langs USING (lang), unnest(range(0, 16)) AS u(a)) x ON x.doc_id = t.doc_id GROUP BY ALL"
-    CTE[f"{_n}_ocl"] = f"SELECT t.doc_id, length(t.text) AS n, t.text, list(x.c5 ORDER BY pos, lx) AS cl FROM {_n} t JOIN (SELECT doc_id, pos, lx, c5 FROM {_n}_costs JOIN langs USING (lang)) x ON x.doc_id = t.doc_id GROUP BY ALL"
+    # for each text and step the costs of all languages and ages, and whether the character that a border needs there is a space
+    size = f"JOIN (SELECT doc_id, text, length(text) AS n FROM {_n}) t USING (doc_id)"
+    CTE[f"{_n}_cl"] = f"SELECT doc_id, pos AS t, n, substr(text, pos, 1) = ' ' AS sp, flatten(list([c0, c1, c2, c3, c4, c5] ORDER BY lx)) AS c FROM {_n}_costs JOIN langs USING (lang) {size} GROUP BY doc_id, pos, n, text"
+    CTE[f"{_n}_ocl"] = f"SELECT doc_id, pos AS t, n, substr(text, pos, 1) = ' ' AS sp, list(c5 ORDER BY lx) AS c FROM {_n}_costs JOIN langs USING (lang) {size} GROUP BY doc_id, pos, n, text"
+    # matching runs from the end; the character itself stands before the border
+    CTE[f"{_n}_mcl"] = f"SELECT doc_id, n - 1 - pos AS t, n, substr(text, pos + 1, 1) = ' ' AS sp, flatten(list(list_transform(range(0, 16), lambda a: CAST(round(1e6 * log2(y) / (least(occ, a + 1) + 1)) AS BIGINT)) ORDER BY lx)) AS c FROM {_n}_mms JOIN langs USING (lang) {size} GROUP BY doc_id, pos, n, text"
 
 
 def program(cl: str, ages: int, gamma: float = 16, border: str = "true", same: bool = False, langs: str = "true", mirrored: bool = False) -> str:
     """The dynamic program, one step per character: (doc_id, start, end, lang) of the best segments.
 
-    border: a condition on the text and t, the offset where a segment may begin; langs: one on lx.
+    border: a condition on the step, such as c.sp; langs: one on lx.
     """
     ov = f"CAST(round(1e6 * (log2(c.n) + log2({L}) + {gamma})) AS BIGINT)"
-    at = f"c.cl[({{t}}) * {L} * {ages} + {{lx}} * {ages} + {{age}} + 1]"
-    first = at.format(t="0", lx="l.lx", age="0")
-    stay = at.format(t="d.t + 1", lx="d.lx", age=f"least(d.age + 1, {ages - 1})")
-    new = at.format(t="o.t + 1", lx="l.lx", age="0")
+    at = f"c.c[{{lx}} * {ages} + {{age}} + 1]"
     apart = "true" if same else "d.lx <> l.lx"
     dp = f"""dp(doc_id, t, lx, age, cost, s, path) AS (
-  SELECT c.doc_id, 0, l.lx, 0, {first} + {ov}, 0, '0:' || l.lang FROM {cl} c, langs l WHERE {langs}
+  SELECT c.doc_id, 0, l.lx, 0, {at.format(lx="l.lx", age="0")} + {ov}, 0, '0:' || l.lang FROM {cl} c, langs l WHERE c.t = 0 AND {langs}
   UNION ALL
   SELECT doc_id, t, lx, age, cost, s, path FROM (SELECT *, row_number() OVER (PARTITION BY doc_id, lx, age ORDER BY cost, s) AS r FROM (
-    SELECT d.doc_id, d.t + 1 AS t, d.lx, least(d.age + 1, {ages - 1}) AS age, d.cost + {stay} AS cost, d.s, d.path FROM dp d JOIN {cl} c ON c.doc_id = d.doc_id WHERE d.t + 1 < c.n
+    SELECT d.doc_id, c.t, d.lx, least(d.age + 1, {ages - 1}) AS age, d.cost + {at.format(lx="d.lx", age=f"least(d.age + 1, {ages - 1})")} AS cost, d.s, d.path FROM dp d JOIN {cl} c ON c.doc_id = d.doc_id AND c.t = d.t + 1
     UNION ALL
-    SELECT o.doc_id, o.t + 1, l.lx, 0, o.cost + {ov} + {new}, o.t + 1, o.path || '|' || (o.t + 1) || ':' || l.lang
-    FROM (SELECT d.*, l.lx AS target, row_number() OVER (PARTITION BY d.doc_id, l.lx ORDER BY d.cost, d.lx, d.s) AS r FROM dp d, langs l WHERE {apart} AND {langs}) o JOIN langs l ON l.lx = o.target JOIN {cl} c ON c.doc_id = o.doc_id
-    WHERE o.r = 1 AND o.t + 1 < c.n AND ({border.replace('{t}', '(o.t + 1)')})
+    SELECT o.doc_id, c.t, l.lx, 0, o.cost + {ov} + {at.format(lx="l.lx", age="0")}, c.t, o.path || '|' || c.t || ':' || l.lang
+    FROM (SELECT d.*, l.lx AS target, row_number() OVER (PARTITION BY d.doc_id, l.lx ORDER BY d.cost, d.lx, d.s) AS r FROM dp d, langs l WHERE {apart} AND {langs}) o JOIN langs l ON l.lx = o.target JOIN {cl} c ON c.doc_id = o.doc_id AND c.t = o.t + 1
+    WHERE o.r = 1 AND {border}
   )) WHERE r = 1
 )"""
-    ends = f"best AS (SELECT doc_id, n, string_split(path, '|') AS p FROM (SELECT d.doc_id, c.n, d.path, row_number() OVER (PARTITION BY d.doc_id ORDER BY d.cost, d.lx, d.s) AS r FROM dp d JOIN {cl} c ON c.doc_id = d.doc_id WHERE d.t = c.n - 1) WHERE r = 1), pieces AS (SELECT doc_id, n, CAST(split_part(x, ':', 1) AS INTEGER) AS s, split_part(x, ':', 2) AS lang FROM (SELECT doc_id, n, unnest(p) AS x FROM best)), segs AS (SELECT doc_id, n, s, coalesce(lead(s) OVER (PARTITION BY doc_id ORDER BY s), n) AS e, lang FROM pieces)"
+    ends = f"best AS (SELECT doc_id, n, string_split(path, '|') AS p FROM (SELECT d.doc_id, c.n, d.path, row_number() OVER (PARTITION BY d.doc_id ORDER BY d.cost, d.lx, d.s) AS r FROM dp d JOIN {cl} c ON c.doc_id = d.doc_id AND c.t = d.t WHERE d.t = c.n - 1) WHERE r = 1), pieces AS (SELECT doc_id, n, CAST(split_part(x, ':', 1) AS INTEGER) AS s, split_part(x, ':', 2) AS lang FROM (SELECT doc_id, n, unnest(p) AS x FROM best)), segs AS (SELECT doc_id, n, s, coalesce(lead(s) OVER (PARTITION BY doc_id ORDER BY s), n) AS e, lang FROM pieces)"
     out = "CAST(n - e AS INTEGER) AS \"start\", CAST(n - s AS INTEGER) AS \"end\"" if mirrored else "CAST(s AS INTEGER) AS \"start\", CAST(e AS INTEGER) AS \"end\""
     body = f"SELECT doc_id, {out}, lang FROM segs"
     if same:
         body = f"SELECT doc_id, min(\"start\") AS \"start\", max(\"end\") AS \"end\", lang FROM (SELECT *, sum(new) OVER (PARTITION BY doc_id ORDER BY \"start\") AS g FROM (SELECT *, coalesce(CAST(lag(lang) OVER (PARTITION BY doc_id ORDER BY \"start\") <> lang AS INTEGER), 1) AS new FROM ({body}))) GROUP BY doc_id, g, lang"
     head = sql(f"SELECT 1 FROM {cl}, langs").rsplit("\nSELECT 1", 1)[0]
     return f"{head},\n{dp},\n{ends}\n{body}"
-
-
-SPACE = "substr(c.text, CAST({t} AS INTEGER), 1) = ' '"
-SPACE_MIRRORED = "substr(c.text, CAST({t} + 1 AS INTEGER), 1) = ' '"

@@ -13,14 +13,16 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
+from langseg.operators.ppm import blocks
+
 MAX_MATCH = 16
 
 
 def grams(df: DataFrame, *keep: str, longest: int = MAX_MATCH) -> DataFrame:
     """(keep, pos, k, g): the substrings of one to `longest` characters from every place."""
-    p = df.filter(F.length("text") >= 1).select(*keep, "text", F.explode(F.sequence(F.lit(1), F.length("text"))).alias("p"))
-    o = p.select(*keep, "text", "p", F.explode(F.sequence(F.lit(1), F.least(F.lit(longest), F.length("text") - F.col("p") + 1))).alias("k"))
-    return o.select(*keep, (F.col("p") - 1).alias("pos"), "k", F.substring("text", F.col("p"), F.col("k")).alias("g"))
+    p = blocks(df, *keep, after=longest)
+    o = p.select(*keep, "first", "piece", "j", F.explode(F.sequence(F.lit(1), F.least(F.lit(longest), F.length("piece") - F.col("j") + 1))).alias("k"))
+    return o.select(*keep, (F.col("first") + F.col("j") - 1).alias("pos"), "k", F.substring(F.col("piece"), F.col("j"), F.col("k")).alias("g"))
 
 
 def gram_table(train: DataFrame, longest: int = MAX_MATCH) -> DataFrame:
@@ -37,8 +39,8 @@ def lengths(texts: DataFrame, train: DataFrame, longest: int = MAX_MATCH) -> Dat
     """
     keys = ["fold", "lang"] if "lang" in texts.columns else ["fold"]
     y = train.select("lang", "fold", F.col("text").alias("y"))
-    p = texts.filter(F.length("text") >= 1).select("doc_id", *keys, "text", F.explode(F.sequence(F.lit(1), F.length("text"))).alias("p"))
-    p = p.select("doc_id", *keys, (F.col("p") - 1).alias("pos"), F.substring(F.col("text"), F.col("p"), F.lit(longest)).alias("rest"))
+    p = blocks(texts, "doc_id", *keys, after=longest)
+    p = p.select("doc_id", *keys, (F.col("first") + F.col("j") - 1).alias("pos"), F.substring(F.col("piece"), F.col("j"), F.lit(longest)).alias("rest"))
     steps = [1 << i for i in reversed(range((longest - 1).bit_length()))] + [1]
     n = F.length("rest")
     occ = F.aggregate(F.array(*map(F.lit, steps)), F.lit(0), lambda a, s: F.when((n >= a + s) & F.contains(F.col("y"), F.substring(F.col("rest"), F.lit(1), a + s)), a + s).otherwise(a))

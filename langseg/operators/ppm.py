@@ -19,11 +19,29 @@ def mbits(x: Column) -> Column:
     return F.round(F.lit(1e6) * F.log2(x)).cast("long")
 
 
-def contexts(texts: DataFrame, *keep: str, max_context: int = MAX_CONTEXT, from_pos: bool = False) -> DataFrame:
+BLOCK = 128
+
+
+def blocks(texts: DataFrame, *keep: str, before: int = 0, after: int = 0) -> DataFrame:
+    """(keep, first, lead, piece, j): a row for each character, inside a short piece of its text.
+
+    Reaching a place in a string takes time in proportion to its offset, so long texts are first cut into pieces of
+    BLOCK characters with `before` characters ahead and `after` behind. The character is the (lead + j)-th of piece, from 1,
+    and stands at offset first + j - 1 of the text.
+    """
+    n = F.length("text")
+    b = texts.filter(n >= 1).select(*keep, "text", n.alias("n"), F.explode(F.sequence(F.lit(0), F.floor((n - 1) / BLOCK).cast("int"))).alias("i"))
+    first = F.col("i") * BLOCK
+    lead = F.least(first, F.lit(before))
+    b = b.select(*keep, first.alias("first"), lead.alias("lead"), F.substring(F.col("text"), first - lead + 1, lead + (BLOCK + after)).alias("piece"), F.least(F.col("n") - first, F.lit(BLOCK)).alias("size"))
+    return b.select(*keep, "first", "lead", "piece", F.explode(F.sequence(F.lit(1), F.col("size"))).alias("j"))
+
+
+def contexts(texts: DataFrame, *keep: str, max_context: int = MAX_CONTEXT) -> DataFrame:
     """(keep, pos, k, ctx, ch): every character with its contexts."""
-    p = texts.select(*keep, "text", F.explode(F.sequence(F.lit(1), F.length("text"))).alias("p")).filter(F.length("text") >= 1)
-    o = p.select(*keep, "text", "p", F.explode(F.sequence(F.lit(0), F.least(F.lit(max_context), F.col("p") - 1))).alias("k"))
-    return o.select(*keep, (F.col("p") - 1).alias("pos"), "k", F.substring("text", F.col("p") - F.col("k"), F.col("k")).alias("ctx"), F.substring("text", F.col("p"), F.lit(1)).alias("ch"))
+    p = blocks(texts, *keep, before=max_context).withColumn("pos", F.col("first") + F.col("j") - 1)
+    o = p.select(*keep, "piece", "pos", (F.col("lead") + F.col("j")).alias("q"), F.explode(F.sequence(F.lit(0), F.least(F.lit(max_context), F.col("pos")))).alias("k"))
+    return o.select(*keep, "pos", "k", F.substring(F.col("piece"), F.col("q") - F.col("k"), F.col("k")).alias("ctx"), F.substring(F.col("piece"), F.col("q"), F.lit(1)).alias("ch"))
 
 
 def count_ngrams(train: DataFrame, max_context: int = MAX_CONTEXT) -> DataFrame:

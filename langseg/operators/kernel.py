@@ -109,7 +109,7 @@ def _ppm_costs(model: dict, text: str) -> np.ndarray:
     grams = []
     place = 1
     for k in range(m + 1):
-        if k:
+        if 0 < k < n:
             codes = codes.copy()
             codes[k:] += x[: n - k] * place
             valid = valid.copy()

@@ -68,13 +68,13 @@ LETTERS = "abcdefghijklmnopqrstuvwxyzäöüßñçéèêáíóú"
 
 def dialects(parts: DataFrame, n: int = 240, closeness: tuple[int, ...] = (2, 4, 8, 38)) -> DataFrame:
     """(dialect, base, closeness, fold, text): each base language with drawn letters moved one step round a drawn order."""
-    bases = parts.select(F.col("lang").alias("base")).distinct()
+    bases = parts.sparkSession.createDataFrame(parts.select("lang").distinct().collect(), "base string")  # a row per language
     letters = F.split(F.lit(LETTERS), "")
     made = bases.withColumn("i", F.explode(F.sequence(F.lit(0), F.lit(-(-n // 4) - 1))))
     key = F.array_sort(F.transform(letters, lambda c: F.struct(F.md5(F.concat_ws("|", F.lit(SEED), F.col("base"), F.col("i").cast("string"), c)).alias("h"), c.alias("c"))))
     made = made.withColumn("closeness", F.element_at(F.array(*map(F.lit, closeness)), F.col("i") % len(closeness) + 1)).withColumn("from", F.array_join(F.transform(F.slice(key, F.lit(1), F.col("closeness")), lambda x: x["c"]), ""))
     made = once(made.withColumn("to", F.concat(F.substring("from", 2, 100), F.substring("from", 1, 1))))  # n rows
-    x = parts.join(F.broadcast(made), F.col("lang") == F.col("base"))
+    x = parts.join(F.broadcast(made), F.col("lang").eqNullSafe(F.col("base")))
     # a place where the moved letters stand is found in one string and read from the other
     moved = F.array_join(F.transform(F.split("text", ""), lambda c: F.when((c != "") & F.contains(F.col("from"), c), F.substring(F.col("to"), F.instr(F.col("from"), c), F.lit(1))).otherwise(c)), "")
     return x.select(F.concat_ws("-", "base", F.lpad(F.col("i").cast("string"), 3, "0")).alias("dialect"), "base", "closeness", "fold", moved.alias("text"))

@@ -409,9 +409,9 @@ def train(docs: DataFrame, labels: DataFrame, most: int = MOST_FIT) -> dict | No
 
 
 def scored(docs: DataFrame, model: dict | None, keep: list[str]) -> DataFrame:
-    """The kept columns and score, of every row."""
+    """The kept columns and __score, of every row."""
     if model is None:
-        return docs.select(*keep, F.lit(0.0).alias("score"))
+        return docs.select(*keep, F.lit(0.0).alias("__score"))
     shipped = docs.sparkSession.sparkContext.broadcast(model)  # bounded by the fit's sample
 
     def score(batches):
@@ -420,19 +420,19 @@ def scored(docs: DataFrame, model: dict | None, keep: list[str]) -> DataFrame:
         scorer, (a, b) = Scorer(shipped.value), shipped.value["scale"]
         for batch in batches:
             x = np.array(scorer.worst([t or "" for t in batch.column(len(keep)).to_pylist()]), np.float64)
-            yield pa.RecordBatch.from_arrays([*(batch.column(i) for i in range(len(keep))), pa.array(_sigmoid(a * x + b), pa.float64())], names=[*keep, "score"])
+            yield pa.RecordBatch.from_arrays([*(batch.column(i) for i in range(len(keep))), pa.array(_sigmoid(a * x + b), pa.float64())], names=[*keep, "__score"])
 
     from langseg.llm.common import schema_of
 
-    return docs.select(*keep, F.col("text").alias("__text")).mapInArrow(score, schema_of(docs, keep, "score double"))
+    return docs.select(*keep, F.col("text").alias("__text")).mapInArrow(score, schema_of(docs, keep, "__score double"))
 
 
 def judged(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """One row per row of docs: doc_id, held_out, score, predicted."""
     s = scored(docs, train(docs, labels), ["doc_id"])
-    return s.select("doc_id", (crc_mod("doc_id", 5) == 0).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
+    return s.select("doc_id", (crc_mod("doc_id", 5) == 0).alias("held_out"), F.col("__score").alias("score"), (F.col("__score") >= 0.5).cast("int").alias("predicted"))
 
 
 def accepted(docs: DataFrame, labelled: DataFrame, labels: DataFrame) -> DataFrame:
     """The rows of docs that a model fitted on the labelled texts doesn't reject."""
-    return scored(docs, train(labelled, labels), docs.columns).filter("score < 0.5").select(*docs.columns)
+    return scored(docs, train(labelled, labels), docs.columns).filter("__score < 0.5").select(*docs.columns)

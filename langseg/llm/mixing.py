@@ -147,7 +147,8 @@ def mix(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", source: str
     held = texts.filter("size > 0").select("row", "doc_id", "row_key", "source_ix", "start", "size", F.explode(F.sequence(F.floor(F.col("start") / block), F.floor((F.col("start") + F.col("size") - 1) / block))).alias("block"))
     lo, hi = F.greatest(F.col("start"), F.col("block") * block), F.least(F.col("start") + F.col("size"), (F.col("block") + 1) * block)
     held = held.select("row", "doc_id", "row_key", "source_ix", "block", (lo - F.col("start")).alias("skip"), (hi - lo).alias("n"))
-    return texts, sources, held.join(drawn, ["source_ix", "block"])
+    # both sides grow with the corpus; the planner can't know what a drawn plan row expands to, so neither is to be broadcast
+    return texts, sources, held.hint("merge").join(drawn, ["source_ix", "block"])
 
 
 def taken(docs: DataFrame, **options) -> DataFrame:

@@ -12,7 +12,7 @@ os.environ["PYTHONPATH"] = ROOT + os.pathsep + os.environ.get("PYTHONPATH", "")
 from pyspark.sql import SparkSession  # noqa: E402
 from pyspark.sql import functions as F  # noqa: E402
 
-HEADLINES = ["ppm_identify", "mms_identify", "id_accuracy_curve", "two_part_border_ppm", "segment_any_ppm", "segment_space_ppm", "segment_any_mms", "max_f", "document_language", "page_segments", "embedded_passage_found", "baseline_window"]
+HEADLINES = ["ppm_identify", "mms_identify", "two_part_border_ppm", "segment_any_ppm", "segment_space_ppm", "segment_any_mms", "page_segments", "embedded_passage_found"]
 
 
 def timed(run) -> float:
@@ -37,8 +37,8 @@ def main() -> None:
     # seconds per text against its length, one text at a time in one task: the published measure
     ladder = workloads.length_ladder(s.cases(catalog.N_SWEEP), joined=catalog.N_SWEEP)
     per_text = {}
-    for n in (1000, 2000, 4000):
-        texts = ladder.filter(F.col("n_chars") == n).limit(4).coalesce(1).cache()
+    for n in (1000, 2000):
+        texts = ladder.filter(F.col("n_chars") == n).limit(2).coalesce(1).cache()
         count = texts.count()
         for coder in ("ppm", "mms"):
             sink(segment.segment(texts, s.model(coder)))

@@ -26,6 +26,7 @@ from __future__ import annotations
 
 import hashlib
 import os
+import re
 import uuid
 import zlib
 from functools import lru_cache
@@ -40,7 +41,7 @@ from langseg.llm.common import prefix_sums, schema_of, shared_dir
 END = 0
 REACH = 8
 LEAST, MEAN_BITS, MOST = 64, 9, 4096
-MOST_UNITS = 250_000
+MOST_UNITS = 900_000
 MOST_SEEN = 400_000
 
 
@@ -50,16 +51,22 @@ def tokenizer_path(name: str = "byte_bpe_50k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
+#: A space that can't end a unit, as white space stands beside it or the text ends there.
+_ODD_SPACE = re.compile(r"\s |\A | \s| \Z")
+
+
 def units(text: str) -> list[str]:
-    """text cut before every single space that has no white space beside it."""
+    """text cut at every single space that has no white space beside it; all but the first unit have a space before them that isn't written."""
     parts = text.split(" ")
+    if not _ODD_SPACE.search(text):
+        return parts
     out = [parts[0]]
     open_ = not parts[0] or parts[0][-1].isspace()  # what comes next can't be cut off
     for p in parts[1:]:
         if open_ or not p or p[0].isspace():
             out[-1] += " " + p
         else:
-            out.append(" " + p)
+            out.append(p)
         open_ = not p or p[-1].isspace()
     return out
 
@@ -83,34 +90,34 @@ class Encoder:
 
     def learn(self, new: list[str]) -> None:
         """Encode units in one text, and cut its ids where units end."""
-        ids = np.array(self.t.encode("".join(new), add_special_tokens=False).ids, np.uint16)
-        ends = np.cumsum([len(u.encode("utf-8", "replace")) for u in new])
+        joined = " " + " ".join(new)
+        ids = np.array(self.t.encode(joined, add_special_tokens=False).ids, np.uint16)
+        lens = map(len, new) if joined.isascii() else map(len, map(str.encode, new))
+        ends = np.cumsum(np.fromiter(lens, np.int64, len(new)) + 1)
         at = np.cumsum(self.width[ids])
         cuts = np.searchsorted(at, ends)
-        if len(ids) and not (at[cuts] == ends).all():  # a unit's end inside an id can't be
+        if not (at[cuts] == ends).all():  # a unit's end inside an id can't be
             raise AssertionError("units don't add up")
-        data, begin = ids.tobytes(), 0
-        for u, c in zip(new, cuts.tolist()):
-            self.known[u] = data[2 * begin : 2 * (c + 1)]
-            begin = c + 1
+        data, cuts = ids.tobytes(), (2 * (cuts + 1)).tolist()
+        self.known.update(zip(new, [data[a:b] for a, b in zip([0, *cuts], cuts)]))
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """The ids of each text, without an end id."""
         if len(self.known) > MOST_UNITS:
             self.known.clear()
-        cut = [units(t) if t else [] for t in texts]
-        inner = {u for us in cut for u in us[1:]}
-        new = [u for u in inner if u not in self.known]
-        if new:
-            self.learn(new)
-        known = self.known.__getitem__
-        out = []
+        cut = [units(t) for t in texts]
+        first = [us[0] for us in cut]
         for us in cut:
-            if not us:
-                out.append(b"")
-                continue
-            first = np.array(self.t.encode(us[0], add_special_tokens=False).ids, np.uint16).tobytes()
-            out.append(first + b"".join(map(known, us[1:])))
+            us[0] = None
+        inner = set().union(*cut)
+        inner.discard(None)
+        if new := list(inner.difference(self.known)):
+            self.learn(new)
+        self.known[None] = b""
+        known, out = self.known.__getitem__, []
+        for f, us in zip(first, cut):
+            out.append((np.array(self.t.encode(f, add_special_tokens=False).ids, np.uint16).tobytes() if f else b"") + b"".join(map(known, us)))
+        del self.known[None]
         return out
 
 
@@ -158,7 +165,7 @@ _RECIPE = "n_tokens long, chunks array<struct<digest:binary,n:int>>, root binary
 
 
 def write_store(docs: DataFrame, path: str, tokenizer: str, doc_id: str = "doc_id", text: str = "text") -> None:
-    """Write path/kind=chunk and path/kind=parts (recipes without places yet)."""
+    """Write path/store: kind=chunk, and kind=parts (recipes without places yet)."""
     more = f"kind string, digest binary, data binary, {_RECIPE}"
     base = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"))
     schema = schema_of(base, ["doc_id"], more)
@@ -203,7 +210,7 @@ def write_store(docs: DataFrame, path: str, tokenizer: str, doc_id: str = "doc_i
             yield b.filter(pa.array(keep, pa.bool_()))
 
     dealt = base.mapInArrow(rows, schema).repartition(F.coalesce(F.col("digest"), F.xxhash64("doc_id").cast("string").cast("binary"))).sortWithinPartitions("digest")
-    dealt.mapInArrow(once, schema).write.partitionBy("kind").option("compression", "zstd").parquet(path)
+    dealt.mapInArrow(once, schema).write.partitionBy("kind").option("compression", "zstd").parquet(f"{path}/store")
 
 
 def write(docs: DataFrame, path: str, tokenizer: str | None = None, doc_id: str = "doc_id", text: str = "text") -> None:
@@ -211,7 +218,7 @@ def write(docs: DataFrame, path: str, tokenizer: str | None = None, doc_id: str
     spark = docs.sparkSession
     write_store(docs, path, tokenizer or tokenizer_path(), doc_id, text)
     id_type = docs.schema[doc_id].dataType.simpleString()
-    parts = spark.read.schema(f"doc_id {id_type}, {_RECIPE}").parquet(f"{path}/kind=parts")
+    parts = spark.read.schema(f"doc_id {id_type}, {_RECIPE}, kind string").parquet(f"{path}/store").filter("kind = 'parts'").drop("kind")
     slim = parts.select("doc_id", "n_tokens", "root")
     starts = prefix_sums(slim, [], "doc_id", "n_tokens", "start")
     placed = parts.join(starts.dropDuplicates(["doc_id", "root"]).select(F.col("doc_id").alias("d"), F.col("root").alias("r"), "start"), F.col("doc_id").eqNullSafe(F.col("d")) & (F.col("root") == F.col("r"))).drop("d", "r")
@@ -236,7 +243,7 @@ def write(docs: DataFrame, path: str, tokenizer: str | None = None, doc_id: str
 
 def read_chunks(spark: SparkSession, path: str) -> DataFrame:
     """(digest, data) of every stored chunk."""
-    return spark.read.schema("digest binary, data binary").parquet(f"{path}/kind=chunk")
+    return spark.read.schema("digest binary, data binary, kind string").parquet(f"{path}/store").filter("kind = 'chunk'").drop("kind")
 
 
 def read_recipes(spark: SparkSession, path: str, id_type: str = "bigint") -> DataFrame:

@@ -1,15 +1,20 @@
 """Personal data by patterns, and sanitisation of the terms that reveal it.
 
 Patterns find the protected entities: e-mail addresses, IP addresses, payment
-cards and telephone numbers. A term is a word of letters; it stands by an entity
-when it is among the `REACH` words on either side in the same line. Over the
-corpus, PMI(entity; term) = log2(N * df(entity, term) / (df(entity) * df(term)))
-tells how much of the entity's information log2(N / df(entity)) the term gives
-away; df counts texts, df(entity, term) those where the term stands by it. Terms
-that give away `DISCLOSURE` or more of it, and did so in at least `SUPPORT`
-texts, are generalised to their class or removed, wherever they stand by that
-entity. Entities that occur once only are not covered by the term rule: a
-single text can't tell chance from disclosure; the entity itself is replaced.
+cards and telephone numbers. A term is a word of letters outside them. Counts
+are of whole texts: df(entity, term) texts hold both. How much of an entity's
+information log2(N / df(entity)) a term gives away is its smoothed
+PMI(entity; term) = log2(P(entity | term) / P(entity)), where P(entity) =
+df(entity) / N and P(entity | term) = (df(entity, term) + s * P(entity)) /
+(df(term) + s): a term counts as seen in s = `SMOOTHING` more texts, which hold
+the entity as often as any text does. So an entity of a single text is covered
+too, and a term needs no least number of texts. Terms that give away
+`DISCLOSURE` or more are removed wherever they stand in the texts that hold the
+entity. In texts without the entity nothing is there to be given away.
+
+Entities that stand in the same texts have the same counts with every term and
+are treated as one. Terms too frequent to reach the threshold by any entity of
+their text are left out before counting, which loses none.
 
 Defined cases: null text is empty; a text without entities has no spans at all;
 repeated rows count as texts of their own; an empty table gives an empty result.
@@ -27,11 +32,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from langseg.llm.common import cut, map_texts, stored
+from langseg.llm.common import map_texts, schema_of, stored
 
-REACH = 6
 DISCLOSURE = 0.85
-SUPPORT = 3
+#: Texts by which a term's count is smoothed.
+SMOOTHING = 1.0
 #: Patterns of the four kinds: fixed values.
 EMAIL = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
 IP = re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)")
@@ -83,20 +88,16 @@ def entities(text: str) -> list[tuple[str, int, int]]:
     return found
 
 
-def neighbours(text: str, start: int, end: int, taken: list[tuple[int, int]]) -> list[tuple[str, int, int]]:
-    """(term, start, end) of the terms within REACH words of a span, in its line, outside every taken span."""
-    left = text.rfind("\n", 0, start) + 1
-    right = text.find("\n", end)
-    right = len(text) if right < 0 else right
-    near: list[tuple[str, int, int]] = []
-    for lo, hi, last in ((max(left, start - 64 * REACH), start, True), (end, min(right, end + 64 * REACH), False)):
-        words = list(re.finditer(r"[^\x20\x09-\x0D]+", text[lo:hi]))
-        for w in words[-REACH:] if last else words[:REACH]:
-            for t in _TERM.finditer(w.group()):
-                a, b = lo + w.start() + t.start(), lo + w.start() + t.end()
-                if not any(a < y and x < b for x, y in taken):
-                    near.append((t.group().lower(), a, b))
-    return near
+def terms_of(text: str, taken: list[tuple[int, int]]) -> Iterator[tuple[str, int, int]]:
+    """(term, start, end) of a text's terms outside every taken span, in order."""
+    spans, i, reach = sorted(taken), 0, 0
+    for m in _TERM.finditer(text):
+        a, b = m.span()
+        while i < len(spans) and spans[i][0] < b:
+            reach = max(reach, spans[i][1])
+            i += 1
+        if reach <= a:
+            yield m.group().lower(), a, b
 
 
 def entity_key(kind: str, text: str) -> str:
@@ -105,21 +106,33 @@ def entity_key(kind: str, text: str) -> str:
     return hashlib.blake2b(f"{kind}:{value}".encode("utf-8", "replace"), digest_size=12).hexdigest()
 
 
-_BESIDE = "array<struct<entity:string,term:string,start:int,stop:int>>"
-
-
 def detected(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """Per row: doc_id, row (a number of its own), base spans, and the terms that stand by each entity."""
+    """Per row: doc_id, row (a number of its own), base spans, the entities, and the text where it has any."""
     def rows(t: str) -> list[tuple]:
         spans = entities(t)
-        taken = [(a, b) for _, a, b in spans]
-        beside = [{"entity": e, "term": w, "start": a, "stop": b} for k, x, y in spans for e in (entity_key(k, t[x:y]),) for w, a, b in neighbours(t, x, y, taken)]
-        return [([{"kind": k, "start": a, "stop": b} for k, a, b in spans], sorted({entity_key(k, t[a:b]) for k, a, b in spans}), beside)]
+        return [([{"kind": k, "start": a, "stop": b} for k, a, b in spans], sorted({entity_key(k, t[a:b]) for k, a, b in spans}), t if spans else None)]
 
-    found = map_texts(docs, [doc_id], text, f"spans array<struct<kind:string,start:int,stop:int>>, entities array<string>, beside {_BESIDE}", rows)
+    found = map_texts(docs, [doc_id], text, f"{_SPANS}, entities array<string>, held string", rows)
     return stored(found.withColumn("row", F.monotonically_increasing_id()), "entities")
 
 
+_SPANS = "spans array<struct<kind:string,start:int,stop:int>>"
+
+
+def row_terms(found: DataFrame) -> DataFrame:
+    """(row, term): the different terms of each row with entities."""
+    def pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            at, terms = [], []
+            for i, (spans, t) in enumerate(zip(b.column(1).to_pylist(), b.column(2).to_pylist())):
+                new = {w for w, _, _ in terms_of(t, [(s["start"], s["stop"]) for s in spans])}
+                at += [i] * len(new)
+                terms += new
+            yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(at, pa.int32())), pa.array(terms, pa.string())], names=["row", "term"])
+
+    return found.filter("held IS NOT NULL").select("row", "spans", "held").mapInArrow(pairs, "row long, term string")
+
+
 def term_frequencies(docs: DataFrame, text: str = "text", most_held: int = 200_000) -> DataFrame:
     """(term, df) over all texts. Tasks add up what they have seen and hand it on whenever they hold most_held terms."""
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -130,7 +143,7 @@ def term_frequencies(docs: DataFrame, text: str = "text", most_held: int = 200_0
 
         for b in batches:
             for t in b.column(0):
-                held.update(set(_TERM.findall((t.as_py() or "").lower())))
+                held.update({w.lower() for w in set(_TERM.findall(t.as_py() or ""))})
                 if len(held) > most_held:
                     yield out()
                     held.clear()
@@ -139,23 +152,46 @@ def term_frequencies(docs: DataFrame, text: str = "text", most_held: int = 200_0
     return docs.select(text).mapInArrow(count, "term string, c long").groupBy("term").agg(F.sum("c").alias("df"))
 
 
-def disclosing(found: DataFrame, frequencies: DataFrame, n: int, disclosure: float = DISCLOSURE, support: int = SUPPORT) -> DataFrame:
+def together(found: DataFrame, frequencies: DataFrame, n: int, disclosure: float = DISCLOSURE) -> DataFrame:
+    """(row, entity, df_entity, term, df_term): entities and terms of one text that might reach the threshold; of entities with the same texts one."""
+    held = found.select("row", F.explode("entities").alias("entity"))
+    per = held.groupBy("entity").agg(F.count("*").alias("df_entity"), F.bit_xor(F.xxhash64("row")).alias("a"), F.bit_xor(F.xxhash64("row", F.lit(1))).alias("b"))
+    one = per.groupBy("df_entity", "a", "b").agg(F.min("entity").alias("entity")).filter(F.col("df_entity") < n).select("entity", "df_entity")
+    held = stored(held.join(one, "entity"), "entity-texts")
+    p = F.col("most") / F.lit(float(n))
+    # df(entity, term) is df(entity) at most: what df(term) may be then, and a little for rounding
+    bound = (F.col("most") + SMOOTHING * p) * F.pow(p, disclosure - 1) * 1.000001 - SMOOTHING
+    most = held.groupBy("row").agg(F.max("df_entity").alias("most")).select("row", bound.alias("most_df"))
+    terms = row_terms(found).join(most, "row").join(frequencies.withColumnRenamed("df", "df_term"), "term").filter("df_term <= most_df")
+    return stored(terms.select("row", "term", "df_term").join(held, "row"), "entity-terms")
+
+
+def disclosing(both: DataFrame, n: int, disclosure: float = DISCLOSURE) -> DataFrame:
     """(entity, term, pmi, information): the pairs that exceed the threshold."""
-    pairs = found.select("row", F.explode("beside").alias("b")).select("row", "b.entity", "b.term").distinct()
-    both = pairs.groupBy("entity", "term").agg(F.count("*").alias("df_both")).filter(F.col("df_both") >= support)
-    per_entity = found.select(F.explode("entities").alias("entity")).groupBy("entity").agg(F.count("*").alias("df_entity"))
-    m = both.join(per_entity, "entity").join(frequencies.withColumnRenamed("df", "df_term"), "term")
-    m = m.withColumn("pmi", F.log2(F.lit(float(n)) * F.col("df_both") / (F.col("df_entity") * F.col("df_term")))).withColumn("information", F.log2(F.lit(float(n)) / F.col("df_entity")))
-    return m.filter((F.col("information") > 0) & (F.col("pmi") >= disclosure * F.col("information"))).select("entity", "term", "pmi", "information")
+    m = both.groupBy("entity", "term").agg(F.count("*").alias("df_both"), F.first("df_entity").alias("df_entity"), F.first("df_term").alias("df_term"))
+    p = F.col("df_entity") / F.lit(float(n))
+    m = m.withColumn("pmi", F.log2((F.col("df_both") + SMOOTHING * p) / (F.col("df_term") + SMOOTHING) / p)).withColumn("information", -F.log2(p))
+    return m.filter(F.col("pmi") >= disclosure * F.col("information")).select("entity", "term", "pmi", "information")
 
 
 def sanitised_spans(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """Per row: doc_id, spans (base), terms (the method's spans)."""
     found = detected(docs, doc_id, text)
-    pairs = disclosing(found, term_frequencies(docs, text), found.count())
-    marked = found.select("row", F.explode("beside").alias("b")).select("row", "b.*").join(pairs.select("entity", "term"), ["entity", "term"])
-    per_row = marked.groupBy(F.col("row").alias("r")).agg(F.array_sort(F.collect_set(F.struct("start", "stop"))).alias("terms"))
-    return found.join(per_row, F.col("row") == F.col("r"), "left").select(doc_id, "spans", F.coalesce("terms", F.array().cast("array<struct<start:int,stop:int>>")).alias("terms"))
+    n = found.count()
+    both = together(found, term_frequencies(docs, text), n)
+    marked = both.join(disclosing(both, n).select("entity", "term"), ["entity", "term"]).groupBy(F.col("row").alias("r")).agg(F.collect_set("term").alias("marked"))
+    schema = schema_of(found, [doc_id], f"{_SPANS}, terms array<struct<start:int,stop:int>>")
+
+    def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kind = pa.list_(pa.struct([("start", pa.int32()), ("stop", pa.int32())]))
+        for b in batches:
+            out = []
+            for spans, t, terms in zip(*(b.column(k).to_pylist() for k in (1, 2, 3))):
+                terms = set(terms or ())
+                out.append([{"start": x, "stop": y} for w, x, y in terms_of(t, [(s["start"], s["stop"]) for s in spans]) if w in terms] if terms else [])
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(out, kind)], names=schema.names)
+
+    return found.join(marked, F.col("row") == F.col("r"), "left").select(doc_id, "spans", "held", "marked").mapInArrow(place, schema)
 
 
 def redact(text: str, spans: list[tuple[str, int, int]]) -> str:

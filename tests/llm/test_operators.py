@@ -170,6 +170,18 @@ def test_disclosing_terms(spark):
     assert disclosure.redact("call me@x.org now", [("email", 5, 13)]) == "call [email] now"
 
 
+def test_terms_of_rare_entities(spark):
+    """Entities of one and of two texts; terms on other lines, far away, repeated, and in a text without the entity."""
+    far = " plain" * 12
+    rows = [(1, f"Zyxxy stood first\nplain{far} me@site.org{far}\nand zyxxy again"), (2, f"call +1 (988) 555-2485 plain\nplain{far} quorvo"), (3, f"quorvo{far}\n+1 988 555-2485"), (4, "zyxxy plain")]
+    rows += [(10 + i, "plain and first stood again call") for i in range(1600)]
+    got = {r["doc_id"]: r["spans"].split(",") for r in disclosure.disclosures(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    for i, word in ((1, "zyxxy"), (2, "quorvo"), (3, "quorvo")):
+        assert [x for x in got[i] if x.startswith("term")] == [f"term:{m.start()}:{m.end()}" for m in re.finditer(word, rows[i - 1][1].lower())]
+    assert got[4] == [""] and got[10] == [""]
+    assert list(disclosure.terms_of("abc a@bcd.efg hij", [(4, 13)])) == [("abc", 0, 3), ("hij", 14, 17)]
+
+
 def test_templates_equal_sql(spark, docs):
     con = duckdb.connect()
     con.sql(f"CREATE VIEW documents AS SELECT * FROM '{DIR}/documents.parquet'")

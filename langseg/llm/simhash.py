@@ -19,19 +19,24 @@ Defined cases: null or blank text has fingerprint zero and is linked like any
 other; rows with a null id take part, but are never a component's name (a
 component with no id at all has a null name); repeated rows are equal copies;
 an empty table gives an empty result.
+
+Few bits don't find all texts of a given shingle similarity, which is what the
+pipeline asks for: similar_groups() looks for these by the shingles themselves.
 """
 
 from __future__ import annotations
 
+import hashlib
 from itertools import combinations
-from math import comb
+from math import ceil, comb
 
 import numpy as np
+import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from langseg.llm.common import connected_components, cut, map_texts
+from langseg.llm.common import connected_components, cut, map_texts, stored
 
 SEED = 42
 N_PIVOTS = 16
@@ -129,7 +134,84 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     return per_doc.join(of, F.col("fp") == F.col("f")).select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+def shingle_set(text: str, shingle: int = 5) -> np.ndarray:
+    """Ascending hashes of a text's different word shingles; words as in fingerprint()."""
+    words = text.encode("utf-8", "replace").lower().split()
+    if not words:
+        return np.zeros(0, np.uint64)
+    joined, digest = b" ".join(words), xxhash.xxh64_digest
+    if len(words) <= shingle:
+        return np.frombuffer(digest(joined, SEED), ">u8").astype(np.uint64)
+    lens = np.fromiter(map(len, words), np.int64, len(words))
+    ends = np.cumsum(lens + 1) - 1
+    starts = (ends - lens)[: len(words) - shingle + 1].tolist()
+    return np.unique(np.frombuffer(b"".join([digest(joined[a:b], SEED) for a, b in zip(starts, ends[shingle - 1 :].tolist())]), ">u8").astype(np.uint64))
+
+
+def alike(a: np.ndarray, b: np.ndarray, similarity: float) -> bool:
+    """Whether two shingle sets' Jaccard similarity is at least similarity."""
+    both = len(np.intersect1d(a, b, assume_unique=True))
+    return both >= similarity * (len(a) + len(b) - both) - 1e-9
+
+
+def _verified(pairs: DataFrame, texts: DataFrame, shingle: int, similarity: float) -> DataFrame:
+    """The pairs (u, v) of nodes whose texts are alike."""
+    def check(batches):
+        last, sb = None, None
+        for batch in batches:
+            keep = []
+            for v, ta, tb in zip(*(batch.column(k).to_pylist() for k in (1, 2, 3))):
+                if v != last:
+                    last, sb = v, shingle_set(tb or "", shingle)
+                keep.append(alike(shingle_set(ta or "", shingle), sb, similarity))
+            yield batch.select([0, 1]).filter(pa.array(keep, pa.bool_()))
+
+    pairs = cut(pairs.distinct())
+    asked = pairs.select(F.col("u").alias("node")).union(pairs.select("v")).distinct()
+    held = stored(texts.join(asked, "node", "left_semi"), "near-texts")
+    named = lambda x, t: held.select(F.col("node").alias(x), F.col("text").alias(t))
+    return pairs.join(named("u", "ta"), "u").join(named("v", "tb"), "v").select("u", "v", "ta", "tb").mapInArrow(check, "u long, v long")
+
+
+def similar_groups(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+    """(doc_id, component_id) for every row with an id: texts whose sets of word shingles have a Jaccard similarity of at least similarity are linked.
+
+    No link is lost: alike sets share one of their lowest n - ceil(similarity * n) + 1
+    hashes, so pairs are looked for by these and checked on the whole sets. Equal
+    sets are one node. As for fingerprints, members of a bucket are first
+    linked to its smallest node, then pairs of different components are tried.
+    """
+    def rows(t: str) -> list[tuple]:
+        x = shingle_set(t, shingle)
+        n = len(x)
+        return [(int.from_bytes(hashlib.blake2b(x.tobytes(), digest_size=8).digest(), "big", signed=True), n, x[: n - ceil(similarity * n - 1e-9) + 1].view(np.int64))]
+
+    plain = docs.filter(F.col(doc_id).isNotNull()).select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"))
+    plain = plain.withColumn("th", F.xxhash64("text"))
+    per_doc = stored(map_texts(plain, ["doc_id", "th"], "text", "node long, n int, low array<long>", rows), "shingles")
+    nodes = per_doc.groupBy("node").agg(F.min(F.struct("doc_id", "th")).alias("at"), F.first("n").alias("n"), F.first("low").alias("low"))
+    nodes = stored(nodes, "shingle-sets")
+    where = nodes.select("node", F.col("at.doc_id").alias("d"), F.col("at.th").alias("h"))
+    texts = plain.join(where, (F.col("doc_id") == F.col("d")) & (F.col("th") == F.col("h"))).select("node", "text").dropDuplicates(["node"])
+    entries = nodes.select("node", "n", F.explode("low").alias("key"))
+    hubs = entries.groupBy("key").agg(F.min(F.struct("node", "n")).alias("hub"), F.count("*").alias("c")).filter("c > 1")
+    met = stored(entries.join(hubs, "key").select("key", "node", "n", F.col("hub.node").alias("hub"), F.col("hub.n").alias("hub_n")), "shingle-meetings")
+    sized = lambda a, b: F.least(a, b) >= similarity * F.greatest(a, b) - 1e-9
+    near = met.filter((F.col("node") != F.col("hub")) & sized("n", "hub_n")).select(F.col("node").alias("u"), F.col("hub").alias("v"))
+    first = connected_components(_verified(near, texts, shingle, similarity)).select(F.col("node").alias("f"), F.col("label").alias("comp"))
+    named = cut(met.join(first, F.col("node") == F.col("f"), "left").select("key", "node", "n", F.coalesce("comp", "node").alias("comp")))
+    mixed = named.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo < hi").select("key")
+    named = named.join(mixed, "key")
+    a, b = named.alias("a"), named.alias("b")
+    rest = a.join(b, F.expr("a.key = b.key AND a.node < b.node AND a.comp <> b.comp") & sized(F.col("a.n"), F.col("b.n"))).select(F.col("a.node").alias("u"), F.col("b.node").alias("v"))
+    links = _verified(rest, texts, shingle, similarity).union(first.select("f", "comp"))
+    labels = connected_components(links).select(F.col("node").alias("f"), "label")
+    of = cut(nodes.join(labels, F.col("node") == F.col("f"), "left").select("node", F.col("at.doc_id").alias("least"), F.coalesce("label", "node").alias("label")))
+    names = of.groupBy("label").agg(F.min("least").alias("component_id"))
+    return per_doc.select("doc_id", "node").join(of.join(names, "label").select("node", "component_id"), "node").select("doc_id", "component_id")
+
+
 def one_of_each_group(docs: DataFrame, **options) -> DataFrame:
-    """docs without the rows that are near copies of one with a smaller id; of rows that share id and text one stays, rows without an id all stay."""
-    kept = near_duplicates(docs, **options).filter(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct()
+    """docs without the rows that are similar to one with a smaller id, directly or through others; of rows that share id and text one stays, rows without an id all stay."""
+    kept = similar_groups(docs, **options).filter(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct()
     return docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"]).unionByName(docs.filter(F.col("doc_id").isNull()))

@@ -103,6 +103,31 @@ def test_masks_lose_no_link():
             assert any(not (diff & m & (2**64 - 1)) for m in masks)
 
 
+def test_near_copies_at_similarity(spark):
+    """All pairs of Jaccard 0.8 or more are found, no others are: pairs by number of replaced words, and a chain."""
+    rng = random.Random(5)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(6))
+    sets = lambda t: {tuple(t.split()[i : i + 5]) for i in range(len(t.split()) - 4)}
+    rows, want = [], {}
+    for i in range(120):
+        a = [word() for _ in range(rng.randint(200, 600))]
+        b = list(a)
+        for at in rng.sample(range(len(b)), 1 + i % 12):
+            b[at] = word()
+        x, y = " ".join(a), " ".join(b)
+        rows += [(2 * i, x), (2 * i + 1, y)]
+        want[i] = len(sets(x) & sets(y)) / len(sets(x) | sets(y))
+    a = [word() for _ in range(300)]
+    rows += [(1000 + k, " ".join(a[20 * k : 20 * k + 200])) for k in range(4)]
+    got = dict(map(tuple, simhash.similar_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()))
+    assert sum(j >= 0.8 for j in want.values()) > 40 and sum(j < 0.8 for j in want.values()) > 10
+    for i, j in want.items():
+        assert (got[2 * i + 1] == 2 * i) == (j >= 0.8)
+    assert [got[1000 + k] for k in range(4)] == [1000] * 4
+    kept = {r["doc_id"] for r in simhash.one_of_each_group(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert kept == {i for i, c in got.items() if i == c}
+
+
 def test_interleaved(spark, docs):
     for t in ("", "a", "x" * 64, "a<b>&amp; ü\n\nline"):
         p = interleaved.payload(t)

@@ -3,8 +3,8 @@
 Five statistics of each text are transformed to roughly symmetric scales. For
 each language and source the minimum covariance determinant is sought by
 concentration steps: from a median start, the `CORE` share of rows that lie
-nearest by Mahalanobis distance gives the next mean and covariance, until the
-steps are used up. Every step is one aggregation over all rows of the slim statistics
+nearest by Mahalanobis distance gives the next mean and covariance, until
+no group's determinant changes. Every step is one aggregation over all rows of the slim statistics
 table: the distance that bounds the core comes from a fixed histogram of
 distances, so no group is ever collected, however large. Rows of groups with
 fewer than `LEAST_GROUP` usable rows are measured by their language's estimate,
@@ -32,7 +32,10 @@ from langseg.llm.common import cut, map_texts
 
 P = 5
 CORE = 0.75
-STEPS = 4
+#: Steps end when no determinant changes any more, or here.
+STEPS = 30
+#: A core's covariance understates scatter: CORE / P(chi-square with 7 <= the CORE quantile of chi-square with 5).
+CONSISTENCY = 1.412
 #: Estimates of more groups than this are joined by shuffle, not broadcast (a row is about 300 bytes).
 MOST_BROADCAST = 20_000
 LEAST_GROUP = 50
@@ -107,7 +110,7 @@ def _models(moments: DataFrame, key: str) -> DataFrame:
                 cov = np.zeros((P, P))
                 for k, (i, j) in enumerate(PAIRS):
                     cov[i, j] = cov[j, i] = t[1 + P + k][r] / n[r] - mean[i] * mean[j]
-                cov += np.diag(np.square(FLOOR))
+                cov = CONSISTENCY * cov + np.diag(np.square(FLOOR))
                 inv = np.linalg.inv(cov)
                 out.append([*mean, *(inv[i, j] for i, j in PAIRS), np.linalg.slogdet(cov)[1]])
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), *(pa.array([float(x[k]) for x in out], pa.float64()) for k in range(P + len(PAIRS) + 1))], names=[key, "n", *(x.split()[0] for x in _MODEL.split(", "))])
@@ -123,8 +126,8 @@ def mcd(rows: DataFrame, key: str, steps: int = STEPS) -> DataFrame:
     """One estimate for each value of key over rows (key, x0..x4): n, mean, inverse covariance, log determinant."""
     mid = rows.groupBy(key).agg(F.count("*").alias("n"), *[F.percentile_approx(x, [0.25, 0.5, 0.75], 1000).alias(f"h{i}") for i, x in enumerate(X)])
     model = mid.select(key, "n", *[F.col(f"h{i}")[1].alias(f"m{i}") for i in range(P)], *[(1 / (F.pow((F.col(f"h{i}")[2] - F.col(f"h{i}")[0]) / 1.349, 2) + FLOOR[i] ** 2) if i == j else F.lit(0.0)).alias(f"v{i}{j}") for i, j in PAIRS], F.lit(None).cast("double").alias("logdet"))
+    model = cut(model)
     for _ in range(steps):
-        model = cut(model)
         small = F.broadcast if model.count() <= MOST_BROADCAST else (lambda x: x)
         near = rows.join(small(model.withColumnRenamed(key, "__k")), F.col(key) == F.col("__k"))
         near = near.withColumn("bin", F.least(F.floor(64 * F.log2(1 + _distance())), F.lit(4096)).cast("int"))
@@ -134,8 +137,12 @@ def mcd(rows: DataFrame, key: str, steps: int = STEPS) -> DataFrame:
         upto = F.aggregate("b", F.struct(F.lit(0).cast("bigint").alias("sum"), F.lit(0).alias("bin")), lambda a, x: F.when(a["sum"] >= CORE * F.col("n"), a).otherwise(F.struct((a["sum"] + x["c"]).alias("sum"), x["bin"].alias("bin"))), lambda a: a["bin"])
         bound = ranked.select(F.col(key).alias("__b"), upto.alias("most"))
         core = near.join(small(bound), F.col(key) == F.col("__b")).filter("bin <= most").select(key, *X)
-        model = _models(_moments(core, key), key).drop("n").join(model.select(F.col(key).alias("__k"), "n"), F.col(key) == F.col("__k")).drop("__k")
-    return cut(model)
+        was = model.select(F.col(key).alias("__k"), "n", F.col("logdet").alias("was"))
+        model = cut(_models(_moments(core, key), key).drop("n").join(was, F.col(key) == F.col("__k")).drop("__k"))
+        if not model.filter("was IS NULL OR abs(logdet - was) > 1e-9").take(1):
+            break
+        model = model.drop("was")
+    return model.drop("was")
 
 
 def judged(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", lang: str = "lang", source: str = "source", cutoff: float = CUTOFF) -> DataFrame:
@@ -144,8 +151,6 @@ def judged(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", lang: st
     stats = measured(plain, ["doc_id", "g", "l"])
     stats = cut(stats.select("*", *[x.alias(n) for n, x in zip(X, transformed())], F.lit("*").alias("a")))
     used = stats.filter("NOT base_failed")
-    # an estimate of the core alone understates scatter; the usual factor for 75 % of five normal variables
-    scale = 1.75
     keys = F.array(*[F.concat(F.lit(f"{rank}:"), k) for rank, k in enumerate("gla")])
     models = mcd(used.select(F.explode(keys).alias("key"), *X), "key").filter(F.col("key").startswith("2:") | (F.col("n") >= LEAST_GROUP))
     # which estimate each group uses: a row per group, not per text
@@ -153,5 +158,5 @@ def judged(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", lang: st
     best = groups.select("g", F.explode(keys).alias("key")).join(models, "key").groupBy("g").agg(F.min_by(F.struct(*[c for c in models.columns if c != "key"]), "key").alias("m")).select(F.col("g").alias("__g"), "m.*")
     best = cut(best)
     d = stats.join(F.broadcast(best) if best.count() <= MOST_BROADCAST else best, F.col("g") == F.col("__g"), "left")
-    d2 = F.round(_distance() / scale, 6)
+    d2 = F.round(_distance(), 6)
     return d.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", (~F.col("base_failed") & (F.coalesce(d2, F.lit(0.0)) <= cutoff)).alias("kept"), d2.alias("distance"))

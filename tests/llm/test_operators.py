@@ -172,6 +172,19 @@ def test_outliers(spark, docs):
     assert not any(r["kept"] and r["base_failed"] for r in rows)
 
 
+def test_each_share_can_reject(spark):
+    """In a group without scatter, texts that are extreme in one share alone: symbols, lines or repeats."""
+    rng = random.Random(8)
+    word = lambda: "".join(rng.choice("abcdefghijklmnop") for _ in range(5))
+    text = lambda n: [word() for _ in range(n)]
+    rows = [(i, " ".join(text(rng.randint(150, 250)))) for i in range(120)]
+    w = text(100)
+    rows += [(1000, " ".join(f"{x}#" if i % 2 else x for i, x in enumerate(text(200)))), (1001, "\n".join([word()] * 2 + [x for y in text(99) for x in (y, y)])), (1002, " ".join(w[:50] + w[:50] + text(100)))]
+    got = {r["doc_id"]: r for r in outliers.judged(spark.createDataFrame(rows, "doc_id long, text string").withColumns({"lang": F.lit("en"), "source": F.lit("a")})).collect()}
+    assert all(got[i]["kept"] for i in range(120)) and not any(r["base_failed"] for r in got.values())
+    assert not any(got[i]["kept"] for i in (1000, 1001, 1002))
+
+
 def test_entities(docs):
     def brute(t):
         spans = [("email", *m.span()) for m in disclosure.EMAIL.finditer(t)]

@@ -4,27 +4,28 @@ Each text's ids, with an end id, are cut into chunks where a rolling hash over
 the last `REACH` ids meets a mask, so that equal passages give equal chunks wherever they
 stand. The store holds each different chunk once, under the SHA-256 of its bytes
 (ids as little-endian 16-bit units). A document's recipe lists its chunks in order, with the
-Merkle root over their digests; recipes are written in ascending order of doc_id, and a
-manifest gives each file of recipes its own Merkle root. Reading back checks
-every chunk against its digest and every recipe against its root.
+Merkle root over their digests; recipes are written in ascending order of doc_id, dealt to parts by ranges, and a
+manifest gives each part its own Merkle root and how many ids stand before it, so that one pass writes recipes with
+their places. Reading back checks every chunk against its digest and every recipe against its root; documents of equal
+roots are put together once.
 
 One pass over the texts gives chunks and recipes together: tasks hand on a chunk's bytes the
 first time they meet it, and one shuffle, by digest for chunks and by document
 for recipes, brings the same chunks of different tasks together. However many copies of
 a text there are, no task gets more of its bytes than there are tasks.
 
-Encoding is the tokenizers library's own. Byte-level pieces never reach over a
-single space between two other characters, so texts are encoded by such units,
-each once while a bounded memory holds it; the ids are those of the whole text.
+Encoding is the tokenizers library's own, markers of special tokens included as plain
+encode() takes them. Ids are those of the whole text.
 
 Defined cases: null text is empty, and an empty text is its end id alone; rows
 with a null id come first; rows that share an id follow each other, in an order fixed by their
-content; an empty table gives empty files.
+content, each with a start of its own; an empty table gives empty files.
 """
 
 from __future__ import annotations
 
 import hashlib
+import json
 import os
 import re
 import uuid
@@ -35,13 +36,14 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import Window as W
 
-from langseg.llm.common import prefix_sums, schema_of, shared_dir
+from langseg.llm.common import in_arrow, pa_types, schema_of, shared_dir
 
 END = 0
 REACH = 8
 LEAST, MEAN_BITS, MOST = 64, 9, 4096
-MOST_UNITS = 900_000
+MOST_PIECES = 600_000
 MOST_SEEN = 400_000
 
 
@@ -51,35 +53,29 @@ def tokenizer_path(name: str = "byte_bpe_50k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
-#: A space that can't end a unit, as white space stands beside it or the text ends there.
-_ODD_SPACE = re.compile(r"\s |\A | \s| \Z")
-
-
-def units(text: str) -> list[str]:
-    """text cut at every single space that has no white space beside it; all but the first unit have a space before them that isn't written."""
-    parts = text.split(" ")
-    if not _ODD_SPACE.search(text):
-        return parts
-    out = [parts[0]]
-    open_ = not parts[0] or parts[0][-1].isspace()  # what comes next can't be cut off
-    for p in parts[1:]:
-        if open_ or not p or p[0].isspace():
-            out[-1] += " " + p
-        else:
-            out.append(p)
-        open_ = not p or p[-1].isspace()
-    return out
+#: Characters whose classes are written out below: ASCII but its control characters, and the Latin-1 letters with × and ÷.
+_PLAIN = re.compile(r"[\t-\r\x20-\x7e\xc0-\xff]*")
+#: The byte-level splitting rule over these characters: contractions, letters, digits, other marks, white space.
+_PIECES = re.compile(r"'(?:[stmd]|re|ve|ll)| ?[A-Za-zÀ-ÖØ-öø-ÿ]+| ?[0-9]+| ?[^\t-\r 0-9A-Za-zÀ-ÖØ-öø-ÿ]+|[\t-\r ]+(?![^\t-\r ])|[\t-\r ]+")
 
 
 class Encoder:
-    """Ids of texts as bytes, two per id."""
+    """Ids of texts as bytes, two per id.
+
+    A byte-level tokenizer encodes the pieces that its splitting rule makes one by one. Texts of plain characters are split
+    here, and the library is asked for each different piece once while a bounded memory holds it; any other text goes to the library whole.
+    """
 
     def __init__(self, path: str) -> None:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
-
-        self.t = Tokenizer.from_file(path)
-        self.t.encode_special_tokens = True
+        from tokenizers import Tokenizer, pre_tokenizers
+
+        self.t, self.pieces = Tokenizer.from_file(path), Tokenizer.from_file(path)
+        spec = json.loads(self.t.to_str())
+        rule = spec["pre_tokenizer"] or {}
+        self.splits = not spec["normalizer"] and rule.get("type") == "ByteLevel" and not rule.get("add_prefix_space") and rule.get("use_regex", True)
+        self.pieces.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.CharDelimiterSplit("\0"), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
+        self.added = [x["content"] for x in spec["added_tokens"]]
         vocab = self.t.get_vocab(with_added_tokens=True)
         if max(vocab.values()) > 0xFFFF:
             raise ValueError("ids need more than 16 bits")
@@ -88,37 +84,36 @@ class Encoder:
             self.width[i] = len(name)
         self.known: dict[str, bytes] = {}
 
+    def whole(self, text: str) -> bytes:
+        return np.array(self.t.encode(text, add_special_tokens=False).ids, np.uint16).tobytes()
+
     def learn(self, new: list[str]) -> None:
-        """Encode units in one text, and cut its ids where units end."""
-        joined = " " + " ".join(new)
-        ids = np.array(self.t.encode(joined, add_special_tokens=False).ids, np.uint16)
-        lens = map(len, new) if joined.isascii() else map(len, map(str.encode, new))
-        ends = np.cumsum(np.fromiter(lens, np.int64, len(new)) + 1)
+        """Have the library encode pieces, many at once, and cut its ids where pieces end."""
+        parts = ["\0".join(new[at : at + 256]) for at in range(0, len(new), 256)]
+        ids = np.concatenate([np.array(e.ids, np.uint16) for e in self.pieces.encode_batch_fast(parts, add_special_tokens=False)])
+        ends = np.cumsum(np.fromiter((len(x) if x.isascii() else len(x.encode()) for x in new), np.int64, len(new)))
         at = np.cumsum(self.width[ids])
         cuts = np.searchsorted(at, ends)
-        if not (at[cuts] == ends).all():  # a unit's end inside an id can't be
-            raise AssertionError("units don't add up")
+        if at[-1] != ends[-1] or not (at[cuts] == ends).all():  # a piece's end inside an id can't be
+            raise AssertionError("pieces don't add up")
         data, cuts = ids.tobytes(), (2 * (cuts + 1)).tolist()
         self.known.update(zip(new, [data[a:b] for a, b in zip([0, *cuts], cuts)]))
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """The ids of each text, without an end id."""
-        if len(self.known) > MOST_UNITS:
+        if len(self.known) > MOST_PIECES:
             self.known.clear()
-        cut = [units(t) for t in texts]
-        first = [us[0] for us in cut]
-        for us in cut:
-            us[0] = None
-        inner = set().union(*cut)
-        inner.discard(None)
-        if new := list(inner.difference(self.known)):
+        split = [_PIECES.findall(t) if self.splits and _PLAIN.fullmatch(t) and not any(x in t for x in self.added) else None for t in texts]
+        if new := list(set().union(*(x for x in split if x)).difference(self.known)):
             self.learn(new)
-        self.known[None] = b""
-        known, out = self.known.__getitem__, []
-        for f, us in zip(first, cut):
-            out.append((np.array(self.t.encode(f, add_special_tokens=False).ids, np.uint16).tobytes() if f else b"") + b"".join(map(known, us)))
-        del self.known[None]
-        return out
+        known = self.known.__getitem__
+        return [self.whole(t) if x is None else b"".join(map(known, x)) for t, x in zip(texts, split)]
+
+
+@lru_cache(2)
+def encoder(path: str) -> Encoder:
+    """The process's encoder: what one task has learned serves the next."""
+    return Encoder(path)
 
 
 @lru_cache(1)
@@ -151,17 +146,38 @@ def chunk_ends(ids: np.ndarray) -> list[int]:
     return ends
 
 
+class Tree:
+    """Root of a binary tree over digests as they come; leaves and inner nodes are hashed apart, an odd node moves up."""
+
+    def __init__(self) -> None:
+        self.n, self.stack = 0, []
+
+    def add(self, digest: bytes) -> None:
+        node, size = hashlib.sha256(b"\0" + digest).digest(), 1
+        while self.stack and self.stack[-1][1] == size:
+            node, size = hashlib.sha256(b"\1" + self.stack.pop()[0] + node).digest(), 2 * size
+        self.stack.append((node, size))
+        self.n += 1
+
+    def root(self) -> bytes:
+        if not self.stack:
+            return hashlib.sha256(b"").digest()
+        node = self.stack[-1][0]
+        for left, _ in reversed(self.stack[:-1]):
+            node = hashlib.sha256(b"\1" + left + node).digest()
+        return node
+
+
 def merkle(digests: list[bytes]) -> bytes:
-    """Root of a binary tree; leaves and inner nodes are hashed apart, an odd node moves up."""
-    level = [hashlib.sha256(b"\0" + d).digest() for d in digests]
-    if not level:
-        return hashlib.sha256(b"").digest()
-    while len(level) > 1:
-        level = [hashlib.sha256(b"\1" + level[i] + level[i + 1]).digest() if i + 1 < len(level) else level[i] for i in range(0, len(level), 2)]
-    return level[0]
+    tree = Tree()
+    for d in digests:
+        tree.add(d)
+    return tree.root()
 
 
 _RECIPE = "n_tokens long, chunks array<struct<digest:binary,n:int>>, root binary"
+_PLACE = "part int, inside long"
+_MANIFEST = "part int, n_docs long, n_tokens long, root binary, base long"
 
 
 def write_store(docs: DataFrame, path: str, tokenizer: str, doc_id: str = "doc_id", text: str = "text") -> None:
@@ -169,10 +185,8 @@ def write_store(docs: DataFrame, path: str, tokenizer: str, doc_id: str = "doc_i
     more = f"kind string, digest binary, data binary, {_RECIPE}"
     base = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"))
     schema = schema_of(base, ["doc_id"], more)
-    from langseg.llm.common import pa_types
-
     def rows(batches):
-        enc, seen, types = Encoder(tokenizer), set(), pa_types(schema)
+        enc, seen, types = encoder(tokenizer), set(), pa_types(schema)
         for b in batches:
             for lo in range(0, b.num_rows, 256):
                 part = b.slice(lo, 256)
@@ -209,36 +223,49 @@ def write_store(docs: DataFrame, path: str, tokenizer: str, doc_id: str = "doc_i
                 last = d
             yield b.filter(pa.array(keep, pa.bool_()))
 
-    dealt = base.mapInArrow(rows, schema).repartition(F.coalesce(F.col("digest"), F.xxhash64("doc_id").cast("string").cast("binary"))).sortWithinPartitions("digest")
-    dealt.mapInArrow(once, schema).write.partitionBy("kind").option("compression", "zstd").parquet(f"{path}/store")
+    dealt = in_arrow(base, rows, schema).repartition(F.coalesce(F.col("digest"), F.xxhash64("doc_id").cast("string").cast("binary"))).sortWithinPartitions("digest")
+    in_arrow(dealt, once, schema).write.partitionBy("kind").option("compression", "zstd").parquet(f"{path}/store")
 
 
 def write(docs: DataFrame, path: str, tokenizer: str | None = None, doc_id: str = "doc_id", text: str = "text") -> None:
-    """Write the store: chunks, recipes in ascending order of doc_id with each text's start, and the manifest."""
+    """Write the store: chunks, recipes in ascending order of doc_id, and the manifest that says where each part of them begins."""
     spark = docs.sparkSession
     write_store(docs, path, tokenizer or tokenizer_path(), doc_id, text)
     id_type = docs.schema[doc_id].dataType.simpleString()
     parts = spark.read.schema(f"doc_id {id_type}, {_RECIPE}, kind string").parquet(f"{path}/store").filter("kind = 'parts'").drop("kind")
-    slim = parts.select("doc_id", "n_tokens", "root")
-    starts = prefix_sums(slim, [], "doc_id", "n_tokens", "start")
-    placed = parts.join(starts.dropDuplicates(["doc_id", "root"]).select(F.col("doc_id").alias("d"), F.col("root").alias("r"), "start"), F.col("doc_id").eqNullSafe(F.col("d")) & (F.col("root") == F.col("r"))).drop("d", "r")
-    placed.repartitionByRange(F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "start").write.option("compression", "zstd").parquet(f"{path}/recipes")
-    recipes = spark.read.schema(f"doc_id {id_type}, {_RECIPE}, start long").parquet(f"{path}/recipes")
-
-    def root_of(batches):
-        part, n, roots = None, 0, []
-        for b in batches:
-            for f, r in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                if f != part and n:
-                    yield pa.RecordBatch.from_pylist([{"file": part, "n_docs": n, "root": merkle(roots)}])
-                    n, roots = 0, []
-                part = f
-                n += 1
-                roots.append(r)
-        if n:
-            yield pa.RecordBatch.from_pylist([{"file": part, "n_docs": n, "root": merkle(roots)}])
+    # the row's number only tells equal recipes of one id apart, so that many of them don't have to share a part
+    order = [F.col("doc_id").asc_nulls_first(), F.col("root"), F.col("row")]
+    ranged = parts.withColumn("row", F.monotonically_increasing_id()).repartitionByRange(*order).sortWithinPartitions(*order).drop("row").withColumn("part", F.spark_partition_id())
+    schema = schema_of(ranged, ranged.columns, "inside long, sealed struct<n_docs:long,n_tokens:long,root:binary>")
+    sealed = pa_types(schema)[-1]
+
+    def placed(batches):
+        """Each recipe's place in its part; the part's last recipe carries what the manifest says of the part."""
+        total, tree, held = 0, Tree(), None
+
+        def out(batch: pa.RecordBatch, last: bool) -> pa.RecordBatch:
+            seal = [None] * batch.num_rows
+            if last:
+                seal[-1] = {"n_docs": tree.n, "n_tokens": total, "root": tree.root()}
+            return pa.RecordBatch.from_arrays([*batch.columns, pa.array(seal, sealed)], names=schema.names)
 
-    recipes.select(F.element_at(F.split(F.input_file_name(), "/"), -1).alias("file"), "root").mapInArrow(root_of, "file string, n_docs long, root binary").write.parquet(f"{path}/manifest")
+        for b in batches:
+            if not b.num_rows:
+                continue
+            if held is not None:
+                yield out(held, False)
+            n = b.column("n_tokens").to_numpy(zero_copy_only=False).astype(np.int64)
+            held = pa.RecordBatch.from_arrays([*b.columns, pa.array(total + np.cumsum(n) - n, pa.int64())], names=schema.names[:-1])
+            total += int(n.sum())
+            for r in b.column("root").to_pylist():
+                tree.add(r)
+        if held is not None:
+            yield out(held, True)
+
+    in_arrow(ranged, placed, schema).write.option("compression", "zstd").parquet(f"{path}/recipes")
+    seals = spark.read.schema("part int, sealed struct<n_docs:long,n_tokens:long,root:binary>").parquet(f"{path}/recipes").filter("sealed IS NOT NULL").select("part", "sealed.*")
+    before = W.orderBy("part").rowsBetween(W.unboundedPreceding, -1)  # a row for each part
+    seals.withColumn("base", F.coalesce(F.sum("n_tokens").over(before), F.lit(0))).coalesce(1).write.parquet(f"{path}/manifest")
 
 
 def read_chunks(spark: SparkSession, path: str) -> DataFrame:
@@ -247,7 +274,10 @@ def read_chunks(spark: SparkSession, path: str) -> DataFrame:
 
 
 def read_recipes(spark: SparkSession, path: str, id_type: str = "bigint") -> DataFrame:
-    return spark.read.schema(f"doc_id {id_type}, {_RECIPE}, start long").parquet(f"{path}/recipes")
+    """(doc_id, n_tokens, chunks, root, start)."""
+    recipes = spark.read.schema(f"doc_id {id_type}, {_RECIPE}, {_PLACE}").parquet(f"{path}/recipes")
+    manifest = spark.read.schema(_MANIFEST).parquet(f"{path}/manifest").select(F.col("part").alias("of"), "base")  # a row for each part
+    return recipes.join(F.broadcast(manifest), F.col("part") == F.col("of")).select("doc_id", "n_tokens", "chunks", "root", (F.col("base") + F.col("inside")).alias("start"))
 
 
 def crc_shift(crc: int, n: int) -> int:
@@ -283,7 +313,7 @@ def measured(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", tokeni
     spark = docs.sparkSession
     path = f"{shared_dir(spark)}/ids-{uuid.uuid4().hex}"
     write(docs, path, tokenizer, doc_id, text)
-    recipes = read_recipes(spark, path, docs.schema[doc_id].dataType.simpleString()).withColumn("row", F.monotonically_increasing_id())
+    recipes = read_recipes(spark, path, docs.schema[doc_id].dataType.simpleString())
 
     def crcs(batches):
         for b in batches:
@@ -295,24 +325,28 @@ def measured(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", tokeni
                 out.append(zlib.crc32(np.frombuffer(data, "<u2").astype("<u4").tobytes()))
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.int64())], names=["digest", "crc"])
 
-    known = read_chunks(spark, path).mapInArrow(crcs, "digest binary, crc long")
-    asked = recipes.select("row", F.posexplode("chunks").alias("i", "c")).select("row", "i", F.col("c.digest").alias("digest"), F.col("c.n").alias("n"))
-    lists = asked.join(known, "digest").groupBy(F.col("row").alias("r")).agg(F.array_sort(F.collect_list(F.struct("i", "crc", "n", "digest"))).alias("found"))
-    both = recipes.join(lists, F.col("row") == F.col("r"), "left").select("doc_id", "start", "n_tokens", "root", F.size("chunks").alias("n_chunks"), "found")
+    known = in_arrow(read_chunks(spark, path), crcs, "digest binary, crc long")
+    texts = recipes.select("root", "n_tokens", "chunks").dropDuplicates(["root"])
+    asked = texts.select(F.col("root").alias("of"), "n_tokens", F.posexplode("chunks").alias("i", "c")).select("of", "n_tokens", "i", F.col("c.digest").alias("digest"), F.col("c.n").alias("n"))
+    lists = asked.join(known, "digest").groupBy("of").agg(F.first("n_tokens").alias("n_all"), F.array_sort(F.collect_list(F.struct("i", "crc", "n", "digest"))).alias("found"))
 
     def combine(batches):
         for b in batches:
             out = []
-            for found, root, n in zip(b.column("found").to_pylist(), b.column("root").to_pylist(), b.column("n_tokens").to_pylist()):
-                if found is None or merkle([f["digest"] for f in found]) != root or sum(f["n"] for f in found) != n:
+            for root, n, found in zip(*(b.column(k).to_pylist() for k in range(3))):
+                if merkle([f["digest"] for f in found]) != root or sum(f["n"] for f in found) != n:
                     raise ValueError("a recipe doesn't match its root")
                 crc = 0
                 for f in found:
                     crc = crc_shift(crc, 4 * f["n"]) ^ f["crc"]
-                out.append(crc)
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("start"), b.column("n_tokens"), pa.array(out, pa.int64()), b.column("n_chunks"), pa.array([r.hex() for r in b.column("root").to_pylist()], pa.string())], names=["doc_id", "start", "n_tokens", "ids_crc32", "n_chunks", "root"])
-
-    return both.mapInArrow(combine, schema_of(both, ["doc_id"], "start long, n_tokens long, ids_crc32 long, n_chunks int, root string"))
+                out.append((crc, len(found)))
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([x for x, _ in out], pa.int64()), pa.array([x for _, x in out], pa.int32())], names=["of", "ids_crc32", "n_chunks"])
+
+    read = in_arrow(lists, combine, "of binary, ids_crc32 long, n_chunks int")
+    # a left join, so that a document whose chunks are not all there is an error, not a row less
+    both = recipes.select("doc_id", "start", "n_tokens", "root").join(read, F.col("root") == F.col("of"), "left")
+    whole = F.when(F.col("of").isNull(), F.raise_error(F.lit("chunks of a document are missing")).cast("long")).otherwise(F.col("ids_crc32"))
+    return both.select("doc_id", "start", "n_tokens", whole.alias("ids_crc32"), "n_chunks", F.lower(F.hex("root")).alias("root"))
 
 
 def reconstructed(spark: SparkSession, path: str, id_type: str = "bigint") -> DataFrame:

@@ -8,7 +8,6 @@ from __future__ import annotations
 
 import tempfile
 import uuid
-import zlib
 from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
@@ -18,6 +17,8 @@ from pyspark.sql import types as T
 
 #: A word of the contracts: a run without ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"
+#: Bytes of an Arrow batch on its way to a Python worker; a single row may be longer.
+BATCH_BYTES = 4 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
@@ -27,11 +28,16 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: the cluster's checkpoint folder, or a local one where none is set."""
+    """The folder that driver and executors share: the cluster's checkpoint folder. Only a local session without one gets a temporary folder."""
     sc = spark.sparkContext
+    path = sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()
+    if not path:
+        if not sc.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+        path = tempfile.mkdtemp(prefix="langseg-")
     if not sc.getCheckpointDir():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="langseg-"))
-    return sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()
+        sc.setCheckpointDir(path)
+    return path
 
 
 def cut(df: DataFrame) -> DataFrame:
@@ -52,6 +58,23 @@ def schema_of(df: DataFrame, keep: Iterable[str], more: str) -> T.StructType:
     return T.StructType([df.schema[c] for c in keep] + T._parse_datatype_string(more).fields)
 
 
+def in_arrow(df: DataFrame, run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: T.StructType | str) -> DataFrame:
+    """df.mapInArrow(run, schema) with batches bounded by bytes, and memory given back when a task ends.
+
+    Spark bounds a batch by its rows alone: ten thousand long texts would stand
+    in the executor, in the worker and in Python objects at once.
+    """
+    df.sparkSession.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
+
+    def bounded(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from run(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+
+    return df.mapInArrow(bounded, schema)
+
+
 def map_texts(df: DataFrame, keep: list[str], text: str, more: str, rows: Callable[[str], Iterable[tuple]]) -> DataFrame:
     """For each row, the kept columns beside every tuple that rows(text) yields; null texts count as empty."""
     schema = schema_of(df, keep, more)
@@ -72,7 +95,7 @@ def map_texts(df: DataFrame, keep: list[str], text: str, more: str, rows: Callab
             kept = [batch.column(k).take(pa.array(at, pa.int32())) for k in range(len(keep))]
             yield pa.RecordBatch.from_arrays(kept + [pa.array(c, t) for c, t in zip(cols, target[len(keep):])], names=schema.names)
 
-    return df.select(*keep, F.col(text).cast("string").alias("__text")).mapInArrow(batches, schema)
+    return in_arrow(df.select(*keep, F.col(text).cast("string").alias("__text")), batches, schema)
 
 
 def pa_types(schema: T.StructType) -> list[pa.DataType]:
@@ -81,10 +104,6 @@ def pa_types(schema: T.StructType) -> list[pa.DataType]:
     return [to_arrow_type(f.dataType) for f in schema]
 
 
-def crc_of_id(doc_id) -> int:
-    return zlib.crc32(str(doc_id).encode())
-
-
 def crc_mod(doc_id: Column | str, n: int) -> Column:
     """crc32 of the id as text, modulo n."""
     return F.pmod(F.crc32(F.col(doc_id).cast("string") if isinstance(doc_id, str) else doc_id.cast("string")), F.lit(n))
@@ -114,32 +133,3 @@ def connected_components(edges: DataFrame, u: str = "u", v: str = "v", most_roun
     else:
         raise RuntimeError("components did not settle")
     return e.select(F.col("u").alias("node"), F.col("v").alias("label")).union(e.select("v", "v").distinct())
-
-
-def prefix_sums(df: DataFrame, by: list[str], order: str, value: str, out: str, per_bucket: int = 50_000) -> DataFrame:
-    """df with out: the sum of value over the rows of the same group that come before, in ascending order.
-
-    No group has to fit a task: rows are dealt to ranges of the order column
-    (bounds: approximate quantiles, a bounded list), sums run inside a range,
-    and the sums of whole ranges are added. Rows without an order value come
-    first. Ties in the order column stay in one range, in an order fixed by
-    the other columns' hash.
-    """
-    n = df.count()
-    k = max(1, -(-n // per_bucket))
-    bounds: list = []
-    if k > 1:
-        q = [i / k for i in range(1, k)]
-        bounds = sorted(set(df.select(F.percentile_approx(order, q, 10 * k).alias("q")).first()["q"] or []))
-    bucket = F.size(F.filter(F.array(*map(F.lit, bounds)), lambda b: b <= F.col(order))) if bounds else F.lit(0)
-    ranged = df.withColumn("__b", F.when(F.col(order).isNull(), F.lit(-1)).otherwise(bucket))
-    from pyspark.sql import Window as W
-
-    cols = [F.col(c) for c in df.columns]
-    before = W.orderBy("__b").rowsBetween(W.unboundedPreceding, -1) if not by else W.partitionBy(*by).orderBy("__b").rowsBetween(W.unboundedPreceding, -1)
-    base = ranged.groupBy(*by, "__b").agg(F.sum(value).alias("__s")).select(*[F.col(c).alias(f"__g_{c}") for c in by], F.col("__b").alias("__c"), F.coalesce(F.sum("__s").over(before if not by else W.partitionBy(*by).orderBy("__b").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("__base"))
-    on = F.col("__b") == F.col("__c")
-    for c in by:
-        on = on & F.col(c).eqNullSafe(F.col(f"__g_{c}"))
-    inner = W.partitionBy(*by, "__b").orderBy(F.col(order).asc_nulls_first(), F.xxhash64(*cols)).rowsBetween(W.unboundedPreceding, -1)
-    return ranged.withColumn("__in", F.coalesce(F.sum(value).over(inner), F.lit(0))).join(F.broadcast(base) if not by else base, on).select(*cols, (F.col("__in") + F.col("__base")).alias(out))

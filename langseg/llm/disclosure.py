@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from langseg.llm.common import map_texts, schema_of, stored
+from langseg.llm.common import in_arrow, map_texts, schema_of, stored
 
 DISCLOSURE = 0.85
 #: Texts by which a term's count is smoothed.
@@ -130,7 +130,7 @@ def row_terms(found: DataFrame) -> DataFrame:
                 terms += new
             yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(at, pa.int32())), pa.array(terms, pa.string())], names=["row", "term"])
 
-    return found.filter("held IS NOT NULL").select("row", "spans", "held").mapInArrow(pairs, "row long, term string")
+    return in_arrow(found.filter("held IS NOT NULL").select("row", "spans", "held"), pairs, "row long, term string")
 
 
 def term_frequencies(docs: DataFrame, text: str = "text", most_held: int = 200_000) -> DataFrame:
@@ -149,7 +149,7 @@ def term_frequencies(docs: DataFrame, text: str = "text", most_held: int = 200_0
                     held.clear()
         yield out()
 
-    return docs.select(text).mapInArrow(count, "term string, c long").groupBy("term").agg(F.sum("c").alias("df"))
+    return in_arrow(docs.select(text), count, "term string, c long").groupBy("term").agg(F.sum("c").alias("df"))
 
 
 def together(found: DataFrame, frequencies: DataFrame, n: int, disclosure: float = DISCLOSURE) -> DataFrame:
@@ -191,7 +191,7 @@ def sanitised_spans(docs: DataFrame, doc_id: str = "doc_id", text: str = "text")
                 out.append([{"start": x, "stop": y} for w, x, y in terms_of(t, [(s["start"], s["stop"]) for s in spans]) if w in terms] if terms else [])
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(out, kind)], names=schema.names)
 
-    return found.join(marked, F.col("row") == F.col("r"), "left").select(doc_id, "spans", "held", "marked").mapInArrow(place, schema)
+    return in_arrow(found.join(marked, F.col("row") == F.col("r"), "left").select(doc_id, "spans", "held", "marked"), place, schema)
 
 
 def redact(text: str, spans: list[tuple[str, int, int]]) -> str:

@@ -27,7 +27,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from langseg.llm.common import map_texts, stored
+from langseg.llm.common import in_arrow, map_texts, stored
 
 WIDTH = 64
 SCHEME = "media:sha256:"
@@ -193,7 +193,7 @@ def documents_with_media(docs: DataFrame, doc_id: str = "doc_id", text: str = "t
             cols = list(zip(*rows)) or [[]] * 6
             yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array(c, t) for c, t in zip(cols, (pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string())))], names=["digest", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "samples"])
 
-    read = store_media(docs, text).mapInArrow(measured, f"digest string, {_FEATURES}")
+    read = in_arrow(store_media(docs, text), measured, f"digest string, {_FEATURES}")
     per_digest = read.groupBy("digest").agg(*[F.min(c).alias(c) for c in read.columns[1:]])
     return refs.join(per_digest, "digest", "left").select(
         doc_id, "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256",

@@ -24,7 +24,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from langseg.llm.common import crc_mod, schema_of
+from langseg.llm.common import crc_mod, in_arrow, schema_of
 from langseg.llm.toxicity import _sigmoid, platt, sample
 
 MOST_FIT = 2000
@@ -188,5 +188,5 @@ def judged(docs: DataFrame, labels: DataFrame) -> DataFrame:
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([score(shipped.value, t.as_py() or "") for t in b.column(1)], pa.float64())], names=["doc_id", "score"])
 
-    s = docs.select("doc_id", "text").mapInArrow(scores, schema_of(docs, ["doc_id"], "score double"))
+    s = in_arrow(docs.select("doc_id", "text"), scores, schema_of(docs, ["doc_id"], "score double"))
     return s.select("doc_id", (crc_mod("doc_id", 4) == 2).alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))

@@ -24,7 +24,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from langseg.llm.common import crc_mod, map_texts
+from langseg.llm.common import crc_mod, in_arrow, schema_of
 
 WINDOW, STRIDE = 32, 16
 MOST_FIT = 700
@@ -35,8 +35,8 @@ N_TRIGRAMS = 4096
 TELLING = 10.8
 EPOCHS, WARM, BATCH, RATE, DECAY = 10, 4, 128, 0.02, 2e-3
 SHARES = (0.8, 0.2)
-MOST_CACHED = 150_000
-MOST_TOGETHER = 40_000
+MOST_CACHED = 80_000
+MOST_TOGETHER = 20_000
 #: Marks that end a word, beside white space.
 _MARKS = bytes.maketrans(b".,;:!?\"'()[]{}<>*-_", b" " * 19)
 
@@ -414,17 +414,18 @@ def scored(docs: DataFrame, model: dict | None, keep: list[str]) -> DataFrame:
         return docs.select(*keep, F.lit(0.0).alias("__score"))
     shipped = docs.sparkSession.sparkContext.broadcast(model)  # bounded by the fit's sample
 
+    read = keep if "text" in keep else [*keep, "text"]  # the text travels once
+    at = read.index("text")
+
     def score(batches):
         import pyarrow as pa
 
         scorer, (a, b) = Scorer(shipped.value), shipped.value["scale"]
         for batch in batches:
-            x = np.array(scorer.worst([t or "" for t in batch.column(len(keep)).to_pylist()]), np.float64)
+            x = np.array(scorer.worst([t or "" for t in batch.column(at).to_pylist()]), np.float64)
             yield pa.RecordBatch.from_arrays([*(batch.column(i) for i in range(len(keep))), pa.array(_sigmoid(a * x + b), pa.float64())], names=[*keep, "__score"])
 
-    from langseg.llm.common import schema_of
-
-    return docs.select(*keep, F.col("text").alias("__text")).mapInArrow(score, schema_of(docs, keep, "__score double"))
+    return in_arrow(docs.select(*read), score, schema_of(docs, keep, "__score double"))
 
 
 def judged(docs: DataFrame, labels: DataFrame) -> DataFrame:

@@ -2,9 +2,11 @@
 
 The words of each source, text after text, are packed into blocks of fixed
 length. The mix has as many slots as the targets have blocks; slots are cut
-into output shards. Each shard draws how many of its slots go to each source from a
+into output shards of `SLOTS_PER_SHARD`. Each shard draws how many of its slots go to each source from a
 multinomial whose weights are what the sources still have to give, so that
-totals arrive at the targets (the last shard takes what is left). A source's
+totals arrive at the targets (the last shard takes what is left). More than `FAN`
+shards are drawn in levels, a group of `FAN` first and then its members, so that the driver
+never holds more than `FAN` draws. A source's
 slots are numbered through; slot k is read in pass k // n through
 its n blocks, at a pseudorandom permutation of k % n that is different for every pass.
 Slots and blocks meet in a join on source and block index.
@@ -15,7 +17,8 @@ With at most that many passes no text is taken more often.
 
 Defined cases: null text has no words and nothing is taken of it; null source is
 a source of its own, last in order; repeated rows are texts of their own; an
-empty table gives an empty result. Sources are a bounded list (`MOST_SOURCES`,
+empty table gives an empty result; docs' other columns may have any names but
+those that begin with two underscores. Sources are a bounded list (`MOST_SOURCES`,
 checked): their weights are given one by one.
 """
 
@@ -23,20 +26,21 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+import pyarrow as pa
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from langseg.llm.common import cut, map_texts
+from langseg.llm.common import cut, in_arrow, map_texts
 
 WEIGHTS = (5, 2, 1)
 MOST_PASSES = 3
 BLOCK = 64
 SLOTS_PER_SHARD = 4096
-MOST_SHARDS = 50_000
-MOST_SOURCES = 100_000
+FAN = 512
+MOST_SOURCES = 10_000
 SEED = 42
-PER_BUCKET = 20_000
+PER_BUCKET = 4_000
 
 
 def targets(sizes: list[int], weights: list[float], most: float = MOST_PASSES) -> list[float]:
@@ -57,11 +61,9 @@ def targets(sizes: list[int], weights: list[float], most: float = MOST_PASSES) -
     return out
 
 
-def multinomial_plan(slots: list[int], seed: int = SEED) -> np.ndarray:
-    """counts[shard, source]; columns add up to slots."""
+def multinomial_plan(slots: list[int], per: int = SLOTS_PER_SHARD, seed: int | list[int] = SEED) -> np.ndarray:
+    """counts[part, source] of parts of `per` slots; columns add up to slots."""
     rest = np.array(slots, np.int64)
-    total = int(rest.sum())
-    per = max(SLOTS_PER_SHARD, -(-total // MOST_SHARDS))
     rng, out = np.random.default_rng(seed), []
     while (left := int(rest.sum())) > 0:
         if left <= per:
@@ -73,10 +75,43 @@ def multinomial_plan(slots: list[int], seed: int = SEED) -> np.ndarray:
                 counts += np.minimum(rng.multinomial(m, free / free.sum()), free)
                 m = per - int(counts.sum())
         out.append(counts)
-        rest -= counts
+        rest = rest - counts
     return np.array(out, np.int64).reshape(len(out), len(slots))
 
 
+_PART = "shard long, counts array<long>, first array<long>"
+
+
+def dealt(parts: list[tuple[int, np.ndarray, np.ndarray]], per: int, seed: int) -> list[tuple[int, np.ndarray, np.ndarray]]:
+    """(shard, counts, first) of the parts of `per` slots that each part is cut into: its first shard, its slots of each source and the number of the first of them."""
+    out = []
+    for shard, counts, first in parts:
+        plan = multinomial_plan(counts, per, [seed, per, shard])
+        out += [(shard + i * (per // SLOTS_PER_SHARD), c, f) for i, (c, f) in enumerate(zip(plan, np.cumsum(plan, axis=0) - plan + first))]
+    return out
+
+
+def shards(spark: SparkSession, slots: list[int], seed: int = SEED) -> DataFrame:
+    """(shard, counts, first) for every output shard."""
+    total, levels = sum(slots), [SLOTS_PER_SHARD]
+    while total > levels[-1] * FAN:
+        levels.append(levels[-1] * FAN)
+    top = dealt([(0, np.array(slots, np.int64), np.zeros(len(slots), np.int64))], levels.pop(), seed)
+    parts = spark.createDataFrame([(i, c.tolist(), f.tolist()) for i, c, f in top], _PART)
+    spread = max(1, min(2000, -(-total // 100_000)))
+    while levels:
+        per = levels.pop()
+
+        def cut_up(batches, per=per):
+            for b in batches:
+                for row in zip(*(c.to_pylist() for c in b.columns)):
+                    for i, c, f in dealt([(row[0], np.array(row[1], np.int64), np.array(row[2], np.int64))], per, seed):
+                        yield pa.RecordBatch.from_pydict({"shard": [i], "counts": [c], "first": [f]}, schema=b.schema)
+
+        parts = in_arrow(parts.repartition(spread, "shard"), cut_up, _PART)
+    return parts.repartition(spread, "shard")
+
+
 def permuted(k: np.ndarray, n: int, key: np.ndarray) -> np.ndarray:
     """A pseudorandom permutation of 0..n-1 (another for each key) at k: a four-round Feistel network, walked until the value is below n."""
     half = max(1, (max(n - 1, 1).bit_length() + 1) // 2)
@@ -124,24 +159,27 @@ def mix(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", source: str
     goal = targets(sizes, [weights[i % len(weights)] for i in range(len(per))])
     n_blocks = [-(-n // block) for n in sizes]
     slots = [min(round(g / n * b), MOST_PASSES * b) if n else 0 for g, n, b in zip(goal, sizes, n_blocks)]
-    counts = multinomial_plan(slots, seed)
-    first = np.cumsum(counts, axis=0) - counts
-    at = np.nonzero(counts)
-    plan = pd.DataFrame({"shard": at[0].astype("int64"), "source_ix": at[1].astype("int32"), "k": first[at], "c": counts[at], "n": np.array(n_blocks, np.int64)[at[1]] if len(per) else np.zeros(0, np.int64)})
-    plan_df = spark.createDataFrame(plan, "shard long, source_ix int, k long, c long, n long").repartition(max(1, min(2000, -(-int(sum(slots)) // 100_000))))
     seed_ = np.uint64(seed)
 
-    def expand(frames):
-        for f in frames:
-            for r in f.itertuples(index=False):
-                k = np.arange(r.k, r.k + r.c, dtype=np.int64)
-                turn = k // r.n
-                with np.errstate(over="ignore"):
-                    key = (np.uint64(r.source_ix + 1) * np.uint64(1_000_003) + turn.astype(np.uint64)) * np.uint64(1_000_033) + seed_
-                    where = permuted(k % r.n, r.n, key)
-                yield pd.DataFrame({"shard": r.shard, "source_ix": np.int32(r.source_ix), "slot": k, "pass": turn.astype("int32"), "block": where})
-
-    drawn = plan_df.mapInPandas(expand, "shard long, source_ix int, slot long, pass int, block long")
+    def expand(batches):
+        for b in batches:
+            for shard, counts, first in zip(*(c.to_pylist() for c in b.columns)):
+                cols: list[list[np.ndarray]] = [[], [], [], []]
+                for ix, (c, f) in enumerate(zip(counts, first)):
+                    if not c:
+                        continue
+                    k, n = np.arange(f, f + c, dtype=np.int64), n_blocks[ix]
+                    turn = k // n
+                    with np.errstate(over="ignore"):
+                        key = (np.uint64(ix + 1) * np.uint64(1_000_003) + turn.astype(np.uint64)) * np.uint64(1_000_033) + seed_
+                        where = permuted(k % n, n, key)
+                    for col, v in zip(cols, (np.full(c, ix, np.int32), k, turn.astype(np.int32), where)):
+                        col.append(v)
+                if cols[0]:
+                    ix, k, turn, where = map(np.concatenate, cols)
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(len(k), shard, np.int64)), *map(pa.array, (ix, k, turn, where))], names=["shard", "source_ix", "slot", "pass", "block"])
+
+    drawn = in_arrow(shards(spark, slots, seed), expand, "shard long, source_ix int, slot long, pass int, block long")
     sources = spark.createDataFrame(pd.DataFrame({"source": pd.Series([r[0] for r in per], dtype=object), "source_ix": np.arange(len(per), dtype=np.int32), "source_size": sizes, "target": goal}), "source string, source_ix int, source_size long, target double")
     texts = rows.join(F.broadcast(sources), rows["source"].eqNullSafe(sources["source"])).drop(sources["source"])
     held = texts.filter("size > 0").select("row", "doc_id", "row_key", "source_ix", "start", "size", F.explode(F.sequence(F.floor(F.col("start") / block), F.floor((F.col("start") + F.col("size") - 1) / block))).alias("block"))
@@ -161,22 +199,20 @@ def taken(docs: DataFrame, **options) -> DataFrame:
 def mixed(docs: DataFrame, **options) -> DataFrame:
     """The mix itself with docs' columns: for each text and pass a row of the words taken, in their order; a text that is taken whole keeps its form."""
     texts, _, draws = mix(docs, **options)
-    spans = draws.groupBy("row", "doc_id", "row_key", "pass").agg(F.array_sort(F.collect_list(F.struct("skip", "n"))).alias("spans"))
-    spans = spans.select(F.col("doc_id").alias("__id"), F.col("row_key").alias("__key"), "spans")
+    spans = draws.groupBy("row", "doc_id", "row_key", "pass").agg(F.array_sort(F.collect_list(F.struct("skip", "n"))).alias("__spans"))
+    spans = spans.select(F.col("doc_id").alias("__id"), F.col("row_key").alias("__key"), "__spans")
     columns = docs.columns
     keyed = docs.withColumn("__row_key", F.xxhash64("text", "source")).dropDuplicates(["doc_id", "__row_key"])
     both = keyed.join(spans, F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("__row_key") == F.col("__key"))).drop("__row_key", "__id", "__key")
 
     def cut_out(batches):
-        import pyarrow as pa
-
         for b in batches:
             texts_ = []
-            for t, spans_ in zip(b.column("text").to_pylist(), b.column("spans").to_pylist()):
+            for t, spans_ in zip(b.column("text").to_pylist(), b.column("__spans").to_pylist()):
                 data = t.encode("utf-8", "replace")
                 words = data.split()
                 whole = sum(s["n"] for s in spans_) == len(words)
                 texts_.append(t if whole else b" ".join(w for s in spans_ for w in words[s["skip"] : s["skip"] + s["n"]]).decode("utf-8"))
             yield pa.RecordBatch.from_arrays([pa.array(texts_, b.schema.field(c).type) if c == "text" else pa.array([None if x is None else len(x) for x in texts_], b.schema.field(c).type) if c == "n_chars" else b.column(c) for c in columns], names=columns)
 
-    return both.mapInArrow(cut_out, docs.schema)
+    return in_arrow(both, cut_out, docs.schema)

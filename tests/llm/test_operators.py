@@ -119,7 +119,7 @@ def test_near_copies_at_similarity(spark):
         want[i] = len(sets(x) & sets(y)) / len(sets(x) | sets(y))
     a = [word() for _ in range(300)]
     rows += [(1000 + k, " ".join(a[20 * k : 20 * k + 200])) for k in range(4)]
-    got = dict(map(tuple, simhash.similar_groups(spark.createDataFrame(rows, "doc_id long, text string")).collect()))
+    got = dict(map(tuple, simhash.similar_groups(spark.createDataFrame(rows, "doc_id long, text string")).select("doc_id", "component_id").collect()))
     assert sum(j >= 0.8 for j in want.values()) > 40 and sum(j < 0.8 for j in want.values()) > 10
     for i, j in want.items():
         assert (got[2 * i + 1] == 2 * i) == (j >= 0.8)
@@ -128,6 +128,34 @@ def test_near_copies_at_similarity(spark):
     assert kept == {i for i, c in got.items() if i == c}
 
 
+def test_copies_of_copies(spark):
+    """A text changed more and more: light copies are alike, heavy ones are alike to none though they share bands with all, and copies of heavy ones are found."""
+    rng = random.Random(9)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(6))
+    base = [word() for _ in range(150)]
+    rows = []
+    for i in range(160):
+        t = list(base)
+        for at in rng.sample(range(150), [0, 1, 2, 5, 8, 12][i % 6]):
+            t[at] = word()
+        rows.append((i, " ".join(t)))
+    rows += [(1000 + i, rows[i][1] + " " + word()) for i in range(0, 160, 7)]
+    sets = {i: {tuple(t.split()[j : j + 5]) for j in range(len(t.split()) - 4)} for i, t in rows}
+    parent = {i: i for i in sets}
+
+    def find(x):
+        while parent[x] != x:
+            x = parent[x]
+        return x
+
+    for a, b in itertools.combinations(sorted(sets), 2):
+        if len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b]):
+            x, y = sorted((find(a), find(b)))
+            parent[y] = x
+    got = dict(map(tuple, simhash.similar_groups(spark.createDataFrame(rows, "doc_id long, text string")).select("doc_id", "component_id").collect()))
+    assert got == {i: find(i) for i in sets} and 20 < len(set(got.values())) < 120
+
+
 def test_interleaved(spark, docs):
     for t in ("", "a", "x" * 64, "a<b>&amp; ü\n\nline"):
         p = interleaved.payload(t)
@@ -311,27 +339,47 @@ def test_mix(spark, docs):
 
 
 def test_chunk_store(spark, docs, tmp_path):
+    from tokenizers import Tokenizer
+
+    untouched = Tokenizer.from_file(chunkstore.tokenizer_path())
+    plain = lambda t: untouched.encode(t or "", add_special_tokens=False).ids
     enc = chunkstore.Encoder(chunkstore.tokenizer_path())
-    plain = lambda t: enc.t.encode(t, add_special_tokens=False).ids
-    odd = ["", " ", "  a", "a  b ", "a \n b c\n\n d", "it's we'll 12 3a $%x  y ", "\ta b\t c", "é x ü  z", "a b c   d", "a\x1c b"]
+    odd = ["", " ", "  a", "a  b ", "a \n b c\n\n d", "it's we'll 12 3a $%x  y ", "\ta b\t c", "é x ü  z", "a b c   d", "a\x1c b", "a <|endoftext|> b", "x<|endoftext|>y z", "日本 語 text", "×÷ ÿ'RE don't '' 's\x0b\x0c\r\n", "a\xa0b ª² \x00 c", "\n", "a\n"]
     assert [np.frombuffer(x, np.uint16).tolist() for x in enc.encode(odd)] == [plain(t) for t in odd]
-    few = docs.filter("doc_id < 120").select("doc_id", "text")
-    start = 0
-    for r in sorted(chunkstore.measured(few).collect()):
-        ids = plain(few.filter(F.col("doc_id") == r["doc_id"]).first()["text"]) + [0] if r["doc_id"] < 15 else None
-        if ids is not None:
-            assert (r["start"], r["n_tokens"], r["ids_crc32"]) == (start, len(ids), zlib.crc32(np.array(ids, "<u4").tobytes()))
+    rng = random.Random(4)
+    wild = ["".join(rng.choice("ab '\n\t12.,é÷$sd") for _ in range(rng.randint(0, 60))) for _ in range(2000)]
+    assert [np.frombuffer(x, np.uint16).tolist() for x in enc.encode(wild)] == [plain(t) for t in wild]
+    extra = [(5, "a <|endoftext|> b"), (-1, "two words"), (-1, "two words"), (-1, "other words here"), (700, None)]
+    few = docs.select("doc_id", "text").unionByName(spark.createDataFrame(extra, "doc_id long, text string"))
+    texts = [(r["doc_id"], r["text"]) for r in few.collect()]
+    got = sorted(chunkstore.measured(few).collect(), key=lambda r: r["start"])
+    start, by_id = 0, {}
+    for r in got:
+        assert r["start"] == start
         start += r["n_tokens"]
+        by_id.setdefault(r["doc_id"], []).append((r["n_tokens"], r["ids_crc32"]))
+    assert [r["doc_id"] for r in got] == sorted(i for i, _ in texts)
+    want: dict = {}
+    for i, t in texts:
+        ids = plain(t) + [0]
+        want.setdefault(i, []).append((len(ids), zlib.crc32(np.array(ids, "<u4").tobytes())))
+    assert {i: sorted(x) for i, x in by_id.items()} == {i: sorted(x) for i, x in want.items()}
     path = str(tmp_path / "store")
-    chunkstore.write(few, path)
-    texts = {r["doc_id"]: r["text"] for r in few.collect()}
+    some = docs.filter("doc_id < 120").select("doc_id", "text")
+    chunkstore.write(some, path)
+    of = {r["doc_id"]: r["text"] for r in some.collect()}
     for r in chunkstore.reconstructed(spark, path).collect():
-        assert np.frombuffer(bytes(r["data"]), np.uint16).tolist() == plain(texts[r["doc_id"]]) + [0]
+        assert np.frombuffer(bytes(r["data"]), np.uint16).tolist() == plain(of[r["doc_id"]]) + [0]
     digests = [r["digest"] for r in chunkstore.read_chunks(spark, path).collect()]
     assert len(digests) == len({bytes(d) for d in digests})
-    assert spark.read.parquet(f"{path}/manifest").agg(F.sum("n_docs")).first()[0] == len(texts)
+    assert spark.read.parquet(f"{path}/manifest").agg(F.sum("n_docs")).first()[0] == len(of)
     a, b = b"some bytes", b"and some more"
     assert chunkstore.crc_shift(zlib.crc32(a), len(b)) ^ zlib.crc32(b) == zlib.crc32(a + b)
+    leaves = [bytes([i]) * 32 for i in range(7)]
+    h = lambda x: hashlib.sha256(x).digest()
+    l = [h(b"\0" + x) for x in leaves]
+    node = lambda x, y: h(b"\1" + x + y)
+    assert chunkstore.merkle(leaves) == node(node(node(l[0], l[1]), node(l[2], l[3])), node(node(l[4], l[5]), l[6]))
 
 
 def test_best_buckets(spark, docs):

@@ -11,9 +11,9 @@ The fit takes at most `MOST_FIT` labelled texts of each class, the first by the
 hash of their ids, none longer than `LONGEST_FIT` characters. Scoring reads whole texts.
 
 Defined cases: a null or blank text has no n-grams and is scored by the
-intercept; labels that are null or not 0 or 1 are left out; without both
+intercept; labels that are null or not 0 or 1 are left out, and of several labels of one id the largest counts; without both
 classes the score is the share of label 1, or 0.5 without labels; repeated rows
-are scored alike; an empty table gives an empty result.
+are scored alike; ids may be of any type, and a null id is never held out; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -189,4 +189,4 @@ def judged(docs: DataFrame, labels: DataFrame) -> DataFrame:
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([score(shipped.value, t.as_py() or "") for t in b.column(1)], pa.float64())], names=["doc_id", "score"])
 
     s = in_arrow(docs.select("doc_id", "text"), scores, schema_of(docs, ["doc_id"], "score double"))
-    return s.select("doc_id", (crc_mod("doc_id", 4) == 2).alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
+    return s.select("doc_id", F.coalesce(crc_mod("doc_id", 4) == 2, F.lit(False)).alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))

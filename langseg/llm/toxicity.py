@@ -14,8 +14,8 @@ one-dimensional logistic fit on texts' worst windows sets the 0.5 point. Scoring
 every window of every text.
 
 Defined cases: a null or blank text is one window of no words, and gets a score like
-any other; labels that are null or not 0 or 1 are left out; without both classes every score is 0; repeated rows are
-scored alike; an empty table gives an empty result.
+any other; labels that are null or not 0 or 1 are left out, and of several labels of one id the largest counts; without both classes every score is 0; repeated rows are
+scored alike; ids may be of any type, and a null id is never held out; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -23,6 +23,7 @@ from __future__ import annotations
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from langseg.llm.common import crc_mod, in_arrow, schema_of
 
@@ -390,17 +391,21 @@ def platt(x: np.ndarray, y: np.ndarray, ridge: float = 1e-2) -> tuple[float, flo
 
 
 def sample(docs: DataFrame, labels: DataFrame, label: str, usable, most: int = MOST_FIT, zeros: int = 2) -> tuple[list[str], list[int]]:
-    """At most `most` texts labelled 1 and `zeros` times as many labelled 0, the first by the hash of their ids."""
-    known = labels.select(F.col("doc_id").alias("l_id"), F.col(label).cast("int").alias("y")).filter(F.col("l_id").isNotNull() & F.col("y").isin(0, 1) & usable("l_id"))
+    """At most `most` texts labelled 1 and `zeros` times as many labelled 0, the first by the hash of their ids.
+
+    An id with several labels has the largest, one with several texts the first in order.
+    """
+    known = labels.select(F.col("doc_id").alias("l_id"), F.col(label).cast("int").alias("y")).filter(F.col("l_id").isNotNull() & F.col("y").isin(0, 1) & usable("l_id")).groupBy("l_id").agg(F.max("y").alias("y"))
     picked = None
     for k in (0, 1):
         one = known.filter(F.col("y") == k).orderBy(F.xxhash64("l_id"), "l_id").limit(most * (1 if k else zeros))
         picked = one if picked is None else picked.unionByName(one)
     chosen = {r["l_id"]: r["y"] for r in picked.collect()}  # (1 + zeros) * most rows
-    wanted = docs.sparkSession.createDataFrame(list(chosen.items()) or [(0, 0)], "w_id long, y int")
-    rows = docs.join(F.broadcast(wanted), F.col("doc_id") == F.col("w_id")).filter(F.length("text") <= LONGEST_FIT).select("doc_id", "text").dropDuplicates(["doc_id"]).orderBy("doc_id").collect()
-    rows = [r for r in rows if r["doc_id"] in chosen]
-    return [r["text"] for r in rows], [chosen[r["doc_id"]] for r in rows]
+    if not chosen:
+        return [], []
+    wanted = docs.sparkSession.createDataFrame([(i,) for i in chosen], T.StructType([T.StructField("w_id", labels.schema["doc_id"].dataType)]))
+    rows = docs.join(F.broadcast(wanted), F.col("doc_id") == F.col("w_id")).filter(F.length("text") <= LONGEST_FIT).groupBy("w_id").agg(F.min("text").alias("text")).orderBy("w_id").collect()
+    return [r["text"] for r in rows], [chosen[r["w_id"]] for r in rows]
 
 
 def train(docs: DataFrame, labels: DataFrame, most: int = MOST_FIT) -> dict | None:
@@ -431,7 +436,7 @@ def scored(docs: DataFrame, model: dict | None, keep: list[str]) -> DataFrame:
 def judged(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """One row per row of docs: doc_id, held_out, score, predicted."""
     s = scored(docs, train(docs, labels), ["doc_id"])
-    return s.select("doc_id", (crc_mod("doc_id", 5) == 0).alias("held_out"), F.col("__score").alias("score"), (F.col("__score") >= 0.5).cast("int").alias("predicted"))
+    return s.select("doc_id", F.coalesce(crc_mod("doc_id", 5) == 0, F.lit(False)).alias("held_out"), F.col("__score").alias("score"), (F.col("__score") >= 0.5).cast("int").alias("predicted"))
 
 
 def accepted(docs: DataFrame, labelled: DataFrame, labels: DataFrame) -> DataFrame:

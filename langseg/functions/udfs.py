@@ -20,8 +20,9 @@ def lang_of(model: dict):
 
 
 def _best(model: dict, text: str) -> tuple[str, int]:
-    (_, ((_, _, lang, bits),)) = kernel.segment_texts(model, [text], [0.0], exact=1)[0][0]
-    return model["langs"][lang], bits
+    """The language under which a text's code is shortest, and its length in micro-bits."""
+    total = kernel.Costs(model, text).sums()
+    return model["langs"][int(total.argmin())], int(total.min())
 
 
 def segment_json(model: dict):

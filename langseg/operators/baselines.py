@@ -51,7 +51,7 @@ def stopword_vote(texts: DataFrame, train: DataFrame, top: int = 50, longest: in
 def windows(texts: DataFrame, width: int = 40) -> DataFrame:
     """(doc_id, owner, fold, start, text): fixed windows as texts of their own."""
     w = texts.select(F.col("doc_id").alias("owner"), "fold", "text", F.explode(F.sequence(F.lit(0), F.floor((F.length("text") - 1) / width).cast("int"))).alias("i"))
-    return w.select((F.col("owner") * 1000 + F.col("i")).alias("doc_id"), "owner", "fold", (F.col("i") * width).cast("int").alias("start"), F.substring(F.col("text"), F.col("i") * width + 1, F.lit(width)).alias("text"))
+    return w.select(F.struct("owner", "i").alias("doc_id"), "owner", "fold", (F.col("i") * width).cast("int").alias("start"), F.substring(F.col("text"), F.col("i") * width + 1, F.lit(width)).alias("text"))
 
 
 def by_line(texts: DataFrame, text: str = "text") -> DataFrame:
@@ -113,7 +113,7 @@ def word_texts(texts: DataFrame) -> DataFrame:
     parts = texts.select(F.col("doc_id").alias("owner"), "fold", F.posexplode(F.split("text", "[ \n]")).alias("at", "w"))
     before = W.partitionBy("owner").orderBy("at").rowsBetween(W.unboundedPreceding, -1)
     p = parts.withColumn("start", F.coalesce(F.sum(F.length("w") + 1).over(before), F.lit(0)).cast("int")).filter("w <> ''")
-    return p.select((F.col("owner") * 10_000 + F.col("at")).alias("doc_id"), "owner", "fold", "at", "start", (F.col("start") + F.length("w")).alias("end"), F.col("w").alias("text"))
+    return p.select(F.struct("owner", "at").alias("doc_id"), "owner", "fold", "at", "start", (F.col("start") + F.length("w")).alias("end"), F.col("w").alias("text"))
 
 
 def compressed(texts: DataFrame, samples: dict[str, str], form: str = "delta") -> DataFrame:

@@ -1,10 +1,11 @@
 """Costs and the dynamic program in numpy, for whole Arrow batches of texts.
 
-A model is packed once: for each language sorted codes of its n-grams beside their
-costs. A code is the gram's characters as digits in base alphabet + 1, exact in 64
-bits for up to six characters of an alphabet below 1 600; each match level of the
-matching coder extends the code of the level before it by a character, so codes stay exact
-there too. Costs come out as c[position, age, language] in micro-bits.
+A model is packed once. For each language and each length the different
+substrings of the sample are numbered; a substring's code is the number of what stands
+before its last character, times the alphabet, plus that character. So codes are exact for any
+alphabet, and one walk along a text finds what each place has in common with the
+sample. Costs come out as c[position, age, language] in micro-bits, a block of
+positions at a time, so a long text's costs never stand in memory at once.
 
 The program runs over time for all texts of a group at once. age is the number of
 characters of the own segment before the current one, cut at the last that makes a
@@ -18,65 +19,60 @@ from __future__ import annotations
 import numpy as np
 
 INF = np.int64(1) << 60
+#: What a language that a text may not use costs for each character.
+BARRED = INF >> 24
+#: States of the texts that are segmented together, cost cells held at once, and places whose best segments are held.
+STATES, CELLS, TRACES = 60_000, 3_000_000, 2_000_000
 
+#: Hit and escape arguments of the schemes, as in the relational tables.
+SCHEMES = {
+    "C": (lambda n, total, types: (total + types) / n, lambda total, types: (total + types) / types),
+    "A": (lambda n, total, types: (total + 1) / n, lambda total, types: total + 1.0),
+    "D": (lambda n, total, types: 2 * total / (2 * n - 1), lambda total, types: 2 * total / types),
+}
 
-def pack_ppm(langs: list[str], hits: list[tuple], escapes: list[tuple], alphabet: int, max_context: int = 5) -> dict:
-    """hits: (lang, ctx, ch, mb); escapes: (lang, ctx, mb)."""
-    chars = sorted({c for _, ctx, ch, _ in hits for c in ctx + ch})
-    base = len(chars) + 1
-    if base ** (max_context + 1) >= 1 << 63:
-        raise ValueError("alphabet too large for exact codes")
-    num = {c: i + 1 for i, c in enumerate(chars)}
-
-    def code(s: str) -> int:
-        x = 0
-        for c in s:
-            x = x * base + num[c]
-        return x
 
-    tables = []
-    lx = {name: i for i, name in enumerate(langs)}
-    per_h: list[list[tuple[list, list]]] = [[([], []) for _ in range(max_context + 1)] for _ in langs]
-    per_e: list[list[tuple[list, list]]] = [[([], []) for _ in range(max_context + 1)] for _ in langs]
-    for lang, ctx, ch, mb in hits:
-        if len(ctx) <= max_context:
-            c, m = per_h[lx[lang]][len(ctx)]
-            c.append(code(ctx + ch)), m.append(mb)
-    for lang, ctx, mb in escapes:
-        if len(ctx) <= max_context:
-            c, m = per_e[lx[lang]][len(ctx)]
-            c.append(code(ctx)), m.append(mb)
-
-    def sorted_pair(c: list, m: list) -> tuple[np.ndarray, np.ndarray]:
-        c, m = np.array(c, np.int64), np.array(m, np.int64)
-        o = np.argsort(c)
-        return c[o], m[o]
-
-    for h, e in zip(per_h, per_e):
-        tables.append(([sorted_pair(*x) for x in h], [sorted_pair(*x) for x in e]))
-    return {"coder": "ppm", "langs": langs, "chars": chars, "base": base, "m": max_context, "uniform": int(np.floor(1e6 * np.log2(alphabet) + 0.5)), "tables": tables}
+def mbits(x: np.ndarray | float) -> np.ndarray:
+    return np.floor(1e6 * np.log2(x) + 0.5).astype(np.int64)
 
 
-def pack_mms(langs: list[str], samples: dict[str, str], longest: int = 16) -> dict:
+def _numbered(samples: dict[str, str]) -> tuple[list[str], dict[str, int]]:
     chars = sorted({c for s in samples.values() for c in s})
-    num = {c: i + 1 for i, c in enumerate(chars)}
+    return chars, {c: i + 1 for i, c in enumerate(chars)}
+
+
+def _classes(y: np.ndarray, base: int, most: int):
+    """For each length up to most: the sorted codes of the different substrings, and the number of the one at each place."""
+    number = np.zeros(len(y), np.int64)
+    for k in range(min(most, len(y))):
+        codes, number = np.unique(number[: len(y) - k] * base + y[k:], return_inverse=True)
+        yield codes, number
+
+
+def pack_ppm(langs: list[str], samples: dict[str, str], alphabet: int, max_context: int = 5, escape: str = "C") -> dict:
+    chars, num = _numbered(samples)
     base = len(chars) + 1
+    hit, esc = SCHEMES[escape]
     tables = []
     for name in langs:
-        y = np.array([num[c] for c in samples[name]], np.int64)
-        # level k: classes of the substrings of k characters; the next level's codes are class * base + next character
-        cls, levels = np.zeros(len(y) + 1, np.int64), []
-        for k in range(longest):
-            n = len(y) - k
-            if n <= 0:
-                break
-            codes = cls[:n] * base + y[k:]
-            uniq, inv = np.unique(codes, return_inverse=True)
-            levels.append(uniq)
-            cls = inv.astype(np.int64)
-            cls = np.append(cls, 0)
-        tables.append((levels, len(y)))
-    return {"coder": "mms", "langs": langs, "chars": chars, "base": base, "m": longest - 1, "longest": longest, "tables": tables}
+        y = np.fromiter((num[c] for c in samples[name]), np.int64, len(samples[name]))
+        levels, known = [], 1  # known: how many contexts of the order there are
+        for codes, number in _classes(y, base, max_context + 1):
+            n, parent = np.bincount(number, minlength=len(codes)), codes // base
+            total, types = np.bincount(parent, weights=n, minlength=known).astype(np.int64), np.bincount(parent, minlength=known)
+            miss = np.where(types > 0, mbits(esc(np.maximum(total, 1), np.maximum(types, 1))), 0)
+            levels.append((codes, mbits(hit(n, total[parent], types[parent])), miss))
+            known = len(codes)
+        tables.append(levels)
+    return {"coder": "ppm", "langs": langs, "chars": chars, "base": base, "m": max_context, "uniform": int(mbits(alphabet)), "tables": tables, "samples": [samples[x] for x in langs], "params": {"alphabet": alphabet, "max_context": max_context, "escape": escape}}
+
+
+def pack_mms(langs: list[str], samples: dict[str, str], longest: int = 16) -> dict:
+    """longest: length of the substrings that are numbered; matches that reach it are followed further in the sample itself."""
+    chars, num = _numbered(samples)
+    base = len(chars) + 1
+    tables = [([codes for codes, _ in _classes(np.fromiter((num[c] for c in samples[name]), np.int64, len(samples[name])), base, longest)], len(samples[name])) for name in langs]
+    return {"coder": "mms", "langs": langs, "chars": chars, "base": base, "m": longest - 1, "longest": longest, "tables": tables, "samples": [samples[x] for x in langs], "params": {"longest": longest}}
 
 
 def numbers(model: dict, text: str) -> np.ndarray:
@@ -86,46 +82,32 @@ def numbers(model: dict, text: str) -> np.ndarray:
     return np.fromiter((num.get(c, 0) for c in text), np.int64, len(text))
 
 
-def _lookup(table: tuple[np.ndarray, np.ndarray], codes: np.ndarray, missing: int) -> np.ndarray:
-    keys, values = table
-    if not len(keys):
-        return np.full(len(codes), missing, np.int64)
-    at = np.searchsorted(keys, codes)
-    at[at == len(keys)] = 0
-    return np.where(keys[at] == codes, values[at], missing)
-
-
-def costs(model: dict, text: str) -> np.ndarray:
-    """c[position, age, language]; for the matching coder age counts the characters up to the segment's end."""
-    return (_ppm_costs if model["coder"] == "ppm" else _mms_costs)(model, text)
+def _walk(codes: np.ndarray, number: np.ndarray, nxt: np.ndarray, base: int) -> tuple[np.ndarray, np.ndarray]:
+    """Of each place, given the number of what is matched so far (-1: nothing): whether the next character belongs to it, and its number then."""
+    if not len(codes):
+        return np.zeros(len(nxt), bool), np.zeros(len(nxt), np.int64)
+    want = number * base + nxt
+    at = np.searchsorted(codes, want)
+    at[at == len(codes)] = 0
+    return (codes[at] == want) & (number >= 0) & (nxt > 0), at
 
 
-def _ppm_costs(model: dict, text: str) -> np.ndarray:
-    x, m, base = numbers(model, text), model["m"], model["base"]
-    n = len(x)
+def _ppm_costs(model: dict, x: np.ndarray) -> np.ndarray:
+    m, base, n = model["m"], model["base"], len(x)
     out = np.empty((n, m + 1, len(model["langs"])), np.int64)
-    known = x > 0
-    codes, valid = np.zeros(n, np.int64), np.ones(n, bool)  # of the k characters before each position
-    grams = []
-    place = 1
-    for k in range(m + 1):
-        if 0 < k < n:
-            codes = codes.copy()
-            codes[k:] += x[: n - k] * place
-            valid = valid.copy()
-            valid[k:] &= known[: n - k]
-            place *= base
-        grams.append((codes, valid))
-    for l, (hits, escapes) in enumerate(model["tables"]):
-        below = np.full(n, model["uniform"], np.int64)
+    none = np.zeros(0, np.int64)
+    for l, levels in enumerate(model["tables"]):
+        below, number = np.full(n, model["uniform"], np.int64), np.zeros(n, np.int64)
         for k in range(m + 1):
-            c, ok = grams[k]
-            hit = np.where(ok & known, _lookup(hits[k], c * base + x, -1), -1)
-            esc = np.where(ok, _lookup(escapes[k], c, 0), 0)
-            now = np.where(hit >= 0, hit, esc + below)
-            if k:
-                now[:k] = below[:k]  # fewer than k characters before: the shorter context
-            out[:, k, l] = below = now
+            if k < n:
+                codes, hits, escapes = levels[k] if k < len(levels) else (none, none, none)
+                number = number[: n - k]  # of the k characters from each place
+                ok, at = _walk(codes, number, x[k:], base)
+                miss = np.where(number >= 0, escapes[number], 0) if len(escapes) else 0
+                now = below.copy()  # fewer than k characters before: the shorter context
+                now[k:] = np.where(ok, hits[at] if len(hits) else 0, miss + below[k:])
+                below, number = now, np.where(ok, at, -1)
+            out[:, k, l] = below
     return out
 
 
@@ -133,57 +115,143 @@ def occurrences(model: dict, text: str) -> np.ndarray:
     """occ[position, language]: the longest prefix from each position that occurs in the sample."""
     x = numbers(model, text)
     n, base = len(x), model["base"]
-    out = np.zeros((n, len(model["langs"])), np.int64)
+    out = np.zeros((n, len(model["langs"])), np.int32)
     for l, (levels, _) in enumerate(model["tables"]):
         at, cls = np.arange(n), np.zeros(n, np.int64)
-        for k, keys in enumerate(levels):
+        for k, codes in enumerate(levels):
             go = at + k < n
             at, cls = at[go], cls[go]
             if not len(at):
                 break
-            nxt = x[at + k]
-            codes = cls * base + nxt
-            found = np.searchsorted(keys, codes)
-            found[found == len(keys)] = 0
-            hit = (keys[found] == codes) & (nxt > 0)
+            hit, found = _walk(codes, cls, x[at + k], base)
             at, cls = at[hit], found[hit]
             out[at, l] = k + 1
+        sample, before = model["samples"][l], 0
+        for p in np.nonzero(out[:, l] == model["longest"])[0].tolist():
+            k = max(model["longest"], int(out[p - 1, l]) - 1 if p and before == p - 1 else 0)
+            while p + k < n and text[p : p + k + 1] in sample:
+                k += 1
+            out[p, l], before = k, p
     return out
 
 
-def _mms_costs(model: dict, text: str) -> np.ndarray:
-    occ = occurrences(model, text)
-    ages = np.arange(model["m"] + 1)[None, :, None]
-    size = np.log2(np.array([y for _, y in model["tables"]], np.float64))
-    length = np.minimum(occ[:, None, :], ages + 1) + 1
-    return np.floor(1e6 * size[None, None, :] / length + 0.5).astype(np.int64)
+class Costs:
+    """c[position, age, language] of one text, in the program's direction; part(a, b) computes positions a to b."""
+
+    def __init__(self, model: dict, text: str, boundary: str = "strict", languages: list[str] | None = None, prior: dict[str, float] | None = None) -> None:
+        self.model, self.n = model, len(text)
+        self.open, self.back = boundary == "open", model["coder"] == "mms" and boundary == "strict"
+        if model["coder"] == "ppm":
+            self.x, ages = numbers(model, text), model["m"] + 1
+        else:
+            self.occ = occurrences(model, text)
+            self.size, ages = np.log2(np.array([y for _, y in model["tables"]], np.float64)), max(1, int(self.occ.max(initial=0)))
+        self.use = np.arange(len(model["langs"]))
+        self.bar = np.array([bool(languages) and name not in languages for name in model["langs"]])
+        self.prior = None if prior is None else np.array([int(np.floor(-1e6 * np.log2(prior[name]) + 0.5)) for name in model["langs"]], np.int64)
+        self.ages = 1 if self.open else ages
+        if self.prior is not None:
+            self.ages = max(2, self.ages)
+        self.held: np.ndarray | None = None
+
+    @property
+    def shape(self) -> tuple[int, int, int]:
+        return self.n, self.ages, len(self.use)
+
+    def _raw(self, a: int, b: int) -> np.ndarray:
+        if self.model["coder"] == "ppm":
+            lead = min(a, self.model["m"])
+            c = _ppm_costs(self.model, self.x[a - lead : b])[lead:]
+        else:
+            most = max(1, int(self.occ.max(initial=0)))
+            length = np.minimum(self.occ[a:b, None, :], np.arange(most)[None, :, None] + 1) + 1
+            c = np.floor(1e6 * self.size / length + 0.5).astype(np.int64)
+        return c[:, -1:] if self.open else c
+
+    def _part(self, a: int, b: int) -> np.ndarray:
+        c = self._raw(self.n - b, self.n - a)[::-1] if self.back else self._raw(a, b)
+        if self.bar.any():
+            c = c.copy()
+            c[:, :, self.bar] = BARRED
+        if self.prior is not None:
+            c = c.copy() if c.shape[1] > 1 else np.concatenate([c, c], axis=1)
+            c[:, 0] += self.prior
+        return c if len(self.use) == c.shape[2] else c[:, :, self.use]
+
+    def part(self, a: int, b: int) -> np.ndarray:
+        if self.held is None and self.n * self.ages * len(self.use) <= CELLS // 8:
+            self.held = self._part(0, self.n)
+        return self._part(a, b) if self.held is None else self.held[a:b]
+
+    def blocks(self):
+        """(a, part) over the whole text."""
+        step = max(1, CELLS // (self.ages * len(self.model["langs"])))
+        for a in range(0, self.n, step):
+            yield a, self.part(a, min(self.n, a + step))
+
+    def prune(self, window: int, slack: float) -> None:
+        """Keep the languages that lie within `slack` bits a character of the best on some window."""
+        near = np.zeros(len(self.use), bool)
+        for _, c in self.blocks():
+            c = c[:, -1]
+            starts = np.arange(0, max(1, len(c) - window // 2), window // 2)
+            sums = np.add.reduceat(c, starts, axis=0)
+            size = np.diff(np.append(starts, len(c)))
+            near |= (sums - sums.min(axis=1, keepdims=True) <= slack * 1e6 * size[:, None]).any(axis=0)
+        self.use, self.held = self.use[near], None
+
+    def price(self, s: int, e: int, l: int) -> int:
+        """The characters of a segment in language l of those in use."""
+        total = 0
+        for a in range(s, e, 65_536):
+            b = min(e, a + 65_536)
+            c = self.part(a, b)
+            total += int(c[np.arange(b - a), np.minimum(np.arange(a - s, b - s), c.shape[1] - 1), l].sum())
+        return total
+
+    def sums(self) -> np.ndarray:
+        """The whole text's cost in each language."""
+        return sum(c[np.arange(len(c)), np.minimum(np.arange(a, a + len(c)), c.shape[1] - 1)].sum(axis=0) for a, c in self.blocks())
+
+
+def costs(model: dict, text: str) -> np.ndarray:
+    """c[position, age, language]; for the matching coder age counts the characters up to the segment's end."""
+    c = Costs(model, text)
+    out = c._part(0, len(text))
+    return out[::-1] if c.back else out
 
 
-def _program(c: list[np.ndarray], overhead: np.ndarray, allowed: list[np.ndarray], same_ok: bool) -> list[tuple[int, list[tuple[int, int, int]]]]:
-    """For each text (bits, [(start, end, language)]). c: [time, age, language]; allowed: whether a segment may begin at each time."""
-    B, A, L = len(c), c[0].shape[1], c[0].shape[2]
-    n = np.array([len(x) for x in c])
+def _program(c: list[Costs], overhead: np.ndarray, allowed: list[np.ndarray], same_ok: bool, least: int = 1) -> list[tuple[int, list[tuple[int, int, int, int]]]]:
+    """For each text (bits, [(start, end, language, bits of the segment)]). allowed: whether a segment may begin at each time; least: characters that a segment must have, and every text has."""
+    B, A, L = len(c), max(least, *(x.shape[1] for x in c)), max(x.shape[2] for x in c)
+    n = np.array([x.n for x in c])
     T = int(n.max())
     rows = np.arange(B)
-    F = np.full((B, L, A), INF, np.int64)
-    S = np.zeros((B, L, A), np.int32)
-    start = np.stack([x[0, 0] for x in c])
-    F[:, :, 0] = start + overhead[:, None]
-    top = np.zeros((T, B, 4), np.int32)  # best language and its start, next best and its start, of what ends at each time
-    done: list = [None] * B
     order = np.argsort(-n, kind="stable")
     c, overhead, allowed, n = [c[i] for i in order], overhead[order], [allowed[i] for i in order], n[order]
-    F, S = F[order], S[order]
-    pad = np.zeros((T, B, A, L), np.int64)
+    F, S = np.full((B, L, A), INF, np.int64), np.zeros((B, L, A), np.int32)
+    top = np.zeros((T, B, 4), np.int32)  # best language and its start, next best and its start, of what ends at each time
+    worth = np.zeros((T, B, 2), np.int64)  # and their costs
+    done: list = [None] * B
     may = np.zeros((T, B), bool)
     for b in range(B):
-        pad[: n[b], b] = c[b]
         may[: n[b], b] = allowed[b]
-    live = B
+    live, held, until = B, None, 0
+    step = max(1, CELLS // (B * A * L))
+
+    def block(t: int) -> np.ndarray:
+        pad = np.full((min(step, T - t), live, A, L), BARRED, np.int64)
+        for b in range(live):
+            if t < n[b]:
+                x = c[b].part(t, min(int(n[b]), t + step))
+                pad[: len(x), b, : x.shape[1], : x.shape[2]] = x
+                if x.shape[1] < A:
+                    pad[: len(x), b, x.shape[1] :, : x.shape[2]] = x[:, -1:]
+        return pad
 
     def summit() -> tuple:
         """Of the live texts: best and second cost, their languages and starts. Among ages the oldest wins, among languages the first."""
-        f = F[:live, :, ::-1]
+        f = F[:live, :, least - 1 :][:, :, ::-1]  # too short a segment can't end
         age = f.argmin(axis=2)
         per = np.take_along_axis(f, age[:, :, None], 2)[:, :, 0]
         st = np.take_along_axis(S[:live, :, ::-1], age[:, :, None], 2)[:, :, 0]
@@ -196,11 +264,15 @@ def _program(c: list[np.ndarray], overhead: np.ndarray, allowed: list[np.ndarray
         return c1, l1, s1, rest[r, l2], l2, st[r, l2]
 
     for t in range(T):
-        if t:
-            while live and n[live - 1] <= t:
-                live -= 1
+        while live and n[live - 1] <= t:
+            live -= 1
+        if t == until:
+            held, until = block(t), t + step
+        cost = held[t - (until - step), :live]
+        if not t:
+            F[:, :, 0] = cost[:, 0] + overhead[:, None]
+        else:
             F, S = F[:live], S[:live]
-            cost = pad[t, :live]
             c1, l1, s1, c2, l2, s2 = best
             c1, l1, c2 = c1[:live], l1[:live], c2[:live]
             NF, NS = np.full_like(F, INF), np.empty_like(S)
@@ -226,16 +298,19 @@ def _program(c: list[np.ndarray], overhead: np.ndarray, allowed: list[np.ndarray
             F, S = NF, NS
         best = summit()
         top[t, :live, 0], top[t, :live, 1], top[t, :live, 2], top[t, :live, 3] = best[1], best[2], best[4], best[5]
+        worth[t, :live, 0], worth[t, :live, 1] = best[0], best[3]
         b = live - 1
         while b >= 0 and n[b] == t + 1:
-            segments, end, lang, s = [], t + 1, int(best[1][b]), int(best[2][b])
+            segments, end, lang, s, cum = [], t + 1, int(best[1][b]), int(best[2][b]), int(best[0][b])
             while True:
-                segments.append((s, end, lang))
                 if s == 0:
+                    segments.append((s, end, lang, cum))
                     break
                 l1, s1, l2, s2 = top[s - 1, b]
-                end = s
-                lang, s = (int(l2), int(s2)) if l1 == lang and not same_ok else (int(l1), int(s1))
+                k = 1 if l1 == lang and not same_ok else 0
+                segments.append((s, end, lang, cum - int(worth[s - 1, b, k])))
+                end, cum = s, int(worth[s - 1, b, k])
+                lang, s = (int(l2), int(s2)) if k else (int(l1), int(s1))
             done[order[b]] = (int(best[0][b]), segments[::-1])
             b -= 1
     return done
@@ -304,60 +379,48 @@ def border_mask(n: int, text: str, borders: str | list[int], border_chars: str =
     return ok
 
 
-def segment_texts(model: dict, texts: list[str], gammas: list[float], borders="any", boundary: str = "strict", adjacency: str = "top2", exact: int | None = None, languages: list | None = None, prior: dict[str, float] | None = None, min_len: int = 1, border_chars: str = " ") -> list[list[tuple[int, list[tuple[int, int, int, int]]]]]:
-    """For each text, for each gamma, (bits of the optimum, [(start, end, language number, bits of the segment)])."""
-    out: list = [None] * len(texts)
+def segment_texts(model: dict, texts: list[str], gammas: list[float], borders="any", boundary: str = "strict", adjacency: str = "top2", exact: int | None = None, languages: list | None = None, prior: dict[str, float] | None = None, min_len: int = 1, border_chars: str = " ", slack: float | None = None, window: int = 64) -> list[list[tuple[int, list[tuple[int, int, int, int]]]]]:
+    """For each text, for each gamma, (bits of the optimum, [(start, end, language number, bits of the segment)]).
+
+    slack: languages that on no window of the text come within so many bits a character of the best are left out first.
+    """
+    out: list = [[(0, []) for _ in gammas] for _ in texts]
     jobs = sorted((i for i, t in enumerate(texts) if t), key=lambda i: -len(texts[i]))
-    for i, t in enumerate(texts):
-        if not t:
-            out[i] = [(0, []) for _ in gammas]
-    reverse = model["coder"] == "mms"
+    if min_len > 1 and exact is None and (few := [i for i in jobs if len(texts[i]) < min_len]):  # shorter than a segment: one segment
+        pick = lambda x: x if x is None or isinstance(x, str) else [x[i] for i in few]
+        for i, r in zip(few, segment_texts(model, [texts[i] for i in few], gammas, pick(borders), boundary, adjacency, 1, pick(languages), prior)):
+            out[i] = r
+        jobs = [i for i in jobs if len(texts[i]) >= min_len]
+    L = len(model["langs"])
+    together = max(1, STATES // (max(model["m"] + 1, min_len) * (L if slack is None else min(L, 16)) * len(gammas)))
     while jobs:
-        # texts of like length together, bounded cells
-        cells = len(model["langs"]) * (model["m"] + 1) * len(texts[jobs[0]])
-        group, jobs = jobs[: max(1, 6_000_000 // cells)], jobs[max(1, 6_000_000 // cells) :]
-        tensors, masks, overs = [], [], []
+        k = max(1, min(together, TRACES // (len(texts[jobs[0]]) * len(gammas))))
+        group, jobs = jobs[:k], jobs[k:]
+        tensors, masks = [], []
         for i in group:
             t = texts[i]
-            c = costs(model, t)
-            if boundary == "open":
-                c = np.repeat(c[:, -1:], 1, axis=1)
-            n = len(t)
-            mask = border_mask(n, t, borders if isinstance(borders, str) else borders[i], border_chars)
-            if languages is not None and languages[i]:
-                c = c.copy()
-                for l, name in enumerate(model["langs"]):
-                    if name not in languages[i]:
-                        c[:, :, l] = INF >> 24
-            if reverse and boundary == "strict":
-                c = c[::-1]
-                mask = np.concatenate([[True], mask[1:][::-1]])
-            tensors.append(c), masks.append(mask)
-        L = len(model["langs"])
-        for g_ix, gamma in enumerate(gammas):
-            over = np.array([int(np.floor(1e6 * (np.log2(len(texts[i])) + (np.log2(L) if prior is None else 0.0) + gamma) + 0.5)) for i in group], np.int64)
-            use = tensors
-            if prior is not None:
-                use = [_with_prior(c, model["langs"], prior) for c in tensors]
-            if min_len > 1:
-                solved = [_long_enough(c, int(o), k, min_len) for c, o, k in zip(use, over, masks)]
-            elif exact is not None:
-                solved = [_exactly(c, int(o), k, exact) for c, o, k in zip(use, over, masks)]
-            else:
-                solved = _program(use, over, masks, adjacency == "merge")
-            for i, c, o, (total, segs) in zip(group, use, over, solved):
-                n = len(texts[i])
-                if adjacency == "merge" and exact is None and min_len == 1:
-                    segs = merged(segs)
-                priced = []
-                for s, e, l in segs:
-                    a = np.minimum(np.arange(e - s), c.shape[1] - 1)
-                    priced.append((s, e, l, int(c[np.arange(s, e), a, l].sum() + o)))
-                if reverse and boundary == "strict":
-                    priced = [(n - e, n - s, l, b) for s, e, l, b in reversed(priced)]
-                if out[i] is None:
-                    out[i] = [None] * len(gammas)
-                out[i][g_ix] = (total, priced)
+            c = Costs(model, t, boundary, languages[i] if languages is not None else None, prior)
+            if slack is not None:
+                c.prune(window, slack)
+            mask = border_mask(len(t), t, borders if isinstance(borders, str) else borders[i], border_chars)
+            tensors.append(c), masks.append(np.concatenate([[True], mask[1:][::-1]]) if c.back else mask)
+        own = [1e6 * (np.log2(c.n) + (np.log2(L) if prior is None else 0.0)) for c in tensors]
+        over = np.array([int(np.floor(o + 1e6 * g + 0.5)) for g in gammas for o in own], np.int64)
+        use, masks = tensors * len(gammas), masks * len(gammas)
+        if exact is not None:
+            solved = [_exactly(c.part(0, c.n), int(o), k, exact) for c, o, k in zip(use, over, masks)]
+        else:
+            solved = _program(use, over, masks, adjacency == "merge", min_len)
+        for at, (c, o, (total, segs)) in enumerate(zip(use, over, solved)):
+            i = group[at % len(group)]
+            if exact is not None:
+                segs = [(s, e, l, c.price(s, e, l) + int(o)) for s, e, l in segs]
+            elif adjacency == "merge":
+                segs = [(s, e, l, c.price(s, e, l) + int(o)) for s, e, l in merged([x[:3] for x in segs])]
+            segs = [(s, e, int(c.use[l]), b) for s, e, l, b in segs]
+            if c.back:
+                segs = [(c.n - e, c.n - s, l, b) for s, e, l, b in reversed(segs)]
+            out[i][at // len(group)] = (total, segs)
     return out
 
 
@@ -370,51 +433,3 @@ def merged(segs: list[tuple[int, int, int]]) -> list[tuple[int, int, int]]:
         else:
             out.append((s, e, l))
     return out
-
-
-def _with_prior(c: np.ndarray, langs: list[str], prior: dict[str, float]) -> np.ndarray:
-    """The code length of the language itself, charged at a segment's first character."""
-    bits = np.array([int(np.floor(-1e6 * np.log2(prior[name]) + 0.5)) for name in langs], np.int64)
-    c = c.copy() if c.shape[1] > 1 else np.concatenate([c, c], axis=1)
-    c[:, 0] += bits
-    return c
-
-
-def _long_enough(c: np.ndarray, overhead: int, allowed: np.ndarray, least: int) -> tuple[int, list[tuple[int, int, int]]]:
-    """Segments of at least `least` characters (the whole text, if it is shorter)."""
-    T, A, L = c.shape
-    least = min(least, T)
-    run = np.concatenate([np.zeros((1, L), np.int64), np.cumsum(c[:, -1], axis=0)])
-    head = np.zeros((T, L), np.int64)  # what a segment that begins at each place costs beyond the running sum
-    for s in range(T):
-        k = min(A - 1, T - s)
-        head[s] = c[np.arange(s, s + k), np.arange(k)].sum(axis=0) - (run[s + k] - run[s])
-    best = np.full((T + 1, L), INF, np.int64)
-    back = np.zeros((T + 1, L), np.int64)
-    source = np.full((T, L), INF, np.int64)  # best cost of what comes before a segment at s, less the running sum there
-    source[0] = overhead + head[0]
-    held, at = np.full(L, INF, np.int64), np.zeros(L, np.int64)
-    for e in range(1, T + 1):
-        s = e - least
-        if s >= 0:
-            better = source[s] - run[s] < held
-            held, at = np.where(better, source[s] - run[s], held), np.where(better, s, at)
-            best[e] = np.where(held < INF // 2, held + run[e], INF)
-            back[e] = at
-        if e < T and allowed[e]:
-            l1 = int(best[e].argmin())
-            rest = best[e].copy()
-            rest[l1] = INF
-            other = np.full(L, best[e][l1])
-            other[l1] = rest.min()
-            source[e] = np.where(other < INF // 2, other + overhead + head[e], INF)
-    segs, e, l = [], T, int(best[T].argmin())
-    cost = int(best[T][l])
-    while True:
-        s = int(back[e, l])
-        segs.append((s, e, l))
-        if s == 0:
-            return cost, segs[::-1]
-        e, rest = s, best[s].copy()
-        rest[l] = INF
-        l = int(rest.argmin())

@@ -2,7 +2,8 @@
 
 The match length at a position is one more than the longest prefix of what
 follows that occurs in the sample; matches are looked for up to `MAX_MATCH`
-characters. A prefix of a string that occurs occurs as well, so the longest is the
+characters, more than matches between folds have (lines that share a run of 30 are
+dropped, so a longer match would have to run over the ends of lines); the kernel follows matches of any length. A prefix of a string that occurs occurs as well, so the longest is the
 largest that a semi-join finds. At a segment's end the match stops: with the
 sentinel rule, length = min(occurring, remaining) + 1.
 """
@@ -15,7 +16,7 @@ from pyspark.sql import Window as W
 
 from langseg.operators.ppm import blocks
 
-MAX_MATCH = 16
+MAX_MATCH = 64
 
 
 def grams(df: DataFrame, *keep: str, longest: int = MAX_MATCH) -> DataFrame:

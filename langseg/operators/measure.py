@@ -37,6 +37,20 @@ def _prf(d: DataFrame) -> DataFrame:
     return d.withColumn("f", F.round(F.coalesce(2 * F.col("p") * F.col("r") / F.nullif(F.col("p") + F.col("r"), F.lit(0.0)), F.lit(0.0)), 6))
 
 
+def matched(found: DataFrame, true: DataFrame, tolerance: int, *keys: str) -> DataFrame:
+    """(keys, b, t): found and true borders at most `tolerance` apart, each other's nearest."""
+    near = found.join(true.withColumnRenamed("b", "t"), [k for k in keys if k in true.columns]).withColumn("d", F.abs(F.col("b") - F.col("t"))).filter(F.col("d") <= tolerance)
+    near = near.withColumn("x", F.row_number().over(W.partitionBy(*keys, "b").orderBy("d", "t"))).withColumn("y", F.row_number().over(W.partitionBy(*keys, "t").orderBy("d", "b")))
+    return near.filter("x = 1 AND y = 1").select(*keys, "b", "t")
+
+
+def overlaps(a: DataFrame, b: DataFrame, key: str) -> DataFrame:
+    """Rows of a beside the intervals (start, end) of b that they meet, and the number of characters shared."""
+    other = b.select(F.col(key).alias("__k"), F.col("start").alias("__s"), F.col("end").alias("__e"))
+    met = a.join(other, (F.col(key) == F.col("__k")) & (F.col("start") < F.col("__e")) & (F.col("__s") < F.col("end")))
+    return met.withColumn("shared", F.least("end", "__e") - F.greatest("start", "__s")).drop("__k", "__s", "__e")
+
+
 def pr_borders(found: DataFrame, cases: DataFrame, *by: str, tolerance: int = 0, average: str = "micro") -> DataFrame:
     """(gamma, by, hits, found, gold, p, r, f): borders found and true, over all cases.
 
@@ -47,9 +61,7 @@ def pr_borders(found: DataFrame, cases: DataFrame, *by: str, tolerance: int = 0,
     case = cases.select("doc_id", *by)
     f, g = borders(found, "doc_id", "gamma"), borders(gold_segments(cases), "doc_id")
     if tolerance:
-        near = f.join(g.withColumnRenamed("b", "t"), "doc_id").filter(F.abs(F.col("b") - F.col("t")) <= tolerance).withColumn("d", F.abs(F.col("b") - F.col("t")))
-        near = near.withColumn("x", F.row_number().over(W.partitionBy("doc_id", "gamma", "b").orderBy("d", "t"))).withColumn("y", F.row_number().over(W.partitionBy("doc_id", "gamma", "t").orderBy("d", "b")))
-        hits = near.filter("x = 1 AND y = 1").groupBy("doc_id", "gamma").agg(F.count("*").alias("hits"))
+        hits = matched(f, g, tolerance, "doc_id", "gamma").groupBy("doc_id", "gamma").agg(F.count("*").alias("hits"))
     else:
         hits = f.join(g, ["doc_id", "b"]).groupBy("doc_id", "gamma").agg(F.count("*").alias("hits"))
     nf = f.groupBy("doc_id", "gamma").agg(F.count("*").alias("found"))
@@ -143,9 +155,7 @@ def per_language(found: DataFrame, cases: DataFrame) -> DataFrame:
 
 
 def work(cases: DataFrame, n_langs: int, lookback: int) -> DataFrame:
-    """(doc_id, n, naive, incremental, bounded, two_best): cells read by the program without and with each saving."""
+    """(doc_id, n, naive, incremental, bounded, two_best): cells read and characters priced by the program without and with each saving, as brute.py counts them."""
     n = F.length("text").cast("long")
-    t2 = n * (n - 1) / 2
-    naive = (n - 1) * n * (n + 1) / 6
     sq = n_langs * n_langs
-    return cases.select("doc_id", n.alias("n"), (naive * sq).cast("long").alias("naive"), (t2 * sq).cast("long").alias("incremental"), (n * lookback * sq).alias("bounded"), (2 * n * lookback * n_langs).alias("two_best"))
+    return cases.select("doc_id", n.alias("n"), (n * (n + 1) * (n + 2) / 6 * sq).cast("long").alias("naive"), (n * (n + 1) / 2 * sq).cast("long").alias("incremental"), (n * lookback * sq).alias("bounded"), (2 * n * lookback * n_langs).alias("two_best"))

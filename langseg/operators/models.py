@@ -3,44 +3,31 @@
 from __future__ import annotations
 
 import json
-import math
-import pickle
-from collections import Counter
+from functools import lru_cache
 
 from pyspark.sql import DataFrame, SparkSession
 
 from langseg.operators import kernel
 
-#: Hit and escape arguments of the schemes, as in the relational tables.
-_SCHEMES = {
-    "C": (lambda n, total, types: (total + types) / n, lambda total, types: (total + types) / types),
-    "A": (lambda n, total, types: (total + 1) / n, lambda total, types: float(total + 1)),
-    "D": (lambda n, total, types: 2 * total / (2 * n - 1), lambda total, types: 2 * total / types),
-}
 
+class Packed(dict):
+    """A packed model that travels as its samples, kilobytes for each language, and is packed again where it arrives."""
 
-def mbits(x: float) -> int:
-    return math.floor(1e6 * math.log2(x) + 0.5)
+    def __reduce__(self):
+        return _again, (self["coder"], tuple(self["langs"]), tuple(self["samples"]), json.dumps(self["params"], sort_keys=True))
 
 
-def pack(samples: dict[str, str], coder: str = "ppm", alphabet: int | None = None, max_context: int = 5, escape: str = "C", longest: int = 16) -> dict:
+@lru_cache(8)
+def _again(coder: str, langs: tuple[str, ...], samples: tuple[str, ...], params: str) -> Packed:
+    return pack(dict(zip(langs, samples)), coder, **json.loads(params))
+
+
+def pack(samples: dict[str, str], coder: str = "ppm", alphabet: int | None = None, max_context: int = 5, escape: str = "C", longest: int = 16) -> Packed:
     """The model of one training text per language."""
     langs = sorted(samples)
     if coder == "mms":
-        return kernel.pack_mms(langs, samples, longest)
-    hit, esc = _SCHEMES[escape]
-    hits, escapes = [], []
-    for lang in langs:
-        s = samples[lang]
-        n = Counter((s[i : i + k], s[i + k]) for k in range(max_context + 1) for i in range(len(s) - k))
-        total: Counter[str] = Counter()
-        types: Counter[str] = Counter()
-        for (ctx, _), c in n.items():
-            total[ctx] += c
-            types[ctx] += 1
-        hits += [(lang, ctx, ch, mbits(hit(c, total[ctx], types[ctx]))) for (ctx, ch), c in n.items()]
-        escapes += [(lang, ctx, mbits(esc(total[ctx], types[ctx]))) for ctx in total]
-    return kernel.pack_ppm(langs, hits, escapes, alphabet or len({c for s in samples.values() for c in s}) + 1, max_context)
+        return Packed(kernel.pack_mms(langs, samples, longest))
+    return Packed(kernel.pack_ppm(langs, samples, alphabet or len({c for s in samples.values() for c in s}) + 1, max_context, escape))
 
 
 def pack_folds(train: DataFrame, coder: str = "ppm", alphabet: int | None = None, lang: str = "lang", **options) -> dict[int, dict]:
@@ -52,11 +39,14 @@ def pack_folds(train: DataFrame, coder: str = "ppm", alphabet: int | None = None
 
 
 def save(spark: SparkSession, models: dict[int, dict], path: str, version: str = "1") -> None:
-    """One row per fold: coder, version, languages, parameters and the packed tables."""
-    rows = [(f, m["coder"], version, m["langs"], json.dumps({"m": m["m"]}), bytearray(pickle.dumps({k: v for k, v in m.items() if k != "_num"}))) for f, m in models.items()]
-    spark.createDataFrame(rows, "fold int, coder string, version string, langs array<string>, params string, blob binary").coalesce(1).write.mode("overwrite").partitionBy("coder").parquet(path)
+    """One row per fold and language: coder, version, parameters and the sample, from which load() packs the same tables again."""
+    rows = [(f, m["coder"], version, lang, json.dumps(m["params"]), sample) for f, m in models.items() for lang, sample in zip(m["langs"], m["samples"])]
+    spark.createDataFrame(rows, "fold int, coder string, version string, lang string, params string, sample string").coalesce(1).write.mode("overwrite").partitionBy("coder").parquet(path)
 
 
 def load(spark: SparkSession, path: str, coder: str) -> dict[int, dict]:
-    """Models that save() wrote. Only for folders of one's own: tables are unpickled."""
-    return {r["fold"]: pickle.loads(r["blob"]) for r in spark.read.parquet(path).filter(f"coder = '{coder}'").collect()}
+    """Models that save() wrote: kilobytes for each language and fold."""
+    by: dict[int, tuple[dict[str, str], dict]] = {}
+    for r in spark.read.schema("fold int, version string, lang string, params string, sample string, coder string").parquet(path).filter(f"coder = '{coder}'").collect():
+        by.setdefault(r["fold"], ({}, json.loads(r["params"])))[0][r["lang"]] = r["sample"]
+    return {f: pack(s, coder, **params) for f, (s, params) in by.items()}

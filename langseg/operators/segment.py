@@ -12,13 +12,13 @@ from langseg.operators import kernel
 SEGMENTS = "gamma double, seg_ix int, start int, end int, lang string, bits_mb long"
 
 
-def segment(texts: DataFrame, models: dict[int, dict], gammas: tuple[float, ...] = (16.0,), borders: str = "any", boundary: str = "strict", adjacency: str = "top2", exact_segments: int | None = None, prior: dict[str, float] | None = None, min_len: int = 1, border_chars: str = " ", totals: bool = False) -> DataFrame:
+def segment(texts: DataFrame, models: dict[int, dict], gammas: tuple[float, ...] = (16.0,), borders: str = "any", boundary: str = "strict", adjacency: str = "top2", exact_segments: int | None = None, prior: dict[str, float] | None = None, min_len: int = 1, border_chars: str = " ", totals: bool = False, slack: float | None = None) -> DataFrame:
     """(doc_id, gamma, seg_ix, start, end, lang, bits_mb): every text's best segments for each gamma.
 
     texts: doc_id, text; fold (which model; the first without it); with
     borders="given" an array column `borders` of offsets where segments may
     begin; an array column `languages`, if there is one, restricts each text's languages (null: all). Null and
-    empty texts have no segments. totals adds the optimum of the whole text.
+    empty texts have no segments. totals adds the optimum of the whole text. slack prunes each text's languages first, as candidates() does, in the same pass.
     No shuffle: texts are segmented where they are read.
     """
     shipped = texts.sparkSession.sparkContext.broadcast(models)  # as large as the samples, whatever the corpus
@@ -42,7 +42,7 @@ def segment(texts: DataFrame, models: dict[int, dict], gammas: tuple[float, ...]
                 ix = [i for i in range(n) if fold[i] == f]
                 model = shipped.value.get(f, any_model) if f is not None else any_model
                 pick = lambda name: [v for i, v in enumerate(b.column(name).to_pylist()) if fold[i] == f]  # noqa: B023, E731
-                found = kernel.segment_texts(model, [text[i] for i in ix], list(gammas), [x or [] for x in pick("borders")] if given else borders, boundary, adjacency, exact_segments, pick("languages") if restricted else None, prior, min_len, border_chars)
+                found = kernel.segment_texts(model, [text[i] for i in ix], list(gammas), [x or [] for x in pick("borders")] if given else borders, boundary, adjacency, exact_segments, pick("languages") if restricted else None, prior, min_len, border_chars, slack)
                 for i, r in zip(ix, found):
                     out[i] = (r, model["langs"])
             at, cols_ = [], [[] for _ in range(len(types) - 1)]
@@ -54,7 +54,38 @@ def segment(texts: DataFrame, models: dict[int, dict], gammas: tuple[float, ...]
                             c.append(v)
             yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(at, pa.int32())), *(pa.array(c, t) for c, t in zip(cols_, types[1:]))], names=schema.names)
 
-    return texts.select(*cols).mapInArrow(run, schema)
+    return in_batches(texts.select(*cols), run, schema)
+
+
+#: Bytes of an Arrow batch on its way to a Python worker; a single text may be longer.
+BATCH_BYTES = 4 << 20
+
+
+def in_batches(df: DataFrame, run, schema) -> DataFrame:
+    """df.mapInArrow(run, schema) with batches bounded by bytes, not only by rows."""
+    df.sparkSession.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(BATCH_BYTES))
+    return df.mapInArrow(run, schema)
+
+
+def timed(texts: DataFrame, models: dict[int, dict], gamma: float = 16.0, **options) -> DataFrame:
+    """(doc_id, n_chars, n_segments, seconds): each text segmented by itself, and the time that took; texts: doc_id, fold, text."""
+    shipped = texts.sparkSession.sparkContext.broadcast(models)
+
+    def run(batches):
+        import time
+
+        import pyarrow as pa
+
+        for b in batches:
+            rows = []
+            for fold, t in zip(b.column("fold").to_pylist(), b.column("text").to_pylist()):
+                model = shipped.value.get(fold, next(iter(shipped.value.values())))
+                began = time.perf_counter()
+                segs = kernel.segment_texts(model, [t or ""], [gamma], **options)[0][0][1]
+                rows.append((len(t or ""), len(segs), time.perf_counter() - began))
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), *(pa.array([r[k] for r in rows], t) for k, t in enumerate((pa.int32(), pa.int32(), pa.float64())))], names=["doc_id", "n_chars", "n_segments", "seconds"])
+
+    return in_batches(texts.select("doc_id", "fold", "text"), run, T.StructType([texts.schema["doc_id"], *T._parse_datatype_string("n_chars int, n_segments int, seconds double").fields]))
 
 
 def overhead_mbits(n_chars: Column, n_langs: Column | int, gamma: Column | float) -> Column:
@@ -86,6 +117,14 @@ def merge_islands(segments: DataFrame, *keys: str) -> DataFrame:
     return s.groupBy(*keys, "island").agg(F.min("start").alias("start"), F.max("end").alias("end"), F.first("lang").alias("lang")).withColumn("seg_ix", (F.col("island") - 1).cast("int")).drop("island")
 
 
+def covering(offsets: DataFrame, segments: DataFrame) -> DataFrame:
+    """(doc_id, at, lang): the segment that covers each offset (doc_id, at). Both go through one window, so no offset meets more than its own segment."""
+    kind = F.lit(None).cast("string")
+    rows = segments.select("doc_id", F.col("start").alias("at"), F.lit(0).alias("asked"), "lang").unionByName(offsets.select("doc_id", "at", F.lit(1).alias("asked"), kind.alias("lang")))
+    w = W.partitionBy("doc_id").orderBy("at", "asked").rowsBetween(W.unboundedPreceding, 0)
+    return rows.withColumn("lang", F.last("lang", ignorenulls=True).over(w)).filter("asked = 1").select("doc_id", "at", "lang")
+
+
 def pieces(segments: DataFrame, texts: DataFrame, *keep: str) -> DataFrame:
     """segments with the text of each."""
     t = texts.select(F.col("doc_id").alias("d"), F.col("text").alias("whole"), *keep)
@@ -108,30 +147,24 @@ def candidates(texts: DataFrame, model: dict, window: int = 64, slack: float = 0
     shipped = texts.sparkSession.sparkContext.broadcast(model)
 
     def run(batches):
-        import numpy as np
         import pyarrow as pa
 
         for b in batches:
             out = []
             for t in b.column("text").to_pylist():
-                if not t:
-                    out.append([])
-                    continue
-                c = kernel.costs(shipped.value, t)[:, -1, :]
-                starts = np.arange(0, max(1, len(t) - window // 2), window // 2)
-                sums = np.add.reduceat(c, starts, axis=0)
-                size = np.diff(np.append(starts, len(t)))
-                near = (sums - sums.min(axis=1, keepdims=True)) <= slack * 1e6 * size[:, None]
-                out.append([shipped.value["langs"][i] for i in np.nonzero(near.any(axis=0))[0]])
+                c = kernel.Costs(shipped.value, t or "")
+                if t:
+                    c.prune(window, slack)
+                out.append([shipped.value["langs"][i] for i in c.use] if t else [])
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(out, pa.list_(pa.string()))], names=["doc_id", "text", "languages"])
 
-    return texts.select("doc_id", "text").mapInArrow(run, T.StructType([texts.schema["doc_id"], *T._parse_datatype_string("text string, languages array<string>").fields]))
+    return in_batches(texts.select("doc_id", "text"), run, T.StructType([texts.schema["doc_id"], *T._parse_datatype_string("text string, languages array<string>").fields]))
 
 
-def identify(texts: DataFrame, models: dict[int, dict]) -> DataFrame:
-    """(doc_id, lang, bits_mb, second_lang, margin_mb): identification inside the kernel, without a shuffle."""
+def identify(texts: DataFrame, models: dict[int, dict], *keep: str) -> DataFrame:
+    """(doc_id, keep, lang, bits_mb, second_lang, margin_mb): identification inside the kernel, without a shuffle. Works on streams as well."""
     shipped = texts.sparkSession.sparkContext.broadcast(models)
-    folded = "fold" in texts.columns
+    folded, first_columns = "fold" in texts.columns, ["doc_id", *keep]
 
     def run(batches):
         import numpy as np
@@ -146,13 +179,11 @@ def identify(texts: DataFrame, models: dict[int, dict]) -> DataFrame:
                 if not t:
                     out.append((None, 0, None, 0))
                     continue
-                bits = kernel.costs(model, t)
-                n = len(t)
-                back = np.minimum(np.arange(n)[::-1], bits.shape[1] - 1) if model["coder"] == "mms" else np.minimum(np.arange(n), bits.shape[1] - 1)
-                total = bits[np.arange(n), back].sum(axis=0)
+                total = kernel.Costs(model, t).sums()
                 order = np.argsort(total, kind="stable")
                 second = int(order[1]) if len(order) > 1 else None
                 out.append((model["langs"][order[0]], int(total[order[0]]), None if second is None else model["langs"][second], 0 if second is None else int(total[second] - total[order[0]])))
-            yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array([o[k] for o in out], t) for k, t in enumerate((pa.string(), pa.int64(), pa.string(), pa.int64())))], names=["doc_id", "lang", "bits_mb", "second_lang", "margin_mb"])
+            yield pa.RecordBatch.from_arrays([*(b.column(c) for c in first_columns), *(pa.array([o[k] for o in out], t) for k, t in enumerate((pa.string(), pa.int64(), pa.string(), pa.int64())))], names=[*first_columns, "lang", "bits_mb", "second_lang", "margin_mb"])
 
-    return texts.select("doc_id", "text", *(["fold"] if folded else [])).mapInArrow(run, T.StructType([texts.schema["doc_id"], *T._parse_datatype_string("lang string, bits_mb long, second_lang string, margin_mb long").fields]))
+    schema = T.StructType([*(texts.schema[c] for c in first_columns), *T._parse_datatype_string("lang string, bits_mb long, second_lang string, margin_mb long").fields])
+    return in_batches(texts.select(*dict.fromkeys([*first_columns, "text", *(["fold"] if folded else [])])), run, schema)

@@ -8,7 +8,7 @@ from pyspark.sql import Window as W
 
 FOLDS = 5
 PART = 2000
-#: Lines looked at for each language and fold, and characters taken of each: enough for PART, whatever the corpus.
+#: Lines looked at for each language and fold unless more are asked for, and characters taken of each: enough for PART, whatever the corpus.
 MOST_LINES, LINE_SAMPLE = 40, 400
 SHINGLE = 30
 
@@ -55,16 +55,21 @@ def noisy_lines(pages: DataFrame, min_chars: int = 40) -> DataFrame:
     return lines(texts, "page_id", "lang").filter(F.length("line") >= min_chars)
 
 
+def normalized(line: Column) -> Column:
+    """A line in lower case, runs of digits as one 0 and runs of spaces as one: an option for training text, which otherwise keeps its form."""
+    return F.regexp_replace(F.regexp_replace(F.lower(line), "[0-9]+", "0"), " +", " ")
+
+
 def folded(lines_: DataFrame, folds: int = FOLDS) -> DataFrame:
     """(lang, line, h, fold): the fold follows the line itself, so that equal lines share one."""
     h = F.md5(F.lower(F.regexp_replace("line", " +", " ")))
     return lines_.select("lang", "line", h.alias("h")).withColumn("fold", (F.conv(F.substring("h", 1, 8), 16, 10).cast("long") % folds).cast("int"))
 
 
-def candidates(folded_: DataFrame) -> DataFrame:
+def candidates(folded_: DataFrame, most_lines: int = MOST_LINES) -> DataFrame:
     """(lang, fold, rn, line): the first lines of each language and fold in hash order; ranks are limited before the shuffle."""
     rn = F.row_number().over(W.partitionBy("lang", "fold").orderBy("h", "line"))
-    return folded_.withColumn("rn", rn).filter(F.col("rn") <= MOST_LINES).select("lang", "fold", "rn", F.substring("line", 1, LINE_SAMPLE).alias("line"))
+    return folded_.withColumn("rn", rn).filter(F.col("rn") <= most_lines).select("lang", "fold", "rn", F.substring("line", 1, LINE_SAMPLE).alias("line"))
 
 
 def shingles(lines_: DataFrame, *keep: str) -> DataFrame:
@@ -86,9 +91,9 @@ def parts(kept: DataFrame, chars: int = PART) -> DataFrame:
     return kept.groupBy("lang", "fold").agg(F.substring(joined, 1, chars).alias("text"))
 
 
-def samples(lines_: DataFrame) -> DataFrame:
-    """Clean lines to parts, leaks removed."""
-    return parts(without_leaks(candidates(folded(lines_))))
+def samples(lines_: DataFrame, chars: int = PART, most_lines: int = MOST_LINES) -> DataFrame:
+    """Lines to parts of `chars` characters, leaks removed; most_lines bounds the lines looked at for each."""
+    return parts(without_leaks(candidates(folded(lines_), most_lines)), chars)
 
 
 def training(parts_: DataFrame) -> DataFrame:

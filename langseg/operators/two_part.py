@@ -12,8 +12,6 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from langseg.operators.matchstat import MAX_MATCH
-
 
 def sides_ppm(costs: DataFrame, max_context: int = 5) -> DataFrame:
     """(doc_id, b, lang, pre, suf) for borders 1 to N - 1."""
@@ -25,14 +23,20 @@ def sides_ppm(costs: DataFrame, max_context: int = 5) -> DataFrame:
     return costs.withColumn("pre", before).withColumn("suf", after + anew).filter("pos >= 1").select("doc_id", F.col("pos").alias("b"), "lang", "pre", "suf")
 
 
-def sides_mms(costs: DataFrame, longest: int = MAX_MATCH) -> DataFrame:
-    """The same for matching statistics: matches before the border stop at it; costs has occ cut at the text's end by nature."""
+def sides_mms(costs: DataFrame) -> DataFrame:
+    """The same for matching statistics: matches before the border stop at it; costs has occ cut at the text's end by nature.
+
+    The prefix sum holds for all characters whose match ends before the border; for the others, occ - 1 borders each,
+    what the shorter match costs more is added.
+    """
     w = W.partitionBy("doc_id", "lang").orderBy("pos")
-    far = F.coalesce(F.sum("mb").over(w.rowsBetween(W.unboundedPreceding, -longest - 1)), F.lit(0))
-    near = [F.round(F.lit(1e6) * F.log2("y") / (F.least(F.lag("occ", d).over(w), F.lit(d)) + 1)).cast("long") for d in range(1, longest + 1)]
-    pre = sum((F.coalesce(x, F.lit(0)) for x in near), far)
+    pre = F.sum("mb").over(w.rowsBetween(W.unboundedPreceding, -1))
     suf = F.sum("mb").over(w.rowsBetween(0, W.unboundedFollowing))
-    return costs.withColumn("pre", pre).withColumn("suf", suf).filter("pos >= 1").select("doc_id", F.col("pos").alias("b"), "lang", "pre", "suf")
+    cut_off = costs.filter("occ > 1").withColumn("d", F.explode(F.sequence(F.lit(1), F.col("occ") - 1)))
+    more = F.round(F.lit(1e6) * F.log2("y") / (F.col("d") + 1)).cast("long") - F.col("mb")
+    more = cut_off.groupBy("doc_id", "lang", (F.col("pos") + F.col("d")).alias("pos")).agg(F.sum(more).alias("more"))
+    sides = costs.withColumn("pre", pre).withColumn("suf", suf).filter("pos >= 1").join(more, ["doc_id", "lang", "pos"], "left")
+    return sides.select("doc_id", F.col("pos").alias("b"), "lang", (F.col("pre") + F.coalesce("more", F.lit(0))).alias("pre"), "suf")
 
 
 def best_border(sides: DataFrame) -> DataFrame:

@@ -6,6 +6,7 @@ session and folder and used by all queries, as a trained model would be.
 
 from __future__ import annotations
 
+import re
 from collections.abc import Callable
 from functools import cached_property
 
@@ -14,32 +15,54 @@ from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
 from langseg.operators import baselines, identify, matchstat, measure, models, ppm, segment, textprep, two_part, workloads
+from langseg.plans import dynamic as D
 from langseg.plans import oracles as O
 from langseg.plans.scratch import once
 from langseg.sources.tables import load
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
-FLAGSHIP = "segment_any_ppm"
 GAMMA = 16.0
+#: Characters of the texts that are identified.
+LENGTHS = [5, 10, 20, 40, 60, 80, 100, 200]
 
 
-def query(sql: str | None = None, raw: bool = False):
-    """Register a query under its function's name, with its SQL (raw: SQL that brings its own table expressions)."""
+def query(sql: str | None = None, raw: bool = False, corpora: bool = False):
+    """Register a query under its function's name, with its SQL (raw: SQL that brings its own table expressions).
+
+    corpora: it runs on the clean and on the noisy corpus, and says which in a first column.
+    """
     def add(f: Callable) -> Callable:
-        QUERIES[f.__name__] = lambda spark, sf_dir: f(setup(spark, sf_dir))
+        def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+            if not corpora:
+                return f(setup(spark, sf_dir))
+            parts = [f(setup(spark, sf_dir, corpus=c)).select(F.lit(c).alias("corpus"), "*") for c in ("clean", "noisy")]
+            return parts[0].unionByName(parts[1])
+
+        QUERIES[f.__name__] = run
         if sql is not None:
-            SQL[f.__name__] = O.long_counts(sql if raw else O.sql(sql))
+            text = sql if raw else O.sql(sql)
+            SQL[f.__name__] = O.long_counts(O.both_corpora(text) if corpora else text)
         return f
 
     return add
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """A scan of a table, dealt to all cores where its files make fewer tasks than there are cores; a large table stays as it is."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(2 * cores) if df.rdd.getNumPartitions() < cores else df
+
+
 class Setup:
-    """What queries share: languages, parts, training texts, cost tables, packed models and cases."""
+    """What queries share: languages, parts, training texts, cost tables, packed models and cases of one corpus.
 
-    def __init__(self, spark: SparkSession, sf_dir: str, labelled: bool = True) -> None:
-        self.spark, self.sf_dir, self.labelled = spark, sf_dir, labelled
+    corpus: clean (documents labelled good and not toxic) or noisy (lines of pages under the language that the page declares).
+    labelled=False takes all documents as clean, for tables too small to fill every fold.
+    """
+
+    def __init__(self, spark: SparkSession, sf_dir: str, labelled: bool = True, corpus: str = "clean") -> None:
+        self.spark, self.sf_dir, self.labelled, self.corpus = spark, sf_dir, labelled, corpus
 
     def table(self, name: str, *columns: str) -> DataFrame:
         return load(self.spark, self.sf_dir, name, *columns)
@@ -57,9 +80,20 @@ class Setup:
     def names(self) -> list[str]:
         return [r[0] for r in self.langs.orderBy("lang").select("lang").collect()]
 
+    @property
+    def lines(self) -> DataFrame:
+        if self.corpus == "noisy":
+            return textprep.noisy_lines(self.table("pages", "page_id", "html")).filter("lang IS NOT NULL").select("lang", "line").distinct()
+        return textprep.clean_lines(self.pool)
+
     @cached_property
     def parts(self) -> DataFrame:
-        return once(textprep.samples(textprep.clean_lines(self.pool)))
+        return once(textprep.samples(self.lines))
+
+    @cached_property
+    def long_train(self) -> DataFrame:
+        """Training texts of up to twice the usual size, fold 0 left out."""
+        return once(textprep.training(textprep.samples(self.lines, 2 * textprep.PART, 4 * textprep.MOST_LINES)).filter("fold = 0"))
 
     @cached_property
     def train(self) -> DataFrame:
@@ -102,7 +136,7 @@ class Setup:
 
     @cached_property
     def cv_probes(self) -> DataFrame:
-        return once(workloads.probes(self.parts, self.langs, 6))
+        return once(workloads.probes(self.parts, self.langs, 6, max(LENGTHS)))
 
     @cached_property
     def probe_costs(self) -> DataFrame:
@@ -137,29 +171,57 @@ class Setup:
     def two_mms(self) -> DataFrame:
         return once(matchstat.char_costs(matchstat.lengths(self.two_case_langs, self.train), self.train))
 
-    def cases(self, n: int, align: str = "any") -> DataFrame:
-        key = f"_cases_{n}_{align}"
+    def two_found(self, coder: str) -> DataFrame:
+        """(doc_id, b, ..., border): the best single border of each two-part case beside the true one."""
+        key = f"_two_{coder}"
+        if key not in self.__dict__:
+            sides = two_part.sides_ppm(self.two_costs) if coder == "ppm" else two_part.sides_mms(self.two_mms)
+            self.__dict__[key] = once(two_part.best_border(sides).join(self.two.select("doc_id", "border"), "doc_id"))
+        return self.__dict__[key]
+
+    def cases(self, align: str = "any") -> DataFrame:
+        key = f"_cases_{align}"
         if key not in self.__dict__:
-            self.__dict__[key] = once(workloads.k_part(self.parts, self.langs, n, align))
+            self.__dict__[key] = once(workloads.k_part(self.parts, self.langs, O.N_CASES, align).repartition(16, "doc_id"))
         return self.__dict__[key]
 
     def sweep(self, coder: str, align: str) -> DataFrame:
         """Segments of the k-part cases for all penalties, borders as the cases are aligned."""
         key = f"_sweep_{coder}_{align}"
         if key not in self.__dict__:
-            self.__dict__[key] = once(segment.segment(self.cases(N_SWEEP, align).repartition(16), self.model(coder), measure.GAMMAS, "space" if align == "space" else "any"))
+            self.__dict__[key] = once(segment.segment(self.cases(align), self.model(coder), measure.GAMMAS, "space" if align == "space" else "any"))
         return self.__dict__[key]
 
+    @cached_property
+    def pages(self) -> DataFrame:
+        return once(pages_as_texts(self))
 
-#: Cases of the sweeps; those that SQL segments as well are O.N_CASES.
-N_SWEEP = 200
-_setups: dict[tuple[str, str, bool], Setup] = {}
+    @cached_property
+    def page_segments(self) -> DataFrame:
+        """Segments of all pages: the four page queries share them."""
+        return once(segment.segment(self.pages, self.ppm_models, (GAMMA,), "space", border_chars=" \n"))
 
 
-def setup(spark: SparkSession, sf_dir: str) -> Setup:
-    key = (spark.sparkContext.applicationId, sf_dir)
-    labelled = not sf_dir.rstrip("/").endswith("sf0.001")  # its labelled texts don't fill every fold
-    return _setups.setdefault((*key, labelled), Setup(spark, sf_dir, labelled))
+_setups: dict[tuple, Setup] = {}
+
+
+def _stamp(spark: SparkSession, sf_dir: str) -> tuple:
+    """Sizes and times of the tables' files: what was prepared from other files isn't used again."""
+    out = []
+    for name in ("documents", "labels", "pages"):
+        m = spark.read.parquet(f"{sf_dir}/{name}.parquet").select("_metadata.file_path", "_metadata.file_size", "_metadata.file_modification_time")
+        out.append(m.distinct().agg(F.count("*"), F.sum("file_size"), F.max("file_modification_time")).first())
+    return tuple(map(tuple, out))
+
+
+def setup(spark: SparkSession, sf_dir: str, labelled: bool = True, corpus: str = "clean") -> Setup:
+    key = (spark.sparkContext.applicationId, sf_dir, _stamp(spark, sf_dir), labelled, corpus)
+    return _setups.setdefault(key, Setup(spark, sf_dir, labelled, corpus))
+
+
+def flagship(spark: SparkSession, sf_dir: str, labelled: bool = True) -> DataFrame:
+    """Segments of the k-part cases."""
+    return segment_any_ppm(setup(spark, sf_dir, labelled))
 
 
 # ---- corpora
@@ -202,6 +264,7 @@ def _page_sql() -> str:
 
 
 O.CTE["page_texts"] = _page_sql()
+O.NOISY_LINES = f"SELECT DISTINCT lang, line FROM (SELECT lang, unnest(string_split(text, chr(10))) AS line FROM ({_page_sql()})) WHERE length(line) >= 40 AND lang IS NOT NULL"
 
 
 @query("SELECT page_id, lang, text FROM page_texts")
@@ -312,7 +375,8 @@ def _interp_sql() -> str:
         p = f"(CASE WHEN t{k} IS NULL THEN p{k - 1} ELSE (coalesce(n{k}, 0) + y{k} * p{k - 1}) / (t{k} + y{k}) END)" if k else f"(CASE WHEN t0 IS NULL THEN {p} ELSE (coalesce(n0, 0) + y0 * ({p})) / (t0 + y0) END)"
         if k < 5:
             O.CTE[f"ip{k}"] = f"SELECT *, {p} AS p{k} FROM {'ip_wide' if k == 0 else f'ip{k - 1}'}"
-    O.CTE["ip_wide"] = "SELECT x.doc_id, x.pos, l.lang, " + ", ".join(f"max(g.n) FILTER (x.k = {k}) AS n{k}, max(c.total) FILTER (x.k = {k}) AS t{k}, max(c.types) FILTER (x.k = {k}) AS y{k}" for k in range(6)) + " FROM probe_ctx x CROSS JOIN langs l LEFT JOIN ctxs c ON c.lang = l.lang AND c.k = x.k AND c.ctx = x.ctx LEFT JOIN grams g ON g.lang = l.lang AND g.k = x.k AND g.ctx = x.ctx AND g.ch = x.ch GROUP BY ALL"
+    O.CTE["ip_ctx"] = "SELECT doc_id, pos, ch, CAST(k AS INTEGER) AS k, [x0, x1, x2, x3, x4, x5][k + 1] AS ctx FROM probe_ctx, unnest(range(0, 6)) AS o(k) WHERE k <= pos"
+    O.CTE["ip_wide"] = "SELECT x.doc_id, x.pos, l.lang, " + ", ".join(f"max(g.n) FILTER (x.k = {k}) AS n{k}, max(c.total) FILTER (x.k = {k}) AS t{k}, max(c.types) FILTER (x.k = {k}) AS y{k}" for k in range(6)) + " FROM ip_ctx x CROSS JOIN langs l LEFT JOIN ctxs c ON c.lang = l.lang AND c.k = x.k AND c.ctx = x.ctx LEFT JOIN grams g ON g.lang = l.lang AND g.k = x.k AND g.ctx = x.ctx AND g.ch = x.ch GROUP BY ALL"
     return O.sql(f"SELECT doc_id, lang, mb FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY mb, lang) AS r FROM (SELECT doc_id, lang, CAST(sum(CAST(round(-1e6 * log2({p})) AS BIGINT)) AS BIGINT) AS mb FROM ip4 GROUP BY doc_id, lang)) WHERE r = 1")
 
 
@@ -336,7 +400,7 @@ def ppm_context_sweep(s: Setup) -> DataFrame:
 
 
 # ---- matching statistics
-O.CTE["own_grams"] = "SELECT doc_id, CAST(p - 1 AS INTEGER) AS pos, CAST(k AS INTEGER) AS k, substr(text, CAST(p AS INTEGER), CAST(k AS INTEGER)) AS g FROM probes, unnest(range(1, length(text) + 1)) AS u(p), unnest(range(1, 17)) AS o(k) WHERE p + k - 1 <= length(text)"
+O.CTE["own_grams"] = f"SELECT doc_id, CAST(p - 1 AS INTEGER) AS pos, CAST(k AS INTEGER) AS k, substr(text, CAST(p AS INTEGER), CAST(k AS INTEGER)) AS g FROM probes, unnest(range(1, length(text) + 1)) AS u(p), unnest(range(1, {O.LONGEST + 1})) AS o(k) WHERE p + k - 1 <= length(text)"
 
 
 @query("SELECT doc_id, pos, lang, occ FROM probe_occ")
@@ -369,14 +433,13 @@ def mms_self_entropy(s: Setup) -> DataFrame:
 
 
 # ---- identification measured
-LENGTHS = [5, 10, 20, 40, 60, 80, 100]
 _PREFIX = "SELECT '{m}' AS coder, doc_id, pos + 1 AS n, lang, sum({c}) OVER (PARTITION BY doc_id, lang ORDER BY pos) AS mb FROM {t}"
-_TAILED = "SELECT 'mms' AS coder, c.doc_id, l.n, c.lang, sum(CAST(round(1e6 * log2(y) / (least(occ, l.n - pos) + 1)) AS BIGINT)) AS mb FROM cv_mms c, (SELECT unnest([5, 10, 20, 40, 60, 80, 100]) AS n) l WHERE pos < l.n GROUP BY c.doc_id, l.n, c.lang"
-O.CTE["curve_bits"] = f"SELECT coder, doc_id, n, lang, mb FROM ({_PREFIX.format(m='ppm', c='c5', t='cv_costs')}) WHERE n IN (5, 10, 20, 40, 60, 80, 100) UNION ALL {_TAILED}"
+_TAILED = f"SELECT 'mms' AS coder, c.doc_id, l.n, c.lang, sum(CAST(round(1e6 * log2(y) / (least(occ, l.n - pos) + 1)) AS BIGINT)) AS mb FROM cv_mms c, (SELECT unnest({LENGTHS}) AS n) l WHERE pos < l.n GROUP BY c.doc_id, l.n, c.lang"
+O.CTE["curve_bits"] = f"SELECT coder, doc_id, n, lang, mb FROM ({_PREFIX.format(m='ppm', c='c5', t='cv_costs')}) WHERE n IN ({', '.join(map(str, LENGTHS))}) UNION ALL {_TAILED}"
 O.CTE["curve_pred"] = "SELECT coder, doc_id, n, lang FROM (SELECT *, row_number() OVER (PARTITION BY coder, doc_id, n ORDER BY mb, lang) AS r FROM curve_bits) WHERE r = 1"
 
 
-def _curve(s: Setup) -> DataFrame:
+def curve(s: Setup) -> DataFrame:
     """(coder, n, fold, true_lang, lang, doc_id): identification of every prefix by both coders."""
     if "_curve" not in s.__dict__:
         costs = ppm.char_costs(s.cv_probes, *s.cv_tables, s.alphabet, s.langs)
@@ -390,20 +453,29 @@ def _curve(s: Setup) -> DataFrame:
     return s.__dict__["_curve"]
 
 
-@query("SELECT coder, n AS length, CAST(sum(h) AS BIGINT) AS n, CAST(sum(x) AS BIGINT) AS \"right\", round(avg(x / h), 6) AS accuracy FROM (SELECT c.coder, c.n, p.fold, count(*) AS h, sum(CASE WHEN c.lang = p.lang THEN 1 ELSE 0 END) AS x FROM curve_pred c JOIN cv_probes p USING (doc_id) GROUP BY c.coder, c.n, p.fold) GROUP BY coder, n")
+@query("SELECT coder, n AS length, CAST(sum(h) AS BIGINT) AS n, CAST(sum(x) AS BIGINT) AS \"right\", round(avg(x / h), 6) AS accuracy FROM (SELECT c.coder, c.n, p.fold, count(*) AS h, sum(CASE WHEN c.lang = p.lang THEN 1 ELSE 0 END) AS x FROM curve_pred c JOIN cv_probes p USING (doc_id) GROUP BY c.coder, c.n, p.fold) GROUP BY coder, n", corpora=True)
 def id_accuracy_curve(s: Setup) -> DataFrame:
-    return measure.accuracy(_curve(s).withColumnRenamed("n", "length"), "coder", "length")
+    return measure.accuracy(curve(s).withColumnRenamed("n", "length"), "coder", "length")
 
 
-@query("SELECT coder, p.lang AS true_lang, count_if(c.lang = 'de') AS de, count_if(c.lang = 'en') AS en, count_if(c.lang = 'es') AS es, count_if(c.lang = 'fr') AS fr FROM curve_pred c JOIN cv_probes p USING (doc_id) WHERE n = 20 GROUP BY coder, p.lang")
+@query("SELECT coder, p.lang AS true_lang, count_if(c.lang = 'de') AS de, count_if(c.lang = 'en') AS en, count_if(c.lang = 'es') AS es, count_if(c.lang = 'fr') AS fr FROM curve_pred c JOIN cv_probes p USING (doc_id) WHERE n = 20 GROUP BY coder, p.lang", corpora=True)
 def id_confusion(s: Setup) -> DataFrame:
-    return _curve(s).filter("n = 20").groupBy("coder", "true_lang").pivot("lang", s.names).agg(F.count("doc_id")).na.fill(0)
+    return curve(s).filter("n = 20").groupBy("coder", "true_lang").pivot("lang", s.names).agg(F.count("doc_id")).na.fill(0)
+
+
+TRAIN_SIZES = (500, 1000, 2000, 4000, 8000, 16000)
 
 
 def _train_size_sql() -> str:
+    chain = ("candidates", "shingles", "first_fold", "leaking", "kept_lines", "parts", "train")
+    for name in chain:
+        body = O.CTE[name].replace("rn <= 40", "rn <= 160").replace("1, 2000", "1, 4000")
+        for other in chain:
+            body = re.sub(rf"\b{other}\b", f"{other}_l", body)
+        O.CTE[f"{name}_l"] = body
     out = []
-    for t in (500, 1000, 2000, 4000, 8000):
-        O.CTE[f"tz{t}"] = f"SELECT lang, substr(text, 1, {t}) AS text FROM train0"
+    for t in TRAIN_SIZES:
+        O.CTE[f"tz{t}"] = f"SELECT lang, substr(text, 1, {t}) AS text FROM train_l WHERE fold = 0"
         O.CTE[f"tz{t}_grams"] = f"SELECT lang, 0 AS fold, CAST(k AS INTEGER) AS k, substr(text, CAST(i AS INTEGER), CAST(k AS INTEGER)) AS ctx, substr(text, CAST(i + k AS INTEGER), 1) AS ch, count(*) AS n FROM tz{t}, unnest(range(0, 6)) AS o(k), unnest(range(1, length(text) - k + 1)) AS p(i) GROUP BY ALL"
         O.CTE[f"tz{t}_ctxs"] = f"SELECT lang, fold, k, ctx, CAST(sum(n) AS BIGINT) AS total, count(*) AS types FROM tz{t}_grams GROUP BY ALL"
         O.CTE[f"tz{t}_hits"] = f"SELECT lang, fold, k, ctx, ch, CAST(round(1e6 * log2((total + types) / n)) AS BIGINT) AS mb FROM tz{t}_grams JOIN tz{t}_ctxs USING (lang, fold, k, ctx)"
@@ -416,11 +488,11 @@ def _train_size_sql() -> str:
 
 @query(_train_size_sql(), raw=True)
 def train_size_curve(s: Setup) -> DataFrame:
-    """Identification of 20 characters from 500 to 8 000 characters of training."""
+    """Identification of 20 characters from 500 to 16 000 characters of training (or all there are)."""
     short = s.probes.select("doc_id", "fold", F.substring("text", 1, 20).alias("text"))
     out = None
-    for t in (500, 1000, 2000, 4000, 8000):
-        counts = ppm.count_ngrams(s.train0.select("lang", "fold", F.substring("text", 1, t).alias("text")))
+    for t in TRAIN_SIZES:
+        counts = ppm.count_ngrams(s.long_train.select("lang", "fold", F.substring("text", 1, t).alias("text")))
         best = identify.pick(ppm.code_length(ppm.char_costs(short, *ppm.cost_tables(counts), s.alphabet, s.langs))).withColumn("train_chars", F.lit(t))
         out = best if out is None else out.unionByName(best)
     truth = s.probes.select("doc_id", F.col("lang").alias("true_lang"))
@@ -435,244 +507,367 @@ def two_part_cases(s: Setup) -> DataFrame:
 
 @query("SELECT * FROM two_best")
 def two_part_border_ppm(s: Setup) -> DataFrame:
-    return two_part.best_border(two_part.sides_ppm(s.two_costs))
+    return s.two_found("ppm").drop("border")
 
 
 @query("SELECT * FROM two_best_mms")
 def two_part_border_mms(s: Setup) -> DataFrame:
-    return two_part.best_border(two_part.sides_mms(s.two_mms))
+    return s.two_found("mms").drop("border")
+
+
+def _coders(f: Callable[[str], DataFrame]) -> DataFrame:
+    a, b = (f(c).select(F.lit(c).alias("coder"), "*") for c in ("ppm", "mms"))
+    return a.unionByName(b)
+
 
+_OFF = "SELECT '{c}' AS coder, CAST(x.b - t.border AS INTEGER) AS displacement FROM {t} x JOIN two t USING (doc_id)"
+O.CTE["two_off"] = _OFF.format(c="ppm", t="two_best") + " UNION ALL " + _OFF.format(c="mms", t="two_best_mms")
 
-@query("SELECT displacement, n, round(sum(n) OVER (ORDER BY displacement) / sum(n) OVER (), 6) AS share FROM (SELECT CAST(x.b - t.border AS INTEGER) AS displacement, count(*) AS n FROM two_best x JOIN two t USING (doc_id) GROUP BY 1)")
+
+@query("SELECT coder, displacement, n, round(sum(n) OVER (PARTITION BY coder ORDER BY displacement) / sum(n) OVER (PARTITION BY coder), 6) AS share FROM (SELECT coder, displacement, count(*) AS n FROM two_off GROUP BY 1, 2)", corpora=True)
 def two_part_offset_cdf(s: Setup) -> DataFrame:
-    return measure.offset_cdf(two_part.best_border(two_part.sides_ppm(s.two_costs)).join(s.two.select("doc_id", "border"), "doc_id"))
+    return _coders(lambda c: measure.offset_cdf(s.two_found(c)))
 
 
-@query("SELECT count(*) AS n, round(avg(x.b - t.border), 6) AS mean, count_if(x.b = t.border) AS at_true, count_if(x.b = t.border - 1) AS one_early, count_if(abs(x.b - t.border) <= 2) AS within_two FROM two_best x JOIN two t USING (doc_id)")
+@query("SELECT coder, count(*) AS n, round(avg(displacement), 6) AS mean, count_if(displacement = 0) AS at_true, count_if(displacement = -1) AS one_early, count_if(abs(displacement) <= 2) AS within_two FROM two_off GROUP BY coder", corpora=True)
 def two_part_bias(s: Setup) -> DataFrame:
-    return measure.offset_bias(two_part.best_border(two_part.sides_ppm(s.two_costs)).join(s.two.select("doc_id", "border"), "doc_id"))
+    return _coders(lambda c: measure.offset_bias(s.two_found(c)))
 
 
 # ---- k parts
 @query("SELECT c.doc_id, c.fold, CAST(c.k AS INTEGER) AS k, c.text, (SELECT string_agg(s || ':' || e || ':' || lang, ',' ORDER BY s) FROM kp_segs g WHERE g.doc_id = c.doc_id) AS gold FROM kp c")
 def k_part_cases(s: Setup) -> DataFrame:
-    return _gold_text(s.cases(O.N_CASES))
+    return _gold_text(s.cases())
 
 
 @query("SELECT c.doc_id, c.fold, CAST(c.k AS INTEGER) AS k, c.text, (SELECT string_agg(s || ':' || e || ':' || lang, ',' ORDER BY s) FROM ks_segs g WHERE g.doc_id = c.doc_id) AS gold FROM ks c")
 def k_part_cases_space(s: Setup) -> DataFrame:
-    return _gold_text(s.cases(O.N_CASES, "space"))
+    return _gold_text(s.cases("space"))
 
 
 def _gold_text(cases: DataFrame) -> DataFrame:
     return cases.withColumn("gold", F.array_join(F.transform("gold", lambda g: F.concat_ws(":", g["start"].cast("string"), g["end"].cast("string"), g["lang"])), ","))
 
 
-def _segments(s: Setup, coder: str = "ppm", align: str = "any", cases: DataFrame | None = None, **options) -> DataFrame:
-    c = s.cases(O.N_CASES, align) if cases is None else cases
-    return segment.segment(c, s.model(coder), (GAMMA,), "space" if align == "space" else "any", **options).select("doc_id", "start", "end", "lang")
+def _segments(s: Setup, coder: str = "ppm", align: str = "any", cases: DataFrame | None = None, gamma: float = GAMMA, borders: str | None = None, **options) -> DataFrame:
+    c = s.cases(align) if cases is None else cases
+    return segment.segment(c, s.model(coder), (gamma,), borders or ("space" if align == "space" else "any"), **options).select("doc_id", "start", "end", "lang")
+
+
+for _n in ("kp", "ks"):
+    D.cost_lists(f"{_n}_cl", _n, f"{_n}_costs")
+    D.open_lists(f"{_n}_ocl", _n, f"{_n}_costs")
+    D.match_lists(f"{_n}_mcl", _n, f"{_n}_mms", O.AGES)
+_SPACE = "c.ch = ' '"
+D.program("seg_any_ppm", "kp_cl", 6)
+D.program("seg_space_ppm", "ks_cl", 6, border=_SPACE)
+D.program("seg_any_mms", "kp_mcl", O.AGES, mirrored=True)
+D.program("seg_space_mms", "ks_mcl", O.AGES, border=_SPACE, mirrored=True)
+D.program("seg_open", "kp_ocl", 1)
+D.program("seg_merge", "kp_cl", 6, same=True)
+D.program("seg_first_two", "kp_cl", 6, allowed="{lx} IN (0, 1)")
+D.program("seg_min_len", "kp_cl", 6, least=20)
+D.program("seg_prior", "kp_cl", 6, prior="CAST(round(-1e6 * log2(CASE WHEN {lx} = 0 THEN 0.6 ELSE 0.4 / ({n} - 1) END)) AS BIGINT)")
+D.program("seg_given", "kp_cl", 6, border="c.ch IN ('.', chr(10))")
+D.program("seg_inclusions", "ks_cl", 6, (1,), border=_SPACE, least=2)
+_FOUND = 'SELECT doc_id, s AS "start", e AS "end", lang FROM {}'
 
 
-@query(O.program("kp_cl", 6), raw=True)
+@query(_FOUND.format("seg_any_ppm"))
 def segment_any_ppm(s: Setup) -> DataFrame:
     return _segments(s)
 
 
-@query(O.program("ks_cl", 6, border="c.sp"), raw=True)
+@query(_FOUND.format("seg_space_ppm"))
 def segment_space_ppm(s: Setup) -> DataFrame:
     return _segments(s, align="space")
 
 
-@query(O.program("kp_mcl", 16, mirrored=True), raw=True)
+@query(_FOUND.format("seg_any_mms"))
 def segment_any_mms(s: Setup) -> DataFrame:
     return _segments(s, "mms")
 
 
-@query(O.program("ks_mcl", 16, border="c.sp", mirrored=True), raw=True)
+@query(_FOUND.format("seg_space_mms"))
 def segment_space_mms(s: Setup) -> DataFrame:
     return _segments(s, "mms", "space")
 
 
-@query(O.program("kp_ocl", 1), raw=True)
+@query(_FOUND.format("seg_open"))
 def segment_open_ppm(s: Setup) -> DataFrame:
     return _segments(s, boundary="open")
 
 
-@query(O.program("kp_cl", 6, same=True), raw=True)
+@query(_FOUND.format("seg_merge"))
 def segment_merge_ppm(s: Setup) -> DataFrame:
     return _segments(s, adjacency="merge")
 
 
-@query(O.program("kp_cl", 6, langs="l.lx IN (0, 1)"), raw=True)
+@query(_FOUND.format("seg_first_two"))
 def segment_restricted_langs(s: Setup) -> DataFrame:
     """Only the first two languages are allowed in every text."""
-    return _segments(s, cases=s.cases(O.N_CASES).withColumn("languages", F.array(*map(F.lit, s.names[:2]))))
+    return _segments(s, cases=s.cases().withColumn("languages", F.array(*map(F.lit, s.names[:2]))))
 
 
-@query()
+O.CTE["two_a"] = "SELECT doc_id, fold_a AS fold, text FROM two"
+O.scoring("two_a", "two_a", "cv_")
+O.CTE["two_a_sides"] = O.CTE["two_sides"].replace("two_costs", "two_a_costs")
+O.CTE["two_a_best"] = O.best_border("two_a_sides")
+
+
+@query('SELECT doc_id, 0 AS "start", b AS "end", lang_a AS lang FROM two_a_best UNION ALL SELECT x.doc_id, b, CAST(length(t.text) AS INTEGER), lang_b FROM two_a_best x JOIN two_a t ON t.doc_id = x.doc_id')
 def segment_exact_k(s: Setup) -> DataFrame:
     """The two-part cases with the number of parts given."""
-    return segment.segment(s.two.select("doc_id", F.col("fold_a").alias("fold"), "text"), s.ppm_models, (GAMMA,), exact_segments=2)
+    return _segments(s, cases=s.two.select("doc_id", F.col("fold_a").alias("fold"), "text"), exact_segments=2)
 
 
-@query()
+@query(_FOUND.format("seg_min_len"))
 def segment_min_len(s: Setup) -> DataFrame:
+    """Segments of at least 20 characters."""
     return _segments(s, min_len=20)
 
 
-@query()
+@query(_FOUND.format("seg_prior"))
 def segment_prior(s: Setup) -> DataFrame:
     """The first language is held likelier than the others."""
     rest = 0.4 / (len(s.names) - 1)
     return _segments(s, prior={n: 0.6 if i == 0 else rest for i, n in enumerate(s.names)})
 
 
-@query()
+@query(_FOUND.format("seg_given"))
 def segment_given_borders(s: Setup) -> DataFrame:
-    """Borders only where sentences end."""
-    c = s.cases(O.N_CASES).withColumn("borders", segment.border_mask(F.col("text"), ".\n"))
-    return segment.segment(c, s.ppm_models, (GAMMA,), "given")
+    """Borders only where sentences and lines end."""
+    return _segments(s, cases=s.cases().withColumn("borders", segment.border_mask(F.col("text"), ".\n")), borders="given")
 
 
-@query()
+@query(_FOUND.format("seg_inclusions"))
 def segment_inclusions(s: Setup) -> DataFrame:
     """Short foreign stretches: borders at spaces, next to no penalty."""
-    return segment.segment(s.cases(O.N_CASES, "space"), s.ppm_models, (1.0,), "space", min_len=2)
+    return _segments(s, align="space", gamma=1.0, min_len=2)
 
 
-# ---- precision, recall, F
-_SWEEPS = (("ppm", "any"), ("mms", "any"), ("ppm", "space"), ("mms", "space"))
+# ---- precision, recall, F: a query for each coder and kind of border, those of prediction with their SQL
+_NINE = tuple(int(g) for g in measure.GAMMAS)
+D.program("sw_any", "kp_cl", 6, _NINE)
+D.program("sw_space", "ks_cl", 6, _NINE, border=_SPACE)
+_CASES = {"any": "kp", "space": "ks"}
 
 
-def _curves(s: Setup, f: Callable, *by: str, **options) -> DataFrame:
-    out = None
-    for coder, align in _SWEEPS:
-        c = f(s.sweep(coder, align), s.cases(N_SWEEP, align), *by, **options).select(F.lit(coder).alias("coder"), F.lit(align).alias("borders"), "*")
-        out = c if out is None else out.unionByName(c)
-    return out
+def _prf(counts: str, by: str = "gamma") -> str:
+    """Precision, recall and F of (by, hits, found, gold)."""
+    part = "round(coalesce(hits / nullif({}, 0), 1), 6)"
+    return f"SELECT *, round(coalesce(2 * p * r / nullif(p + r, 0), 0), 6) AS f FROM (SELECT {by}, hits, found, gold, {part.format('found')} AS p, {part.format('gold')} AS r FROM ({counts}))"
 
 
-@query()
-def pr_border_curve(s: Setup) -> DataFrame:
-    return _curves(s, measure.pr_borders)
+def _counted(per: str, align: str, by: str) -> str:
+    """Sums over all cases of (doc_id, gamma, hits, found, gold), cases without rows counting nothing."""
+    sums = ", ".join(f"CAST(sum({c}) AS BIGINT) AS {c}" for c in ("hits", "found", "gold"))
+    return f"SELECT {by}, {sums} FROM ({per}) JOIN (SELECT doc_id, CAST(k AS INTEGER) AS k FROM {_CASES[align]}) USING (doc_id) GROUP BY {by}"
 
 
-@query()
-def pr_border_curve_near(s: Setup) -> DataFrame:
-    """The same with borders at most two characters off."""
-    return _curves(s, measure.pr_borders, tolerance=2)
+def _border_sql(align: str, near: int = 0, by: str = "gamma") -> str:
+    t, n = f"sw_{align}", _CASES[align]
+    f, g = f"(SELECT doc_id, gamma, s AS b FROM {t} WHERE s > 0)", f"(SELECT doc_id, s AS b FROM {n}_segs WHERE s > 0)"
+    hits = f"SELECT f.doc_id, f.gamma, 1 AS hits, 0 AS found, 0 AS gold FROM {f} f JOIN {g} g ON f.doc_id = g.doc_id AND f.b = g.b"
+    if near:
+        hits = f"SELECT doc_id, gamma, 1 AS hits, 0 AS found, 0 AS gold FROM (SELECT *, row_number() OVER (PARTITION BY doc_id, gamma, b ORDER BY abs(b - x), x) AS p, row_number() OVER (PARTITION BY doc_id, gamma, x ORDER BY abs(b - x), b) AS q FROM (SELECT f.doc_id, f.gamma, f.b, g.b AS x FROM {f} f JOIN {g} g ON f.doc_id = g.doc_id AND abs(f.b - g.b) <= {near})) WHERE p = 1 AND q = 1"
+    per = f"{hits} UNION ALL SELECT doc_id, gamma, 0, 1, 0 FROM {f} UNION ALL SELECT g.doc_id, y.gamma, 0, 0, 1 FROM {g} g, (SELECT DISTINCT gamma FROM {t}) y"
+    return _prf(_counted(per, align, by), by)
+
+
+def _lang_sql(align: str, mode: str = "multiset", by: str = "gamma") -> str:
+    t, n = f"sw_{align}", _CASES[align]
+    one = "1" if mode == "set" else "count(*)"
+    f = f"SELECT doc_id, gamma, lang, {one} AS nf, 0 AS ng FROM {t} GROUP BY doc_id, gamma, lang"
+    g = f"SELECT g.doc_id, y.gamma, g.lang, 0, {one} FROM {n}_segs g, (SELECT DISTINCT gamma FROM {t}) y GROUP BY g.doc_id, y.gamma, g.lang"
+    per = f"SELECT doc_id, gamma, least(sum(nf), sum(ng)) AS hits, sum(nf) AS found, sum(ng) AS gold FROM ({f} UNION ALL {g}) GROUP BY doc_id, gamma, lang"
+    if mode == "char":
+        shared = f"SELECT f.doc_id, f.gamma, least(f.e, g.e) - greatest(f.s, g.s) AS hits, 0 AS found, 0 AS gold FROM {t} f JOIN {n}_segs g ON f.doc_id = g.doc_id AND f.lang = g.lang AND f.s < g.e AND g.s < f.e"
+        per = f"{shared} UNION ALL SELECT c.doc_id, y.gamma, 0, length(c.text), length(c.text) FROM {n} c, (SELECT DISTINCT gamma FROM {t}) y"
+    return _prf(_counted(per, align, by), by)
+
+
+@query(_border_sql("any"), corpora=True)
+def pr_border_ppm(s: Setup) -> DataFrame:
+    return measure.pr_borders(s.sweep("ppm", "any"), s.cases())
+
+
+@query(_border_sql("space"), corpora=True)
+def pr_border_space_ppm(s: Setup) -> DataFrame:
+    return measure.pr_borders(s.sweep("ppm", "space"), s.cases("space"))
+
+
+@query(_lang_sql("any"), corpora=True)
+def pr_lang_ppm(s: Setup) -> DataFrame:
+    return measure.pr_langs(s.sweep("ppm", "any"), s.cases())
+
+
+@query(_lang_sql("space"), corpora=True)
+def pr_lang_space_ppm(s: Setup) -> DataFrame:
+    return measure.pr_langs(s.sweep("ppm", "space"), s.cases("space"))
+
+
+@query(_border_sql("any", 2))
+def pr_border_near(s: Setup) -> DataFrame:
+    """Borders at most two characters off."""
+    return measure.pr_borders(s.sweep("ppm", "any"), s.cases(), tolerance=2)
+
+
+@query(_lang_sql("any", "set"))
+def pr_lang_set(s: Setup) -> DataFrame:
+    return measure.pr_langs(s.sweep("ppm", "any"), s.cases(), mode="set")
+
+
+@query(_lang_sql("any", "char"))
+def pr_lang_char(s: Setup) -> DataFrame:
+    return measure.pr_langs(s.sweep("ppm", "any"), s.cases(), mode="char")
 
 
 @query()
-def pr_lang_curve(s: Setup) -> DataFrame:
-    return _curves(s, measure.pr_langs)
+def pr_lang_sequence(s: Setup) -> DataFrame:
+    """Languages as sequences: longest common subsequences."""
+    return measure.pr_langs(s.sweep("ppm", "any"), s.cases(), mode="sequence")
 
 
 @query()
-def pr_lang_modes(s: Setup) -> DataFrame:
-    """Language scores by set, sequence and character."""
+def pr_macro(s: Setup) -> DataFrame:
+    """Precision and recall of each case, averaged."""
+    a = measure.pr_borders(s.sweep("ppm", "any"), s.cases(), average="macro").withColumn("of", F.lit("border"))
+    return a.unionByName(measure.pr_langs(s.sweep("ppm", "any"), s.cases(), average="macro").withColumn("of", F.lit("language")))
+
+
+_BEST = "SELECT '{b}' AS borders, '{o}' AS \"of\", max_by(gamma, f * 1e6 - gamma / 1e3) AS gamma, max(f) AS f FROM ({t})"
+_MAX_F = " UNION ALL ".join(_BEST.format(b=b, o=o, t=f(b)) for b in ("any", "space") for o, f in (("border", _border_sql), ("language", _lang_sql)))
+
+
+def _best(s: Setup, coder: str) -> DataFrame:
     out = None
-    for mode in ("multiset", "set", "sequence", "char"):
-        c = measure.pr_langs(s.sweep("ppm", "any"), s.cases(N_SWEEP), mode=mode).withColumn("mode", F.lit(mode))
-        out = c if out is None else out.unionByName(c)
+    for align in ("any", "space"):
+        for of, f in (("border", measure.pr_borders), ("language", measure.pr_langs)):
+            x = measure.best_f(f(s.sweep(coder, align), s.cases(align)).withColumns({"borders": F.lit(align), "of": F.lit(of)}), "borders", "of")
+            out = x if out is None else out.unionByName(x)
     return out
 
 
-@query()
-def max_f(s: Setup) -> DataFrame:
-    b = measure.best_f(_curves(s, measure.pr_borders), "coder", "borders").withColumn("of", F.lit("border"))
-    return b.unionByName(measure.best_f(_curves(s, measure.pr_langs), "coder", "borders").withColumn("of", F.lit("language")))
+@query(_MAX_F, corpora=True)
+def max_f_ppm(s: Setup) -> DataFrame:
+    """The highest F of each sweep, and the penalty that gives it."""
+    return _best(s, "ppm")
 
 
-@query()
+@query(_lang_sql("space", by="gamma, k"))
 def f_by_k(s: Setup) -> DataFrame:
-    f = measure.pr_langs(s.sweep("ppm", "space").filter(F.col("gamma") == GAMMA), s.cases(N_SWEEP, "space"), "k")
-    return f.withColumn("spread", F.round(F.max("f").over(W.partitionBy("gamma")) - F.min("f").over(W.partitionBy("gamma")), 6))
+    """Language F by the number of parts, for every penalty."""
+    return measure.pr_langs(s.sweep("ppm", "space"), s.cases("space"), "k")
 
 
-@query()
+def _gain(best: DataFrame, *keep: str) -> DataFrame:
+    f = best.filter("of = 'language'").groupBy(*keep).pivot("borders", ["any", "space"]).agg(F.first("f"))
+    return f.withColumn("gain", F.round(F.col("space") - F.col("any"), 6))
+
+
+@query(f"SELECT *, round(space - \"any\", 6) AS gain FROM (SELECT max(f) FILTER (borders = 'any') AS \"any\", max(f) FILTER (borders = 'space') AS space FROM ({_MAX_F}) WHERE \"of\" = 'language')", corpora=True)
 def space_gain(s: Setup) -> DataFrame:
-    """Best language F with borders at spaces less that with any border, for each coder."""
-    b = measure.best_f(_curves(s, measure.pr_langs), "coder", "borders")
-    return b.groupBy("coder").pivot("borders", ["any", "space"]).agg(F.first("f")).withColumn("gain", F.round(F.col("space") - F.col("any"), 6))
+    """Best language F with borders at spaces less that with any border."""
+    return _gain(_best(s, "ppm"))
 
 
-@query()
+@query("SELECT n.gamma, CAST(c.k AS INTEGER) AS k, count(*) AS n, round(avg(nf - c.k), 6) AS mean_error, round(avg(abs(nf - c.k)), 6) AS mean_abs_error FROM (SELECT doc_id, gamma, count(*) AS nf FROM sw_any GROUP BY doc_id, gamma) n JOIN kp c USING (doc_id) GROUP BY n.gamma, c.k")
 def k_error(s: Setup) -> DataFrame:
-    return measure.k_error(s.sweep("ppm", "any"), s.cases(N_SWEEP))
+    return measure.k_error(s.sweep("ppm", "any"), s.cases())
 
 
-@query()
+_PER_LANG = "SELECT f.gamma, f.lang, least(f.e, g.e) - greatest(f.s, g.s) AS hits, 0 AS found, 0 AS gold FROM sw_any f JOIN kp_segs g ON f.doc_id = g.doc_id AND f.lang = g.lang AND f.s < g.e AND g.s < f.e UNION ALL SELECT gamma, lang, 0, e - s, 0 FROM sw_any UNION ALL SELECT y.gamma, g.lang, 0, 0, g.e - g.s FROM kp_segs g, (SELECT DISTINCT gamma FROM sw_any) y"
+
+
+@query(_prf("SELECT gamma, lang, CAST(sum(hits) AS BIGINT) AS hits, CAST(sum(found) AS BIGINT) AS found, CAST(sum(gold) AS BIGINT) AS gold FROM (" + _PER_LANG + ") GROUP BY gamma, lang", "gamma, lang"))
 def per_language(s: Setup) -> DataFrame:
-    return measure.per_language(s.sweep("ppm", "any"), s.cases(N_SWEEP))
+    return measure.per_language(s.sweep("ppm", "any"), s.cases())
+
+
+def _mms_curves(s: Setup, f: Callable, **options) -> DataFrame:
+    a, b = (f(s.sweep("mms", align), s.cases(align), **options).select(F.lit(align).alias("borders"), "*") for align in ("any", "space"))
+    return a.unionByName(b)
+
+
+@query(corpora=True)
+def pr_border_mms(s: Setup) -> DataFrame:
+    """No SQL: its program would have 32 ages for nine penalties. The kernel is held against exhaustive search, the measure against pr_border_ppm's SQL."""
+    return _mms_curves(s, measure.pr_borders)
+
+
+@query(corpora=True)
+def pr_lang_mms(s: Setup) -> DataFrame:
+    return _mms_curves(s, measure.pr_langs)
 
 
-@query("SELECT doc_id, n, CAST((n - 1) * n * (n + 1) / 6 * 16 AS BIGINT) AS naive, CAST(n * (n - 1) / 2 * 16 AS BIGINT) AS incremental, n * 6 * 16 AS bounded, 2 * n * 6 * 4 AS two_best FROM (SELECT doc_id, length(text) AS n FROM kp)")
+@query(corpora=True)
+def max_f_mms(s: Setup) -> DataFrame:
+    return _best(s, "mms")
+
+
+@query(f"SELECT doc_id, n, CAST(n * (n + 1) * (n + 2) / 6 * l * l AS BIGINT) AS naive, CAST(n * (n + 1) / 2 * l * l AS BIGINT) AS incremental, n * 6 * l * l AS bounded, 2 * n * 6 * l AS two_best FROM (SELECT doc_id, length(text) AS n, {O.L} AS l FROM kp)")
 def dp_work_counters(s: Setup) -> DataFrame:
-    return measure.work(s.cases(O.N_CASES), 4, 6)
+    return measure.work(s.cases(), len(s.names), ppm.MAX_CONTEXT + 1)
 
 
-@query()
+@query("SELECT b.doc_id, CAST(b.gamma AS DOUBLE) AS gamma, n.n_segments, CAST(b.mb + round(1e6 * log2(length(c.text))) AS BIGINT) AS mb FROM seg_any_ppm_best b JOIN (SELECT doc_id, count(*) AS n_segments FROM seg_any_ppm GROUP BY doc_id) n ON n.doc_id = b.doc_id JOIN kp c ON c.doc_id = b.doc_id")
 def doc_description_length(s: Setup) -> DataFrame:
-    c = s.cases(O.N_CASES)
-    return segment.describe_length(segment.segment(c, s.ppm_models, (GAMMA,)), c, full=True)
+    return segment.describe_length(segment.segment(s.cases(), s.ppm_models, (GAMMA,)), s.cases(), full=True)
 
 
-@query()
+@query(f"SELECT doc_id, mb, one_mb, one_mb - mb AS gain_mb, round(mb / 1e6 / n, 6) AS bits_per_char FROM (SELECT b.doc_id, b.mb, o.mb + CAST(round(1e6 * (log2(length(c.text)) + log2({O.L}) + 16)) AS BIGINT) AS one_mb, length(c.text) AS n FROM seg_any_ppm_best b JOIN kp c ON c.doc_id = b.doc_id JOIN (SELECT doc_id, min(mb) AS mb FROM (SELECT doc_id, lang, CAST(sum(c5) AS BIGINT) AS mb FROM kp_costs GROUP BY doc_id, lang) GROUP BY doc_id) o ON o.doc_id = b.doc_id)")
 def dl_gain(s: Setup) -> DataFrame:
     """What segmentation saves over one language for the whole text, and bits per character."""
-    c = s.cases(O.N_CASES)
+    c = s.cases()
     best = segment.describe_length(segment.segment(c, s.ppm_models, (GAMMA,)))
     one = segment.segment(c, s.ppm_models, (GAMMA,), exact_segments=1).select("doc_id", F.col("bits_mb").alias("one_mb"))
-    return best.join(one, "doc_id").join(c.select("doc_id", F.length("text").alias("n")), "doc_id").select("doc_id", "mb", "one_mb", (F.col("one_mb") - F.col("mb")).alias("gain_mb"), F.round(F.col("mb") / 1e6 / F.col("n"), 6).alias("bits_per_char"))
+    return best.join(one, "doc_id").join(c.select("doc_id", F.length("text").cast("long").alias("n")), "doc_id").select("doc_id", "mb", "one_mb", (F.col("one_mb") - F.col("mb")).alias("gain_mb"), F.round(F.col("mb") / 1e6 / F.col("n"), 6).alias("bits_per_char"))
 
 
 # ---- whole tables
-def _pages(s: Setup) -> DataFrame:
-    return s.table("pages", "page_id", "html").select(F.col("page_id").alias("doc_id"), textprep.page_lang(F.col("html")).alias("main"), textprep.page_text(F.col("html")).alias("text"))
+def pages_as_texts(s: Setup) -> DataFrame:
+    return spread(s.table("pages", "page_id", "html")).select(F.col("page_id").alias("doc_id"), textprep.page_lang(F.col("html")).alias("main"), textprep.page_text(F.col("html")).alias("text"))
 
 
 @query()
 def page_segments(s: Setup) -> DataFrame:
-    return segment.segment(_pages(s), s.ppm_models, (GAMMA,), "space", border_chars=" \n")
+    return s.page_segments
 
 
 @query()
 def page_language_mix(s: Setup) -> DataFrame:
     """(main, lang, n_segments, n_chars): which languages pages of each declared language hold."""
-    p = _pages(s)
-    seg = segment.segment(p, s.ppm_models, (GAMMA,), "space", border_chars=" \n")
-    return seg.join(p.select("doc_id", "main"), "doc_id").groupBy("main", "lang").agg(F.count("*").alias("n_segments"), F.sum(F.col("end") - F.col("start")).alias("n_chars"))
+    return s.page_segments.join(s.pages.select("doc_id", "main"), "doc_id").groupBy("main", "lang").agg(F.count("*").alias("n_segments"), F.sum(F.col("end") - F.col("start")).alias("n_chars"))
 
 
 @query()
 def drop_major_language(s: Setup) -> DataFrame:
-    p = _pages(s)
-    return segment.drop_major(segment.segment(p, s.ppm_models, (GAMMA,), "space", border_chars=" \n"), p)
+    return segment.drop_major(s.page_segments, s.pages)
 
 
 @query()
 def corpus_by_language(s: Setup) -> DataFrame:
-    p = _pages(s)
-    return segment.corpus_by_language(segment.segment(p, s.ppm_models, (GAMMA,), "space", border_chars=" \n"), p)
+    return segment.corpus_by_language(s.page_segments, s.pages)
 
 
 @query()
 def document_language(s: Setup) -> DataFrame:
     """Every document's language by the kernel, with its margin."""
-    return segment.identify(s.table("documents", "doc_id", "text"), s.ppm_models)
+    return segment.identify(spread(s.table("documents", "doc_id", "text")), s.ppm_models)
 
 
-@query("SELECT d.doc_id, d.lang AS host_lang, d.n_chars, b.item_id, CAST(instr(d.text, b.text) - 1 AS INTEGER) AS \"start\", CAST(instr(d.text, b.text) - 1 + length(b.text) AS INTEGER) AS \"end\" FROM documents d JOIN benchmark b ON contains(d.text, b.text) WHERE d.lang <> 'en' AND length(b.text) > 0")
+@query("SELECT d.doc_id, d.lang AS host_lang, d.n_chars, b.item_id, CAST(p - 1 AS INTEGER) AS \"start\", CAST(p - 1 + length(b.text) AS INTEGER) AS \"end\" FROM documents d JOIN benchmark b ON contains(d.text, b.text), unnest(list_filter(range(1, length(d.text) - length(b.text) + 2), lambda q: substr(d.text, CAST(q AS INTEGER), CAST(length(b.text) AS INTEGER)) = b.text)) AS u(p) WHERE d.lang <> 'en' AND length(b.text) > 0")
 def embedded_passage_gold(s: Setup) -> DataFrame:
-    return workloads.embedded_gold(s.table("documents"), s.table("benchmark"))
+    return workloads.embedded_gold(spread(s.table("documents")), s.table("benchmark"))
 
 
 @query()
 def embedded_passage_found(s: Setup) -> DataFrame:
     """For each passage in a text of another language, how far the nearest segment of its language begins and ends from it."""
-    gold = once(workloads.embedded_gold(s.table("documents"), s.table("benchmark")))
-    texts = s.table("documents", "doc_id", "text").join(F.broadcast(gold.select("doc_id").distinct()), "doc_id")
+    docs = spread(s.table("documents"))
+    gold = once(workloads.embedded_gold(docs, s.table("benchmark")))
+    texts = docs.select("doc_id", "text").join(gold.select("doc_id").distinct(), "doc_id", "left_semi")
     seg = segment.segment(texts, s.ppm_models, (GAMMA,), "space", border_chars=" \n").filter("lang = 'en'")
     x = gold.alias("g").join(seg.alias("f"), F.expr("g.doc_id = f.doc_id AND f.start < g.end AND g.start < f.end"), "left")
     d = F.abs(F.col("f.start") - F.col("g.start"))
@@ -694,7 +889,7 @@ def conversation_segments(s: Setup) -> DataFrame:
 @query()
 def pruned_candidates(s: Setup) -> DataFrame:
     """Segmentation with languages pruned first, beside the full set's: F loss is the share of differing segments."""
-    c = s.cases(N_SWEEP)
+    c = s.cases()
     few = segment.candidates(c.select("doc_id", "text"), s.ppm_models[0])
     a = segment.segment(few, {0: s.ppm_models[0]}, (GAMMA,)).select("doc_id", "start", "end", "lang")
     b = segment.segment(c.select("doc_id", "text"), {0: s.ppm_models[0]}, (GAMMA,)).select("doc_id", "start", "end", "lang")
@@ -734,7 +929,7 @@ def baseline_stopword(s: Setup) -> DataFrame:
 @query("SELECT doc_id, 0 AS \"start\", CAST(n AS INTEGER) AS \"end\", lang FROM (SELECT b.doc_id, b.lang, length(k.text) AS n, row_number() OVER (PARTITION BY b.doc_id ORDER BY mb, b.lang) AS r FROM (SELECT doc_id, lang, sum(c5) AS mb FROM kp_costs GROUP BY doc_id, lang) b JOIN kp k ON k.doc_id = b.doc_id) WHERE r = 1")
 def baseline_majority(s: Setup) -> DataFrame:
     """One language for the whole text."""
-    c = s.cases(O.N_CASES)
+    c = s.cases()
     return segment.identify(c, s.ppm_models).join(c.select("doc_id", F.length("text").alias("end")), "doc_id").select("doc_id", F.lit(0).alias("start"), "end", "lang")
 
 
@@ -746,7 +941,7 @@ O.CTE["win_lang"] = "SELECT doc_id, lang FROM (SELECT doc_id, lang, row_number()
 @query("SELECT owner AS doc_id, min(s) AS \"start\", max(e) AS \"end\", lang FROM (SELECT *, sum(new) OVER (PARTITION BY owner ORDER BY s) AS g FROM (SELECT w.owner, w.start AS s, CAST(w.start + length(w.text) AS INTEGER) AS e, l.lang, coalesce(CAST(lag(l.lang) OVER (PARTITION BY w.owner ORDER BY w.start) <> l.lang AS INTEGER), 1) AS new FROM win w JOIN win_lang l USING (doc_id))) GROUP BY owner, g, lang")
 def baseline_window(s: Setup) -> DataFrame:
     """Fixed windows identified one by one, equal neighbours merged."""
-    w = baselines.windows(s.cases(O.N_CASES))
+    w = baselines.windows(s.cases())
     found = segment.identify(w, s.ppm_models).select("doc_id", "lang").join(w.select("doc_id", "owner", "start", (F.col("start") + F.length("text")).alias("end")), "doc_id")
     return segment.merge_islands(found.drop("doc_id").withColumnRenamed("owner", "doc_id"), "doc_id").select("doc_id", "start", "end", "lang")
 
@@ -754,14 +949,14 @@ def baseline_window(s: Setup) -> DataFrame:
 @query()
 def baseline_line(s: Setup) -> DataFrame:
     """Lines of pages identified one by one, equal neighbours merged."""
-    lines = baselines.by_line(_pages(s)).filter("text <> ''").withColumn("key", F.col("doc_id") * 10_000 + F.col("at"))
+    lines = baselines.by_line(s.pages).filter("text <> ''").withColumn("key", F.struct("doc_id", "at"))
     found = segment.identify(lines.select(F.col("key").alias("doc_id"), "text"), s.ppm_models).select(F.col("doc_id").alias("key"), "lang")
     return segment.merge_islands(lines.join(found, "key"), "doc_id").select("doc_id", "start", "end", "lang")
 
 
 @query()
 def baseline_block(s: Setup) -> DataFrame:
-    return baselines.block_similarity(s.cases(O.N_CASES).select("doc_id", "text"))
+    return baselines.block_similarity(s.cases().select("doc_id", "text"))
 
 
 def _border_sql() -> str:
@@ -780,7 +975,7 @@ def baseline_border_ngram(s: Setup) -> DataFrame:
 
 @query()
 def baseline_word_contrast(s: Setup) -> DataFrame:
-    c = s.cases(O.N_CASES)
+    c = s.cases()
     w = baselines.word_texts(c)
     costs = ppm.code_length(ppm.char_costs(w.select("doc_id", "fold", "text"), *s.cv_tables, s.alphabet, s.langs))
     bits = costs.join(w.drop("text", "fold"), "doc_id").select("owner", "at", "start", "end", "lang", "mb")
@@ -798,29 +993,52 @@ def baseline_ncd(s: Setup) -> DataFrame:
 
 
 # ---- many languages
+def _dialect_sql() -> str:
+    letters = workloads.LETTERS
+    O.CTE["dialect_keys"] = f"SELECT lang AS base, i, list(c ORDER BY md5(concat_ws('|', '42', lang, i, c)), c) AS cs FROM langs, unnest(range(0, 60)) AS u(i), unnest(string_split('{letters}', '')) AS v(c) GROUP BY lang, i"
+    O.CTE["dialect_made"] = f"SELECT base, i, [2, 4, 8, 38][i % 4 + 1] AS closeness, cs, CASE WHEN i % 5 = 4 THEN [{', '.join(repr(x) for x in workloads.SCRIPTS)}][(i // 5) % 3 + 1] ELSE 'Latin' END AS script FROM dialect_keys"
+    text = "m.text"
+    for name in workloads.SCRIPTS:
+        text = f"CASE WHEN m.script = '{name}' THEN translate(lower(m.text), '{letters}', '{workloads.alphabet_of(name)}') ELSE {text} END"
+    O.CTE["dialect_moved"] = "SELECT d.base, d.i, d.closeness, d.script, p.fold, array_to_string(list_transform(string_split(p.text, ''), lambda ch: coalesce((cs[2:closeness] || cs[1:1])[list_position(cs[1:closeness], ch)], ch)), '') AS text FROM dialect_made d JOIN parts p ON p.lang = d.base"
+    return f"SELECT base || '-' || lpad(CAST(i AS VARCHAR), 3, '0') AS dialect, base, CAST(closeness AS INTEGER) AS closeness, script, fold, {text} AS text FROM dialect_moved m"
+
+
+O.CTE["dialects"] = _dialect_sql()
+
+
 def _dialect_parts(s: Setup) -> DataFrame:
     if "_dialects" not in s.__dict__:
         s.__dict__["_dialects"] = once(workloads.dialects(s.parts))
     return s.__dict__["_dialects"]
 
 
-@query()
+@query("SELECT * FROM dialects")
 def dialect_samples(s: Setup) -> DataFrame:
     return _dialect_parts(s)
 
 
+@query("SELECT script, count(DISTINCT dialect) AS n FROM dialects GROUP BY script")
+def dialect_scripts(s: Setup) -> DataFrame:
+    """Languages for each writing system among the 240."""
+    return _dialect_parts(s).groupBy("script").agg(F.count_distinct("dialect").alias("n"))
+
+
 def _dialect_models(s: Setup, coder: str) -> dict:
     """One model per dialect from its folds 1 to 4; fold 0 is for tests."""
-    text = F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("fold", "text"))), lambda x: x["text"]), "\n")
-    train = _dialect_parts(s).filter("fold <> 0").groupBy("dialect").agg(text.alias("text")).withColumn("fold", F.lit(0))
-    return models.pack_folds(train, coder, lang="dialect")
+    key = f"_dialect_{coder}"
+    if key not in s.__dict__:
+        text = F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("fold", "text"))), lambda x: x["text"]), "\n")
+        train = _dialect_parts(s).filter("fold <> 0").groupBy("dialect").agg(text.alias("text")).withColumn("fold", F.lit(0))
+        s.__dict__[key] = models.pack_folds(train, coder, lang="dialect")
+    return s.__dict__[key]
 
 
 @query()
 def dialect_identify(s: Setup) -> DataFrame:
     """(coder, closeness, length, n, right): identification among 240 dialects."""
     test = _dialect_parts(s).filter("fold = 0").select("dialect", "closeness", F.explode(F.array(*map(F.lit, (20, 40, 100)))).alias("length"), "text")
-    test = test.select(F.monotonically_increasing_id().alias("doc_id"), "dialect", "closeness", "length", F.substring(F.col("text"), F.lit(101), F.col("length")).alias("text"))
+    test = test.select(F.struct("dialect", "length").alias("doc_id"), "dialect", "closeness", "length", F.substring(F.col("text"), F.lit(101), F.col("length")).alias("text"))
     test = once(test)
     out = None
     for coder in ("ppm", "mms"):
@@ -832,18 +1050,59 @@ def dialect_identify(s: Setup) -> DataFrame:
 
 @query()
 def dialect_segment(s: Setup) -> DataFrame:
-    """Texts of two dialects of different bases, segmented among all 240."""
-    d = _dialect_parts(s).filter("fold = 0 AND closeness = 8")
+    """Texts of two dialects of different bases and the same number, of every closeness and script, segmented among all 240."""
+    d = _dialect_parts(s).filter("fold = 0")
     a = d.select(F.col("dialect").alias("a"), F.col("base").alias("ba"), F.col("text").alias("ta"))
     b = d.select(F.col("dialect").alias("b"), F.col("base").alias("bb"), F.col("text").alias("tb"))
     pair = a.join(b, (F.col("ba") < F.col("bb")) & (F.substring("a", -3, 3) == F.substring("b", -3, 3)))
-    texts = pair.select(F.xxhash64("a", "b").alias("doc_id"), F.concat(F.substring("ta", 1, 100), F.substring("tb", 1, 100)).alias("text"))
-    return segment.segment(texts.repartition(16), _dialect_models(s, "ppm"), (GAMMA,))
+    texts = pair.select(F.struct("a", "b").alias("doc_id"), F.concat(F.substring("ta", 1, 100), F.substring("tb", 1, 100)).alias("text"))
+    return segment.segment(texts.repartition(16), _dialect_models(s, "ppm"), (GAMMA,)).select(F.concat_ws("+", "doc_id.a", "doc_id.b").alias("pair"), "start", "end", "lang", "bits_mb")
+
+
+def _dialect_cases(s: Setup) -> DataFrame:
+    if "_dialect_cases" not in s.__dict__:
+        d = _dialect_parts(s).filter("fold = 0").select(F.col("dialect").alias("lang"), "fold", "text")
+        s.__dict__["_dialect_cases"] = once(workloads.k_part(d, textprep.languages(d), O.N_CASES, fold=0).repartition(16, "doc_id"))
+    return s.__dict__["_dialect_cases"]
+
+
+@query()
+def dialect_f(s: Setup) -> DataFrame:
+    """Borders and languages of k-part cases among 240 dialects, with all of them tried and with languages pruned first."""
+    c, out = _dialect_cases(s), None
+    for name, slack in (("all", None), ("pruned", 0.5)):
+        found = once(segment.segment(c, _dialect_models(s, "ppm"), (GAMMA,), slack=slack))
+        for of, f in (("border", measure.pr_borders), ("language", measure.pr_langs)):
+            x = f(found, c).select(F.lit(name).alias("tried"), F.lit(of).alias("of"), "*")
+            out = x if out is None else out.unionByName(x)
+    return out
+
+
+# ---- speed
+SPEED_SIZES = (500, 1000, 2000, 4000, 8000)
+
+
+def _timed(s: Setup) -> DataFrame:
+    """(langs, doc_id, n_chars, n_segments, seconds): the length ladder, a text at a time, among the tables' languages and among the 240 dialects, all tried and pruned first."""
+    if "_speed" not in s.__dict__:
+        few = workloads.length_ladder(s.cases(), SPEED_SIZES, O.N_CASES).repartition(4)
+        many = workloads.length_ladder(_dialect_cases(s), SPEED_SIZES, O.N_CASES).repartition(4)
+        runs = (("4", few, s.ppm_models, {}), ("240", many, _dialect_models(s, "ppm"), {}), ("240 pruned", many, _dialect_models(s, "ppm"), {"slack": 0.5}))
+        out = None
+        for name, ladder, model, options in runs:
+            t = segment.timed(ladder, model, GAMMA, **options).withColumn("langs", F.lit(name))
+            out = t if out is None else out.unionByName(t)
+        s.__dict__["_speed"] = once(out)
+    return s.__dict__["_speed"]
 
 
 @query()
 def speed_by_length(s: Setup) -> DataFrame:
-    """(n_chars, n, n_segments): the length ladder segmented at any offset; bench.py times it."""
-    ladder = workloads.length_ladder(s.cases(N_SWEEP), joined=N_SWEEP)
-    seg = segment.segment(ladder.repartition(8), s.ppm_models, (GAMMA,))
-    return ladder.join(seg.groupBy("doc_id").agg(F.count("*").alias("n_segments")), "doc_id").groupBy("n_chars").agg(F.count("*").alias("n"), F.sum("n_segments").alias("n_segments"))
+    """(langs, n_chars, n, n_segments, seconds): seconds a text against its length, any offset a border."""
+    return _timed(s).groupBy("langs", "n_chars").agg(F.count("*").alias("n"), F.sum("n_segments").alias("n_segments"), F.round(F.avg("seconds"), 6).alias("seconds"))
+
+
+@query()
+def speed_fit(s: Setup) -> DataFrame:
+    """(langs, seconds_per_1000, intercept, r2): the straight line through seconds over length."""
+    return _timed(s).groupBy("langs").agg(F.round(1000 * F.regr_slope("seconds", "n_chars"), 6).alias("seconds_per_1000"), F.round(F.regr_intercept("seconds", "n_chars"), 6).alias("intercept"), F.round(F.regr_r2("seconds", "n_chars"), 6).alias("r2"))

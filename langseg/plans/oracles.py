@@ -15,6 +15,12 @@ def draw(*what: str) -> str:
 
 #: name -> body; a body may use the names before it.
 CTE: dict[str, str] = {}
+#: name -> what stands between the name of a recursive expression and its body.
+HEAD: dict[str, str] = {}
+#: Characters of the longest match looked for; no match between folds is that long.
+LONGEST = 64
+#: Characters of a segment after which a match's end makes no difference in the clean corpus.
+AGES = 32
 
 CTE["langs"] = "SELECT lang, CAST(row_number() OVER (ORDER BY lang) - 1 AS INTEGER) AS lx FROM (SELECT DISTINCT lang FROM documents WHERE lang IS NOT NULL)"
 CTE["pool"] = "SELECT d.doc_id, d.lang, d.text FROM documents d JOIN labels b ON d.doc_id = b.doc_id WHERE b.quality = 1 AND b.toxic = 0"
@@ -47,23 +53,22 @@ model("cv_", "true")
 CTE["base"] = "SELECT CAST(round(1e6 * log2(a)) AS BIGINT) AS mb FROM alphabet"
 
 
-def probes(name: str, where: str, n: int) -> None:
-    """n texts of 100 characters at drawn places of each part."""
-    CTE[name] = f"SELECT lx * 1000 + fold * 100 + CAST(j AS INTEGER) AS doc_id, lang, fold, substr(text, CAST({draw("'42'", 'lang', 'fold', 'j')} % (length(text) - 99) AS INTEGER) + 1, 100) AS text FROM parts JOIN langs USING (lang), unnest(range(0, {n})) AS u(j) WHERE {where}"
+def probes(name: str, where: str, n: int, chars: int = 100) -> None:
+    """n texts of `chars` characters at drawn places of each part."""
+    CTE[name] = f"SELECT lx * 1000 + fold * 100 + CAST(j AS INTEGER) AS doc_id, lang, fold, substr(text, CAST({draw("'42'", 'lang', 'fold', 'j')} % (length(text) - {chars - 1}) AS INTEGER) + 1, {chars}) AS text FROM parts JOIN langs USING (lang), unnest(range(0, {n})) AS u(j) WHERE {where}"
 
 
 probes("probes", "fold = 0", 15)
-probes("cv_probes", "true", 6)
+probes("cv_probes", "true", 6, 200)
 
 
-def scoring(name: str, texts: str, prefix: str = "") -> None:
-    """name_costs: c0..c5 of every character of texts (doc_id, fold, text) in every language."""
-    CTE[f"{name}_ctx"] = f"SELECT doc_id, fold, CAST(p - 1 AS INTEGER) AS pos, substr(text, CAST(p AS INTEGER), 1) AS ch, CAST(k AS INTEGER) AS k, substr(text, CAST(p - k AS INTEGER), CAST(k AS INTEGER)) AS ctx FROM (SELECT doc_id, fold, text FROM {texts}), unnest(range(1, length(text) + 1)) AS u(p), unnest(range(0, 6)) AS o(k) WHERE k < p"
-    CTE[f"{name}_found"] = f"SELECT x.doc_id, x.pos, x.k, l.lang, h.mb AS hit, coalesce(e.mb, 0) AS esc FROM {name}_ctx x CROSS JOIN langs l LEFT JOIN {prefix}hits h ON h.lang = l.lang AND h.fold = x.fold AND h.k = x.k AND h.ctx = x.ctx AND h.ch = x.ch LEFT JOIN {prefix}escapes e ON e.lang = l.lang AND e.fold = x.fold AND e.k = x.k AND e.ctx = x.ctx"
-    top = ", ".join(f"max(k) FILTER (k <= {a} AND hit IS NOT NULL) AS b{a}" for a in range(6))
-    CTE[f"{name}_top"] = f"SELECT doc_id, pos, lang, {top} FROM {name}_found GROUP BY doc_id, pos, lang"
-    ages = ", ".join(f"CAST(coalesce(max(hit) FILTER (k = b{a}), (SELECT mb FROM base)) + coalesce(sum(esc) FILTER (k <= {a} AND k > coalesce(b{a}, -1)), 0) AS BIGINT) AS c{a}" for a in range(6))
-    CTE[f"{name}_costs"] = f"SELECT doc_id, pos, lang, {ages} FROM {name}_found JOIN {name}_top USING (doc_id, pos, lang) GROUP BY doc_id, pos, lang"
+def scoring(name: str, texts: str, prefix: str = "", fold: str = "x.fold") -> None:
+    """name_costs: c0..c5 of every character of texts (doc_id, fold, text) in every language; fold: whose model language l takes for text x."""
+    before = ", ".join(["'' AS x0", *(f"CASE WHEN p > {k} THEN substr(text, CAST(p - {k} AS INTEGER), {k}) END AS x{k}" for k in range(1, 6))])
+    CTE[f"{name}_ctx"] = f"SELECT * EXCLUDE (text, p), CAST(p - 1 AS INTEGER) AS pos, substr(text, CAST(p AS INTEGER), 1) AS ch, {before} FROM (SELECT * FROM {texts}, unnest(range(1, length(text) + 1)) AS u(p))"
+    tables = " ".join(f"LEFT JOIN (SELECT * FROM {prefix}hits WHERE k = {k}) h{k} ON h{k}.lang = x.lang_of AND h{k}.fold = x.fold_of AND h{k}.ctx = x.x{k} AND h{k}.ch = x.ch LEFT JOIN (SELECT * FROM {prefix}escapes WHERE k = {k}) e{k} ON e{k}.lang = x.lang_of AND e{k}.fold = x.fold_of AND e{k}.ctx = x.x{k}" for k in range(6))
+    ages = ", ".join(["coalesce(h0.mb, z.mb + coalesce(e0.mb, 0)) AS c0", *(f"CASE WHEN x.pos < {k} THEN c{k - 1} ELSE coalesce(h{k}.mb, c{k - 1} + coalesce(e{k}.mb, 0)) END AS c{k}" for k in range(1, 6))])
+    CTE[f"{name}_costs"] = f"SELECT x.doc_id, x.pos, x.lang_of AS lang, {ages} FROM (SELECT x.*, l.lang AS lang_of, {fold} AS fold_of FROM {name}_ctx x CROSS JOIN langs l) x CROSS JOIN base z {tables}"
 
 
 scoring("probe", "probes")
@@ -71,15 +76,15 @@ scoring("cv", "cv_probes", "cv_")
 CTE["probe_bits"] = "SELECT doc_id, lang, CAST(sum(c5) AS BIGINT) AS mb FROM probe_costs GROUP BY doc_id, lang"
 CTE["probe_ranked"] = "SELECT doc_id, lang, mb, row_number() OVER (PARTITION BY doc_id ORDER BY mb, lang) AS r FROM probe_bits"
 
-# matching statistics, matches of at most 16 characters
+# matching statistics, matches of at most LONGEST characters
 CTE["sizes"] = "SELECT lang, fold, length(text) AS y FROM train"
 
 
 def matching(name: str, texts: str, pair: str = "{t}.fold = {x}.fold") -> None:
     # what occurs at k characters occurs at fewer: halving steps find the most
-    CTE[f"{name}_m0"] = f"SELECT x.doc_id, t.fold, t.lang, CAST(p - 1 AS INTEGER) AS pos, substr(x.text, CAST(p AS INTEGER), 16) AS rest, t.text AS y, 0 AS occ FROM {texts} x JOIN train t ON {pair.format(x='x', t='t')}, unnest(range(1, length(x.text) + 1)) AS u(p)"
+    CTE[f"{name}_m0"] = f"SELECT x.doc_id, t.fold, t.lang, CAST(p - 1 AS INTEGER) AS pos, substr(x.text, CAST(p AS INTEGER), {LONGEST}) AS rest, t.text AS y, 0 AS occ FROM {texts} x JOIN train t ON {pair.format(x='x', t='t')}, unnest(range(1, length(x.text) + 1)) AS u(p)"
     before = f"{name}_m0"
-    for step in (8, 4, 2, 1, 1):
+    for step in (32, 16, 8, 4, 2, 1, 1):
         now = f"{name}_m{step}" if f"{name}_m{step}" not in CTE else f"{name}_mm"
         CTE[now] = f"SELECT * REPLACE (CASE WHEN length(rest) >= occ + {step} AND contains(y, substr(rest, 1, occ + {step})) THEN occ + {step} ELSE occ END AS occ) FROM {before}"
         before = now
@@ -91,6 +96,16 @@ matching("probe", "probes")
 matching("cv", "cv_probes")
 
 
+#: What stands in place of the clean corpus's lines where the noisy corpus is asked for; the catalogue sets it.
+NOISY_LINES = ""
+
+
+def both_corpora(text: str) -> str:
+    """text over the clean and over the noisy corpus."""
+    noisy = text.replace(CTE["pool_lines"], NOISY_LINES)
+    return f"SELECT 'clean' AS corpus, * FROM ({text})\nUNION ALL SELECT 'noisy' AS corpus, * FROM ({noisy})"
+
+
 def long_counts(text: str) -> str:
     """count_if(...) as a count with a filter: of type BIGINT, as in Spark."""
     while (at := text.find("count_if(")) >= 0:
@@ -105,16 +120,17 @@ def long_counts(text: str) -> str:
 def sql(body: str) -> str:
     """body with the expressions it needs, and only those, before it."""
     need: list[str] = []
+    seen: set[str] = set()
 
     def walk(text: str) -> None:
         for w in dict.fromkeys(re.findall(r"\b[a-z_0-9]+\b", text)):
-            if w in CTE and w not in need:
+            if w in CTE and w not in seen:
+                seen.add(w)
                 walk(CTE[w])
-                if w not in need:
-                    need.append(w)
+                need.append(w)
 
     walk(body)
-    return ("WITH RECURSIVE " + ",\n".join(f"{n} AS ({CTE[n]})" for n in need) + "\n" if need else "") + body
+    return ("WITH RECURSIVE " + ",\n".join(f"{n}{HEAD.get(n, '')} AS ({CTE[n]})" for n in need) + "\n" if need else "") + body
 
 
 # ---- two-part cases, every ordered pair of languages and pair of folds
@@ -123,15 +139,14 @@ def _at(side: str) -> str:
 
 
 CTE["lparts"] = "SELECT p.*, lx FROM parts p JOIN langs USING (lang)"
-CTE["two"] = f"SELECT CAST(((a.lx * 100 + b.lx) * 5 + a.fold) * 5 + b.fold AS BIGINT) AS doc_id, a.lang AS lang_a, b.lang AS lang_b, a.fold AS fold_a, b.fold AS fold_b, substr(a.text, {_at('a')}, 100) || substr(b.text, {_at('b')}, 100) AS text, 100 AS border FROM lparts a, lparts b WHERE a.lang <> b.lang"
+CTE["two"] = f"SELECT CAST(((a.lx * 1000 + b.lx) * 5 + a.fold) * 5 + b.fold AS BIGINT) AS doc_id, a.lang AS lang_a, b.lang AS lang_b, a.fold AS fold_a, b.fold AS fold_b, substr(a.text, {_at('a')}, 100) || substr(b.text, {_at('b')}, 100) AS text, 100 AS border FROM lparts a, lparts b WHERE a.lang <> b.lang"
 # each language's model leaves out the fold that its own part comes from, all others the first part's
 CTE["two_texts"] = "SELECT doc_id, lang_b, fold_b, fold_a AS fold, text FROM two"
-scoring("two", "two_texts", "cv_")
-CTE["two_found"] = CTE["two_found"].replace("FROM two_ctx x CROSS JOIN langs l", "FROM (SELECT c.doc_id, c.pos, c.ch, c.k, c.ctx, l.lang, CASE WHEN l.lang = t.lang_b THEN t.fold_b ELSE t.fold END AS fold FROM two_ctx c JOIN two_texts t ON t.doc_id = c.doc_id CROSS JOIN langs l) x JOIN langs l ON l.lang = x.lang")
+scoring("two", "two_texts", "cv_", "CASE WHEN l.lang = x.lang_b THEN x.fold_b ELSE x.fold END")
 matching("two", "two_texts", "{t}.fold = CASE WHEN {t}.lang = {x}.lang_b THEN {x}.fold_b ELSE {x}.fold END")
 _W = "(PARTITION BY doc_id, lang ORDER BY pos {})"
 CTE["two_sides"] = f"SELECT doc_id, pos AS b, lang, sum(c5) OVER {_W.format('ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING')} AS pre, coalesce(sum(c5) OVER {_W.format('ROWS BETWEEN 5 FOLLOWING AND UNBOUNDED FOLLOWING')}, 0) + c0 + " + " + ".join(f"coalesce(lead(c{a}, {a}) OVER {_W.format('')}, 0)" for a in range(1, 5)) + " AS suf FROM two_costs"
-CTE["two_mms_sides"] = f"SELECT doc_id, pos AS b, lang, coalesce(sum(mb) OVER {_W.format('ROWS BETWEEN UNBOUNDED PRECEDING AND 17 PRECEDING')}, 0) + " + " + ".join(f"coalesce(CASE WHEN lag(occ, {d}) OVER {_W.format('')} IS NULL THEN 0 ELSE CAST(round(1e6 * log2(y) / (least(lag(occ, {d}) OVER {_W.format('')}, {d}) + 1)) AS BIGINT) END, 0)" for d in range(1, 17)) + f" AS pre, sum(mb) OVER {_W.format('ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING')} AS suf FROM two_mms"
+CTE["two_mms_sides"] = f"SELECT doc_id, pos AS b, lang, coalesce(sum(mb) OVER {_W.format(f'ROWS BETWEEN UNBOUNDED PRECEDING AND {LONGEST + 1} PRECEDING')}, 0) + " + " + ".join(f"coalesce(CASE WHEN lag(occ, {d}) OVER {_W.format('')} IS NULL THEN 0 ELSE CAST(round(1e6 * log2(y) / (least(lag(occ, {d}) OVER {_W.format('')}, {d}) + 1)) AS BIGINT) END, 0)" for d in range(1, LONGEST + 1)) + f" AS pre, sum(mb) OVER {_W.format('ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING')} AS suf FROM two_mms"
 
 
 def best_border(sides: str) -> str:
@@ -155,43 +170,10 @@ def k_cases(name: str, n: int, space: bool) -> None:
     CTE[name] = f"SELECT r.doc_id, r.fold, (SELECT count(*) FROM {name}_segs g WHERE g.doc_id = r.doc_id) AS k, r.text FROM (SELECT doc_id, fold, string_agg(raw, '' ORDER BY ord, j) AS text FROM {name}_raw GROUP BY doc_id, fold) r"
 
 
-N_CASES = 40
+#: Cases for each plotted point, as published, at every scale of the tables.
+N_CASES = 1000
 k_cases("kp", N_CASES, False)
 k_cases("ks", N_CASES, True)
 for _n in ("kp", "ks"):
     scoring(_n, _n, "cv_")
     matching(_n, _n)
-    # for each text and step the costs of all languages and ages, and whether the character that a border needs there is a space
-    size = f"JOIN (SELECT doc_id, text, length(text) AS n FROM {_n}) t USING (doc_id)"
-    CTE[f"{_n}_cl"] = f"SELECT doc_id, pos AS t, n, substr(text, pos, 1) = ' ' AS sp, flatten(list([c0, c1, c2, c3, c4, c5] ORDER BY lx)) AS c FROM {_n}_costs JOIN langs USING (lang) {size} GROUP BY doc_id, pos, n, text"
-    CTE[f"{_n}_ocl"] = f"SELECT doc_id, pos AS t, n, substr(text, pos, 1) = ' ' AS sp, list(c5 ORDER BY lx) AS c FROM {_n}_costs JOIN langs USING (lang) {size} GROUP BY doc_id, pos, n, text"
-    # matching runs from the end; the character itself stands before the border
-    CTE[f"{_n}_mcl"] = f"SELECT doc_id, n - 1 - pos AS t, n, substr(text, pos + 1, 1) = ' ' AS sp, flatten(list(list_transform(range(0, 16), lambda a: CAST(round(1e6 * log2(y) / (least(occ, a + 1) + 1)) AS BIGINT)) ORDER BY lx)) AS c FROM {_n}_mms JOIN langs USING (lang) {size} GROUP BY doc_id, pos, n, text"
-
-
-def program(cl: str, ages: int, gamma: float = 16, border: str = "true", same: bool = False, langs: str = "true", mirrored: bool = False) -> str:
-    """The dynamic program, one step per character: (doc_id, start, end, lang) of the best segments.
-
-    border: a condition on the step, such as c.sp; langs: one on lx.
-    """
-    ov = f"CAST(round(1e6 * (log2(c.n) + log2({L}) + {gamma})) AS BIGINT)"
-    at = f"c.c[{{lx}} * {ages} + {{age}} + 1]"
-    apart = "true" if same else "d.lx <> l.lx"
-    dp = f"""dp(doc_id, t, lx, age, cost, s, path) AS (
-  SELECT c.doc_id, 0, l.lx, 0, {at.format(lx="l.lx", age="0")} + {ov}, 0, '0:' || l.lang FROM {cl} c, langs l WHERE c.t = 0 AND {langs}
-  UNION ALL
-  SELECT doc_id, t, lx, age, cost, s, path FROM (SELECT *, row_number() OVER (PARTITION BY doc_id, lx, age ORDER BY cost, s) AS r FROM (
-    SELECT d.doc_id, c.t, d.lx, least(d.age + 1, {ages - 1}) AS age, d.cost + {at.format(lx="d.lx", age=f"least(d.age + 1, {ages - 1})")} AS cost, d.s, d.path FROM dp d JOIN {cl} c ON c.doc_id = d.doc_id AND c.t = d.t + 1
-    UNION ALL
-    SELECT o.doc_id, c.t, l.lx, 0, o.cost + {ov} + {at.format(lx="l.lx", age="0")}, c.t, o.path || '|' || c.t || ':' || l.lang
-    FROM (SELECT d.*, l.lx AS target, row_number() OVER (PARTITION BY d.doc_id, l.lx ORDER BY d.cost, d.lx, d.s) AS r FROM dp d, langs l WHERE {apart} AND {langs}) o JOIN langs l ON l.lx = o.target JOIN {cl} c ON c.doc_id = o.doc_id AND c.t = o.t + 1
-    WHERE o.r = 1 AND {border}
-  )) WHERE r = 1
-)"""
-    ends = f"best AS (SELECT doc_id, n, string_split(path, '|') AS p FROM (SELECT d.doc_id, c.n, d.path, row_number() OVER (PARTITION BY d.doc_id ORDER BY d.cost, d.lx, d.s) AS r FROM dp d JOIN {cl} c ON c.doc_id = d.doc_id AND c.t = d.t WHERE d.t = c.n - 1) WHERE r = 1), pieces AS (SELECT doc_id, n, CAST(split_part(x, ':', 1) AS INTEGER) AS s, split_part(x, ':', 2) AS lang FROM (SELECT doc_id, n, unnest(p) AS x FROM best)), segs AS (SELECT doc_id, n, s, coalesce(lead(s) OVER (PARTITION BY doc_id ORDER BY s), n) AS e, lang FROM pieces)"
-    out = "CAST(n - e AS INTEGER) AS \"start\", CAST(n - s AS INTEGER) AS \"end\"" if mirrored else "CAST(s AS INTEGER) AS \"start\", CAST(e AS INTEGER) AS \"end\""
-    body = f"SELECT doc_id, {out}, lang FROM segs"
-    if same:
-        body = f"SELECT doc_id, min(\"start\") AS \"start\", max(\"end\") AS \"end\", lang FROM (SELECT *, sum(new) OVER (PARTITION BY doc_id ORDER BY \"start\") AS g FROM (SELECT *, coalesce(CAST(lag(lang) OVER (PARTITION BY doc_id ORDER BY \"start\") <> lang AS INTEGER), 1) AS new FROM ({body}))) GROUP BY doc_id, g, lang"
-    head = sql(f"SELECT 1 FROM {cl}, langs").rsplit("\nSELECT 1", 1)[0]
-    return f"{head},\n{dp},\n{ends}\n{body}"

@@ -1,15 +1,32 @@
-"""Cutting plans: small intermediate results, computed once."""
+"""Cutting plans: small intermediate results, computed once; and folders that driver and executors share."""
 
 from __future__ import annotations
 
 import tempfile
+import uuid
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
+
+
+def shared(spark: SparkSession) -> str:
+    """The cluster's checkpoint folder. Only a local session without one gets a temporary folder: executors elsewhere would not see it."""
+    sc = spark.sparkContext
+    path = sc.getConf().get("spark.checkpoint.dir") or sc.getCheckpointDir()
+    if not path:
+        if not sc.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+        path = tempfile.mkdtemp(prefix="langseg-")
+    if not sc.getCheckpointDir():
+        sc.setCheckpointDir(path)
+    return path
 
 
 def once(df: DataFrame) -> DataFrame:
     """df, computed once and read back from checkpoint files in the cluster's checkpoint folder."""
-    sc = df.sparkSession.sparkContext
-    if not sc.getCheckpointDir():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="langseg-"))
+    shared(df.sparkSession)
     return df.checkpoint(eager=True)
+
+
+def folder(spark: SparkSession, name: str) -> str:
+    """A new path in the shared folder."""
+    return f"{shared(spark)}/{name}-{uuid.uuid4().hex}"

@@ -25,22 +25,21 @@ def segments(stream: DataFrame, models: dict, gamma: float = 16.0, **options) ->
     return segment.segment(stream, models, (gamma,), **options)
 
 
-def with_language(stream: DataFrame, model: dict) -> DataFrame:
-    """The stream with the language of each text."""
-    from langseg.functions.udfs import lang_of
+def with_language(stream: DataFrame, models: dict, *keep: str) -> DataFrame:
+    """(doc_id, keep, n_chars, lang) of each text, by the models of their folds where the stream has a fold."""
+    sized = stream.withColumn("n_chars", F.length("text"))
+    return segment.identify(sized, models, *keep, "n_chars").select("doc_id", *keep, "n_chars", "lang")
 
-    return stream.withColumn("lang", lang_of(model)("text"))
 
+def lang_share(stream: DataFrame, models: dict, window: str = "1 day", slide: str | None = None, late: str = "2 hours") -> DataFrame:
+    """(window, lang, n, n_chars) per tumbling or sliding window; in append and update mode rows later than `late` are dropped."""
+    x = with_language(stream, models, "event_time").withWatermark("event_time", late)
+    return x.groupBy(F.window("event_time", window, slide) if slide else F.window("event_time", window), "lang").agg(F.count("*").alias("n"), F.sum("n_chars").alias("n_chars"))
 
-def lang_share(stream: DataFrame, model: dict, window: str = "1 day", slide: str | None = None, late: str = "2 hours") -> DataFrame:
-    """(window, lang, n, n_chars) per tumbling or sliding window; rows later than `late` are dropped."""
-    x = with_language(stream.withWatermark("event_time", late), model)
-    return x.groupBy(F.window("event_time", window, slide) if slide else F.window("event_time", window), "lang").agg(F.count("*").alias("n"), F.sum(F.length("text")).alias("n_chars"))
 
-
-def sessions(stream: DataFrame, model: dict, gap: str = "30 minutes", late: str = "2 hours") -> DataFrame:
+def sessions(stream: DataFrame, models: dict, gap: str = "30 minutes", late: str = "2 hours") -> DataFrame:
     """(user_id, session, langs, n): the languages of each user's sessions."""
-    x = with_language(stream.withWatermark("event_time", late), model)
+    x = with_language(stream, models, "event_time", "user_id").withWatermark("event_time", late)
     return x.groupBy("user_id", F.session_window("event_time", gap).alias("session")).agg(F.array_sort(F.collect_set("lang")).alias("langs"), F.count("*").alias("n"))
 
 
@@ -49,12 +48,14 @@ def without_copies(stream: DataFrame, late: str = "2 hours") -> DataFrame:
     return stream.withWatermark("event_time", late).withColumn("text_hash", F.xxhash64("text")).dropDuplicatesWithinWatermark(["text_hash"]).drop("text_hash")
 
 
-def growing(stream: DataFrame, model: dict, gamma: float = 16.0, hold: int = 400) -> DataFrame:
+def growing(stream: DataFrame, model: dict, gamma: float = 16.0, hold: int = 400, most: int = 4000) -> DataFrame:
     """(conv_id, start, end, lang): segments of conversations that arrive turn by turn.
 
-    stream: conv_id, turn, text. The state of a conversation is the text that isn't settled: once a
-    segment is followed by two more and `hold` characters, it is given out and forgotten, so
-    the state stays bounded. What is left comes out when the conversation sends an empty turn.
+    stream: conv_id, turn, text. The state of a conversation is the text that isn't settled. A
+    segment that is followed by two more and `hold` characters is given out and forgotten; of more than `most`
+    characters all but the last `hold` are, a stretch that runs on coming out in pieces of one language. So the state
+    is bounded. What is left comes out when the conversation sends an empty turn. After a cut the program
+    starts anew: segments can differ from those of the whole text near it.
     """
     def update(key: tuple, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
         text, base = state.get if state.exists else ("", 0)
@@ -63,9 +64,11 @@ def growing(stream: DataFrame, model: dict, gamma: float = 16.0, hold: int = 400
         for t in rows["text"]:
             closed = closed or not t
             text += (t + "\n") if t else ""
-        segs = kernel.segment_texts(model, [text], [gamma])[0][0][1] if text else []
+        segs = [s[:3] for s in kernel.segment_texts(model, [text], [gamma])[0][0][1]] if text else []
         settled = segs if closed else [s for i, s in enumerate(segs) if i + 2 < len(segs) and len(text) - s[1] >= hold]
-        for s, e, l, _ in settled:
+        if not closed and len(text) - (settled[-1][1] if settled else 0) > most:
+            settled = [(s, min(e, len(text) - hold), l) for s, e, l in segs if s < len(text) - hold]
+        for s, e, l in settled:
             out.append((key[0], base + s, base + e, model["langs"][l]))
         if settled:
             cut = settled[-1][1]
@@ -81,3 +84,13 @@ def run_now(df: DataFrame, path: str, checkpoint: str, mode: str = "append") ->
     q = df.writeStream.format("parquet").option("path", path).option("checkpointLocation", checkpoint).outputMode(mode).trigger(availableNow=True).start()
     q.awaitTermination()
     return q
+
+
+def complete_now(df: DataFrame, path: str, checkpoint: str) -> DataFrame:
+    """The whole result of an aggregation over everything that has arrived: each trigger replaces the table at path, which is read back."""
+    def replace(batch: DataFrame, _: int) -> None:
+        batch.write.mode("overwrite").parquet(path)
+
+    q = df.writeStream.foreachBatch(replace).option("checkpointLocation", checkpoint).outputMode("complete").trigger(availableNow=True).start()
+    q.awaitTermination()
+    return df.sparkSession.read.schema(df.schema).parquet(path)

@@ -204,12 +204,19 @@ def redact(text: str, spans: list[tuple[str, int, int]]) -> str:
     return "".join([*out, text[at:]])
 
 
-def digest_row(spans: list, terms: list) -> tuple:
-    """The query's columns from a row's spans."""
-    base = [(s["kind"], s["start"], s["stop"]) for s in spans]
-    joined = ",".join(f"{k}:{a}:{b}" for k, a, b in base)
-    n = Counter(k for k, _, _ in base)
-    return *(n[k] for k in KINDS), hashlib.sha256(joined.encode()).hexdigest(), ",".join([*([joined] if joined else []), *(f"term:{t['start']}:{t['stop']}" for t in terms)])
+def sanitised(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """(doc_id, text): one row per row of docs, personal data and disclosing terms replaced by their classes; texts without any stay as they are, null texts become empty."""
+    at = F.monotonically_increasing_id()
+    held = stored(docs.select(F.col(doc_id).alias("doc_id"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("text")), "to-sanitise").withColumn("__at", at)
+    spans = sanitised_spans(held, "__at", "text").select(F.col("__at").alias("__of"), "spans", "terms")
+    both = held.join(spans, F.col("__at") == F.col("__of")).select("doc_id", "text", "spans", "terms")
+
+    def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            out = [redact(t, [(s["kind"], s["start"], s["stop"]) for s in spans or ()] + [("term", s["start"], s["stop"]) for s in terms or ()]) for t, spans, terms in zip(*(b.column(k).to_pylist() for k in (1, 2, 3)))]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.string())], names=["doc_id", "text"])
+
+    return in_arrow(both, write, schema_of(both, ["doc_id"], "text string"))
 
 
 def disclosures(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:

@@ -2,9 +2,11 @@
 
 Five statistics of each text are transformed to roughly symmetric scales. For
 each language and source the minimum covariance determinant is sought by
-concentration steps: from a median start, the `CORE` share of rows that lie
-nearest by Mahalanobis distance gives the next mean and covariance, until
-no group's determinant changes. Every step is one aggregation over all rows of the slim statistics
+concentration steps: the `CORE` share of rows that lie nearest by Mahalanobis
+distance gives the next mean and covariance. Steps begin from several starts (medians and quartiles, mean and covariance of
+all rows, and `DRAWN` hashed draws of about `DRAW` rows); after `TRIAL` steps each group goes
+on from the start with the least determinant, as long as its determinant falls.
+Covariances count with their `FLOOR`, for which such steps never raise the determinant either. Every step is one aggregation over all rows of the slim statistics
 table: the distance that bounds the core comes from a fixed histogram of
 distances, so no group is ever collected, however large. Rows of groups with
 fewer than `LEAST_GROUP` usable rows are measured by their language's estimate,
@@ -27,13 +29,16 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import Window as W
 
-from langseg.llm.common import cut, map_texts
+from langseg.llm.common import cut, in_arrow, map_texts, schema_of
 
 P = 5
 CORE = 0.75
-#: Steps end when no determinant changes any more, or here.
+#: Steps end when no determinant falls any more, or here.
 STEPS = 30
+#: Steps of every start; draws among the starts, and rows of each.
+TRIAL, DRAWN, DRAW = 2, 3, 24
 #: A core's covariance understates scatter: CORE / P(chi-square with 7 <= the CORE quantile of chi-square with 5).
 CONSISTENCY = 1.412
 #: Estimates of more groups than this are joined by shuffle, not broadcast (a row is about 300 bytes).
@@ -97,13 +102,14 @@ def _distance() -> Column:
     return sum((d[i] * d[j] * F.col(f"v{i}{j}") * (1 if i == j else 2) for i, j in PAIRS), F.lit(0.0))
 
 
-def _models(moments: DataFrame, key: str) -> DataFrame:
-    """key, n, mean, inverse covariance and log determinant of each row of moments (n, s_i, q_ij)."""
-    names = [key, "n", *(f"s{i}" for i in range(P)), *(f"q{i}{j}" for i, j in PAIRS)]
+def _models(moments: DataFrame, keys: list[str]) -> DataFrame:
+    """keys, mean, inverse covariance and log determinant of each row of moments (n, s_i, q_ij)."""
+    names = [*keys, "n", *(f"s{i}" for i in range(P)), *(f"q{i}{j}" for i, j in PAIRS)]
+    at = len(keys)
 
     def solve(batches):
         for b in batches:
-            t = [b.column(k).to_numpy(zero_copy_only=False) for k in range(1, b.num_columns)]
+            t = [b.column(k).to_numpy(zero_copy_only=False) for k in range(at, b.num_columns)]
             n, out = t[0], []
             for r in range(b.num_rows):
                 mean = np.array([t[1 + i][r] for i in range(P)]) / n[r]
@@ -113,36 +119,63 @@ def _models(moments: DataFrame, key: str) -> DataFrame:
                 cov = CONSISTENCY * cov + np.diag(np.square(FLOOR))
                 inv = np.linalg.inv(cov)
                 out.append([*mean, *(inv[i, j] for i, j in PAIRS), np.linalg.slogdet(cov)[1]])
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), *(pa.array([float(x[k]) for x in out], pa.float64()) for k in range(P + len(PAIRS) + 1))], names=[key, "n", *(x.split()[0] for x in _MODEL.split(", "))])
+            yield pa.RecordBatch.from_arrays([*(b.column(k) for k in range(at)), *(pa.array([float(x[k]) for x in out], pa.float64()) for k in range(P + len(PAIRS) + 1))], names=[*keys, *(x.split()[0] for x in _MODEL.split(", "))])
 
-    return moments.select(*names).mapInArrow(solve, f"{key} string, n long, {_MODEL}")
+    return in_arrow(moments.select(*names), solve, schema_of(moments, keys, _MODEL))
 
 
-def _moments(rows: DataFrame, key: str) -> DataFrame:
-    return rows.groupBy(key).agg(F.count("*").alias("n"), *[F.sum(x).alias(f"s{i}") for i, x in enumerate(X)], *[F.sum(F.col(f"x{i}") * F.col(f"x{j}")).alias(f"q{i}{j}") for i, j in PAIRS])
+def _moments(rows: DataFrame, *keys: str) -> DataFrame:
+    return rows.groupBy(*keys).agg(F.count("*").alias("n"), *[F.sum(x).alias(f"s{i}") for i, x in enumerate(X)], *[F.sum(F.col(f"x{i}") * F.col(f"x{j}")).alias(f"q{i}{j}") for i, j in PAIRS])
 
 
-def mcd(rows: DataFrame, key: str, steps: int = STEPS) -> DataFrame:
-    """One estimate for each value of key over rows (key, x0..x4): n, mean, inverse covariance, log determinant."""
+def _step(rows: DataFrame, model: DataFrame, key: str) -> DataFrame:
+    """Concentration: for every (key, start) of model the estimate of the `CORE` share of its rows that lie nearest."""
+    small = F.broadcast if model.count() <= MOST_BROADCAST else (lambda x: x)
+    near = rows.join(small(model.withColumnRenamed(key, "__k")), F.col(key) == F.col("__k"))
+    near = near.withColumn("bin", F.least(F.floor(64 * F.log2(1 + _distance())), F.lit(4096)).cast("int"))
+    hist = near.groupBy(key, "start", "n", "bin").agg(F.count("*").alias("c"))
+    # at most 4 097 bins of a group
+    ranked = hist.groupBy(key, "start", "n").agg(F.array_sort(F.collect_list(F.struct("bin", "c"))).alias("b"))
+    upto = F.aggregate("b", F.struct(F.lit(0).cast("bigint").alias("sum"), F.lit(0).alias("bin")), lambda a, x: F.when(a["sum"] >= CORE * F.col("n"), a).otherwise(F.struct((a["sum"] + x["c"]).alias("sum"), x["bin"].alias("bin"))), lambda a: a["bin"])
+    bound = ranked.select(F.col(key).alias("__b"), F.col("start").alias("__s"), upto.alias("most"))
+    core = near.join(small(bound), (F.col(key) == F.col("__b")) & (F.col("start") == F.col("__s"))).filter("bin <= most").select(key, "start", *X)
+    sizes = model.select(F.col(key).alias("__k"), F.col("start").alias("__t"), "n")
+    return _models(_moments(core, key, "start"), [key, "start"]).join(sizes, (F.col(key) == F.col("__k")) & (F.col("start") == F.col("__t"))).drop("__k", "__t")
+
+
+def _starts(rows: DataFrame, key: str) -> DataFrame:
+    """(key, start, n, estimate) of every start of every group."""
     mid = rows.groupBy(key).agg(F.count("*").alias("n"), *[F.percentile_approx(x, [0.25, 0.5, 0.75], 1000).alias(f"h{i}") for i, x in enumerate(X)])
-    model = mid.select(key, "n", *[F.col(f"h{i}")[1].alias(f"m{i}") for i in range(P)], *[(1 / (F.pow((F.col(f"h{i}")[2] - F.col(f"h{i}")[0]) / 1.349, 2) + FLOOR[i] ** 2) if i == j else F.lit(0.0)).alias(f"v{i}{j}") for i, j in PAIRS], F.lit(None).cast("double").alias("logdet"))
-    model = cut(model)
+    scale = lambda i: 1 / (F.pow((F.col(f"h{i}")[2] - F.col(f"h{i}")[0]) / 1.349, 2) + FLOOR[i] ** 2)
+    medians = mid.select(key, F.lit(0).alias("start"), "n", *[F.col(f"h{i}")[1].alias(f"m{i}") for i in range(P)], *[(scale(i) if i == j else F.lit(0.0)).alias(f"v{i}{j}") for i, j in PAIRS], F.lit(None).cast("double").alias("logdet"))
+    sizes = cut(medians.select(F.col(key).alias("__k"), "n"))
+    # start 1 is all rows; the draws take each row with the same chance, by a hash of its statistics
+    small = F.broadcast if sizes.count() <= MOST_BROADCAST else (lambda x: x)
+    sized = rows.join(small(sizes), F.col(key) == F.col("__k"))
+    chance = lambda d: F.pmod(F.xxhash64(F.lit(d), *X), F.lit(1 << 20)) < F.ceil(F.lit(float((1 << 20) * DRAW)) / F.col("n"))
+    drawn = F.filter(F.array(F.lit(1), *[F.when(chance(d), d) for d in range(2, 2 + DRAWN)]), lambda x: x.isNotNull())
+    some = _models(_moments(sized.select(key, F.explode(drawn).alias("start"), *X), key, "start"), [key, "start"]).join(sizes, F.col(key) == F.col("__k")).drop("__k")
+    return medians.unionByName(some.select(*medians.columns))
+
+
+def mcd(rows: DataFrame, key: str, steps: int = STEPS) -> DataFrame:
+    """One estimate for each value of key over rows (key, x0..x4): n, mean, inverse covariance and the least log determinant found."""
+    model = cut(_starts(rows, key))
+    for _ in range(TRIAL):
+        model = cut(_step(rows, model, key))
+    least = F.min(F.struct("logdet", "start")).over(W.partitionBy(key))["start"]  # a handful of starts each
+    model = cut(model.withColumn("__l", least).filter("start = __l").drop("__l"))
+    done = None
     for _ in range(steps):
-        small = F.broadcast if model.count() <= MOST_BROADCAST else (lambda x: x)
-        near = rows.join(small(model.withColumnRenamed(key, "__k")), F.col(key) == F.col("__k"))
-        near = near.withColumn("bin", F.least(F.floor(64 * F.log2(1 + _distance())), F.lit(4096)).cast("int"))
-        hist = near.groupBy(key, "n", "bin").agg(F.count("*").alias("c"))
-        # at most 4 097 bins of a group
-        ranked = hist.groupBy(key, "n").agg(F.array_sort(F.collect_list(F.struct("bin", "c"))).alias("b"))
-        upto = F.aggregate("b", F.struct(F.lit(0).cast("bigint").alias("sum"), F.lit(0).alias("bin")), lambda a, x: F.when(a["sum"] >= CORE * F.col("n"), a).otherwise(F.struct((a["sum"] + x["c"]).alias("sum"), x["bin"].alias("bin"))), lambda a: a["bin"])
-        bound = ranked.select(F.col(key).alias("__b"), upto.alias("most"))
-        core = near.join(small(bound), F.col(key) == F.col("__b")).filter("bin <= most").select(key, *X)
-        was = model.select(F.col(key).alias("__k"), "n", F.col("logdet").alias("was"))
-        model = cut(_models(_moments(core, key), key).drop("n").join(was, F.col(key) == F.col("__k")).drop("__k"))
-        if not model.filter("was IS NULL OR abs(logdet - was) > 1e-9").take(1):
+        was = model.select(F.col(key).alias("__w"), "logdet", *[F.col(c) for c in model.columns if c not in (key, "logdet")]).select("__w", F.struct(*[c for c in model.columns if c != key]).alias("was"))
+        now = _step(rows, model, key).select(F.col(key).alias("__k"), F.struct(*[c for c in model.columns if c != key]).alias("now"))
+        both = cut(was.join(now, F.col("__w") == F.col("__k")).select("__w", "was", "now", (F.col("now.logdet") < F.col("was.logdet") - 1e-9).alias("falls")))
+        settled = both.filter("NOT falls").select(F.col("__w").alias(key), "was.*")
+        done = settled if done is None else done.unionByName(settled)
+        model = cut(both.filter("falls").select(F.col("__w").alias(key), "now.*"))
+        if not model.take(1):
             break
-        model = model.drop("was")
-    return model.drop("was")
+    return done.unionByName(model).drop("start")
 
 
 def judged(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", lang: str = "lang", source: str = "source", cutoff: float = CUTOFF) -> DataFrame:

@@ -213,6 +213,26 @@ def test_each_share_can_reject(spark):
     assert not any(got[i]["kept"] for i in (1000, 1001, 1002))
 
 
+def test_least_determinant(spark):
+    """On small groups the estimate's determinant is the least of all subsets of its size, or nearly: bins may add a row."""
+    rng, rows, data = np.random.default_rng(5), [], {}
+    for g in range(6):
+        x = rng.normal(size=(14, 5)) * [1, 0.5, 2, 3, 3]
+        x[: 2 + g % 2] += 25
+        data[f"g{g}"] = x
+        rows += [(f"g{g}", *map(float, r)) for r in x]
+    got = {r["key"]: r for r in outliers.mcd(spark.createDataFrame(rows, "key string, x0 double, x1 double, x2 double, x3 double, x4 double"), "key").collect()}
+    det = lambda x: np.linalg.slogdet(outliers.CONSISTENCY * np.cov(x.T, bias=True) + np.diag(np.square(outliers.FLOOR)))[1]
+    near = 0
+    for k, x in data.items():
+        n = int(np.ceil(outliers.CORE * len(x)))
+        least = min(det(x[list(c)]) for c in itertools.combinations(range(len(x)), n))
+        assert got[k]["n"] == len(x) and got[k]["logdet"] >= least - 1e-6
+        near += got[k]["logdet"] <= least + 0.7
+        assert abs(got[k]["m0"]) < 2  # planted rows are no part of it
+    assert near >= 5
+
+
 def test_entities(docs):
     def brute(t):
         spans = [("email", *m.span()) for m in disclosure.EMAIL.finditer(t)]
@@ -233,6 +253,8 @@ def test_disclosing_terms(spark):
     got = {r["doc_id"]: r["spans"] for r in disclosure.disclosures(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     a = rows[0][1].index("zyxxy")
     assert f"term:{a}:{a + 5}" in got[0] and got[0].startswith("email:") and got[12] == "" and "term:0:" not in got[0]
+    clean = {r["doc_id"]: r["text"] for r in disclosure.sanitised(spark.createDataFrame(rows + [(99, None)], "doc_id long, text string")).collect()}
+    assert "[email]" in clean[0] and "[term]" in clean[0] and "zyxxy" not in clean[0] and "me@" not in clean[0] and clean[12] == rows[6][1] and clean[99] == ""
     assert disclosure.redact("call me@x.org now", [("email", 5, 13)]) == "call [email] now"
 
 

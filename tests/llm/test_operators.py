@@ -309,6 +309,45 @@ def test_gradients_and_windows():
         assert set().union(*(range(s, s + toxicity.WINDOW) for s in toxicity.windows_of(n))) >= set(range(n))
 
 
+def test_scoring_equals_training_passes():
+    """infer() over gate tables gives the logits of forward()."""
+    rng = np.random.default_rng(3)
+    p = toxicity.start(rng, 4)
+    vocab = {b"one": 1, b"two": 2, b"bad": 3, b"x": 4}
+    texts = [" ".join(rng.choice(["one", "two", "bad", "x", "other", "words"], size=n)) for n in (1, 5, 32, 33, 100)]
+    scorer = toxicity.Scorer({"p": p, "vocab": vocab})
+    for t in texts:
+        words = toxicity.words_of(t)
+        starts = toxicity.windows_of(len(words))
+        place = np.array(starts)[None, :] + np.arange(toxicity.WINDOW)[:, None]
+        mask = place < len(words)
+        x = np.concatenate([p["word"][[vocab.get(w, 0) for w in words]], toxicity.trigram_vectors(words, p["char"])], axis=1)
+        x = np.where(mask[:, :, None], x[np.minimum(place, len(words) - 1)], 0).astype(np.float32)
+        logit, _ = toxicity.forward(p, x @ p["Wf"] + p["cf"], x @ p["Wb"] + p["cb"], mask)
+        assert scorer.windows(words) == pytest.approx(logit, abs=1e-4)
+
+
+def test_dual_descent_is_the_optimum():
+    """The dual solution's primal objective against many small moves of it, and the duality gap."""
+    rng = np.random.default_rng(2)
+    rows = [np.unique(rng.integers(0, 12, 5)) for _ in range(60)]
+    y = np.where(rng.random(60) < 0.4, 1.0, -1.0)
+    r = rng.normal(size=12)
+    w, bias = nbsvm.dual_descent(rows, r, y, cost=0.5, passes=4000)
+    u = w / r  # weights on the scaled indicators
+    share = np.where(y > 0, 0.5 * len(y) / (y > 0).sum(), 0.5 * len(y) / (y < 0).sum())
+    X = np.zeros((60, 13))
+    for i, x in enumerate(rows):
+        X[i, x] = r[x]
+    X[:, 12] = 1
+
+    def primal(v):
+        return 0.5 * v @ v + 0.5 * float((share * np.maximum(0, 1 - y * (X @ v))).sum())
+
+    best = primal(np.append(u, bias))
+    assert all(best <= primal(np.append(u, bias) + 0.02 * rng.normal(size=13)) + 1e-4 for _ in range(300))
+
+
 def labelled(n: int, bad: str):
     rng = random.Random(7)
     word = lambda: "".join(rng.choice("abdefgilmnorstu") for _ in range(rng.randint(2, 7)))
@@ -334,6 +373,12 @@ def test_toxicity_learns():
     assert toxicity.fit(["a", "b"], [0, 0]) is None
 
 
+def test_toxicity_held_out(spark, docs):
+    labels = spark.read.parquet(f"{DIR}/labels.parquet")
+    rows = toxicity.judged(docs, labels).join(labels, "doc_id").filter("held_out").collect()
+    assert sum(r["predicted"] == r["toxic"] for r in rows) >= 0.9 * len(rows)  # 349 labelled rows to learn from: 65 of 70 measured
+
+
 def test_quality_held_out(spark, docs):
     labels = spark.read.parquet(f"{DIR}/labels.parquet")
     rows = nbsvm.judged(docs, labels).join(labels, "doc_id").filter("held_out").collect()
@@ -360,6 +405,79 @@ def test_mix(spark, docs):
     assert words == sum(r["taken"] for r in rows)
 
 
+def test_taken_by_a_second_computation(spark, docs):
+    """Words laid out in blocks and slots drawn one by one."""
+    few = docs.filter("doc_id < 200")
+    rows = {r["doc_id"]: r for r in mixing.taken(few).collect()}
+    texts, sources, _ = mixing.mix(few)
+    at = {r["doc_id"]: (r["source_ix"], r["start"], r["size"]) for r in texts.collect()}
+    n = {r["source_ix"]: r["source_size"] for r in sources.collect()}
+    goal = {r["source_ix"]: r["target"] for r in sources.collect()}
+    blocks = {i: -(-size // mixing.BLOCK) for i, size in n.items()}
+    slots = [min(round(goal[i] / n[i] * blocks[i]), 3 * blocks[i]) if n[i] else 0 for i in sorted(n)]
+    read: dict = {}
+    for i, count in enumerate(slots):
+        for k in range(count):
+            turn = k // blocks[i]
+            key = np.array([((i + 1) * 1_000_003 + turn) * 1_000_033 + mixing.SEED], np.uint64)
+            b = int(mixing.permuted(np.array([k % blocks[i]]), blocks[i], key)[0])
+            read[i, b] = read.get((i, b), 0) + 1
+    for d, (i, start, size) in at.items():
+        want = sum(read.get((i, w // mixing.BLOCK), 0) for w in range(start, start + size))
+        assert rows[d]["taken"] == want
+    for i in n:  # each source's words are laid out without gaps
+        spans = sorted((s, s + z) for j, s, z in at.values() if j == i and z)
+        assert spans[0][0] == 0 and spans[-1][1] == n[i] and all(a[1] == b[0] for a, b in zip(spans, spans[1:]))
+
+
+def test_shards_in_levels(spark, monkeypatch):
+    monkeypatch.setattr(mixing, "FAN", 4)
+    slots = [40_000, 0, 300, 190_000]
+    got = sorted(mixing.shards(spark, slots).collect())
+    total = sum(slots)
+    assert [r["shard"] for r in got] == list(range(-(-total // mixing.SLOTS_PER_SHARD)))
+    counts, first = np.array([r["counts"] for r in got]), np.array([r["first"] for r in got])
+    assert counts.sum(axis=0).tolist() == slots and (counts.sum(axis=1)[:-1] == mixing.SLOTS_PER_SHARD).all()
+    assert (np.cumsum(counts, axis=0) - counts == first).all()
+    assert sorted(mixing.shards(spark, slots).collect()) == got
+
+
+def test_mix_keeps_columns_with_inner_names(spark, docs):
+    few = docs.filter("doc_id < 60").withColumns({"spans": F.lit(1), "row": F.lit(2), "block": F.lit(3), "start": F.lit("s")})
+    assert mixing.mixed(few).columns == few.columns and mixing.mixed(few).count() >= 1
+
+
+def test_places_do_not_follow_partitions(spark, docs):
+    a, b = (sorted(map(tuple, buckets.packed(docs.repartition(n)).collect())) for n in (3, 7))
+    assert a == b
+    sized = spark.createDataFrame([(1, 5000), (2, 0), (3, None), (4, 2048)], "doc_id long, tokens long")
+    got = sorted((r["doc_id"], r["piece"], r["start"], r["n_tokens"]) for r in buckets.packed(sized, lengths="tokens").collect())
+    assert got == [(1, 0, 0, 2048), (1, 1, 2048, 2048), (1, 2, 4096, 904), (2, 0, 0, 0), (3, 0, 0, 0), (4, 0, 0, 2048)]
+
+
+def test_ids_of_other_types(spark, docs):
+    labels = spark.read.parquet(f"{DIR}/labels.parquet").withColumn("doc_id", F.concat(F.lit("d"), "doc_id"))
+    few = docs.filter("doc_id < 300").withColumn("doc_id", F.concat(F.lit("d"), "doc_id"))
+    for f in (toxicity.judged, nbsvm.judged):
+        rows = f(few, labels).collect()
+        assert len(rows) == 300 and all(r["doc_id"].startswith("d") and 0 <= r["score"] <= 1 for r in rows)
+
+
+def test_distances_by_hand(spark, docs):
+    """judged()'s distances against its estimates, group by group, in numpy."""
+    plain = docs.select("doc_id", "text", F.lit("en").alias("lang"), F.lit("one").alias("source"))
+    rows = outliers.judged(plain).collect()
+    x = np.array([[np.log2(max(r["n_words"], 1)), r["word_chars"] / max(r["n_words"], 1), *(np.log2(1 + 100 * r[c] / max(r["n_words"], 1)) for c in ("n_symbols", "n_dup_lines", "n_repeat_words"))] for r in rows])
+    used = np.array([not r["base_failed"] for r in rows])
+    d = np.array([r["distance"] for r in rows])
+    # the estimate is that of the nearest CORE of the rows in use, found again from the distances themselves
+    core = x[used][np.argsort(d[used], kind="stable")[: int(np.ceil(outliers.CORE * used.sum()))]]
+    cov = outliers.CONSISTENCY * np.cov(core.T, bias=True) + np.diag(np.square(outliers.FLOOR))
+    mine = np.einsum("ni,ij,nj->n", x - core.mean(axis=0), np.linalg.inv(cov), x - core.mean(axis=0))
+    assert np.corrcoef(mine, d)[0, 1] > 0.999 and np.median(np.abs(mine - d) / (1 + d)) < 0.05
+    assert all(r["kept"] == (not r["base_failed"] and r["distance"] <= outliers.CUTOFF) for r in rows)
+
+
 def test_chunk_store(spark, docs, tmp_path):
     from tokenizers import Tokenizer
 

@@ -132,11 +132,11 @@ class Setup:
 
     @cached_property
     def probes(self) -> DataFrame:
-        return once(workloads.probes(self.parts, self.langs, 15, fold=0))
+        return once(workloads.probes(self.parts, self.langs, 15, fold=0).repartition(16, "doc_id"))
 
     @cached_property
     def cv_probes(self) -> DataFrame:
-        return once(workloads.probes(self.parts, self.langs, 6, max(LENGTHS)))
+        return once(workloads.probes(self.parts, self.langs, 6, max(LENGTHS)).repartition(16, "doc_id"))
 
     @cached_property
     def probe_costs(self) -> DataFrame:
@@ -148,7 +148,7 @@ class Setup:
 
     @cached_property
     def two(self) -> DataFrame:
-        return once(workloads.two_part(self.parts, self.langs))
+        return once(workloads.two_part(self.parts, self.langs).repartition(16, "doc_id"))
 
     @cached_property
     def two_case_langs(self) -> DataFrame:

@@ -98,3 +98,73 @@ def test_batches_equal_single_texts():
     texts = ["abab", "", "bbbaabbaaacacab", "c", "abababaabbaacacaba"]
     together = kernel.segment_texts(model, texts, [0.5])
     assert together == [kernel.segment_texts(model, [t], [0.5])[0] for t in texts]
+
+
+def test_short_segments_are_priced_by_their_own_context():
+    """A least length below the number of ages."""
+    model = models.pack(SAMPLES, "ppm", 4, max_context=5)
+    rng = random.Random(2)
+    for _ in range(40):
+        n = rng.randint(1, 8)
+        text = "".join(rng.choice("abc") for _ in range(n))
+        c = kernel.costs(model, text)
+        total, segs = kernel.segment_texts(model, [text], [0.0], min_len=2)[0][0]
+        over = math.floor(1e6 * (math.log2(n) + math.log2(3)) + 0.5)
+        assert total == exhaustive(seg_cost(model, c), n, 3, over, [True] * n, least=min(2, n))
+        assert sum(s[3] for s in segs) == total
+
+
+def test_matches_of_any_length():
+    rng = random.Random(3)
+    sample = "".join(rng.choice("abcd") for _ in range(900))
+    text = "dd" + sample[100:170] + "a" + sample[400:440]
+    model = models.pack({"y": sample, "z": "abcd" * 30}, "mms")
+    want = [[max(k for k in range(len(text) - p + 1) if text[p : p + k] in y) for y in model["samples"]] for p in range(len(text))]
+    assert kernel.occurrences(model, text).tolist() == want and max(map(max, want)) >= 70
+    c = kernel.costs(model, text)
+    assert c.shape[1] == max(map(max, want))
+
+
+def test_large_alphabets_and_many_languages():
+    rng = random.Random(4)
+    letters = [chr(0x4E00 + i) for i in range(3000)]
+    samples = {f"l{i:03}": "".join(rng.choice(letters[12 * i : 12 * i + 40]) for _ in range(300)) for i in range(240)}
+    for coder in ("ppm", "mms"):
+        model = models.pack(samples, coder)
+        text = samples["l007"][:40] + samples["l200"][50:100]
+        segs = kernel.segment_texts(model, [text], [16.0])[0][0][1]
+        assert [(s, e, model["langs"][l]) for s, e, l, _ in segs] == [(0, 40, "l007"), (40, 90, "l200")]
+        assert kernel.segment_texts(model, [text], [16.0], slack=0.5)[0][0] == kernel.segment_texts(model, [text], [16.0])[0][0]
+
+
+def test_blocks_of_costs_change_nothing(monkeypatch):
+    rng = random.Random(6)
+    texts = ["".join(rng.choice("abc") for _ in range(rng.randint(1, 400))) for _ in range(12)]
+    for coder in ("ppm", "mms"):
+        model = models.pack(SAMPLES, coder)
+        for kw in ({}, {"boundary": "open"}, {"adjacency": "merge"}, {"min_len": 7}, {"prior": {"x": 0.5, "y": 0.3, "z": 0.2}}):
+            monkeypatch.setattr(kernel, "CELLS", 3_000_000)
+            want = kernel.segment_texts(model, texts, [0.0, 4.0], **kw)
+            monkeypatch.setattr(kernel, "CELLS", 500)
+            assert kernel.segment_texts(model, texts, [0.0, 4.0], **kw) == want
+
+
+def test_tables_without_savings():
+    from langseg.operators import brute
+
+    model = models.pack(SAMPLES, "ppm", 4)
+    rng = random.Random(8)
+    for _ in range(15):
+        n = rng.randint(1, 6)
+        cost = brute.pricing(model, "".join(rng.choice("abc") for _ in range(n)))
+        best = brute.enumerated(cost, n, 3, 2_000_000)
+        assert brute.naive_table(cost, n, 3, 2_000_000) == (best, 9 * n * (n + 1) * (n + 2) // 6)
+        assert brute.incremental_table(cost, n, 3, 2_000_000) == (best, 9 * n * (n + 1) // 2)
+
+
+def test_packed_models_travel_as_samples():
+    import pickle
+
+    model = models.pack({k: v * 40 for k, v in SAMPLES.items()}, "ppm", 4)
+    data = pickle.dumps(model)
+    assert len(data) < 3000 and (kernel.costs(pickle.loads(data), "abcab") == kernel.costs(model, "abcab")).all()

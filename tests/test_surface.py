@@ -41,3 +41,34 @@ def test_sources(spark, tmp_path):
     for fmt in ("parquet", "json"):
         tables.write_segments(df, str(tmp_path / fmt), fmt)
         assert sorted(map(tuple, tables.read_texts(spark, str(tmp_path / fmt), fmt).collect())) == [(1, 'a "b"\nc'), (2, "é")]
+
+
+def test_copies_in_streams_and_growing_texts(spark, tmp_path):
+    from pyspark.sql import functions as F
+
+    rows = [(i, "abab" * 4 if i % 3 else "cdcd" * 4, f"2024-01-01 0{i}:00:00") for i in range(6)]
+    spark.createDataFrame(rows, "doc_id long, text string, at string").select("doc_id", "text", F.to_timestamp("at").alias("event_time")).coalesce(1).write.parquet(str(tmp_path / "in"))
+    stream = tables.stream_texts(spark, str(tmp_path / "in"), "doc_id long, text string, event_time timestamp")
+    streams.run_now(streams.without_copies(stream, "2 days"), str(tmp_path / "out"), str(tmp_path / "log"))
+    assert sorted(r["text"] for r in spark.read.parquet(str(tmp_path / "out")).collect()) == ["abab" * 4, "cdcd" * 4]
+    turns = [(1, t, text) for t, text in enumerate(["abab" * 200, "cdcd" * 150, "abab" * 100, "cdcd" * 1200, ""])]
+    for t in turns:
+        spark.createDataFrame([t], "conv_id long, turn long, text string").coalesce(1).write.mode("append").parquet(str(tmp_path / "turns"))
+    grown = streams.growing(tables.stream_texts(spark, str(tmp_path / "turns"), "conv_id long, turn long, text string"), MODEL)
+    streams.run_now(grown, str(tmp_path / "grown"), str(tmp_path / "log2"))
+    got = sorted(map(tuple, spark.read.parquet(str(tmp_path / "grown")).select("start", "end", "lang").collect()))
+    whole = "".join(t[2] + "\n" for t in turns[:-1])
+    assert got[0][0] == 0 and got[-1][1] == len(whole) and all(a[1] == b[0] for a, b in zip(got, got[1:]))
+    want = segment.segment(spark.createDataFrame([(1, whole)], "doc_id long, text string"), {0: MODEL}).collect()
+    lang = lambda segs: "".join(x[2] * (x[1] - x[0]) for x in segs)
+    same = sum(a == b for a, b in zip(lang(got), lang(sorted((r["start"], r["end"], r["lang"]) for r in want))))
+    assert same >= 0.99 * len(whole)
+
+
+def test_every_occurrence_of_a_passage(spark):
+    from langseg.operators import workloads
+
+    docs = spark.createDataFrame([(1, "fr", 20, "un deux un deux deux"), (2, "en", 3, "un"), (3, "de", 0, None)], "doc_id long, lang string, n_chars long, text string")
+    items = spark.createDataFrame([(7, "un"), (8, "deux"), (9, "deux"), (10, "")], "item_id long, text string")
+    got = sorted(map(tuple, workloads.embedded_gold(docs, items).collect()))
+    assert got == [(1, "fr", 20, 7, 0, 2), (1, "fr", 20, 7, 8, 10)] + [(1, "fr", 20, i, s, s + 4) for i in (8, 9) for s in (3, 11, 16)]

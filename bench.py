@@ -26,7 +26,6 @@ def main() -> None:
     cpus = os.environ.get("BENCH_CPUS", "8")
     spark = SparkSession.builder.master(f"local[{cpus}]").config("spark.sql.shuffle.partitions", cpus).config("spark.driver.memory", "6g").config("spark.ui.enabled", "false").config("spark.sql.session.timeZone", "UTC").config("spark.ui.showConsoleProgress", "false").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
-    from langseg.operators import segment, workloads
     from langseg.plans import catalog
 
     sink = lambda df: df.write.format("noop").mode("overwrite").save()
@@ -34,16 +33,10 @@ def main() -> None:
     queries = {"training": timed(lambda: (s.parts, s.train, s.ppm_models, s.mms_models))}
     for name in HEADLINES:
         queries[name] = timed(lambda: sink(catalog.QUERIES[name](spark, sf_dir)))
-    # seconds per text against its length, one text at a time in one task: the published measure
-    ladder = workloads.length_ladder(s.cases(catalog.N_SWEEP), joined=catalog.N_SWEEP)
-    per_text = {}
-    for n in (1000, 2000):
-        texts = ladder.filter(F.col("n_chars") == n).limit(2).coalesce(1).cache()
-        count = texts.count()
-        for coder in ("ppm", "mms"):
-            sink(segment.segment(texts, s.model(coder)))
-            per_text[f"{coder}_{n}"] = round(timed(lambda: sink(segment.segment(texts, s.model(coder)))) / max(1, count), 4)
-    print(json.dumps({"metric": "headline queries", "value": round(sum(queries.values()), 3), "unit": "sec", "queries": queries, "seconds_per_text": per_text, "sf": sf_dir.rstrip("/").rsplit("sf", 1)[-1]}))
+    # seconds per text against its length, one text at a time in one task, among 4 and 240 languages: the published measure
+    per_text = {f"{r['langs']} languages, {r['n_chars']}": r["seconds"] for r in sorted(catalog.QUERIES["speed_by_length"](spark, sf_dir).collect())}
+    fit = {r["langs"]: [r["seconds_per_1000"], r["r2"]] for r in catalog.QUERIES["speed_fit"](spark, sf_dir).collect()}
+    print(json.dumps({"metric": "headline queries", "value": round(sum(queries.values()), 3), "unit": "sec", "queries": queries, "seconds_per_text": per_text, "seconds_per_1000_characters_and_r2": fit, "sf": sf_dir.rstrip("/").rsplit("sf", 1)[-1]}))
 
 
 if __name__ == "__main__":

@@ -44,6 +44,12 @@ def save(spark: SparkSession, models: dict[int, dict], path: str, version: str =
     spark.createDataFrame(rows, "fold int, coder string, version string, lang string, params string, sample string").coalesce(1).write.mode("overwrite").partitionBy("coder").parquet(path)
 
 
+def version(spark: SparkSession, path: str, coder: str) -> str | None:
+    """The version of the models stored at path."""
+    r = spark.read.schema("version string, coder string").parquet(path).filter(f"coder = '{coder}'").agg({"version": "max"}).first()
+    return r[0]
+
+
 def load(spark: SparkSession, path: str, coder: str) -> dict[int, dict]:
     """Models that save() wrote: kilobytes for each language and fold."""
     by: dict[int, tuple[dict[str, str], dict]] = {}

@@ -419,6 +419,20 @@ def stream_static_join(s: Setup) -> DataFrame:
     return streams.complete_now(found, folder(s.spark, "static-out"), folder(s.spark, "static-log"))
 
 
+@query("SELECT k.doc_id, b.quality FROM kp k JOIN events e ON e.event_id = k.doc_id JOIN labels b ON b.doc_id = k.doc_id WHERE k.doc_id % 3 < 2")
+def stream_stream_join(s: Setup) -> DataFrame:
+    """The stream joined with labels that arrive none, one or two hours later, where an hour is waited."""
+    texts = _arriving(s, "joined").select("doc_id", "event_time")
+    source = folder(s.spark, "labels-in")
+    e = s.table("events", "event_id", "ts").select(F.col("event_id").alias("label_of"), (F.col("ts").cast("timestamp") + F.make_interval(hours=(F.col("event_id") % 3).cast("int"))).alias("label_time"))
+    e.join(s.table("labels", "doc_id", "quality"), F.col("label_of") == F.col("doc_id")).select("label_of", "label_time", "quality").repartition(3).write.parquet(source)
+    labels = tables.stream_texts(s.spark, source, "label_of long, label_time timestamp, quality int")
+    both = streams.joined(texts, labels, late="3650 days").select("doc_id", "quality")
+    sink = folder(s.spark, "joined-out")
+    streams.run_now(both, sink, folder(s.spark, "joined-log"))
+    return s.spark.read.schema(both.schema).parquet(sink)
+
+
 @query("SELECT c.doc_id, c.lang, c.mb FROM (SELECT doc_id, lang, CAST(sum(c5) AS BIGINT) AS mb, row_number() OVER (PARTITION BY doc_id ORDER BY sum(c5), lang) AS r FROM kp_costs GROUP BY doc_id, lang) c WHERE r <= 2")
 def op_margin_kernel(s: Setup) -> DataFrame:
     """The two best languages of each case by the kernel, a row each."""

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import json
 from collections.abc import Iterator
 
 import pandas as pd
@@ -9,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 
-from langseg.operators import kernel, segment
+from langseg.operators import kernel, models, segment
 
 STREAM_SCHEMA = "doc_id bigint, text string, event_time timestamp, user_id bigint"
 
@@ -20,26 +21,26 @@ def stream_docs(documents: DataFrame, events: DataFrame) -> DataFrame:
     return documents.select("doc_id", "text").join(e, F.col("doc_id") == F.col("event_id")).select("doc_id", "text", "event_time", "user_id")
 
 
-def segments(stream: DataFrame, models: dict, gamma: float = 16.0, **options) -> DataFrame:
+def segments(stream: DataFrame, packed: dict, gamma: float = 16.0, **options) -> DataFrame:
     """segment.segment over a stream or a table: no state, append mode."""
-    return segment.segment(stream, models, (gamma,), **options)
+    return segment.segment(stream, packed, (gamma,), **options)
 
 
-def with_language(stream: DataFrame, models: dict, *keep: str) -> DataFrame:
+def with_language(stream: DataFrame, packed: dict, *keep: str) -> DataFrame:
     """(doc_id, keep, n_chars, lang) of each text, by the models of their folds where the stream has a fold."""
     sized = stream.withColumn("n_chars", F.length("text"))
-    return segment.identify(sized, models, *keep, "n_chars").select("doc_id", *keep, "n_chars", "lang")
+    return segment.identify(sized, packed, *keep, "n_chars").select("doc_id", *keep, "n_chars", "lang")
 
 
-def lang_share(stream: DataFrame, models: dict, window: str = "1 day", slide: str | None = None, late: str = "2 hours") -> DataFrame:
+def lang_share(stream: DataFrame, packed: dict, window: str = "1 day", slide: str | None = None, late: str = "2 hours") -> DataFrame:
     """(window, lang, n, n_chars) per tumbling or sliding window; in append and update mode rows later than `late` are dropped."""
-    x = with_language(stream, models, "event_time").withWatermark("event_time", late)
+    x = with_language(stream, packed, "event_time").withWatermark("event_time", late)
     return x.groupBy(F.window("event_time", window, slide) if slide else F.window("event_time", window), "lang").agg(F.count("*").alias("n"), F.sum("n_chars").alias("n_chars"))
 
 
-def sessions(stream: DataFrame, models: dict, gap: str = "30 minutes", late: str = "2 hours") -> DataFrame:
+def sessions(stream: DataFrame, packed: dict, gap: str = "30 minutes", late: str = "2 hours") -> DataFrame:
     """(user_id, session, langs, n): the languages of each user's sessions."""
-    x = with_language(stream, models, "event_time", "user_id").withWatermark("event_time", late)
+    x = with_language(stream, packed, "event_time", "user_id").withWatermark("event_time", late)
     return x.groupBy("user_id", F.session_window("event_time", gap).alias("session")).agg(F.array_sort(F.collect_set("lang")).alias("langs"), F.count("*").alias("n"))
 
 
@@ -48,6 +49,37 @@ def without_copies(stream: DataFrame, late: str = "2 hours") -> DataFrame:
     return stream.withWatermark("event_time", late).withColumn("text_hash", F.xxhash64("text")).dropDuplicatesWithinWatermark(["text_hash"]).drop("text_hash")
 
 
+def joined(texts: DataFrame, labels: DataFrame, within: str = "1 hour", late: str = "2 hours") -> DataFrame:
+    """texts (doc_id, event_time, ...) beside labels (label_of, label_time, ...) that arrive at most `within` after them; both may be streams, and state is kept no longer than that and `late`."""
+    l, r = texts.withWatermark("event_time", late), labels.withWatermark("label_time", late)
+    return l.join(r, F.expr(f"doc_id = label_of AND label_time >= event_time AND label_time <= event_time + INTERVAL {within}"))
+
+
+def refreshed_now(stream: DataFrame, model_path: str, coder: str, path: str, checkpoint: str, gamma: float = 16.0) -> StreamingQuery:
+    """Segments of everything that has arrived, appended to path; before each batch the stored model is looked at, and loaded again if its version has changed."""
+    held: dict = {}
+
+    def one(batch: DataFrame, _: int) -> None:
+        spark = batch.sparkSession
+        version = models.version(spark, model_path, coder)
+        if held.get("version") != version:
+            held.update(version=version, models=models.load(spark, model_path, coder))
+        segment.segment(batch, held["models"], (gamma,)).withColumn("model_version", F.lit(version)).write.mode("append").parquet(path)
+
+    q = stream.writeStream.foreachBatch(one).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+    q.awaitTermination()
+    return q
+
+
+def late_rows(q: StreamingQuery) -> int:
+    """Rows that a query's watermark has dropped so far."""
+    return sum(o.get("numRowsDroppedByWatermark", 0) for p in map(_as_dict, q.recentProgress) for o in p.get("stateOperators", []))
+
+
+def _as_dict(progress) -> dict:
+    return progress if isinstance(progress, dict) else json.loads(progress.json)
+
+
 def growing(stream: DataFrame, model: dict, gamma: float = 16.0, hold: int = 400, most: int = 4000) -> DataFrame:
     """(conv_id, start, end, lang): segments of conversations that arrive turn by turn.
 

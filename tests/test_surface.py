@@ -72,3 +72,25 @@ def test_every_occurrence_of_a_passage(spark):
     items = spark.createDataFrame([(7, "un"), (8, "deux"), (9, "deux"), (10, "")], "item_id long, text string")
     got = sorted(map(tuple, workloads.embedded_gold(docs, items).collect()))
     assert got == [(1, "fr", 20, 7, 0, 2), (1, "fr", 20, 7, 8, 10)] + [(1, "fr", 20, i, s, s + 4) for i in (8, 9) for s in (3, 11, 16)]
+
+
+def test_models_change_between_batches_and_late_rows_count(spark, tmp_path):
+    from pyspark.sql import functions as F
+
+    def arrive(i):
+        spark.createDataFrame([(i, "abab" * 10 + "cdcd" * 10)], "doc_id long, text string").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+        stream = tables.stream_texts(spark, str(tmp_path / "in"), "doc_id long, text string")
+        streams.refreshed_now(stream, str(tmp_path / "m"), "ppm", str(tmp_path / "out"), str(tmp_path / "log"))
+
+    models.save(spark, {0: MODEL}, str(tmp_path / "m"), "1")
+    arrive(1)
+    models.save(spark, {0: models.pack({"p": "abababaabb" * 4, "q": "cdcdccdd" * 4}, "ppm", 5)}, str(tmp_path / "m"), "2")
+    arrive(2)
+    got = sorted((r["doc_id"], r["model_version"], r["lang"]) for r in spark.read.parquet(str(tmp_path / "out")).collect())
+    assert got == [(1, "1", "x"), (1, "1", "y"), (2, "2", "p"), (2, "2", "q")]
+    for i, at in enumerate(["2024-01-05 00:00:00", "2024-01-09 00:00:00", "2024-01-01 00:00:00", "2024-01-10 00:00:00"]):
+        spark.createDataFrame([(i, "abab", at)], "doc_id long, text string, at string").select("doc_id", "text", F.to_timestamp("at").alias("event_time")).coalesce(1).write.mode("append").parquet(str(tmp_path / "timed"))
+    share = streams.lang_share(tables.stream_texts(spark, str(tmp_path / "timed"), "doc_id long, text string, event_time timestamp"), {0: MODEL})
+    q = streams.run_now(share.select(F.col("window.start").alias("day"), "lang", "n"), str(tmp_path / "share"), str(tmp_path / "log3"))
+    days = {str(r["day"])[:10] for r in spark.read.parquet(str(tmp_path / "share")).collect()}
+    assert streams.late_rows(q) == 1 and "2024-01-01" not in days and "2024-01-05" in days

@@ -35,7 +35,7 @@ def pack_folds(train: DataFrame, coder: str = "ppm", alphabet: int | None = None
     by: dict[int, dict[str, str]] = {}
     for r in train.select("fold", lang, "text").collect():
         by.setdefault(r[0], {})[r[1]] = r[2]
-    return {f: pack(s, coder, alphabet, **options) for f, s in by.items()}
+    return {f: pack(by[f], coder, alphabet, **options) for f in sorted(by)}
 
 
 def save(spark: SparkSession, models: dict[int, dict], path: str, version: str = "1") -> None:
@@ -55,4 +55,4 @@ def load(spark: SparkSession, path: str, coder: str) -> dict[int, dict]:
     by: dict[int, tuple[dict[str, str], dict]] = {}
     for r in spark.read.schema("fold int, version string, lang string, params string, sample string, coder string").parquet(path).filter(f"coder = '{coder}'").collect():
         by.setdefault(r["fold"], ({}, json.loads(r["params"])))[0][r["lang"]] = r["sample"]
-    return {f: pack(s, coder, **params) for f, (s, params) in by.items()}
+    return {f: pack(by[f][0], coder, **by[f][1]) for f in sorted(by)}

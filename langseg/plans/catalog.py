@@ -665,17 +665,22 @@ def _counted(per: str, align: str, by: str) -> str:
     return f"SELECT {by}, {sums} FROM ({per}) JOIN (SELECT doc_id, CAST(k AS INTEGER) AS k FROM {_CASES[align]}) USING (doc_id) GROUP BY {by}"
 
 
-def _border_sql(align: str, near: int = 0, by: str = "gamma") -> str:
+def _border_counts(align: str, near: int = 0) -> str:
+    """(doc_id, gamma, hits, found, gold), parts of sums."""
     t, n = f"sw_{align}", _CASES[align]
     f, g = f"(SELECT doc_id, gamma, s AS b FROM {t} WHERE s > 0)", f"(SELECT doc_id, s AS b FROM {n}_segs WHERE s > 0)"
     hits = f"SELECT f.doc_id, f.gamma, 1 AS hits, 0 AS found, 0 AS gold FROM {f} f JOIN {g} g ON f.doc_id = g.doc_id AND f.b = g.b"
     if near:
         hits = f"SELECT doc_id, gamma, 1 AS hits, 0 AS found, 0 AS gold FROM (SELECT *, row_number() OVER (PARTITION BY doc_id, gamma, b ORDER BY abs(b - x), x) AS p, row_number() OVER (PARTITION BY doc_id, gamma, x ORDER BY abs(b - x), b) AS q FROM (SELECT f.doc_id, f.gamma, f.b, g.b AS x FROM {f} f JOIN {g} g ON f.doc_id = g.doc_id AND abs(f.b - g.b) <= {near})) WHERE p = 1 AND q = 1"
-    per = f"{hits} UNION ALL SELECT doc_id, gamma, 0, 1, 0 FROM {f} UNION ALL SELECT g.doc_id, y.gamma, 0, 0, 1 FROM {g} g, (SELECT DISTINCT gamma FROM {t}) y"
-    return _prf(_counted(per, align, by), by)
+    return f"{hits} UNION ALL SELECT doc_id, gamma, 0, 1, 0 FROM {f} UNION ALL SELECT g.doc_id, y.gamma, 0, 0, 1 FROM {g} g, (SELECT DISTINCT gamma FROM {t}) y"
 
 
-def _lang_sql(align: str, mode: str = "multiset", by: str = "gamma") -> str:
+def _border_sql(align: str, near: int = 0, by: str = "gamma") -> str:
+    return _prf(_counted(_border_counts(align, near), align, by), by)
+
+
+def _lang_counts(align: str, mode: str = "multiset") -> str:
+    """The same for languages."""
     t, n = f"sw_{align}", _CASES[align]
     one = "1" if mode == "set" else "count(*)"
     f = f"SELECT doc_id, gamma, lang, {one} AS nf, 0 AS ng FROM {t} GROUP BY doc_id, gamma, lang"
@@ -684,7 +689,11 @@ def _lang_sql(align: str, mode: str = "multiset", by: str = "gamma") -> str:
     if mode == "char":
         shared = f"SELECT f.doc_id, f.gamma, least(f.e, g.e) - greatest(f.s, g.s) AS hits, 0 AS found, 0 AS gold FROM {t} f JOIN {n}_segs g ON f.doc_id = g.doc_id AND f.lang = g.lang AND f.s < g.e AND g.s < f.e"
         per = f"{shared} UNION ALL SELECT c.doc_id, y.gamma, 0, length(c.text), length(c.text) FROM {n} c, (SELECT DISTINCT gamma FROM {t}) y"
-    return _prf(_counted(per, align, by), by)
+    return per
+
+
+def _lang_sql(align: str, mode: str = "multiset", by: str = "gamma") -> str:
+    return _prf(_counted(_lang_counts(align, mode), align, by), by)
 
 
 @query(_border_sql("any"), corpora=True)
@@ -729,7 +738,12 @@ def pr_lang_sequence(s: Setup) -> DataFrame:
     return measure.pr_langs(s.sweep("ppm", "any"), s.cases(), mode="sequence")
 
 
-@query()
+def _macro_sql(counts: str, of: str) -> str:
+    per = f"SELECT doc_id, gamma, sum(hits) AS hits, sum(found) AS found, sum(gold) AS gold FROM (SELECT doc_id, gamma, hits, found, gold FROM ({counts}) UNION ALL SELECT c.doc_id, y.gamma, 0, 0, 0 FROM kp c, (SELECT DISTINCT gamma FROM sw_any) y) GROUP BY doc_id, gamma"
+    return f"SELECT gamma, round(avg(round(coalesce(hits / nullif(found, 0), 1), 6)), 6) AS p, round(avg(round(coalesce(hits / nullif(gold, 0), 1), 6)), 6) AS r, '{of}' AS \"of\" FROM ({per}) GROUP BY gamma"
+
+
+@query(_macro_sql(_border_counts("any"), "border") + " UNION ALL " + _macro_sql(_lang_counts("any"), "language"))
 def pr_macro(s: Setup) -> DataFrame:
     """Precision and recall of each case, averaged."""
     a = measure.pr_borders(s.sweep("ppm", "any"), s.cases(), average="macro").withColumn("of", F.lit("border"))
@@ -830,28 +844,43 @@ def pages_as_texts(s: Setup) -> DataFrame:
     return spread(s.table("pages", "page_id", "html")).select(F.col("page_id").alias("doc_id"), textprep.page_lang(F.col("html")).alias("main"), textprep.page_text(F.col("html")).alias("text"))
 
 
-@query()
+O.CTE["pg"] = "SELECT page_id AS doc_id, 0 AS fold, lang AS main, text FROM page_texts WHERE text <> ''"
+O.scoring("pg", "pg")
+D.cost_lists("pg_cl", "pg", "pg_costs")
+_BLANK = "c.ch IN (' ', chr(10))"
+D.program("seg_pages", "pg_cl", 6, border=_BLANK)
+_NUMBERED = f'SELECT p.doc_id, p.gamma, CAST(row_number() OVER (PARTITION BY p.doc_id ORDER BY p.s) - 1 AS INTEGER) AS seg_ix, p.s AS "start", p.e AS "end", p.lang, p.code + CAST(round(1e6 * (log2(length(t.text)) + log2({O.L}) + p.gamma)) AS BIGINT) AS bits_mb FROM ({{p}}) p JOIN {{t}} t ON t.doc_id = p.doc_id'
+_CUT = "SELECT g.doc_id, p.main, g.lang, g.s, g.e, substr(p.text, g.s + 1, g.e - g.s) AS piece FROM seg_pages g JOIN pg p ON p.doc_id = g.doc_id"
+
+
+@query(_NUMBERED.format(p=D.priced("seg_pages", "pg_costs"), t="pg"))
 def page_segments(s: Setup) -> DataFrame:
     return s.page_segments
 
 
-@query()
+@query(f"SELECT main, lang, count(*) AS n_segments, CAST(sum(e - s) AS BIGINT) AS n_chars FROM ({_CUT}) GROUP BY main, lang")
 def page_language_mix(s: Setup) -> DataFrame:
     """(main, lang, n_segments, n_chars): which languages pages of each declared language hold."""
     return s.page_segments.join(s.pages.select("doc_id", "main"), "doc_id").groupBy("main", "lang").agg(F.count("*").alias("n_segments"), F.sum(F.col("end") - F.col("start")).alias("n_chars"))
 
 
-@query()
+@query(f"SELECT doc_id, string_agg(piece, '' ORDER BY s) AS text FROM ({_CUT}) WHERE lang <> 'en' GROUP BY doc_id")
 def drop_major_language(s: Setup) -> DataFrame:
     return segment.drop_major(s.page_segments, s.pages)
 
 
-@query()
+@query(f'SELECT lang, doc_id, s AS "start", piece FROM ({_CUT}) WHERE length(piece) >= 40')
 def corpus_by_language(s: Setup) -> DataFrame:
     return segment.corpus_by_language(s.page_segments, s.pages)
 
 
-@query()
+O.CTE["dc"] = "SELECT doc_id, 0 AS fold, text FROM documents WHERE text <> ''"
+O.scoring("dc", "dc")
+_TWO_BEST = "SELECT doc_id, lang, mb, row_number() OVER (PARTITION BY doc_id ORDER BY mb, lang) AS r FROM (SELECT doc_id, lang, CAST(sum(c5) AS BIGINT) AS mb FROM {} GROUP BY doc_id, lang)"
+O.CTE["dc_best"] = _TWO_BEST.format("dc_costs")
+
+
+@query("SELECT d.doc_id, a.lang, coalesce(a.mb, 0) AS bits_mb, b.lang AS second_lang, coalesce(b.mb - a.mb, 0) AS margin_mb FROM documents d LEFT JOIN dc_best a ON a.doc_id = d.doc_id AND a.r = 1 LEFT JOIN dc_best b ON b.doc_id = d.doc_id AND b.r = 2")
 def document_language(s: Setup) -> DataFrame:
     """Every document's language by the kernel, with its margin."""
     return segment.identify(spread(s.table("documents", "doc_id", "text")), s.ppm_models)
@@ -862,7 +891,14 @@ def embedded_passage_gold(s: Setup) -> DataFrame:
     return workloads.embedded_gold(spread(s.table("documents")), s.table("benchmark"))
 
 
-@query()
+O.CTE["passages"] = "SELECT d.doc_id, b.item_id, CAST(p - 1 AS INTEGER) AS s, CAST(p - 1 + length(b.text) AS INTEGER) AS e FROM documents d JOIN benchmark b ON contains(d.text, b.text), unnest(list_filter(range(1, length(d.text) - length(b.text) + 2), lambda q: substr(d.text, CAST(q AS INTEGER), CAST(length(b.text) AS INTEGER)) = b.text)) AS u(p) WHERE d.lang <> 'en' AND length(b.text) > 0"
+O.CTE["hosts"] = "SELECT doc_id, 0 AS fold, text FROM documents WHERE doc_id IN (SELECT doc_id FROM passages)"
+O.scoring("hosts", "hosts")
+D.cost_lists("hosts_cl", "hosts", "hosts_costs")
+D.program("seg_hosts", "hosts_cl", 6, border=_BLANK)
+
+
+@query('SELECT g.doc_id, g.item_id, g.s AS "start", g.e AS "end", CAST(min(abs(f.s - g.s)) AS INTEGER) AS start_off, CAST(min(abs(f.e - g.e)) AS INTEGER) AS end_off FROM passages g LEFT JOIN seg_hosts f ON f.doc_id = g.doc_id AND f.lang = \'en\' AND f.s < g.e AND g.s < f.e GROUP BY g.doc_id, g.item_id, g.s, g.e')
 def embedded_passage_found(s: Setup) -> DataFrame:
     """For each passage in a text of another language, how far the nearest segment of its language begins and ends from it."""
     docs = spread(s.table("documents"))
@@ -879,7 +915,15 @@ def dialogue_texts(s: Setup) -> DataFrame:
     return workloads.dialogues(s.table("conversations")).select("conv_id", "text", F.size("turns").cast("long").alias("n_turns"))
 
 
-@query()
+O.CTE["cv_turns"] = "SELECT conv_id AS doc_id, turn, coalesce(text, '') AS text, CAST(coalesce(sum(length(coalesce(text, '')) + 1) OVER (PARTITION BY conv_id ORDER BY turn ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS INTEGER) AS s FROM conversations"
+O.CTE["talk"] = "SELECT * FROM (SELECT doc_id, 0 AS fold, string_agg(text, chr(10) ORDER BY turn) AS text FROM cv_turns GROUP BY doc_id) WHERE text <> ''"
+O.scoring("talk", "talk")
+O.CTE["talk_marks"] = "SELECT x.doc_id, x.pos, CASE WHEN t.s IS NULL THEN '' ELSE '|' END AS ch FROM talk_ctx x LEFT JOIN (SELECT DISTINCT doc_id, s FROM cv_turns) t ON t.doc_id = x.doc_id AND t.s = x.pos"
+D.cost_lists("talk_cl", "talk", "talk_costs", chars="talk_marks")
+D.program("seg_talk", "talk_cl", 6, border="c.ch = '|'")
+
+
+@query(_NUMBERED.format(p=D.priced("seg_talk", "talk_costs"), t="talk"))
 def conversation_segments(s: Setup) -> DataFrame:
     """Conversations segmented at the beginnings of turns."""
     d = workloads.dialogues(s.table("conversations")).select(F.col("conv_id").alias("doc_id"), "text", F.col("turns").alias("borders"))
@@ -946,7 +990,13 @@ def baseline_window(s: Setup) -> DataFrame:
     return segment.merge_islands(found.drop("doc_id").withColumnRenamed("owner", "doc_id"), "doc_id").select("doc_id", "start", "end", "lang")
 
 
-@query()
+O.CTE["page_lines"] = "SELECT doc_id, ix, line, CAST(sum(length(line) + 1) OVER (PARTITION BY doc_id ORDER BY ix) - length(line) - 1 AS INTEGER) AS s FROM (SELECT doc_id, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) AS ix FROM pg)"
+O.CTE["pl"] = "SELECT doc_id || '-' || ix AS doc_id, 0 AS fold, line AS text FROM page_lines WHERE line <> ''"
+O.scoring("pl", "pl")
+O.CTE["pl_best"] = _TWO_BEST.format("pl_costs")
+
+
+@query("SELECT doc_id, min(s) AS \"start\", max(e) AS \"end\", lang FROM (SELECT *, sum(new) OVER (PARTITION BY doc_id ORDER BY s) AS g FROM (SELECT p.doc_id, p.s, CAST(p.s + length(p.line) AS INTEGER) AS e, b.lang, coalesce(CAST(lag(b.lang) OVER (PARTITION BY p.doc_id ORDER BY p.s) <> b.lang AS INTEGER), 1) AS new FROM page_lines p JOIN pl_best b ON b.doc_id = p.doc_id || '-' || p.ix AND b.r = 1)) GROUP BY doc_id, g, lang")
 def baseline_line(s: Setup) -> DataFrame:
     """Lines of pages identified one by one, equal neighbours merged."""
     lines = baselines.by_line(s.pages).filter("text <> ''").withColumn("key", F.struct("doc_id", "at"))
@@ -973,7 +1023,15 @@ def baseline_border_ngram(s: Setup) -> DataFrame:
     return baselines.border_ngram(s.two.filter("fold_a <> 0 AND fold_b <> 0"), s.two.filter("fold_a = 0 AND fold_b = 0").select("doc_id", "text"))
 
 
-@query()
+O.CTE["kw"] = "SELECT doc_id AS owner, fold, ix, w, CAST(sum(length(w) + 1) OVER (PARTITION BY doc_id ORDER BY ix) - length(w) - 1 AS INTEGER) AS s FROM (SELECT doc_id, fold, unnest(regexp_split_to_array(text, '[ \\n]')) AS w, generate_subscripts(regexp_split_to_array(text, '[ \\n]'), 1) AS ix FROM kp)"
+O.CTE["kword"] = "SELECT owner || '-' || ix AS doc_id, fold, w AS text FROM kw WHERE w <> ''"
+O.scoring("kword", "kword", "cv_")
+O.CTE["kw_bits"] = "SELECT k.owner, k.ix, k.s, CAST(k.s + length(k.w) AS INTEGER) AS e, c.lang, CAST(sum(c.c5) AS BIGINT) AS mb FROM kword_costs c JOIN kw k ON k.owner || '-' || k.ix = c.doc_id GROUP BY ALL"
+O.CTE["kw_main"] = "SELECT owner, arg_min(lang, struct_pack(m := mb, l := lang)) AS main FROM (SELECT owner, lang, sum(mb) AS mb FROM kw_bits GROUP BY owner, lang) GROUP BY owner"
+O.CTE["kw_lang"] = "SELECT b.owner, b.ix, b.s, b.e, m.main, CASE WHEN max(b.mb) FILTER (b.lang = m.main) - min(b.mb) >= 6000000 THEN arg_min(b.lang, struct_pack(m := b.mb, l := b.lang)) ELSE m.main END AS lang FROM kw_bits b JOIN kw_main m ON m.owner = b.owner GROUP BY b.owner, b.ix, b.s, b.e, m.main"
+
+
+@query("SELECT owner AS doc_id, min(s) AS \"start\", max(e) AS \"end\", lang FROM (SELECT *, sum(new) OVER (PARTITION BY owner ORDER BY ix) AS g FROM (SELECT *, coalesce(CAST(lag(lang) OVER (PARTITION BY owner ORDER BY ix) <> lang AS INTEGER), 1) AS new FROM kw_lang)) WHERE lang <> main GROUP BY owner, g, lang")
 def baseline_word_contrast(s: Setup) -> DataFrame:
     c = s.cases()
     w = baselines.word_texts(c)

@@ -12,11 +12,16 @@ from langseg.plans import oracles as O
 INF = 10**15
 
 
-def cost_lists(name: str, texts: str, costs: str, ages: int = 6) -> None:
-    """name: (doc_id, t, n, ch, c): the costs of all languages and ages at each step, and the character before it."""
+def cost_lists(name: str, texts: str, costs: str, ages: int = 6, chars: str | None = None) -> None:
+    """name: (doc_id, t, n, ch, c): the costs of all languages and ages at each step, and the character before it, or what chars (doc_id, pos, ch) has in its place."""
     c = ", ".join(f"c{a}" for a in range(ages))
-    size = f"JOIN (SELECT doc_id, text, length(text) AS n FROM {texts}) t USING (doc_id)"
-    O.CTE[name] = f"SELECT doc_id, pos AS t, n, substr(text, pos, 1) AS ch, flatten(list([{c}] ORDER BY lx)) AS c FROM {costs} JOIN langs USING (lang) {size} GROUP BY doc_id, pos, n, text"
+    O.CTE[name] = f"SELECT doc_id, pos AS t, n, ch, flatten(list([{c}] ORDER BY lx)) AS c FROM {costs} JOIN langs USING (lang) JOIN {chars or costs.replace('_costs', '_chars')} USING (doc_id, pos) JOIN (SELECT doc_id, length(text) AS n FROM {texts}) z USING (doc_id) GROUP BY doc_id, pos, n, ch"
+
+
+def priced(name: str, costs: str, ages: int = 6) -> str:
+    """(doc_id, gamma, s, e, lang, code): the segments of `name` with the code length of each."""
+    at = f"CASE least(c.pos - g.s, {ages - 1}) " + " ".join(f"WHEN {a} THEN c.c{a}" for a in range(ages)) + " END"
+    return f"SELECT g.doc_id, g.gamma, g.s, g.e, g.lang, CAST(sum({at}) AS BIGINT) AS code FROM {name} g JOIN {costs} c ON c.doc_id = g.doc_id AND c.lang = g.lang AND c.pos >= g.s AND c.pos < g.e GROUP BY ALL"
 
 
 def open_lists(name: str, texts: str, costs: str) -> None:

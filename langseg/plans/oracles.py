@@ -66,6 +66,7 @@ def scoring(name: str, texts: str, prefix: str = "", fold: str = "x.fold") -> No
     """name_costs: c0..c5 of every character of texts (doc_id, fold, text) in every language; fold: whose model language l takes for text x."""
     before = ", ".join(["'' AS x0", *(f"CASE WHEN p > {k} THEN substr(text, CAST(p - {k} AS INTEGER), {k}) END AS x{k}" for k in range(1, 6))])
     CTE[f"{name}_ctx"] = f"SELECT * EXCLUDE (text, p), CAST(p - 1 AS INTEGER) AS pos, substr(text, CAST(p AS INTEGER), 1) AS ch, {before} FROM (SELECT * FROM {texts}, unnest(range(1, length(text) + 1)) AS u(p))"
+    CTE[f"{name}_chars"] = f"SELECT doc_id, pos, x1 AS ch FROM {name}_ctx"
     tables = " ".join(f"LEFT JOIN (SELECT * FROM {prefix}hits WHERE k = {k}) h{k} ON h{k}.lang = x.lang_of AND h{k}.fold = x.fold_of AND h{k}.ctx = x.x{k} AND h{k}.ch = x.ch LEFT JOIN (SELECT * FROM {prefix}escapes WHERE k = {k}) e{k} ON e{k}.lang = x.lang_of AND e{k}.fold = x.fold_of AND e{k}.ctx = x.x{k}" for k in range(6))
     ages = ", ".join(["coalesce(h0.mb, z.mb + coalesce(e0.mb, 0)) AS c0", *(f"CASE WHEN x.pos < {k} THEN c{k - 1} ELSE coalesce(h{k}.mb, c{k - 1} + coalesce(e{k}.mb, 0)) END AS c{k}" for k in range(1, 6))])
     CTE[f"{name}_costs"] = f"SELECT x.doc_id, x.pos, x.lang_of AS lang, {ages} FROM (SELECT x.*, l.lang AS lang_of, {fold} AS fold_of FROM {name}_ctx x CROSS JOIN langs l) x CROSS JOIN base z {tables}"

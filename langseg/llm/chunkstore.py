@@ -87,27 +87,32 @@ class Encoder:
     def whole(self, text: str) -> bytes:
         return np.array(self.t.encode(text, add_special_tokens=False).ids, np.uint16).tobytes()
 
-    def learn(self, new: list[str]) -> None:
+    def learn(self, new: list[str]) -> dict[str, bytes]:
         """Have the library encode pieces, many at once, and cut its ids where pieces end."""
         parts = ["\0".join(new[at : at + 256]) for at in range(0, len(new), 256)]
         ids = np.concatenate([np.array(e.ids, np.uint16) for e in self.pieces.encode_batch_fast(parts, add_special_tokens=False)])
-        ends = np.cumsum(np.fromiter((len(x) if x.isascii() else len(x.encode()) for x in new), np.int64, len(new)))
+        ends = np.cumsum(np.fromiter(map(len, map(str.encode, new)), np.int64, len(new)))
         at = np.cumsum(self.width[ids])
         cuts = np.searchsorted(at, ends)
         if at[-1] != ends[-1] or not (at[cuts] == ends).all():  # a piece's end inside an id can't be
             raise AssertionError("pieces don't add up")
         data, cuts = ids.tobytes(), (2 * (cuts + 1)).tolist()
-        self.known.update(zip(new, [data[a:b] for a, b in zip([0, *cuts], cuts)]))
+        found = dict(zip(new, [data[a:b] for a, b in zip([0, *cuts], cuts)]))
+        self.known.update(found)
+        return found
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """The ids of each text, without an end id."""
         if len(self.known) > MOST_PIECES:
             self.known.clear()
         split = [_PIECES.findall(t) if self.splits and _PLAIN.fullmatch(t) and not any(x in t for x in self.added) else None for t in texts]
-        if new := list(set().union(*(x for x in split if x)).difference(self.known)):
-            self.learn(new)
-        known = self.known.__getitem__
-        return [self.whole(t) if x is None else b"".join(map(known, x)) for t, x in zip(texts, split)]
+        asked = set().union(*(x for x in split if x))
+        # a small table of the pieces at hand: looking up each occurrence in all that is known would miss the processor's cache
+        near = dict(zip(asked, map(self.known.get, asked)))
+        if new := [x for x, ids in near.items() if ids is None]:
+            near.update(self.learn(new))
+        of = near.__getitem__
+        return [self.whole(t) if x is None else b"".join(map(of, x)) for t, x in zip(texts, split)]
 
 
 @lru_cache(2)
@@ -187,31 +192,40 @@ def write_store(docs: DataFrame, path: str, tokenizer: str, doc_id: str = "doc_i
     schema = schema_of(base, ["doc_id"], more)
     def rows(batches):
         enc, seen, types = encoder(tokenizer), set(), pa_types(schema)
+        tail = END.to_bytes(2, "little")
+
+        def table(n: int, **columns) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([columns.get(name, pa.nulls(n, t)) for name, t in zip(schema.names, types)], names=schema.names)
+
         for b in batches:
             for lo in range(0, b.num_rows, 256):
                 part = b.slice(lo, 256)
-                ids_col = part.column(0)
-                cols: list[list] = [[] for _ in range(6)]
-                at: list[int | None] = []
-                for i, data in enumerate(enc.encode([t or "" for t in part.column(1).to_pylist()])):
-                    data += END.to_bytes(2, "little")
-                    begin, chunks = 0, []
+                digests, sizes, ends, lengths, roots, new, pieces = [], [], [0], [], [], [], []
+                for data in enc.encode([t or "" for t in part.column(1).to_pylist()]):
+                    data += tail
+                    begin, tree = 0, Tree()
                     for end in chunk_ends(np.frombuffer(data, np.uint16)):
                         piece = data[2 * begin : 2 * end]
                         digest = hashlib.sha256(piece).digest()
-                        chunks.append({"digest": digest, "n": end - begin})
+                        digests.append(digest)
+                        sizes.append(end - begin)
+                        tree.add(digest)
                         begin = end
                         if digest not in seen:
                             if len(seen) >= MOST_SEEN:
                                 seen.clear()
                             seen.add(digest)
-                            at.append(None)
-                            for c, v in zip(cols, ("chunk", digest, piece, None, None, None)):
-                                c.append(v)
-                    at.append(i)
-                    for c, v in zip(cols, ("parts", None, None, len(data) // 2, chunks, merkle([x["digest"] for x in chunks]))):
-                        c.append(v)
-                yield pa.RecordBatch.from_arrays([ids_col.take(pa.array(at, pa.int32())), *(pa.array(c, t) for c, t in zip(cols, types[1:]))], names=schema.names)
+                            new.append(digest)
+                            pieces.append(piece)
+                    ends.append(len(digests))
+                    lengths.append(begin)
+                    roots.append(tree.root())
+                item = types[schema.names.index("chunks")].value_type
+                chunks = pa.StructArray.from_arrays([pa.array(digests, pa.binary()), pa.array(sizes, pa.int32())], fields=[item.field(0), item.field(1)])
+                if new:
+                    yield table(len(new), kind=pa.array(["chunk"] * len(new)), digest=pa.array(new, pa.binary()), data=pa.array(pieces, pa.binary()))
+                n = part.num_rows
+                yield table(n, doc_id=part.column(0), kind=pa.array(["parts"] * n), n_tokens=pa.array(lengths, pa.int64()), chunks=pa.ListArray.from_arrays(pa.array(ends, pa.int32()), chunks, type=types[schema.names.index("chunks")]), root=pa.array(roots, pa.binary()))
 
     def once(batches):
         """Chunks arrive in order of digest: the first of each stays."""

@@ -12,6 +12,7 @@ with the smallest id (keep_first=False: from that one too).
 Shuffled per line are two hashes and a place, not the line. Lines themselves are only
 fetched for leaves that hold different lines, one line of each kind, by text
 and place, so that a line which a third of all texts share costs as much as any other.
+Hashes of lines are only compared within one leaf, so that two of 64 bits meet by chance only in a leaf of billions.
 
 Defined cases: null texts stay null; lines with fewer than `LEAST_TOKENS` tokens stay
 (headings, list items, blank lines); lines of rows without an id are never
@@ -42,20 +43,20 @@ def masked(text: Column) -> Column:
     return F.when(text.rlike("[0-9]"), F.regexp_replace(plain, _VARIABLE, "<*>")).otherwise(plain)
 
 
-def template_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+def template_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", least_tokens: int = LEAST_TOKENS) -> DataFrame:
     """(doc_id, at, line, n, leaf, kind): every line that can be a template's; leaf and kind are hashes of its path and of itself."""
     lines = docs.filter(F.col(doc_id).isNotNull()).select(F.col(doc_id).alias("doc_id"), F.posexplode(F.split(masked(F.col(text)), "\n")).alias("at", "raw"))
     lines = lines.select("doc_id", "at", F.trim("raw").alias("line"))
-    lines = lines.withColumn("n", F.octet_length("line") - F.octet_length(F.replace("line", F.lit(" "), F.lit(""))) + 1).filter(F.col("n") >= LEAST_TOKENS)
+    lines = lines.withColumn("n", F.octet_length("line") - F.octet_length(F.replace("line", F.lit(" "), F.lit(""))) + 1).filter(F.col("n") >= least_tokens)
     return lines.withColumn("leaf", F.xxhash64("n", F.substring_index("line", " ", DEPTH))).withColumn("kind", F.xxhash64("line"))
 
 
-def templates(docs: DataFrame, lines: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+def templates(docs: DataFrame, lines: DataFrame, doc_id: str = "doc_id", text: str = "text", least_tokens: int = LEAST_TOKENS) -> DataFrame:
     """(leaf, kind, template, least, most): the template of each kind of line; least and most are the smallest and largest ids with lines of the template."""
     kinds = cut(lines.groupBy("leaf", "kind").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most"), F.min(F.struct("doc_id", "at")).alias("where")))
     shared = kinds.join(kinds.groupBy("leaf").agg(F.count("*").alias("c")).filter("c > 1").select("leaf"), "leaf")
     asked = shared.select(F.col("where.doc_id").alias("d"), F.col("where.at").alias("a"))
-    words = template_lines(docs, doc_id, text).join(asked, (F.col("doc_id") == F.col("d")) & (F.col("at") == F.col("a"))).select("leaf", "kind", F.split("line", " ").alias("tokens"), "n").dropDuplicates(["leaf", "kind"])
+    words = template_lines(docs, doc_id, text, least_tokens).join(asked, (F.col("doc_id") == F.col("d")) & (F.col("at") == F.col("a"))).select("leaf", "kind", F.split("line", " ").alias("tokens"), "n").dropDuplicates(["leaf", "kind"])
     words = stored(words, "template-lines")
     counts = words.select("leaf", F.posexplode("tokens").alias("place", "token")).filter(F.col("place") >= DEPTH).groupBy("leaf", "place", "token").agg(F.count("*").alias("c"))
     mode = counts.groupBy("leaf", "place").agg(F.max(F.struct("c", "token")).alias("m")).groupBy("leaf").agg(F.transform(F.array_sort(F.collect_list(F.struct("place", "m.token"))), lambda x: x["token"]).alias("consensus"))
@@ -67,24 +68,25 @@ def templates(docs: DataFrame, lines: DataFrame, doc_id: str = "doc_id", text: s
     return named.join(wide, (F.col("leaf") == F.col("w")) & F.col("template").isNull(), "left").select("leaf", "kind", "template", F.coalesce("lo", "least").alias("least"), F.coalesce("hi", "most").alias("most"))
 
 
-def dropped_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", keep_first: bool = True) -> DataFrame:
+def dropped_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", keep_first: bool = True, least_tokens: int = LEAST_TOKENS) -> DataFrame:
     """(id, drop): for each id with lines to drop, their places."""
-    lines = cut(template_lines(docs, doc_id, text).select("doc_id", "at", "leaf", "kind"))
-    again = templates(docs, lines, doc_id, text).filter("least < most").select(F.col("leaf").alias("l"), F.col("kind").alias("k"), "least")
+    lines = cut(template_lines(docs, doc_id, text, least_tokens).select("doc_id", "at", "leaf", "kind"))
+    again = templates(docs, lines, doc_id, text, least_tokens).filter("least < most").select(F.col("leaf").alias("l"), F.col("kind").alias("k"), "least")
     out = lines.join(again, (F.col("leaf") == F.col("l")) & (F.col("kind") == F.col("k")))
     if keep_first:
         out = out.filter(F.col("doc_id") != F.col("least"))
     return out.groupBy(F.col("doc_id").alias("id")).agg(F.collect_set("at").alias("drop"))
 
 
-def without_recurring_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", keep_first: bool = True) -> DataFrame:
+def without_recurring_lines(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", keep_first: bool = True, least_tokens: int = LEAST_TOKENS) -> DataFrame:
     """docs with recurring lines taken out of the text, and n_lines and n_dropped beside."""
-    drop = dropped_lines(docs, doc_id, text, keep_first)
+    drop = dropped_lines(docs, doc_id, text, keep_first, least_tokens)
     lines = F.split(text, "\n")
     # bound once as a struct, so that the lambda doesn't split the text again for every line
     bound = F.array(F.struct(lines.alias("lines"), F.array_except(F.sequence(F.lit(0), F.size(lines) - 1), "drop").alias("stay")))
     kept = F.transform(bound, lambda s: F.array_join(F.transform(s["stay"], lambda i: F.element_at(s["lines"], i + 1)), "\n"))[0]
-    clean = docs.drop("id", "drop", "n_lines", "n_dropped") if {"id", "drop", "n_lines", "n_dropped"} & set(docs.columns) else docs
+    # names clash as Spark compares them, whatever their case
+    clean = docs.drop(*[c for c in docs.columns if c.lower() in ("id", "drop", "n_lines", "n_dropped")])
     return clean.join(drop, F.col(doc_id) == F.col("id"), "left").select(
         *[(F.when(F.col("drop").isNull(), F.col(text)).otherwise(kept).alias(text) if c == text else F.col(c)) for c in clean.columns],
         F.coalesce(F.size(lines), F.lit(0)).cast("long").alias("n_lines"), F.coalesce(F.size("drop"), F.lit(0)).cast("long").alias("n_dropped"),

@@ -281,6 +281,8 @@ def test_template_rules(spark):
     rows = [(1, "Page 12 of the annual report\nown words of the first text"), (2, "Page 7 of the annual report\nshort"), (3, None), (4, "a b c\na b c"), (5, "a b c")]
     r = {x["doc_id"]: x["text"] for x in templates.without_recurring_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert r == {1: rows[0][1], 2: "short", 3: None, 4: rows[3][1], 5: rows[4][1]}
+    short = templates.without_recurring_lines(spark.createDataFrame(rows, "doc_id long, text string").withColumn("DROP", F.lit(1)), least_tokens=1).collect()
+    assert {x["doc_id"]: x["text"] for x in short} == {1: rows[0][1], 2: "short", 3: None, 4: rows[3][1], 5: ""}
     gone = templates.without_recurring_lines(spark.createDataFrame(rows[:2], "doc_id long, text string"), keep_first=False).collect()
     assert {x["doc_id"]: x["text"] for x in gone} == {1: "own words of the first text", 2: "short"}
 

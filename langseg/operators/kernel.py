@@ -192,13 +192,17 @@ class Costs:
     def prune(self, window: int, slack: float) -> None:
         """Keep the languages that lie within `slack` bits a character of the best on some window."""
         near = np.zeros(len(self.use), bool)
+        kept = [] if self.n * self.ages * len(self.use) <= 8 * CELLS and not self.bar.any() else None  # costs fit 32 bits but for barred languages
         for _, c in self.blocks():
+            if kept is not None:
+                kept.append(c.astype(np.int32))
             c = c[:, -1]
             starts = np.arange(0, max(1, len(c) - window // 2), window // 2)
             sums = np.add.reduceat(c, starts, axis=0)
             size = np.diff(np.append(starts, len(c)))
             near |= (sums - sums.min(axis=1, keepdims=True) <= slack * 1e6 * size[:, None]).any(axis=0)
-        self.use, self.held = self.use[near], None
+        self.use = self.use[near]
+        self.held = np.concatenate([c[:, :, near] for c in kept]).astype(np.int64) if kept else None
 
     def price(self, s: int, e: int, l: int) -> int:
         """The characters of a segment in language l of those in use."""

@@ -129,6 +129,21 @@ def op_subqueries(s: Setup) -> DataFrame:
     return s.spark.sql(_SUBQUERIES, d=s.table("documents", "doc_id", "lang", "n_chars"), l=s.table("labels", "doc_id", "quality", "toxic"))
 
 
+@query("SELECT doc_id, pos, lang, occ FROM probe_occ")
+def op_mms_by_join(s: Setup) -> DataFrame:
+    """Match lengths by joins with the samples' substrings, as for samples too large to broadcast."""
+    table = matchstat.gram_table(s.train0, O.AGES)
+    return matchstat.lengths_by_join(s.probes.drop("lang"), table, s.langs, O.AGES).select("doc_id", "pos", "lang", "occ")
+
+
+@query("SELECT doc_id, lang FROM probes p WHERE NOT EXISTS (SELECT 1 FROM train t WHERE t.fold = p.fold AND contains(t.text, p.text))")
+def op_unseen_probes(s: Setup) -> DataFrame:
+    """Anti join: texts that no training sample of their fold holds, which is all of them where folds are disjoint."""
+    held = s.train.select(F.col("fold").alias("f"), F.col("text").alias("sample"))
+    p = s.probes.select("doc_id", "lang", "fold", "text")
+    return p.join(F.broadcast(held), (F.col("fold") == F.col("f")) & F.contains("sample", F.col("text")), "left_anti").select("doc_id", "lang")
+
+
 @query("SELECT l.lang, count(*) AS n, CAST(sum(length(d.text)) AS BIGINT) AS n_chars FROM documents d JOIN langs l ON l.lang = d.lang JOIN labels b ON b.doc_id = d.doc_id GROUP BY l.lang")
 def op_join_strategies(s: Setup) -> DataFrame:
     """A broadcast hash join on a bounded list, a shuffled hash join and a sort-merge join, as hints ask."""
@@ -198,6 +213,13 @@ def op_approx_distinct(s: Setup) -> DataFrame:
     return n.select("lang", (F.abs(F.col("approx") - F.col("n")) <= 0.2 * F.col("n")).alias("near"))
 
 
+@query("SELECT CAST(date_trunc('day', ts) AS DATE) AS day, event_type, count(*) AS n, CAST(sum(hour(ts)) AS BIGINT) AS hours FROM events GROUP BY 1, 2")
+def op_event_days(s: Setup) -> DataFrame:
+    """Arrivals by day and kind: dates and hours of event time."""
+    e = s.table("events", "ts", "event_type")
+    return e.groupBy(F.to_date(F.date_trunc("day", "ts")).alias("day"), "event_type").agg(F.count("*").alias("n"), F.sum(F.hour("ts")).alias("hours"))
+
+
 # ---- windows
 _CHARS = "SELECT doc_id, CAST(p - 1 AS INTEGER) AS pos, substr(text, CAST(p AS INTEGER), 1) AS ch FROM probes, unnest(range(1, length(text) + 1)) AS u(p)"
 
@@ -255,6 +277,15 @@ def op_ranks(s: Setup) -> DataFrame:
     return n.withColumns({"r": F.rank().over(w), "q": F.dense_rank().over(w)}).filter("r <= 20").select("lang", "g", "r", "q")
 
 
+@query("SELECT doc_id, pos, round(cume_dist() OVER w, 6) AS below, round(percent_rank() OVER w, 6) AS rank, first_value(c5) OVER w AS least, nth_value(c5, 2) OVER (PARTITION BY doc_id ORDER BY c5, pos ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second FROM (SELECT c.doc_id, c.pos, c.c5 FROM probe_costs c JOIN probes p ON p.doc_id = c.doc_id AND p.lang = c.lang) WINDOW w AS (PARTITION BY doc_id ORDER BY c5, pos)")
+def op_cost_ranks(s: Setup) -> DataFrame:
+    """Where each character's cost lies among those of its text."""
+    own = s.probe_costs.join(F.broadcast(s.probes.select("doc_id", "lang")), ["doc_id", "lang"])
+    w = W.partitionBy("doc_id").orderBy("c5", "pos")
+    whole = w.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)
+    return own.select("doc_id", "pos", F.round(F.cume_dist().over(w), 6).alias("below"), F.round(F.percent_rank().over(w), 6).alias("rank"), F.first("c5").over(w).alias("least"), F.nth_value("c5", 2).over(whole).alias("second"))
+
+
 # ---- sorts, limits, sets
 @query(_GOLD)
 def op_sorted_segments(s: Setup) -> DataFrame:

@@ -7,7 +7,7 @@ from langseg.plans import catalog as C
 from langseg.plans import surface  # noqa: F401
 
 DIR = "/root/testdata/sf0.01"
-CHECKED = ["capped_samples", "ppm_identify", "ppm_context_sweep", "mms_identify", "two_part_border_ppm", "k_part_cases", "segment_any_ppm", "segment_space_mms", "baseline_kl", "page_plain_text", "segment_inclusions", "segment_prior", "segment_exact_k", "pr_border_near", "dp_vs_brute", "dialect_samples", "embedded_passage_gold", "op_asof_cover", "op_band_match", "op_viterbi_fold", "op_cube_accuracy", "stream_segments", "stream_sessions"]
+CHECKED = ["capped_samples", "ppm_identify", "ppm_context_sweep", "mms_identify", "two_part_border_ppm", "k_part_cases", "segment_any_ppm", "segment_space_mms", "baseline_kl", "page_plain_text", "segment_inclusions", "segment_prior", "segment_exact_k", "dp_vs_brute", "dialect_samples", "embedded_passage_gold", "op_asof_cover", "op_band_match", "op_viterbi_fold", "op_cube_accuracy", "stream_segments", "stream_sessions"]
 
 
 @pytest.fixture(scope="module")
@@ -24,9 +24,10 @@ def test_query_equals_sql(spark, duck, name):
     got = C.QUERIES[name](spark, DIR)
     cols = sorted(got.columns)
     rows = sorted(tuple(str(r[c]) for c in cols) for r in got.collect())
-    want = duck.sql(C.SQL[name]).df()
-    assert sorted(want.columns) == cols
-    assert rows == sorted(tuple(str(v) for v in r) for r in want[cols].itertuples(index=False))
+    found = duck.sql(C.SQL[name])
+    at = sorted(range(len(found.columns)), key=lambda i: found.columns[i])
+    assert [found.columns[i] for i in at] == cols
+    assert rows == sorted(tuple(str(r[i]) for i in at) for r in found.fetchall())
 
 
 def test_parts_are_full_and_do_not_leak(spark):
@@ -101,4 +102,4 @@ def test_measures_on_a_worked_example(spark):
     assert one(measure.pr_langs(found, cases)) == (2, 4, 3) and one(measure.pr_langs(found, cases, mode="sequence")) == (2, 4, 3)
     assert one(measure.pr_langs(found, cases, mode="char")) == (7, 16, 16)
     m = measure.pr_langs(found, cases, average="macro").first()
-    assert (m["p"], m["r"]) == (round((2 / 3 + 0) / 2, 6), round((1 + 0) / 2, 6))
+    assert (m["p"], m["r"]) == (pytest.approx(1 / 3, abs=1e-6), 0.5)

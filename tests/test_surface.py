@@ -15,6 +15,7 @@ def test_sql_functions(spark):
     assert [(r[0], r[1], r[2], r[3]) for r in rows] == [(1, 0, 40, "x"), (1, 40, 80, "y")]
     assert spark.sql("SELECT lang_of('abab')").first()[0] == "x"
     assert spark.sql("SELECT code_length_agg(text) FROM t").first()[0] > 0
+    assert [r[0] for r in spark.sql("SELECT segment_json(text, 16D) FROM t ORDER BY doc_id").collect()] == ['[{"start": 0, "end": 40, "lang": "x"}, {"start": 40, "end": 80, "lang": "y"}]', "[]", None]
     assert spark.sql("SELECT f_score(0.5D, 0.5D), overhead_mb(8L, 4, 16D)").first() == (0.5, 21_000_000)
 
 
@@ -94,3 +95,24 @@ def test_models_change_between_batches_and_late_rows_count(spark, tmp_path):
     q = streams.run_now(share.select(F.col("window.start").alias("day"), "lang", "n"), str(tmp_path / "share"), str(tmp_path / "log3"))
     days = {str(r["day"])[:10] for r in spark.read.parquet(str(tmp_path / "share")).collect()}
     assert streams.late_rows(q) == 1 and "2024-01-01" not in days and "2024-01-05" in days
+
+
+def test_other_sources(spark, tmp_path):
+    (tmp_path / "t").mkdir()
+    (tmp_path / "t" / "a.txt").write_text("one\ntwo\n")
+    assert sorted(r["text"] for r in tables.read_texts(spark, str(tmp_path / "t"), "text").collect()) == ["one", "two"]
+    spark.createDataFrame([(1, 'a "b"\nc'), (2, "é")], tables.TEXT_SCHEMA).write.option("header", True).option("escape", '"').csv(str(tmp_path / "c"))
+    assert sorted(map(tuple, tables.read_texts(spark, str(tmp_path / "c"), "csv").collect())) == [(1, 'a "b"\nc'), (2, "é")]
+    s = tables.stream_rate(spark, 5)
+    assert s.isStreaming and s.columns == ["doc_id", "event_time", "text"]
+
+
+def test_ends_of_matches(spark):
+    """The whole rest of a text occurs: with a sentinel the length is one more than what remains, clipped it is what remains."""
+    from pyspark.sql import functions as F
+
+    from langseg.operators import matchstat
+
+    df = spark.createDataFrame([(2, 2), (1, 1)], "occ int, remaining int")
+    for tail, want in (("sentinel", [3, 2]), ("clip", [2, 1])):
+        assert [r[0] for r in df.select(matchstat.length(F.col("occ"), F.col("remaining"), tail)).collect()] == want

@@ -27,7 +27,6 @@ from __future__ import annotations
 import hashlib
 import json
 import os
-import re
 import uuid
 import zlib
 from functools import lru_cache
@@ -53,17 +52,76 @@ def tokenizer_path(name: str = "byte_bpe_50k.json") -> str:
     return _tokenizer_assets.path(name)
 
 
-#: Characters whose classes are written out below: ASCII but its control characters, and the Latin-1 letters with × and ÷.
-_PLAIN = re.compile(r"[\t-\r\x20-\x7e\xc0-\xff]*")
-#: The byte-level splitting rule over these characters: contractions, letters, digits, other marks, white space.
-_PIECES = re.compile(r"'(?:[stmd]|re|ve|ll)| ?[A-Za-zÀ-ÖØ-öø-ÿ]+| ?[0-9]+| ?[^\t-\r 0-9A-Za-zÀ-ÖØ-öø-ÿ]+|[\t-\r ]+(?![^\t-\r ])|[\t-\r ]+")
+#: Pieces that are looked up together.
+BLOCK_PIECES = 1 << 20
+#: Classes of characters for the byte-level splitting rule. `_BAD` stands for what isn't written out here: plain texts have
+#: ASCII but its control characters, and the Latin-1 letters with × and ÷ (in UTF-8 the byte C3 and one more).
+_BAD, _LETTER, _DIGIT, _MARK, _SPACE = range(5)
+
+
+def _classes() -> bytes:
+    of = bytearray(256)
+    for b in range(0x20, 0x7F):
+        of[b] = _LETTER if chr(b).isalpha() else _DIGIT if chr(b).isdigit() else _MARK
+    for b in (*range(9, 14), 0x20):
+        of[b] = _SPACE
+    of[0xC3] = _LETTER
+    of[0x80:0xC0] = bytes([_LETTER]) * 64  # a character's second byte; after any byte but C3 the text isn't plain anyway
+    return bytes(of)
+
+
+_CLASS = _classes()
+
+
+def piece_starts(data: bytes, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Where the pieces of the byte-level splitting rule begin in texts that stand one after the other, and whether each text is plain.
+
+    The rule: contractions, letters, digits, other marks, each but the first with a blank before it; white space up to the
+    last of it before a piece. Only a plain text's pieces are right.
+    """
+    n = len(data)
+    raw = np.frombuffer(data, np.uint8)
+    kind = np.frombuffer(data.translate(_CLASS), np.uint8)
+    begins = np.concatenate([[0], ends[:-1]])
+    plain = np.ones(len(ends), np.bool_)
+    if not n:
+        return np.zeros(0, np.int64), plain
+    if not data.isascii():
+        kind = kind.copy()
+        lead = np.nonzero(raw == 0xC3)[0]
+        lead = lead[np.isin(raw[lead + 1], (0x97, 0xB7))]
+        kind[lead] = kind[lead + 1] = _MARK
+    bad = np.nonzero(kind == _BAD)[0]
+    plain[np.searchsorted(ends, bad, "right")] = False
+    first = np.zeros(n + 1, np.bool_)
+    first[begins] = True
+    first = first[:n]
+    at = first.copy()
+    at[1:] |= kind[1:] != kind[:-1]
+    space = kind == _SPACE
+    # the last white space before something else is apart; a blank goes with what follows
+    last = space[:-1] & ~space[1:] & ~first[1:]
+    at[:-1] |= last
+    at[1:] &= ~(last & (raw[:-1] == 0x20))
+    if 0x27 in data:
+        mark = np.nonzero((raw == 0x27) & at)[0]
+        padded = np.concatenate([raw, [0, 0]])
+        opens = np.concatenate([first, [True, True]])
+        one, two = padded[mark + 1], padded[mark + 2]
+        inside = ~opens[mark + 1]
+        short = inside & np.isin(one, list(b"stmd"))
+        long = inside & ~opens[mark + 2] & (((two == ord("e")) & ((one == ord("r")) | (one == ord("v")))) | ((one == ord("l")) & (two == ord("l"))))
+        end = (mark + 2 + long)[short | long]
+        at[mark[short | long] + 1] = False
+        at[end[end < n]] = True
+    return np.nonzero(at)[0], plain
 
 
 class Encoder:
     """Ids of texts as bytes, two per id.
 
     A byte-level tokenizer encodes the pieces that its splitting rule makes one by one. Texts of plain characters are split
-    here, and the library is asked for each different piece once while a bounded memory holds it; any other text goes to the library whole.
+    here, many at a time, and the library is asked for each different piece once while a bounded memory holds it; any other text goes to the library whole.
     """
 
     def __init__(self, path: str) -> None:
@@ -75,23 +133,23 @@ class Encoder:
         rule = spec["pre_tokenizer"] or {}
         self.splits = not spec["normalizer"] and rule.get("type") == "ByteLevel" and not rule.get("add_prefix_space") and rule.get("use_regex", True)
         self.pieces.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.CharDelimiterSplit("\0"), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
-        self.added = [x["content"] for x in spec["added_tokens"]]
+        self.added = [x["content"].encode() for x in spec["added_tokens"]]
         vocab = self.t.get_vocab(with_added_tokens=True)
         if max(vocab.values()) > 0xFFFF:
             raise ValueError("ids need more than 16 bits")
         self.width = np.zeros(max(vocab.values()) + 1, np.int64)  # bytes of each id: one character of its name stands for each
         for name, i in vocab.items():
             self.width[i] = len(name)
-        self.known: dict[str, bytes] = {}
+        self.known: dict[bytes, bytes] = {}
 
     def whole(self, text: str) -> bytes:
         return np.array(self.t.encode(text, add_special_tokens=False).ids, np.uint16).tobytes()
 
-    def learn(self, new: list[str]) -> dict[str, bytes]:
+    def learn(self, new: list[bytes]) -> dict[bytes, bytes]:
         """Have the library encode pieces, many at once, and cut its ids where pieces end."""
-        parts = ["\0".join(new[at : at + 256]) for at in range(0, len(new), 256)]
+        parts = [b"\0".join(new[at : at + 256]).decode("utf-8") for at in range(0, len(new), 256)]
         ids = np.concatenate([np.array(e.ids, np.uint16) for e in self.pieces.encode_batch_fast(parts, add_special_tokens=False)])
-        ends = np.cumsum(np.fromiter(map(len, map(str.encode, new)), np.int64, len(new)))
+        ends = np.cumsum(np.fromiter(map(len, new), np.int64, len(new)))
         at = np.cumsum(self.width[ids])
         cuts = np.searchsorted(at, ends)
         if at[-1] != ends[-1] or not (at[cuts] == ends).all():  # a piece's end inside an id can't be
@@ -101,18 +159,58 @@ class Encoder:
         self.known.update(found)
         return found
 
-    def encode(self, texts: list[str]) -> list[bytes]:
-        """The ids of each text, without an end id."""
-        if len(self.known) > MOST_PIECES:
-            self.known.clear()
-        split = [_PIECES.findall(t) if self.splits and _PLAIN.fullmatch(t) and not any(x in t for x in self.added) else None for t in texts]
-        asked = set().union(*(x for x in split if x))
-        # a small table of the pieces at hand: looking up each occurrence in all that is known would miss the processor's cache
-        near = dict(zip(asked, map(self.known.get, asked)))
-        if new := [x for x, ids in near.items() if ids is None]:
-            near.update(self.learn(new))
-        of = near.__getitem__
-        return [self.whole(t) if x is None else b"".join(map(of, x)) for t, x in zip(texts, split)]
+    def looked_up(self, pieces: pa.Array) -> tuple[bytes, np.ndarray]:
+        """The pieces' ids, one after the other, and where each piece's end."""
+        met = pieces.dictionary_encode()
+        different = met.dictionary.to_numpy(zero_copy_only=False).tolist()
+        ids = list(map(self.known.get, different))
+        if new := [x for x, i in zip(different, ids) if i is None]:
+            if len(self.known) + len(new) > MOST_PIECES:
+                self.known.clear()
+            found = self.learn(new)
+            ids = [found[x] if i is None else i for x, i in zip(different, ids)]
+        out = pa.array(ids, pa.large_binary()).take(met.indices)
+        ends = np.frombuffer(out.buffers()[1], np.int64)[out.offset + 1 : out.offset + 1 + len(out)]
+        return out.buffers()[2].to_pybytes()[: ends[-1]], ends
+
+    def split(self, data: bytes, ends: np.ndarray, starts: np.ndarray) -> list[bytes]:
+        """The ids of plain texts that stand one after the other up to `ends`, their pieces beginning at `starts`."""
+        limits = np.concatenate([starts, [len(data)]]).astype(np.int32)
+        whole = pa.py_buffer(data)
+        found, upto, base = [], [np.zeros(1, np.int64)], 0
+        for lo in range(0, len(starts), BLOCK_PIECES):
+            part = limits[lo : lo + BLOCK_PIECES + 1]
+            ids, cuts = self.looked_up(pa.BinaryArray.from_buffers(pa.binary(), len(part) - 1, [None, pa.py_buffer(part), whole]))
+            found.append(ids)
+            upto.append(cuts + base)
+            base += len(ids)
+        ids, cuts = b"".join(found), np.concatenate(upto)[np.searchsorted(starts, ends)].tolist()
+        return [ids[a:b] for a, b in zip([0, *cuts], cuts)]
+
+    def encode(self, texts: list[str | None] | pa.Array) -> list[bytes]:
+        """The ids of each text, without an end id; null texts count as empty."""
+        texts = texts if isinstance(texts, pa.Array) else pa.array(texts, pa.string())
+        if not len(texts):
+            return []
+        texts = texts.fill_null("") if texts.null_count else texts
+        if not self.splits:
+            return [self.whole(t) for t in texts.to_pylist()]
+        data, ends = joined(texts)
+        starts, plain = piece_starts(data, ends)
+        if any(x in data for x in self.added):
+            plain &= [not any(x in t for x in self.added) for t in texts.cast(pa.binary()).to_pylist()]
+        if plain.all():
+            return self.split(data, ends, starts)
+        data, ends = joined(texts.filter(pa.array(plain)))
+        split = iter(self.split(data, ends, piece_starts(data, ends)[0]))
+        return [next(split) if p else self.whole(texts[i].as_py()) for i, p in enumerate(plain)]
+
+
+def joined(texts: pa.Array) -> tuple[bytes, np.ndarray]:
+    """The UTF-8 bytes of texts one after the other, and where each ends."""
+    at = np.frombuffer(texts.buffers()[1], np.int32)[texts.offset : texts.offset + len(texts) + 1].astype(np.int64)
+    data = texts.buffers()[2]
+    return data[int(at[0]) : int(at[-1])].to_pybytes() if data is not None else b"", at[1:] - at[0]
 
 
 @lru_cache(2)
@@ -136,8 +234,10 @@ def chunk_ends(ids: np.ndarray) -> list[int]:
         return [n]
     g = _gears()[ids]
     h = g.copy()
-    for k in range(1, REACH):
-        h[k:] += g[:-k] << np.uint64(k)
+    k = 1
+    while k < REACH:  # sums over 2, 4, 8 ids: REACH is a power of two
+        h[k:] += h[:-k] << np.uint64(k)
+        k *= 2
     marks = (np.nonzero((h >> np.uint64(64 - MEAN_BITS)) == 0)[0] + 1).tolist()
     ends, last = [], 0
     for m in [*marks, n]:
@@ -197,35 +297,35 @@ def write_store(docs: DataFrame, path: str, tokenizer: str, doc_id: str = "doc_i
         def table(n: int, **columns) -> pa.RecordBatch:
             return pa.RecordBatch.from_arrays([columns.get(name, pa.nulls(n, t)) for name, t in zip(schema.names, types)], names=schema.names)
 
+        item = types[schema.names.index("chunks")].value_type
         for b in batches:
-            for lo in range(0, b.num_rows, 256):
-                part = b.slice(lo, 256)
-                digests, sizes, ends, lengths, roots, new, pieces = [], [], [0], [], [], [], []
-                for data in enc.encode([t or "" for t in part.column(1).to_pylist()]):
-                    data += tail
-                    begin, tree = 0, Tree()
-                    for end in chunk_ends(np.frombuffer(data, np.uint16)):
-                        piece = data[2 * begin : 2 * end]
-                        digest = hashlib.sha256(piece).digest()
-                        digests.append(digest)
-                        sizes.append(end - begin)
-                        tree.add(digest)
-                        begin = end
-                        if digest not in seen:
-                            if len(seen) >= MOST_SEEN:
-                                seen.clear()
-                            seen.add(digest)
-                            new.append(digest)
-                            pieces.append(piece)
-                    ends.append(len(digests))
-                    lengths.append(begin)
-                    roots.append(tree.root())
-                item = types[schema.names.index("chunks")].value_type
-                chunks = pa.StructArray.from_arrays([pa.array(digests, pa.binary()), pa.array(sizes, pa.int32())], fields=[item.field(0), item.field(1)])
-                if new:
-                    yield table(len(new), kind=pa.array(["chunk"] * len(new)), digest=pa.array(new, pa.binary()), data=pa.array(pieces, pa.binary()))
-                n = part.num_rows
-                yield table(n, doc_id=part.column(0), kind=pa.array(["parts"] * n), n_tokens=pa.array(lengths, pa.int64()), chunks=pa.ListArray.from_arrays(pa.array(ends, pa.int32()), chunks, type=types[schema.names.index("chunks")]), root=pa.array(roots, pa.binary()))
+            if not b.num_rows:
+                continue
+            digests, sizes, ends, lengths, roots, new, pieces = [], [], [0], [], [], [], []
+            for data in enc.encode(b.column(1)):
+                data += tail
+                begin, tree = 0, Tree()
+                for end in chunk_ends(np.frombuffer(data, np.uint16)):
+                    piece = data[2 * begin : 2 * end]
+                    digest = hashlib.sha256(piece).digest()
+                    digests.append(digest)
+                    sizes.append(end - begin)
+                    tree.add(digest)
+                    begin = end
+                    if digest not in seen:
+                        if len(seen) >= MOST_SEEN:
+                            seen.clear()
+                        seen.add(digest)
+                        new.append(digest)
+                        pieces.append(piece)
+                ends.append(len(digests))
+                lengths.append(begin)
+                roots.append(tree.root())
+            chunks = pa.StructArray.from_arrays([pa.array(digests, pa.binary()), pa.array(sizes, pa.int32())], fields=[item.field(0), item.field(1)])
+            if new:
+                yield table(len(new), kind=pa.array(["chunk"] * len(new)), digest=pa.array(new, pa.binary()), data=pa.array(pieces, pa.binary()))
+            n = b.num_rows
+            yield table(n, doc_id=b.column(0), kind=pa.array(["parts"] * n), n_tokens=pa.array(lengths, pa.int64()), chunks=pa.ListArray.from_arrays(pa.array(ends, pa.int32()), chunks, type=types[schema.names.index("chunks")]), root=pa.array(roots, pa.binary()))
 
     def once(batches):
         """Chunks arrive in order of digest: the first of each stays."""

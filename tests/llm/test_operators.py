@@ -4,6 +4,7 @@ import hashlib
 import itertools
 import random
 import re
+import time
 import zlib
 
 import duckdb
@@ -524,6 +525,45 @@ def test_chunk_store(spark, docs, tmp_path):
     assert chunkstore.merkle(leaves) == node(node(node(l[0], l[1]), node(l[2], l[3])), node(node(l[4], l[5]), l[6]))
 
 
+def test_pieces_of_many_texts():
+    """Pieces of texts that stand one after the other are the library's own, and known ones cost less than a pass of a regular expression."""
+    import pyarrow as pa
+    from tokenizers import Tokenizer, pre_tokenizers
+
+    split = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=True).pre_tokenize_str
+    rng = random.Random(11)
+    texts = ["'", "s", " '", "'s", "a'", "re", "'l", "l", "\n'll 'tis", "", "  ", "don't's \r\n x"]
+    texts += ["".join(rng.choice(letters) for _ in range(rng.randint(0, 20))) for letters in ("'stmdrvel ", "ab '\n\t12.é÷", "a\x00 \x7f'é日\xa0") for _ in range(700)]
+    data, ends = chunkstore.joined(pa.array(texts))
+    starts, plain = chunkstore.piece_starts(data, ends)
+    assert data == "".join(texts).encode() and plain.tolist() == [all(c in "\t\n\x0b\x0c\r" or " " <= c <= "~" or "À" <= c <= "ÿ" for c in t) for t in texts]
+    for t, lo, hi, ok in zip(texts, [0, *ends.tolist()], ends.tolist(), plain):
+        mine = [lo, *(x for x in starts.tolist() if lo < x < hi), hi] if t else []
+        if ok:
+            assert [data[a:b].decode() for a, b in zip(mine, mine[1:])] == [t[a:b] for _, (a, b) in split(t)]
+
+    untouched = Tokenizer.from_file(chunkstore.tokenizer_path())
+    enc = chunkstore.Encoder(chunkstore.tokenizer_path())
+    mixed = pa.array(["of the past", *(x or None for x in texts), "a <|endoftext|> b", None])
+    part = mixed.slice(3)  # begins inside its buffers
+    assert [np.frombuffer(x, np.uint16).tolist() for x in enc.encode(part)] == [untouched.encode(t or "", add_special_tokens=False).ids for t in part.to_pylist()]
+
+    words = ["".join(rng.choice("etaoinshrdlu") for _ in range(rng.randint(2, 9))) for _ in range(20_000)]
+    long = [" ".join(rng.choices(words, k=300)) for _ in range(1000)]
+    rule = re.compile(r"'(?:[stmd]|re|ve|ll)| ?[A-Za-z]+| ?[0-9]+|[^A-Za-z0-9]")
+
+    def least(run):
+        times = []
+        for _ in range(5):
+            begin = time.process_time()
+            run()
+            times.append(time.process_time() - begin)
+        return min(times)
+
+    enc.encode(long)  # all pieces known from here on
+    assert least(lambda: enc.encode(long)) < least(lambda: [rule.findall(t) for t in long])
+
+
 def test_best_buckets(spark, docs):
     rng = random.Random(2)
     for _ in range(20):

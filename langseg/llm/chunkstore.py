@@ -42,6 +42,7 @@ from langseg.llm.common import in_arrow, pa_types, schema_of, shared_dir
 END = 0
 REACH = 8
 LEAST, MEAN_BITS, MOST = 64, 9, 4096
+#: Pieces whose ids a worker remembers.
 MOST_PIECES = 600_000
 MOST_SEEN = 400_000
 
@@ -140,7 +141,9 @@ class Encoder:
         self.width = np.zeros(max(vocab.values()) + 1, np.int64)  # bytes of each id: one character of its name stands for each
         for name, i in vocab.items():
             self.width[i] = len(name)
+        # pieces met of late, and those before them: when the first are too many they become the second, so that what returns stays
         self.known: dict[bytes, bytes] = {}
+        self.older: dict[bytes, bytes] = {}
 
     def whole(self, text: str) -> bytes:
         return np.array(self.t.encode(text, add_special_tokens=False).ids, np.uint16).tobytes()
@@ -155,19 +158,20 @@ class Encoder:
         if at[-1] != ends[-1] or not (at[cuts] == ends).all():  # a piece's end inside an id can't be
             raise AssertionError("pieces don't add up")
         data, cuts = ids.tobytes(), (2 * (cuts + 1)).tolist()
-        found = dict(zip(new, [data[a:b] for a, b in zip([0, *cuts], cuts)]))
-        self.known.update(found)
-        return found
+        return dict(zip(new, [data[a:b] for a, b in zip([0, *cuts], cuts)]))
 
     def looked_up(self, pieces: pa.Array) -> tuple[bytes, np.ndarray]:
         """The pieces' ids, one after the other, and where each piece's end."""
         met = pieces.dictionary_encode()
         different = met.dictionary.to_numpy(zero_copy_only=False).tolist()
         ids = list(map(self.known.get, different))
-        if new := [x for x, i in zip(different, ids) if i is None]:
-            if len(self.known) + len(new) > MOST_PIECES:
-                self.known.clear()
-            found = self.learn(new)
+        if late := [x for x, i in zip(different, ids) if i is None]:
+            found = {x: i for x, i in zip(late, map(self.older.get, late)) if i is not None}
+            if new := [x for x in late if x not in found]:
+                found.update(self.learn(new))
+            if 2 * (len(self.known) + len(found)) > MOST_PIECES:
+                self.known, self.older = {}, self.known
+            self.known.update(found)
             ids = [found[x] if i is None else i for x, i in zip(different, ids)]
         out = pa.array(ids, pa.large_binary()).take(met.indices)
         ends = np.frombuffer(out.buffers()[1], np.int64)[out.offset + 1 : out.offset + 1 + len(out)]
@@ -332,10 +336,10 @@ def write_store(docs: DataFrame, path: str, tokenizer: str, doc_id: str = "doc_i
         last = None
         for b in batches:
             keep = []
-            for d in b.column("digest").to_pylist():
+            for d in b.column("digest").to_numpy(zero_copy_only=False).tolist():
                 keep.append(d is None or d != last)
                 last = d
-            yield b.filter(pa.array(keep, pa.bool_()))
+            yield b if all(keep) else b.filter(pa.array(keep, pa.bool_()))
 
     dealt = in_arrow(base, rows, schema).repartition(F.coalesce(F.col("digest"), F.xxhash64("doc_id").cast("string").cast("binary"))).sortWithinPartitions("digest")
     in_arrow(dealt, once, schema).write.partitionBy("kind").option("compression", "zstd").parquet(f"{path}/store")
@@ -394,9 +398,20 @@ def read_recipes(spark: SparkSession, path: str, id_type: str = "bigint") -> Dat
     return recipes.join(F.broadcast(manifest), F.col("part") == F.col("of")).select("doc_id", "n_tokens", "chunks", "root", (F.col("base") + F.col("inside")).alias("start"))
 
 
-def crc_shift(crc: int, n: int) -> int:
-    """The CRC-32 register crc after n zero bytes, without the start and end inversions."""
-    return _times(crc, _power(n))
+def crc_shift(crc: int | np.ndarray, n: int | np.ndarray) -> np.ndarray:
+    """The CRC-32 registers crc after n zero bytes each, without the start and end inversions."""
+    crc, n = np.array(crc, np.uint32, ndmin=1), np.array(n, np.int64, ndmin=1)
+    for k in range(int(n.max(initial=0)).bit_length()):
+        at = np.nonzero((n >> k) & 1)[0]
+        by, x = _shifts(k), crc[at]
+        crc[at] = by[0][x & 255] ^ by[1][(x >> 8) & 255] ^ by[2][(x >> 16) & 255] ^ by[3][x >> 24]
+    return crc
+
+
+@lru_cache(64)
+def _shifts(k: int) -> np.ndarray:
+    """What each value of each of a register's four bytes becomes after 2 to the power k zero bytes."""
+    return np.array([[_times(v << 8 * j, _power(1 << k)) for v in range(256)] for j in range(4)], np.uint32)
 
 
 def _times(a: int, b: int) -> int:
@@ -410,7 +425,6 @@ def _times(a: int, b: int) -> int:
     return out
 
 
-@lru_cache(8192)
 def _power(n: int) -> int:
     """x to the power 8 n."""
     out, square, n = 0x80000000, 0x40000000, 8 * n
@@ -431,9 +445,8 @@ def measured(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", tokeni
 
     def crcs(batches):
         for b in batches:
-            digests, out = b.column(0).to_pylist(), []
-            for d, data in zip(digests, b.column(1)):
-                data = data.as_buffer()
+            out = []
+            for d, data in zip(*(b.column(k).to_numpy(zero_copy_only=False) for k in range(2))):
                 if hashlib.sha256(data).digest() != d:
                     raise ValueError("a chunk doesn't match its digest")
                 out.append(zlib.crc32(np.frombuffer(data, "<u2").astype("<u4").tobytes()))
@@ -446,15 +459,22 @@ def measured(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", tokeni
 
     def combine(batches):
         for b in batches:
-            out = []
-            for root, n, found in zip(*(b.column(k).to_pylist() for k in range(3))):
-                if merkle([f["digest"] for f in found]) != root or sum(f["n"] for f in found) != n:
+            if not b.num_rows:
+                continue
+            limits = b.column(2).offsets.to_numpy().astype(np.int64)
+            items = dict(zip(("i", "crc", "n", "digest"), b.column(2).values.slice(limits[0], limits[-1] - limits[0]).flatten()))
+            limits -= limits[0]
+            n, begins, ends = items["n"].to_numpy().astype(np.int64), limits[:-1], limits[1:]  # a document has a chunk at least
+            digests = items["digest"].to_numpy(zero_copy_only=False).tolist()
+            for root, lo, hi in zip(b.column(0).to_pylist(), begins.tolist(), ends.tolist()):
+                if merkle(digests[lo:hi]) != root:
                     raise ValueError("a recipe doesn't match its root")
-                crc = 0
-                for f in found:
-                    crc = crc_shift(crc, 4 * f["n"]) ^ f["crc"]
-                out.append((crc, len(found)))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([x for x, _ in out], pa.int64()), pa.array([x for _, x in out], pa.int32())], names=["of", "ids_crc32", "n_chunks"])
+            if (np.add.reduceat(n, begins) != b.column(1).to_numpy()).any():
+                raise ValueError("a recipe's lengths don't add up")
+            upto = np.cumsum(n)
+            after = np.repeat(upto[ends - 1], ends - begins) - upto
+            crc = np.bitwise_xor.reduceat(crc_shift(items["crc"].to_numpy().astype(np.uint32), 4 * after), begins)
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(crc.astype(np.int64)), pa.array((ends - begins).astype(np.int32))], names=["of", "ids_crc32", "n_chunks"])
 
     read = in_arrow(lists, combine, "of binary, ids_crc32 long, n_chunks int")
     # a left join, so that a document whose chunks are not all there is an error, not a row less

@@ -564,6 +564,28 @@ def test_pieces_of_many_texts():
     assert least(lambda: enc.encode(long)) < least(lambda: [rule.findall(t) for t in long])
 
 
+def test_crcs_of_many_chunks():
+    rng = random.Random(12)
+    parts = [rng.randbytes(rng.choice((0, 1, 3, 4, 500, 9000))) for _ in range(300)]
+    after = np.cumsum([len(x) for x in parts][::-1])[::-1] - [len(x) for x in parts]
+    moved = chunkstore.crc_shift(np.array([zlib.crc32(x) for x in parts]), after)
+    assert np.bitwise_xor.reduce(moved) == zlib.crc32(b"".join(parts))
+    assert chunkstore.crc_shift(zlib.crc32(b"a"), 3 << 33)[0] == chunkstore.crc_shift(chunkstore.crc_shift(zlib.crc32(b"a"), 1 << 33), 1 << 34)[0]
+
+
+def test_pieces_are_remembered(monkeypatch):
+    """What returns in each batch is asked of the library once, however much else goes by."""
+    monkeypatch.setattr(chunkstore, "MOST_PIECES", 40)
+    enc = chunkstore.Encoder(chunkstore.tokenizer_path())
+    asked, learn = [], enc.learn
+    monkeypatch.setattr(enc, "learn", lambda new: asked.extend(new) or learn(new))
+    for i in range(30):
+        text = "of the " + " ".join(f"w{'abcdefghij'[i % 10]}{'abc'[i // 10]}{c}" for c in "klmno")
+        assert np.frombuffer(enc.encode([text])[0], np.uint16).tolist() == enc.t.encode(text, add_special_tokens=False).ids
+        assert len(enc.known) + len(enc.older) <= 40
+    assert len(asked) == len(set(asked))
+
+
 def test_best_buckets(spark, docs):
     rng = random.Random(2)
     for _ in range(20):
